@@ -8,6 +8,12 @@ from pyspark.sql import functions as F
 from .common import documents
 
 
+def op2_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import substring
+
+    return substring.passages(documents(spark, sf_dir))
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import simhash
 
@@ -15,5 +21,5 @@ def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", F.lpad(F.lower(F.hex("f0")), 16, "0").alias("fingerprint"), "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op8_simhash,)}
+QUERIES = {f.__name__: f for f in (op2_substring, op8_simhash)}
 ORACLE_SQL: dict[str, str] = {}
