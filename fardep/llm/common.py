@@ -86,6 +86,36 @@ class HashCache(dict):
         return np.fromiter(map(self.__getitem__, words), dtype=U64, count=len(words))
 
 
+class TwoAges(dict):
+    """A bounded memo: when it is full, what was used since the last time is kept and the rest forgotten. make(keys)
+    gives the values of keys not known. Values never depend on what is remembered."""
+
+    def __init__(self, make, most: int = 250_000):
+        super().__init__()
+        self.make, self.most, self.old = make, most, {}
+
+    def __missing__(self, key):
+        got = self.old.get(key)
+        if got is None:
+            got = self.make([key])[0]
+        if len(self) >= self.most:
+            self.old = dict(self)
+            self.clear()
+        self[key] = got
+        return got
+
+    def learn(self, keys: set) -> None:
+        """Make what is not known of keys in one call."""
+        new = [k for k in keys.difference(self) if k not in self.old]
+        for at in range(0, len(new), 50_000):
+            part = new[at : at + 50_000]
+            made = self.make(part)
+            if len(self) + len(part) > self.most:
+                self.old = dict(self)
+                self.clear()
+            self.update(zip(part, made, strict=True))
+
+
 def slices(batches: Iterator[pa.RecordBatch], most_bytes: int = 4 << 20) -> Iterator[tuple[list, list[bytes]]]:
     """(keys, texts) of at most about most_bytes of text each; one text is never divided."""
     for b in batches:

@@ -1,14 +1,15 @@
 """Quality classifier by compression.
 
-Two zstandard dictionaries are built, one from texts labelled good and one from texts labelled bad. A text is cut into
+Zstandard dictionaries are built from texts labelled good and from texts labelled bad, and two more from their shapes
+(runs of letters, capitals and digits reduced to one sign each), which see layout in any language. A text is cut into
 blocks short enough for a dictionary to matter, and each block is compressed with either; the difference of the two
-total sizes over their sum is the signal, and a logistic curve fitted on texts that neither dictionary saw turns it into
-a probability. A text is scored whole, and nothing but the text enters a score.
+total sizes over their sum, with how far the text shrinks at all, goes into a logistic curve fitted on texts that no
+dictionary saw. The result is a probability. A text is scored whole, and nothing but the text enters a score.
 
 Learning takes a bounded sample of labelled rows (the `most` smallest hashes of doc_id per class, texts of at most
 `longest` characters), so the driver's share does not grow with the data; scoring is one map over all rows.
 
-Nulls: a null text is empty; an empty text has no blocks, so its signal is 0. Labels that are null, or neither 0 nor 1,
+Nulls: a null text is empty; an empty text has no blocks, all its sizes are 0. Labels that are null, or neither 0 nor 1,
 teach nothing. Of a doc_id with several label rows the smallest label counts. With no labels of one class every score is
 the share of good labels (0.5 with none at all). Repeated rows get equal scores; other columns are ignored.
 """
@@ -17,6 +18,7 @@ from __future__ import annotations
 
 import dataclasses
 import math
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -30,17 +32,32 @@ from .common import id_text, slices
 BLOCK = 1024
 
 
+#: Letters become a, capitals A, digits 0: what is left of a text is its shape.
+SHAPE = bytes(ord("a") if 97 <= c <= 122 or c >= 128 else ord("A") if 65 <= c <= 90 else ord("0") if 48 <= c <= 57 else c for c in range(256))
+RUNS = tuple((re.compile(x), y) for x, y in ((rb"a+", b"a"), (rb"A{2,}", b"U"), (rb"0+", b"0")))
+
+
+def shape(text: bytes) -> bytes:
+    text = text.translate(SHAPE)
+    for run, to in RUNS:
+        text = run.sub(to, text)
+    return text
+
+
 @dataclasses.dataclass(frozen=True)
 class Model:
-    good: bytes
-    bad: bytes
-    weight: float
+    """Dictionaries of good and bad texts and of good and bad shapes; a curve over five measures."""
+
+    dictionaries: tuple[bytes, bytes, bytes, bytes]
+    mean: tuple[float, ...]
+    scale: tuple[float, ...]
+    weight: tuple[float, ...]
     bias: float
     level: int = 3
 
-    def score(self, signal: float) -> float:
-        z = self.weight * signal + self.bias
-        return 1 / (1 + math.exp(-z)) if z >= 0 else math.exp(z) / (1 + math.exp(z))
+    def score(self, measures: tuple[float, ...]) -> float:
+        z = self.bias + sum(w * max(-8.0, min(8.0, (x - m) / s)) for w, x, m, s in zip(self.weight, measures, self.mean, self.scale, strict=True))
+        return 1 / (1 + math.exp(-z)) if z >= 0 else math.exp(max(z, -700.0)) / (1 + math.exp(max(z, -700.0)))
 
 
 def held_out(doc_id: int, fold: int = 0, folds: int = 5) -> bool:
@@ -48,30 +65,35 @@ def held_out(doc_id: int, fold: int = 0, folds: int = 5) -> bool:
 
 
 class Compressors:
-    """Block sizes under either dictionary; made once for each worker task."""
+    """Compressed sizes under each dictionary; made once for each worker task."""
 
-    def __init__(self, good: bytes, bad: bytes, level: int):
+    def __init__(self, dictionaries: tuple[bytes, ...], level: int):
         import zstandard as z
 
-        kinds = [z.ZstdCompressionDict(d, dict_type=z.DICT_TYPE_RAWCONTENT) for d in (good, bad)]
-        for k in kinds:
-            k.precompute_compress(level=level)
-        self.good, self.bad = (z.ZstdCompressor(level=level, dict_data=k, write_content_size=False, write_checksum=False, write_dict_id=False) for k in kinds)
+        self.by = []
+        for d in dictionaries:
+            kind = z.ZstdCompressionDict(d, dict_type=z.DICT_TYPE_RAWCONTENT)
+            kind.precompute_compress(level=level)
+            self.by.append(z.ZstdCompressor(level=level, dict_data=kind, write_content_size=False, write_checksum=False, write_dict_id=False))
+
+    def size(self, k: int, text: bytes, block: int) -> int:
+        press = self.by[k].compress
+        return sum(len(press(text[at : at + block])) for at in range(0, len(text), block))
 
-    def signal(self, text: bytes) -> float:
-        a = b = 0
-        for at in range(0, len(text), BLOCK):
-            block = text[at : at + BLOCK]
-            a += len(self.good.compress(block))
-            b += len(self.bad.compress(block))
-        return (b - a) / (a + b) if a + b else 0.0
+    def measures(self, text: bytes) -> tuple[float, ...]:
+        """Normalised size differences of the text and of its shape, then how far either shrinks at all."""
+        a, b = self.size(0, text, BLOCK), self.size(1, text, BLOCK)
+        form = shape(text)
+        c, d = self.size(2, form, 2 * BLOCK), self.size(3, form, 2 * BLOCK)
+        share = (a + b) / (2 * len(text) + 1)
+        return (b - a) / (a + b + 1), (d - c) / (c + d + 1), share, share * share, (c + d) / (2 * len(form) + 1)
 
 
-def dictionary(texts: list[bytes], size: int) -> bytes:
+def dictionary(texts: list[bytes], size: int, block: int) -> bytes:
     """A dictionary of at most size bytes: zstandard's own choice of segments, or, of few texts, their blocks as they are."""
     import zstandard as z
 
-    blocks = [t[at : at + BLOCK] for t in texts for at in range(0, len(t), BLOCK)]
+    blocks = [t[at : at + block] for t in texts for at in range(0, len(t), block)]
     try:
         return z.train_dictionary(size, blocks).as_bytes() if sum(map(len, blocks)) > 8 * size else b"".join(blocks)[-size:]
     except z.ZstdError:
@@ -79,32 +101,36 @@ def dictionary(texts: list[bytes], size: int) -> bytes:
 
 
 def fit(good: list[bytes], bad: list[bytes], size: int = 64 << 10, level: int = 3) -> Model:
-    """Dictionaries from one half of the sample (and as many texts of either class as the rarer one has, so that both
-    are as rich), the curve from the other half; then dictionaries stay as they are."""
-    total = len(good) + len(bad)
-    if not good or not bad:
-        p = (len(good) + 0.5) / (total + 1)
-        return Model(b"", b"", 0.0, math.log(p / (1 - p)), level)
-    fewer = max(1, min(len(good), len(bad)) // 2)
-    model = Model(dictionary(good[:fewer], size), dictionary(bad[:fewer], size), 0.0, 0.0, level)
-    c = Compressors(model.good, model.bad, level)
-    rest = [(c.signal(t), 1.0) for t in good[fewer:]] + [(c.signal(t), 0.0) for t in bad[fewer:]]
-    x, y = (np.array(v) for v in zip(*rest, strict=True))
-    return dataclasses.replace(model, **logistic(x, y))
-
-
-def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3, steps: int = 100) -> dict[str, float]:
-    """Newton's method for a slope and an intercept; a small ridge keeps separable samples finite."""
-    scale = float(np.std(x)) or 1.0
-    a = np.stack([x / scale, np.ones_like(x)], axis=1)
-    w = np.zeros(2)
+    """Dictionaries from half of the rarer class and as many texts of the other, so that both are as rich; the curve from
+    the rest, so that no text is measured against itself."""
+    fewer = min(len(good), len(bad)) // 2
+    if not fewer:
+        p = (len(good) + 0.5) / (len(good) + len(bad) + 1)
+        return Model((b"", b"", b"", b""), (0.0,) * 5, (1.0,) * 5, (0.0,) * 5, math.log(p / (1 - p)), level)
+    seen = [x[:fewer] for x in (good, bad)]
+    words = [dictionary(x, size, BLOCK) for x in seen]
+    forms = [dictionary([shape(t) for t in x], size // 2, 2 * BLOCK) for x in seen]
+    c = Compressors((*words, *forms), level)
+    x = np.array([c.measures(t) for t in good[fewer:] + bad[fewer:]])
+    y = np.array([1.0] * len(good[fewer:]) + [0.0] * len(bad[fewer:]))
+    return Model((*words, *forms), *logistic(x, y), level)
+
+
+def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1, steps: int = 60) -> tuple:
+    """Newton's method with halved steps where the loss would rise; the ridge keeps separable samples finite."""
+    mean, scale = x.mean(axis=0), np.maximum(x.std(axis=0), 1e-9)
+    a = np.c_[np.clip((x - mean) / scale, -8, 8), np.ones(len(x))]
+    w = np.zeros(a.shape[1])
+    loss = lambda w: np.logaddexp(0, -(2 * y - 1) * (a @ w)).sum() + ridge / 2 * (w @ w)
     for _ in range(steps):
         p = 1 / (1 + np.exp(-np.clip(a @ w, -30, 30)))
-        step = np.linalg.solve(a.T @ (a * (p * (1 - p))[:, None]) + ridge * np.eye(2), a.T @ (y - p) - ridge * w)
+        step = np.linalg.solve(a.T @ (a * (p * (1 - p))[:, None]) + ridge * np.eye(len(w)), a.T @ (y - p) - ridge * w)
+        while loss(w + step) > loss(w) and np.abs(step).max() > 1e-9:
+            step = step / 2
         w = w + step
         if np.abs(step).max() < 1e-9:
             break
-    return {"weight": float(w[0]) / scale, "bias": float(w[1])}
+    return tuple(mean.tolist()), tuple(scale.tolist()), tuple(w[:-1].tolist()), float(w[-1])
 
 
 def learn(docs: DataFrame, labels: DataFrame, most: int = 2000, longest: int = 20_000, fold: int = 0, folds: int = 5) -> Model:
@@ -129,10 +155,10 @@ def scored(docs: DataFrame, model: Model, fold: int = 0, folds: int = 5) -> Data
     """(doc_id, held_out, score): a map over whole texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        c = Compressors(model.good, model.bad, model.level)
+        c = Compressors(model.dictionaries, model.level)
         for keys, texts in slices(batches):
             yield pa.record_batch([
-                pa.array(keys, pa.int64()), pa.array([k is not None and held_out(k, fold, folds) for k in keys]), pa.array([model.score(c.signal(t)) for t in texts], pa.float64()),
+                pa.array(keys, pa.int64()), pa.array([k is not None and held_out(k, fold, folds) for k in keys]), pa.array([model.score(c.measures(t)) for t in texts], pa.float64()),
             ], names=["doc_id", "held_out", "score"])
 
     return id_text(docs).mapInArrow(run, "doc_id long, held_out boolean, score double")
@@ -144,9 +170,9 @@ def accepted(docs: DataFrame, model: Model, least: float = 0.3) -> DataFrame:
     names = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        c = Compressors(model.good, model.bad, model.level)
+        c = Compressors(model.dictionaries, model.level)
         for b in batches:
-            keep = [model.score(c.signal((t or "").encode())) >= least for t in b.column(names.index("text")).to_pylist()]
+            keep = [model.score(c.measures((t or "").encode())) >= least for t in b.column(names.index("text")).to_pylist()]
             yield b.filter(pa.array(keep, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)

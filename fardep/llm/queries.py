@@ -14,6 +14,20 @@ def op2_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring.passages(documents(spark, sf_dir))
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import quality
+
+    docs = documents(spark, sf_dir)
+    model = quality.learn(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), fold=0)
+    return quality.scored(docs, model).withColumn("predicted", (F.col("score") >= 0.3).cast("int"))
+
+
+def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import packing
+
+    return packing.packed(documents(spark, sf_dir), packing.word_bpe())
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import simhash
 
@@ -21,5 +35,5 @@ def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", F.lpad(F.lower(F.hex("f0")), 16, "0").alias("fingerprint"), "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op2_substring, op8_simhash)}
+QUERIES = {f.__name__: f for f in (op2_substring, op3_quality, op4_packing, op8_simhash)}
 ORACLE_SQL: dict[str, str] = {}
