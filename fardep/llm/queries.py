@@ -28,6 +28,12 @@ def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(documents(spark, sf_dir), packing.word_bpe())
 
 
+def op5_token_count(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import token_count
+
+    return token_count.counted(documents(spark, sf_dir))
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import simhash
 
@@ -35,5 +41,11 @@ def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", F.lpad(F.lower(F.hex("f0")), 16, "0").alias("fingerprint"), "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op2_substring, op3_quality, op4_packing, op8_simhash)}
+def op10_lm_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import lm_trie
+
+    return lm_trie.scored(documents(spark, sf_dir), fold=1)
+
+
+QUERIES = {f.__name__: f for f in (op2_substring, op3_quality, op4_packing, op5_token_count, op8_simhash, op10_lm_trie)}
 ORACLE_SQL: dict[str, str] = {}
