@@ -34,6 +34,12 @@ def op5_token_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_count.counted(documents(spark, sf_dir))
 
 
+def op7_imatch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import imatch
+
+    return imatch.edited(documents(spark, sf_dir))
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import simhash
 
@@ -47,5 +53,5 @@ def op10_lm_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lm_trie.scored(documents(spark, sf_dir), fold=1)
 
 
-QUERIES = {f.__name__: f for f in (op2_substring, op3_quality, op4_packing, op5_token_count, op8_simhash, op10_lm_trie)}
+QUERIES = {f.__name__: f for f in (op2_substring, op3_quality, op4_packing, op5_token_count, op7_imatch, op8_simhash, op10_lm_trie)}
 ORACLE_SQL: dict[str, str] = {}
