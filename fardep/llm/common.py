@@ -47,9 +47,20 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def lean(df: DataFrame, most_bytes: int = 4 << 20) -> DataFrame:
+    """df, in a session whose batches to and from Python hold at most about most_bytes: texts differ in length by orders
+    of magnitude, and rows say nothing of memory. A smaller limit that is set already stays."""
+    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = conf.get(name, None)
+    size = df.sparkSession._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(now) if now and not now.startswith("-") else None
+    if size is None or size > most_bytes:
+        conf.set(name, str(most_bytes))
+    return df
+
+
 def id_text(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Only the key and the text as bytes (null: empty), whatever else docs has."""
-    return docs.select(
+    return lean(docs).select(
         docs[key].cast("long").alias("doc_id"),
         F.coalesce(docs[text].cast("string"), F.lit("")).cast("binary").alias("text"),
     )
@@ -70,7 +81,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 class HashCache(dict):
     """word -> 64-bit hash, remembered; emptied when it has too many words, which changes no result."""
 
-    def __init__(self, most: int = 200_000):
+    def __init__(self, most: int = 100_000):
         super().__init__()
         self.most = most
 
@@ -87,34 +98,23 @@ class HashCache(dict):
 
 
 class TwoAges(dict):
-    """A bounded memo: when it is full, what was used since the last time is kept and the rest forgotten. make(keys)
-    gives the values of keys not known. Values never depend on what is remembered."""
+    """A bounded memo of make(key): when it is full, what was used since the last time is kept and the rest forgotten.
+    Values never depend on what is remembered."""
 
-    def __init__(self, make, most: int = 250_000):
+    def __init__(self, make, most: int = 150_000):
         super().__init__()
         self.make, self.most, self.old = make, most, {}
 
     def __missing__(self, key):
         got = self.old.get(key)
         if got is None:
-            got = self.make([key])[0]
+            got = self.make(key)
         if len(self) >= self.most:
             self.old = dict(self)
             self.clear()
         self[key] = got
         return got
 
-    def learn(self, keys: set) -> None:
-        """Make what is not known of keys in one call."""
-        new = [k for k in keys.difference(self) if k not in self.old]
-        for at in range(0, len(new), 50_000):
-            part = new[at : at + 50_000]
-            made = self.make(part)
-            if len(self) + len(part) > self.most:
-                self.old = dict(self)
-                self.clear()
-            self.update(zip(part, made, strict=True))
-
 
 def slices(batches: Iterator[pa.RecordBatch], most_bytes: int = 4 << 20) -> Iterator[tuple[list, list[bytes]]]:
     """(keys, texts) of at most about most_bytes of text each; one text is never divided."""

@@ -40,7 +40,7 @@ class Terms:
         import xxhash
 
         h = xxhash.xxh64_intdigest
-        self.known = TwoAges(lambda words: [h(w.encode(), 42) for w in words])
+        self.known = TwoAges(lambda word: h(word.encode(), 42))
 
     def of(self, text: str) -> np.ndarray:
         words = set(TERM.findall(text.lower()))

@@ -21,6 +21,7 @@ import os
 import re
 import unicodedata
 import zlib
+from array import array
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -34,19 +35,38 @@ from .common import TwoAges, id_text, slices
 PLAIN = re.compile("[^\x00-\x1b\x20-įı-ɏ]")
 
 
+#: How the vocabulary's text is cut before merging; a fixed value of this kind of vocabulary.
+PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"""
+
+
+def byte_letters() -> list[str]:
+    """The printable letter that stands for each byte in such vocabularies: printable Latin-1 stands for itself, the rest
+    follows from 256 on."""
+    own = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    rest = iter(range(256, 512))
+    return [chr(b if b in own else next(rest)) for b in range(256)]
+
+
 class WordIds:
-    """Texts to ids as little-endian bytes. Between white space the tokenizer sees every word alone, so a text's ids are
-    its words' ids: words that are not remembered go to the library together."""
+    """Texts to ids as little-endian bytes. Between white space the tokenizer sees every word alone, and every part that
+    its pattern cuts out too, so a text's ids are its parts' ids: the library's merges run once for each part that is not
+    remembered, without its costlier normalising and cutting of known text."""
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
+        import regex
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.known = TwoAges(self.make)
+        self.merge, self.cut, self.letters = self.library.model.tokenize, regex.compile(PATTERN), byte_letters()
+        self.known = TwoAges(self.word)
 
-    def make(self, words: list[str]) -> list[bytes]:
-        return [np.array(x.ids, "<u4").tobytes() for x in self.library.encode_batch_fast(words, add_special_tokens=False)]
+    def word(self, word: str) -> bytes:
+        if word.isalpha() and word.isascii():
+            return array("I", [x.id for x in self.merge(word)]).tobytes()
+        if len(word) > 1 and word[-1] in ".,;:!?|" and word[:-1].isalpha():
+            return self.known[word[:-1]] + self.known[word[-1]]
+        return b"".join(array("I", [x.id for x in self.merge("".join(map(self.letters.__getitem__, part.encode())))]).tobytes() for part in self.cut.findall(word))
 
     def words(self, text: str) -> list[str]:
         if not PLAIN.search(text) and (text.isascii() or unicodedata.is_normalized("NFC", text)):
@@ -54,10 +74,11 @@ class WordIds:
         return self.library.normalizer.normalize_str(text).split(" ")
 
     def encode_all(self, texts: list[str]) -> Iterator[bytes]:
-        split = [None if "<|" in t else self.words(t) for t in texts]  # a special token need not stand between white space
-        self.known.learn(set().union(*(w for w in split if w)))
-        for t, w in zip(texts, split, strict=True):
-            yield self.make([t])[0] if w is None else b"".join(map(self.known.__getitem__, w))
+        for t in texts:
+            if "<|" in t:  # may hold a special token, which need not stand between white space
+                yield np.array(self.library.encode(t, add_special_tokens=False).ids, "<u4").tobytes()
+            else:
+                yield b"".join(map(self.known.__getitem__, self.words(t)))
 
 
 @functools.cache

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, slices
+from .common import id_text, lean, slices
 
 BLOCK = 1024
 
@@ -175,4 +175,4 @@ def accepted(docs: DataFrame, model: Model, least: float = 0.3) -> DataFrame:
             keep = [model.score(c.measures((t or "").encode())) >= least for t in b.column(names.index("text")).to_pylist()]
             yield b.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return lean(docs).mapInArrow(run, docs.schema)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import GOLDEN, U64, HashCache, cut, id_text, mix, slices, words_of
+from .common import GOLDEN, U64, HashCache, cut, id_text, lean, mix, slices, words_of
 
 WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 TILE = 64
@@ -329,4 +329,4 @@ def strip_repeats(docs: DataFrame, **how) -> DataFrame:
                 cols.append(c)
             yield pa.record_batch(cols, names=names).filter(pa.array(keep))
 
-    return docs.join(asked, "doc_id", "left").mapInArrow(run, docs.schema)
+    return lean(docs).join(asked, "doc_id", "left").mapInArrow(run, docs.schema)

@@ -54,8 +54,8 @@ class Merger:
             self.pairs.setdefault(ids[a] << 32 | ids[b], (rank, ids[a + b]))
         self.rule = regex.compile(PATTERN)
         self.special = regex.compile("|".join(map(regex.escape, self.specials))) if self.specials else None
-        self.parts = TwoAges(lambda parts: [self.merged(p.encode()) for p in parts])
-        self.words = TwoAges(lambda words: [self.by_rule(w) for w in words])
+        self.parts = TwoAges(lambda part: self.merged(part.encode()))
+        self.words = TwoAges(self.by_rule)
 
     def merged(self, part: bytes) -> int:
         """Symbols of part less the merges made."""
