@@ -41,6 +41,13 @@ def op5_token_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_count.counted(documents(spark, sf_dir))
 
 
+def op6_sp_sampling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two segmentations of every text, drawn without replacement, and a digest of what their ids decode to."""
+    from . import sp_sampling
+
+    return sp_sampling.digests(documents(spark, sf_dir), k=2)
+
+
 def op7_imatch(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import imatch
 
@@ -71,7 +78,7 @@ def op10_lm_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lm_trie.scored(documents(spark, sf_dir), fold=1)
 
 
-QUERIES = {f.__name__: f for f in (op1_topk, op2_substring, op3_quality, op4_packing, op5_token_count, op7_imatch, op8_simhash, op9_chat, op10_lm_trie)}
+QUERIES = {f.__name__: f for f in (op1_topk, op2_substring, op3_quality, op4_packing, op5_token_count, op6_sp_sampling, op7_imatch, op8_simhash, op9_chat, op10_lm_trie)}
 
 ORACLE_SQL = {
     "op1_topk": """
