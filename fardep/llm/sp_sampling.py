@@ -174,12 +174,280 @@ class Pieces:
         return [(ids, lp, g, 1.0 if kappa == -math.inf else -math.expm1(-math.exp(min(lp - kappa, 700.0)))) for ids, lp, g in out]
 
 
+class Pairs:
+    """The two first samples of many texts at once, with the same law as Pieces.sample(k=2): whole units are the steps at
+    which a set falls apart, lattices of a slice's distinct units lie in arrays, and all units of all texts are walked side
+    by side. A draw depends on the row's key, the unit's number, the step and the purpose alone."""
+
+    PUNCTUATION = ".,;:!?|"
+
+    def __init__(self, made: Pieces):
+        self.made = made
+        marks = "".join(c for c in self.PUNCTUATION if not any(re.search(f"[^{SPACE}{re.escape(self.PUNCTUATION)}]{re.escape(c)}", p) for p in made.weight))
+        alone = "".join(c for c in "\n\0" if not any(c in p for p in made.weight))
+        assert "\0" in alone, "a piece holds the sign that parts units here"
+        m, apart = re.escape(marks), not any(SPACE in p.lstrip(SPACE) for p in made.weight)
+        if not apart:
+            self.unit = re.compile(f"[{alone}]|[^{alone}]+")
+        elif marks:  # no piece goes on from another sign into these marks, so units end before them
+            self.unit = re.compile(f"[{alone}]|{SPACE}*[{m}]*[^{SPACE}{alone}{m}]+|{SPACE}*[{m}]+|{SPACE}+")
+        else:
+            self.unit = re.compile(f"[{alone}]|{SPACE}*[^{SPACE}{alone}]+|{SPACE}+")
+        # a trie of the pieces in an open hash table: (node, code point) -> node
+        edges: dict[tuple[int, int], int] = {}
+        ends: dict[int, tuple[int, float]] = {}
+        for piece, (i, w) in made.weight.items():
+            node = 0
+            for c in piece:
+                node = edges.setdefault((node, ord(c)), len(edges) + 1)
+            ends[node] = (i, w)
+        self.bits = max(10, (4 * len(edges)).bit_length())
+        self.keys = np.full(1 << self.bits, 2**64 - 1, U64)
+        self.nodes = np.zeros(1 << self.bits, np.int32)
+        where = self.place(np.array([n << 21 | c for n, c in edges], U64)).tolist()
+        taken = self.keys.tolist()
+        for (n, c), child, at in zip(edges, edges.values(), where, strict=True):
+            while taken[at] != 2**64 - 1:
+                at = (at + 1) & ((1 << self.bits) - 1)
+            taken[at] = n << 21 | c
+            self.nodes[at] = child
+        self.keys = np.array(taken, U64)
+        self.end_id = np.full(len(edges) + 1, -1, np.int32)
+        self.end_weight = np.zeros(len(edges) + 1)
+        for node, (i, w) in ends.items():
+            self.end_id[node], self.end_weight[node] = i, w
+        self.plain = [t if isinstance(t, bytes) else t.replace(SPACE, " ").encode() for t in made.text]
+
+    def place(self, key: np.ndarray) -> np.ndarray:
+        return ((key * GOLDEN) >> U64(64 - self.bits)).astype(np.int64)
+
+    def step(self, node: np.ndarray, code: np.ndarray) -> np.ndarray:
+        """Child nodes, 0 where there is none."""
+        key = node.astype(U64) << U64(21) | code.astype(U64)
+        at, out = self.place(key), np.zeros(len(key), np.int32)
+        left = np.arange(len(key))
+        while len(left):
+            here = self.keys[at[left]]
+            hit = here == key[left]
+            out[left[hit]] = self.nodes[at[left[hit]]]
+            left = left[~hit & (here != U64(2**64 - 1))]
+            at[left] = (at[left] + 1) & ((1 << self.bits) - 1)
+        return out
+
+    def lattices(self, units: list[str]) -> None:
+        """Arrays over the characters of all units, each followed by a sign that ends it: weight of the piece of length l
+        at a place, log sums to the unit's end, running probabilities over l, ids."""
+        made = self.made
+        self.codes = np.frombuffer(("\0".join(units) + "\0").encode("utf-32-le"), np.uint32)
+        length = np.fromiter(map(len, units), np.int64, len(units))
+        self.stop = np.cumsum(length + 1) - 1
+        self.start = self.stop - length
+        n = len(self.codes)
+        live = np.ones(n, bool)
+        live[self.stop] = False
+        at, node, found = np.flatnonzero(live), None, []
+        places, node = at, np.zeros(len(at), np.int32)
+        size = 1
+        while len(at) and size <= made.longest:
+            node = self.step(node, self.codes[at + size - 1])
+            on = node > 0
+            at, node = at[on], node[on]
+            end = self.end_id[node] >= 0
+            found.append((at[end], self.end_id[node[end]], self.end_weight[node[end]]))
+            on = at + size < n
+            at, node = at[on], node[on]
+            size += 1
+        while len(found) > 1 and not len(found[-1][0]):
+            found.pop()
+        single = np.zeros(n, bool)
+        single[found[0][0]] = True
+        bare = places[~single[places]] if found else places
+        code = self.codes[bare]
+        wide = 1 + (code > 0x7F).astype(np.int64) + (code > 0x7FF) + (code > 0xFFFF)
+        spelled = np.where(code < 128, np.array(made.byte, np.int32)[np.minimum(code, 127)], -1)
+        found[0] = tuple(np.concatenate(x) for x in zip(found[0], (bare, spelled, made.worst * wide), strict=True))
+        self.reach = len(found)
+        self.weight = np.full((self.reach, n), -np.inf, np.float64)
+        self.ids = np.zeros((self.reach, n), np.int32)
+        for size, (p, i, w) in enumerate(found):
+            self.weight[size, p], self.ids[size, p] = w, i
+        back = self.back = np.zeros(n + self.reach)
+        order = np.argsort(-length, kind="stable")
+        ends, falling = self.stop[order], -length[order]
+        for r in range(1, int(length.max(initial=0)) + 1):
+            p = ends[: np.searchsorted(falling, -r, side="right")] - r
+            x = [self.weight[size, p] + back[p + size + 1] for size in range(min(r, self.reach))]
+            top = functools.reduce(np.maximum, x)
+            back[p] = top + np.log(sum(np.exp(y - top) for y in x))
+        self.sums = np.zeros((self.reach, n), np.float32)
+        for size, (p, _, w) in enumerate(found):
+            if size:
+                self.sums[size] = self.sums[size - 1]
+            self.sums[size, p] += np.exp(w + back[p + size + 1] - back[p])
+
+    def log_p(self, p: np.ndarray, size: np.ndarray) -> np.ndarray:
+        return np.minimum(self.weight[size - 1, p] + self.back[p + size] - self.back[p], 0.0)
+
+    def draw(self, key: np.ndarray, step: int, purpose: int) -> np.ndarray:
+        x = mix(key + U64(((step * 2 + 1) * 0xD1342543DE82EF95 + purpose * int(GOLDEN)) & (2**64 - 1)))
+        return ((x >> U64(11)).astype(np.float64) + 0.5) * 2.0**-53
+
+    def walk(self, unit: np.ndarray, key: np.ndarray, purpose: int, place: np.ndarray | None = None) -> tuple[np.ndarray, ...]:
+        """A segmentation of each unit (from place on): (unit's row, place, piece length) in the order of rows."""
+        p = self.start[unit] if place is None else place
+        row, rows, ps, sizes, steps, t = np.arange(len(unit)), [], [], [], [], 0
+        on = p < self.stop[unit]
+        row, p = row[on], p[on]
+        while len(row):
+            u = self.draw(key[row], t, purpose) * self.sums[-1, p]
+            size = np.ones(len(row), np.int64)
+            left = np.arange(len(row))
+            for level in range(self.reach - 1):
+                left = left[u[left] >= self.sums[level, p[left]]]
+                if not len(left):
+                    break
+                size[left] = level + 2
+            rows.append(row), ps.append(p), sizes.append(size), steps.append(np.full(len(row), t))
+            p = p + size
+            on = p < self.stop[unit[row]]
+            row, p, t = row[on], p[on], t + 1
+        if not rows:
+            return tuple(np.empty(0, np.int64) for _ in range(3))
+        row, p, size, step = map(np.concatenate, (rows, ps, sizes, steps))
+        to = (np.cumsum(np.bincount(row, minlength=len(unit))) - np.bincount(row, minlength=len(unit)))[row] + step
+        out = tuple(np.empty(len(row), np.int64) for _ in range(3))
+        for target, values in zip(out, (row, p, size), strict=True):
+            target[to] = values
+        return out
+
+    def spell(self, p: np.ndarray, size: np.ndarray) -> np.ndarray:
+        ids = self.ids[size - 1, p]
+        if (ids >= 0).all():
+            return ids
+        out: list[int] = []
+        for i, c in zip(ids.tolist(), self.codes[p].tolist(), strict=True):
+            out += [i] if i >= 0 else [self.made.byte[b] for b in chr(c).encode()]
+        return np.array(out, np.int32)
+
+    def other(self, p: np.ndarray, size: np.ndarray, key: np.ndarray) -> tuple[int, int, int]:
+        """Where a segmentation of one unit is left when another is drawn in its place: (step, place, other length)."""
+        logs = self.log_p(p, size)
+        before = np.cumsum(logs) - logs
+        mass = np.exp(before) * -np.expm1(logs)
+        u = self.draw(key, 0, 3)[0], self.draw(key, 1, 3)[0]
+        t = min(int(np.searchsorted(np.cumsum(mass), u[0] * mass.sum(), side="right")), len(p) - 1)
+        q = np.exp(self.weight[:, p[t]] + self.back[p[t] + 1 : p[t] + 1 + self.reach] - self.back[p[t]])
+        q[size[t] - 1] = 0.0
+        return t, int(p[t]), min(int(np.searchsorted(np.cumsum(q), u[1] * q.sum(), side="right")), self.reach - 1) + 1
+
+    def sample(self, texts: list[str], keys: list[int]) -> Iterator[list[tuple[np.ndarray, float, float, float]]]:
+        """Pieces.sample(text, key, 2) in law, for each text."""
+        book: dict[str, int] = {}
+        number: list[int] = []
+        counts = []
+        for t in texts:
+            mine = self.unit.findall(SPACE + t.replace(" ", SPACE)) if t else []
+            number += [book.setdefault(u, len(book)) for u in mine]
+            counts.append(len(mine))
+        if not number:
+            for _ in texts:
+                yield [(np.empty(0, np.int32), 0.0, 0.0, 1.0)]
+            return
+        self.lattices(list(book))
+        unit, counts = np.array(number), np.array(counts)
+        bound = np.concatenate([[0], np.cumsum(counts)])
+        doc = np.repeat(np.arange(len(texts)), counts)
+        row_key = np.array(keys, U64)
+        key = mix(row_key[doc] + (np.arange(len(unit)) - bound[doc]).astype(U64) * U64(0xA0761D6478BD642F))
+        row, p, size = self.walk(unit, key, 1)
+        at = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=len(unit)))])
+        logs = np.bincount(row, self.log_p(p, size), len(unit))
+        logs[logs > -1e-13] = 0.0
+        run = np.cumsum(logs)
+        before = run - logs - np.concatenate([[0.0], run])[bound[doc]]
+        root = -np.log(-np.log(self.draw(row_key, 0, 9)))
+        mass = before + np.log(-np.expm1(logs), out=np.full(len(logs), -np.inf), where=logs < 0)
+
+        def below(mass: np.ndarray, key: np.ndarray, top: np.ndarray, purpose: int) -> np.ndarray:
+            out = np.full(len(mass), -np.inf)
+            on = mass > -np.inf
+            m, top = mass[on], top[on]
+            out[on] = m - np.log(np.exp(np.minimum(m - top, 700.0)) - np.log(self.draw(key[on], 0, purpose)))
+            return out
+
+        value = below(mass, key, root[doc], 4)
+        best, second = np.full(len(texts), -1), np.full(len(texts), -np.inf)
+        for d in range(len(texts)):
+            v = value[bound[d] : bound[d + 1]]
+            if len(v) and (x := int(v.argmax())) >= 0 and v[x] > -np.inf:
+                best[d] = bound[d] + x
+                second[d] = max(v[:x].max(initial=-np.inf), v[x + 1 :].max(initial=-np.inf))
+        # the branch of each text: another segmentation of the unit where it leaves, then fresh units
+        chosen = np.flatnonzero(best >= 0)
+        branch = {}
+        starts, ukeys, units = [], [], []
+        for d in chosen.tolist():
+            o = best[d]
+            t, place, other = self.other(p[at[o] : at[o + 1]], size[at[o] : at[o + 1]], key[o : o + 1])
+            branch[d] = (o, t, place, other)
+            starts.append(place + other), ukeys.append(key[o]), units.append(unit[o])
+        tail = self.walk(np.array(units, np.int64), np.array(ukeys, U64), 5, np.array(starts, np.int64)) if units else None
+        tail_at = np.concatenate([[0], np.cumsum(np.bincount(tail[0], minlength=len(units)))]) if units else None
+        fresh = np.zeros(len(unit), bool)
+        for d in chosen.tolist():
+            fresh[best[d] + 1 : bound[d + 1]] = True
+        later = np.flatnonzero(fresh)
+        row2, p2, size2 = self.walk(unit[later], key[later], 6)
+        at2 = np.concatenate([[0], np.cumsum(np.bincount(row2, minlength=len(later)))])
+        logs2 = np.bincount(row2, self.log_p(p2, size2), len(later))
+        logs2[logs2 > -1e-13] = 0.0
+        first_later = np.searchsorted(later, bound)
+        n_chosen = 0
+        for d in range(len(texts)):
+            a, z = bound[d], bound[d + 1]
+            ids = self.spell(p[at[a] : at[z]], size[at[a] : at[z]])
+            total = float(logs[a:z].sum())
+            if best[d] < 0:
+                yield [(ids, total, float(root[d]), 1.0)]
+                continue
+            o, t, place, other = branch[d]
+            x, y = tail_at[n_chosen], tail_at[n_chosen + 1]
+            n_chosen += 1
+            mid_p = np.concatenate([p[at[o] : at[o] + t], [place], tail[1][x:y]])
+            mid_size = np.concatenate([size[at[o] : at[o] + t], [other], tail[2][x:y]])
+            mid = float(self.log_p(mid_p, mid_size).sum())
+            fa, fz = first_later[d], first_later[d + 1]
+            part = logs2[fa:fz]
+            ids2 = self.spell(np.concatenate([p[at[a] : at[o]], mid_p, p2[at2[fa] : at2[fz]]]), np.concatenate([size[at[a] : at[o]], mid_size, size2[at2[fa] : at2[fz]]]))
+            total2 = float(before[o]) + mid + float(part.sum())
+            g2 = float(value[o])
+            # the sets that are left: other branches of the first path, third choices here, branches of the second path
+            rest = -math.expm1(float(logs[o])) - math.exp(mid)
+            masses = np.append(
+                float(before[o]) + mid + np.cumsum(part) - part + np.log(-np.expm1(part), out=np.full(len(part), -np.inf), where=part < 0),
+                float(before[o]) + math.log(rest) if rest > 1e-13 else -np.inf,
+            )
+            mine = np.append(key[later[fa:fz]], key[o : o + 1])
+            kappa = max(float(second[d]), float(below(masses, mine, np.full(len(masses), g2), 7).max(initial=-np.inf)))
+            q = [1.0 if kappa == -math.inf else -math.expm1(-math.exp(min(lp - kappa, 700.0))) for lp in (total, total2)]
+            yield [(ids, total, float(root[d]), q[0]), (ids2, total2, g2, q[1])]
+
+    def decode(self, ids: np.ndarray) -> bytes:
+        out = b"".join(map(self.plain.__getitem__, ids.tolist()))
+        return out[1:] if out.startswith(b" ") else out
+
+
 @functools.cache
 def pieces(path: str, alpha: float) -> Pieces:
     """One for each worker process."""
     return Pieces(path, alpha)
 
 
+@functools.cache
+def pairs(path: str, alpha: float) -> Pairs:
+    return Pairs(pieces(path, alpha))
+
+
 def _file(path: str | None) -> str:
     from fardep import _tokenizer_assets
 
@@ -208,35 +476,40 @@ def decoded(ids: DataFrame, path: str | None = None) -> DataFrame:
     return ids.select(ids.doc_id.cast("long").alias("doc_id"), ids.ids.cast("array<int>").alias("ids")).mapInArrow(run, "doc_id long, text string")
 
 
-def sampled(docs: DataFrame, k: int = 3, seed: int = 0, alpha: float = 1.0, path: str | None = None) -> DataFrame:
+def _samples(batches: Iterator[pa.RecordBatch], k: int, seed: int, alpha: float, path: str | None) -> Iterator[list[tuple]]:
+    """Rows (doc_id, sample, ids, log probability, perturbed value, inclusion score), a slice at a time."""
+    file = _file(path)
+    for keys, texts in slices(batches, 2 << 20):
+        row_keys = mix(np.array([((d or 0) * 2 + 1) % 2**64 for d in keys], U64) + U64(seed * int(GOLDEN) % 2**64)).tolist()
+        plain = [t.decode() for t in texts]
+        if k <= 2:
+            got = (s[:k] for s in pairs(file, alpha).sample(plain, row_keys))
+        else:
+            got = ([(np.array(ids, np.int32), *rest) for ids, *rest in pieces(file, alpha).sample(t, key, k)] for t, key in zip(plain, row_keys, strict=True))
+        yield [(d, i + 1, *one) for d, mine in zip(keys, got, strict=True) for i, one in enumerate(mine)]
+
+
+def sampled(docs: DataFrame, k: int = 2, seed: int = 0, alpha: float = 1.0, path: str | None = None) -> DataFrame:
     """(doc_id, sample, ids, log_prob, perturbed, inclusion): up to k distinct segmentations of each whole text, drawn
-    without replacement."""
+    without replacement. Two or fewer are drawn for many texts side by side, more one text at a time; the law is the same,
+    and so, for one k, are the rows of a text in any partition."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        made = pieces(_file(path), alpha)
-        for keys, texts in slices(batches, 256 << 10):
-            rows = []
-            for d, t in zip(keys, texts, strict=True):
-                row_key = int(mix(np.array([((d or 0) * 2 + 1) % 2**64], U64) + U64(seed % 2**64) * GOLDEN)[0])
-                rows += [(d, i + 1, np.array(ids, np.int32), lp, g, q) for i, (ids, lp, g, q) in enumerate(made.sample(t.decode(), row_key, k))]
-            kinds = [pa.int64(), pa.int32(), pa.list_(pa.int32()), pa.float64(), pa.float64(), pa.float64()]
+        kinds = [pa.int64(), pa.int32(), pa.list_(pa.int32()), pa.float64(), pa.float64(), pa.float64()]
+        for rows in _samples(batches, k, seed, alpha, path):
             yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "sample", "ids", "log_prob", "perturbed", "inclusion"])
 
     return id_text(docs).mapInArrow(run, "doc_id long, sample int, ids array<int>, log_prob double, perturbed double, inclusion double")
 
 
-def digests(docs: DataFrame, k: int = 3, seed: int = 0, alpha: float = 1.0, path: str | None = None) -> DataFrame:
+def digests(docs: DataFrame, k: int = 2, seed: int = 0, alpha: float = 1.0, path: str | None = None) -> DataFrame:
     """sampled() with n_pieces, the crc32 of the ids (little-endian 32-bit) and of the decoded text in place of the ids."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        made = pieces(_file(path), alpha)
-        for b in batches:
-            ids = b.column(2)
-            values, at = ids.flatten().to_numpy().astype("<i4"), np.concatenate([[0], np.cumsum(ids.value_lengths().to_numpy())])
-            parts = [values[x:y] for x, y in zip(at, at[1:], strict=False)]
-            yield pa.record_batch([
-                b.column(0), b.column(1), pa.array([len(p) for p in parts], pa.int64()), pa.array([zlib.crc32(p.tobytes()) for p in parts], pa.int64()),
-                pa.array([zlib.crc32(made.decode(p.tolist()).encode()) for p in parts], pa.int64()), b.column(3), b.column(4), b.column(5),
-            ], names=["doc_id", "sample", "n_pieces", "ids_crc32", "text_crc32", "log_prob", "perturbed", "inclusion"])
-
-    return sampled(docs, k, seed, alpha, path).mapInArrow(run, "doc_id long, sample int, n_pieces long, ids_crc32 long, text_crc32 long, log_prob double, perturbed double, inclusion double")
+        kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64()]
+        made = pairs(_file(path), alpha)
+        for rows in _samples(batches, k, seed, alpha, path):
+            out = [(d, i, len(ids), zlib.crc32(ids.astype("<i4").tobytes()), zlib.crc32(made.decode(ids)), lp, g, q) for d, i, ids, lp, g, q in rows]
+            yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=["doc_id", "sample", "n_pieces", "ids_crc32", "text_crc32", "log_prob", "perturbed", "inclusion"])
+
+    return id_text(docs).mapInArrow(run, "doc_id long, sample int, n_pieces long, ids_crc32 long, text_crc32 long, log_prob double, perturbed double, inclusion double")

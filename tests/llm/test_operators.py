@@ -215,20 +215,40 @@ def test_samples_follow_the_lattice():
     assert len(made.sample("a", 1, 50)) == len(lattice_paths(made, "a")) and all(x[3] == 1 for x in made.sample("a", 1, 50))
 
 
-def test_sampling_round_trips(spark, odd, none):
-    rows = sp_sampling.sampled(odd, k=3).collect()
+def test_pairs_follow_the_lattice():
+    made, side = sp_sampling.pieces(sp_sampling._file(None), 1.0), sp_sampling.pairs(sp_sampling._file(None), 1.0)
+    for text in ("thing", "the in", "x", "日"):
+        exact = lattice_paths(made, text)
+        n, both, inverse = 5000, collections.Counter(), collections.Counter()
+        keys = simhash.mix(np.arange(n, dtype=np.uint64)).tolist()
+        for got in side.sample([text] * n, keys):
+            ids = [tuple(g[0].tolist()) for g in got]
+            assert len(set(ids)) == len(ids) == min(2, len(exact)) and all(g[1] == pytest.approx(exact[i], abs=1e-9) for g, i in zip(got, ids))
+            both[tuple(ids)] += 1
+            for g, i in zip(got, ids):
+                inverse[i] += 1 / g[3]
+        top = sorted(exact, key=exact.get)[-2:]
+        if len(top) == 2:
+            b, a = top
+            assert both[a, b] / n == pytest.approx(math.exp(exact[a] + exact[b]) / (1 - math.exp(exact[a])), abs=0.03)
+        assert all(inverse[i] / n == pytest.approx(1, abs=0.1) for i in top)
+
+
+@pytest.mark.parametrize("k", [2, 3])
+def test_sampling_round_trips(spark, odd, none, k):
+    rows = sp_sampling.sampled(odd, k=k).collect()
     text = {}
     for r in odd.collect():
         text[r.doc_id] = r.text or ""
     made = sp_sampling.pieces(sp_sampling._file(None), 1.0)
     assert all(made.decode(r.ids) == text[r.doc_id] for r in rows)
-    assert {(r.doc_id, r["sample"], tuple(r.ids)) for r in rows} == {(r.doc_id, r["sample"], tuple(r.ids)) for r in sp_sampling.sampled(odd.repartition(7), k=3).collect()}
+    assert {(r.doc_id, r["sample"], tuple(r.ids)) for r in rows} == {(r.doc_id, r["sample"], tuple(r.ids)) for r in sp_sampling.sampled(odd.repartition(7), k=k).collect()}
     plain = sp_sampling.encoded(odd)
     back = {r.doc_id: r.text for r in sp_sampling.decoded(plain).collect()}
     assert back == text
     for r in plain.collect():
         assert made.library.encode(text[r.doc_id]) == r.ids
-    assert sp_sampling.sampled(none).count() == 0
+    assert sp_sampling.sampled(none).count() == 0 and sp_sampling.digests(odd).where("inclusion <= 0 or inclusion > 1").count() == 0
 
 
 # ---- 7
