@@ -1,6 +1,6 @@
 """I-Match fingerprints over randomised lexicons.
 
-Terms (runs of letters and digits in lower case) are kept if their document frequency lies in a band: neither rare nor
+Terms (runs of ASCII letters, digits and any other letters or signs beyond ASCII, in lower case) are kept if their document frequency lies in a band: neither rare nor
 common. Each of several lexicons keeps a random part of the band, from an eighth down to 1/512 of it; the sorted distinct
 terms of a text that are in a lexicon are hashed, one component each. Dense lexicons tell short texts apart, sparse ones
 still agree when a long text is edited, so the share of agreeing components follows the overlap of the term sets.
@@ -25,35 +25,29 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import GOLDEN, U64, TwoAges, cut, id_text, mix, slices
+from .common import GOLDEN, U64, cut, id_text, mix, slices
 
-TERM = re.compile(r"[^\W_]+")
+TERM = re.compile(rb"[a-z0-9\x80-\xff]+")
 #: Lexicons of level l keep a term with probability 2 ** -l; so many lexicons a level.
 LEVELS, SEEDS = (3, 5, 7, 9), 12
 PARTS = len(LEVELS) * SEEDS
 
 
-class Terms:
+def terms_of(text: str) -> np.ndarray:
     """Distinct term hashes of a text, sorted."""
+    import xxhash
 
-    def __init__(self):
-        import xxhash
-
-        h = xxhash.xxh64_intdigest
-        self.known = TwoAges(lambda word: h(word.encode(), 42))
-
-    def of(self, text: str) -> np.ndarray:
-        words = set(TERM.findall(text.lower()))
-        return np.sort(np.fromiter(map(self.known.__getitem__, words), U64, len(words)))
+    h = xxhash.xxh64_intdigest
+    words = set(TERM.findall(text.lower().encode()))
+    return np.sort(np.fromiter((h(w, 42) for w in words), U64, len(words)))
 
 
 def frequencies(docs: DataFrame) -> DataFrame:
     """(h, df): in how many rows each term occurs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        terms = Terms()
         for _, texts in slices(batches, 16 << 20):
-            h, c = np.unique(np.concatenate([np.empty(0, U64), *(terms.of(t.decode()) for t in texts)]), return_counts=True)
+            h, c = np.unique(np.concatenate([np.empty(0, U64), *(terms_of(t.decode()) for t in texts)]), return_counts=True)
             yield pa.record_batch([pa.array(h.view(np.int64)), pa.array(c.astype(np.int64))], names=["h", "df"])
 
     return id_text(docs).mapInArrow(run, "h long, df long").groupBy("h").agg(F.sum("df").alias("df"))
@@ -74,7 +68,7 @@ class Fingerprinter:
         import xxhash
 
         self.hash = xxhash.xxh64_intdigest
-        self.lexicon, self.terms = lexicon, Terms()
+        self.lexicon = lexicon
         # which lexicons hold a term: those of level l hold it if l leading bits of its scrambled hash are zero
         self.masks = np.zeros((PARTS, len(lexicon)), bool)
         for part in range(PARTS):
@@ -82,14 +76,14 @@ class Fingerprinter:
             self.masks[part] = (x >> U64(64 - LEVELS[part // SEEDS])) == 0
 
     def of(self, text: str) -> list[int]:
-        terms = self.terms.of(text)
+        terms = terms_of(text)
         at = np.minimum(np.searchsorted(self.lexicon, terms), max(len(self.lexicon) - 1, 0))
         inside = at[self.lexicon[at] == terms] if len(self.lexicon) else at[:0]
         if not len(inside):
             return [self.hash(text.encode(), 42) & 0xFFFFFFFF or 1] * PARTS
         mine, have = self.lexicon[inside], self.masks[:, inside]
         some = have.any(axis=1)
-        return [(self.hash(mine[have[p]].tobytes(), 42) & 0xFFFFFFFF or 1) if some[p] else 0 for p in range(PARTS)]
+        return [(self.hash(mine[row].tobytes(), 42) & 0xFFFFFFFF or 1) if any_here else 0 for row, any_here in zip(have, some.tolist(), strict=True)]
 
 
 def likeness(a: list[int], b: list[int]) -> float:
