@@ -35,6 +35,14 @@ from .common import GOLDEN, U64, TwoAges, id_text, mix, slices
 SPACE = "▁"
 
 
+def log_inclusion(log_p: float, kappa: float) -> float:
+    """log(1 - exp(-exp(log_p - kappa))), which for long texts is far below the smallest number; 0 if nothing is left out."""
+    if kappa == -math.inf:
+        return 0.0
+    x = log_p - kappa
+    return x if x < -30 else math.log1p(-math.exp(-math.exp(min(x, 700.0)))) if x > 0 else math.log(-math.expm1(-math.exp(x)))
+
+
 class Lattice:
     """Choices at each place of one unit: cumulative probabilities, then (next place, ids, log probability)."""
 
@@ -99,7 +107,7 @@ class Pieces:
         return out[1:] if out.startswith(" ") else out
 
     def sample(self, text: str, key: int, k: int) -> list[tuple[list[int], float, float, float]]:
-        """Up to k distinct (ids, log probability, perturbed value, inclusion score), largest perturbed value first."""
+        """Up to k distinct (ids, log probability, perturbed value, log inclusion score), largest perturbed value first."""
         units = [self.known[u] if len(u) <= 64 else self.lattice(u) for u in self.unit.findall(SPACE + text.replace(" ", SPACE))] if text else []
         size = sum(len(u.sums) for u in units)
         counter = 0
@@ -171,7 +179,7 @@ class Pieces:
                     gone = excluded if step >= 0 and at == step else frozenset((path[at][2],))
                     heapq.heappush(queue, (-float(values[x]), ties, path, at, gone))
         kappa = -queue[0][0] if queue else -math.inf
-        return [(ids, lp, g, 1.0 if kappa == -math.inf else -math.expm1(-math.exp(min(lp - kappa, 700.0)))) for ids, lp, g in out]
+        return [(ids, lp, g, log_inclusion(lp, kappa)) for ids, lp, g in out]
 
 
 class Pairs:
@@ -351,7 +359,7 @@ class Pairs:
             counts.append(len(mine))
         if not number:
             for _ in texts:
-                yield [(np.empty(0, np.int32), 0.0, 0.0, 1.0)]
+                yield [(np.empty(0, np.int32), 0.0, 0.0, 0.0)]
             return
         self.lattices(list(book))
         unit, counts = np.array(number), np.array(counts)
@@ -408,7 +416,7 @@ class Pairs:
             ids = self.spell(p[at[a] : at[z]], size[at[a] : at[z]])
             total = float(logs[a:z].sum())
             if best[d] < 0:
-                yield [(ids, total, float(root[d]), 1.0)]
+                yield [(ids, total, float(root[d]), 0.0)]
                 continue
             o, t, place, other = branch[d]
             x, y = tail_at[n_chosen], tail_at[n_chosen + 1]
@@ -429,7 +437,7 @@ class Pairs:
             )
             mine = np.append(key[later[fa:fz]], key[o : o + 1])
             kappa = max(float(second[d]), float(below(masses, mine, np.full(len(masses), g2), 7).max(initial=-np.inf)))
-            q = [1.0 if kappa == -math.inf else -math.expm1(-math.exp(min(lp - kappa, 700.0))) for lp in (total, total2)]
+            q = [log_inclusion(lp, kappa) for lp in (total, total2)]
             yield [(ids, total, float(root[d]), q[0]), (ids2, total2, g2, q[1])]
 
     def decode(self, ids: np.ndarray) -> bytes:
@@ -477,7 +485,7 @@ def decoded(ids: DataFrame, path: str | None = None) -> DataFrame:
 
 
 def _samples(batches: Iterator[pa.RecordBatch], k: int, seed: int, alpha: float, path: str | None) -> Iterator[list[tuple]]:
-    """Rows (doc_id, sample, ids, log probability, perturbed value, inclusion score), a slice at a time."""
+    """Rows (doc_id, sample, ids, log probability, perturbed value, log inclusion score), a slice at a time."""
     file = _file(path)
     for keys, texts in slices(batches, 2 << 20):
         row_keys = mix(np.array([((d or 0) * 2 + 1) % 2**64 for d in keys], U64) + U64(seed * int(GOLDEN) % 2**64)).tolist()
@@ -490,16 +498,16 @@ def _samples(batches: Iterator[pa.RecordBatch], k: int, seed: int, alpha: float,
 
 
 def sampled(docs: DataFrame, k: int = 2, seed: int = 0, alpha: float = 1.0, path: str | None = None) -> DataFrame:
-    """(doc_id, sample, ids, log_prob, perturbed, inclusion): up to k distinct segmentations of each whole text, drawn
+    """(doc_id, sample, ids, log_prob, perturbed, log_inclusion): up to k distinct segmentations of each whole text, drawn
     without replacement. Two or fewer are drawn for many texts side by side, more one text at a time; the law is the same,
     and so, for one k, are the rows of a text in any partition."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = [pa.int64(), pa.int32(), pa.list_(pa.int32()), pa.float64(), pa.float64(), pa.float64()]
         for rows in _samples(batches, k, seed, alpha, path):
-            yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "sample", "ids", "log_prob", "perturbed", "inclusion"])
+            yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "sample", "ids", "log_prob", "perturbed", "log_inclusion"])
 
-    return id_text(docs).mapInArrow(run, "doc_id long, sample int, ids array<int>, log_prob double, perturbed double, inclusion double")
+    return id_text(docs).mapInArrow(run, "doc_id long, sample int, ids array<int>, log_prob double, perturbed double, log_inclusion double")
 
 
 def digests(docs: DataFrame, k: int = 2, seed: int = 0, alpha: float = 1.0, path: str | None = None) -> DataFrame:
@@ -510,6 +518,6 @@ def digests(docs: DataFrame, k: int = 2, seed: int = 0, alpha: float = 1.0, path
         made = pairs(_file(path), alpha)
         for rows in _samples(batches, k, seed, alpha, path):
             out = [(d, i, len(ids), zlib.crc32(ids.astype("<i4").tobytes()), zlib.crc32(made.decode(ids)), lp, g, q) for d, i, ids, lp, g, q in rows]
-            yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=["doc_id", "sample", "n_pieces", "ids_crc32", "text_crc32", "log_prob", "perturbed", "inclusion"])
+            yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=["doc_id", "sample", "n_pieces", "ids_crc32", "text_crc32", "log_prob", "perturbed", "log_inclusion"])
 
-    return id_text(docs).mapInArrow(run, "doc_id long, sample int, n_pieces long, ids_crc32 long, text_crc32 long, log_prob double, perturbed double, inclusion double")
+    return id_text(docs).mapInArrow(run, "doc_id long, sample int, n_pieces long, ids_crc32 long, text_crc32 long, log_prob double, perturbed double, log_inclusion double")

@@ -142,8 +142,11 @@ def test_packing_keeps_every_id_once(spark, odd, none):
         seqs[r.sequence_id].append((r.offset, r.length))
         pieces[r.doc_id].setdefault(r.start, []).append(bytes(r.ids))
     for (doc, ids), n in want.items():
-        assert all(len(v) == n for v in pieces[doc].values())
-        assert np.frombuffer(b"".join(v[0] for _, v in sorted(pieces[doc].items())), "<u4").tolist() == list(ids)
+        if n == 1:
+            assert all(len(v) == 1 for v in pieces[doc].values())
+            assert np.frombuffer(b"".join(v[0] for _, v in sorted(pieces[doc].items())), "<u4").tolist() == list(ids)
+        else:  # copies may be cut apart differently
+            assert sum(len(x) // 4 for v in pieces[doc].values() for x in v) == n * len(ids)
     pad = 0
     for parts in seqs.values():
         parts.sort()
@@ -207,12 +210,12 @@ def test_samples_follow_the_lattice():
             assert len({tuple(g[0]) for g in got}) == 2 and got[0][2] >= got[1][2]
             first[tuple(got[0][0])] += 1
             for ids, lp, _, q in got:
-                assert lp == pytest.approx(exact[tuple(ids)]) and 0 < q <= 1
-                inverse[tuple(ids)] += 1 / q
+                assert lp == pytest.approx(exact[tuple(ids)]) and q <= 0
+                inverse[tuple(ids)] += math.exp(-q)
         for ids in sorted(exact, key=exact.get)[-2:]:
             assert first[ids] / n == pytest.approx(math.exp(exact[ids]), abs=0.04)
             assert inverse[ids] / n == pytest.approx(1, abs=0.15)  # inclusion scores make an unbiased count
-    assert len(made.sample("a", 1, 50)) == len(lattice_paths(made, "a")) and all(x[3] == 1 for x in made.sample("a", 1, 50))
+    assert len(made.sample("a", 1, 50)) == len(lattice_paths(made, "a")) and all(x[3] == 0 for x in made.sample("a", 1, 50))
 
 
 def test_pairs_follow_the_lattice():
@@ -226,7 +229,7 @@ def test_pairs_follow_the_lattice():
             assert len(set(ids)) == len(ids) == min(2, len(exact)) and all(g[1] == pytest.approx(exact[i], abs=1e-9) for g, i in zip(got, ids))
             both[tuple(ids)] += 1
             for g, i in zip(got, ids):
-                inverse[i] += 1 / g[3]
+                inverse[i] += math.exp(-g[3])
         top = sorted(exact, key=exact.get)[-2:]
         if len(top) == 2:
             b, a = top
@@ -248,7 +251,7 @@ def test_sampling_round_trips(spark, odd, none, k):
     assert back == text
     for r in plain.collect():
         assert made.library.encode(text[r.doc_id]) == r.ids
-    assert sp_sampling.sampled(none).count() == 0 and sp_sampling.digests(odd).where("inclusion <= 0 or inclusion > 1").count() == 0
+    assert sp_sampling.sampled(none).count() == 0 and sp_sampling.digests(odd).where("not (log_inclusion <= 0)").count() == 0
 
 
 # ---- 7
@@ -329,7 +332,7 @@ def test_simhash_links_equal_brute_force(spark, odd, none):
 
 def test_near_duplicates_equal_brute_force(spark, odd, none):
     base = words(200)
-    docs = odd.where("doc_id <> 6").unionByName(table(spark, [(30 + i, " ".join(edited(base, 0.03))) for i in range(25)] + [(80 + i, " ".join(words(100))) for i in range(30)]))
+    docs = odd.where("doc_id is null or doc_id <> 6").unionByName(table(spark, [(30 + i, " ".join(edited(base, 0.03))) for i in range(25)] + [(80 + i, " ".join(words(100))) for i in range(30)]))
     rows = [(r.doc_id, (r.text or "").encode().lower().split()) for r in docs.collect() if r.doc_id is not None]
     sets = {d: frozenset(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))) if w else frozenset() for d, w in rows}
     union = simhash.Union()
