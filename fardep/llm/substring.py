@@ -258,7 +258,8 @@ def passages(docs: DataFrame, k: int = 8, w: int = 8, min_words: int = 50, min_i
     document with a smaller doc_id. The smallest holder of a passage keeps it, so it has no row for that passage.
     Copies are not expanded into pairs: every holder points to first holders."""
     found = cut(seeds(docs, k, w))
-    first = found.groupBy("seed").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "pos")).alias("first")).where("n > 1")
+    # written out, so that both sides of the join below are dealt anew and adaptive execution can split a frequent seed
+    first = cut(found.groupBy("seed").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "pos")).alias("first")).where("n > 1"))
     links = (
         found.join(first.select("seed", F.col("first.doc_id").alias("src_doc"), F.col("first.pos").alias("src_pos")), "seed")
         .where("doc_id <> src_doc")
