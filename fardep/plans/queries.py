@@ -165,19 +165,15 @@ def lexical_lds_sample_variance(spark, d):
     return sc.with_lds(scores(spark, d).drop("lds", "lds_q"), 1.0, "sample").select("chunk_id", "k", F.round(F.col("lds") * 1e9).cast("long").alias("lds_e9"))
 
 
-FIRST = (q.doc_tokens(), q.chunks(L, name="allch"), "ch AS (SELECT * FROM allch WHERE start = 0)")
-
-
-@query(q.query(*FIRST, q.lexical(K), select=f"SELECT chunk_id, k, {STATS} FROM lds"))
+@query(q.query(*BASE, select=f"SELECT chunk_id, k, {STATS} FROM lds"))
 def distance_profile_lds(spark, d):
-    first = chunks(spark, d).where("start = 0")
-    got = sc.lds_from_profile(sc.distance_profile(first), K)
+    got = sc.lds_from_profile(sc.distance_profile(chunks(spark, d)), K)
     return rounded(got.select("chunk_id", "k", "attn_mean", "attn_var"), 9, "attn_mean", "attn_var")
 
 
-@query(q.query(*FIRST, q.lexical(K), select="SELECT chunk_id, (i - j)::INT AS dist, count(*)::BIGINT AS n, round(sum(m), 8) AS s1, round(sum(m * m), 8) AS s2 FROM att GROUP BY ALL"))
+@query(q.query(*BASE, select="SELECT chunk_id, (i - j)::INT AS dist, count(*)::BIGINT AS n, round(sum(m), 8) AS s1, round(sum(m * m), 8) AS s2 FROM att GROUP BY ALL"))
 def distance_profile(spark, d):
-    return rounded(sc.distance_profile(chunks(spark, d).where("start = 0")), 8, "s1", "s2")
+    return rounded(sc.distance_profile(chunks(spark, d)), 8, "s1", "s2")
 
 
 @query(f"""WITH a AS (SELECT doc_id::VARCHAR AS chunk_id, i, j, 1.0 / (i + 1) AS m FROM (SELECT doc_id, least(n_chars // 40, 20) AS n FROM documents), LATERAL (SELECT unnest(range(n)) AS i), LATERAL (SELECT unnest(range(i + 1)) AS j)),
@@ -193,33 +189,32 @@ def attn_precomputed_lds(spark, d):
 def _vectors(spark, d):
     import numpy as np
 
-    rows = src.read_table(spark, d, "embeddings").where("vec_id < 500").orderBy("vec_id").select("embedding").toArrow()  # the token table's vectors: a fixed 500
+    table = src.read_table(spark, d, "embeddings")
+    if table.count() > 1_000_000:
+        raise ValueError("a token table of more than a million vectors does not go to every worker")
+    rows = table.orderBy("vec_id").select("embedding").toArrow()
     return np.stack(rows.column(0).to_numpy(zero_copy_only=False)).astype(np.float64)
 
 
 @query(q.query(
-    *FIRST, "v AS (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS e FROM embeddings WHERE vec_id < 500)", "pos AS (SELECT chunk_id, unnest(tokens) AS token, unnest(range(len(tokens))) AS i FROM ch)",
+    q.doc_tokens(), q.chunks(L), "v AS (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS e FROM embeddings)", "pos AS (SELECT chunk_id, unnest(tokens) AS token, unnest(range(len(tokens))) AS i FROM ch)",
     "h AS (SELECT chunk_id, i, ('0x' || substr(md5(token), 1, 8))::BIGINT % (SELECT count(*) FROM v) AS vec_id FROM pos)", "dots AS (SELECT a.vec_id AS a, b.vec_id AS b, exp(8 * list_dot_product(a.e, b.e)) AS w FROM v a, v b)",
     "att AS (SELECT x.chunk_id, x.i, y.i AS j, w / sum(w) OVER (PARTITION BY x.chunk_id, x.i) AS m FROM h x JOIN h y ON x.chunk_id = y.chunk_id AND y.i <= x.i JOIN dots ON a = x.vec_id AND b = y.vec_id)",
     q.far_stats(K), select=f"SELECT chunk_id, k, n_pairs, {STATS} FROM lds",
 ))
 def embedding_lds(spark, d):
-    got = sc.score_chunks(chunks(spark, d).where("start = 0"), K, att.TableEmbeddingAttention(_vectors(spark, d), 8.0))
+    got = sc.score_chunks(chunks(spark, d), K, att.TableEmbeddingAttention(_vectors(spark, d), 8.0))
     return rounded(got.select("chunk_id", "k", "n_pairs", "attn_mean", "attn_var"), 9, "attn_mean", "attn_var")
 
 
-def _first_chunks(spark, d):
-    return chunks(spark, d).where("start = 0")
-
-
 @query()
 def first_layer_lds(spark, d):
-    return sc.score_chunks(_first_chunks(spark, d), K, att.FirstLayerAttention())
+    return sc.score_chunks(chunks(spark, d), K, att.FirstLayerAttention())
 
 
 @query()
 def row_sampled_lds(spark, d):
-    return sc.score_chunks(_first_chunks(spark, d), K, att.SampledRows(att.LexicalAttention(), 0.25))
+    return sc.score_chunks(chunks(spark, d), K, att.SampledRows(att.LexicalAttention(), 0.25))
 
 
 @query()
@@ -227,9 +222,9 @@ def cascade_lds(spark, d):
     return sc.cascade(docs(spark, d), L, K, att.TableEmbeddingAttention(_vectors(spark, d), 8.0), 0.3)
 
 
-@query(q.query(*FIRST, q.lexical(K), select="SELECT chunk_id, round(sum(m) / 64, 9) AS sink_share FROM att WHERE j = 0 GROUP BY chunk_id"))
+@query(q.query(*BASE, select="SELECT chunk_id, round(sum(m) / 64, 9) AS sink_share FROM att WHERE j = 0 GROUP BY chunk_id"))
 def sink_share(spark, d):
-    return rounded(sc.sink_share(chunks(spark, d).where("start = 0")), 9, "sink_share")
+    return rounded(sc.sink_share(chunks(spark, d)), 9, "sink_share")
 
 
 # ---- stage 2
@@ -499,17 +494,19 @@ def perplexity_filter(spark, d):
     return select_top(ppl, 0.5, key="doc_id").select("doc_id", F.round("ppl", 6).alias("ppl"))
 
 
-@query(q.query(q.doc_tokens(where="TRUE"), "lg AS (SELECT * FROM tok WHERE n >= 1024)", "ch AS (SELECT doc_id::VARCHAR AS chunk_id, list_slice(t, 1, 1024) AS tokens FROM lg)", q.lexical((512,)), q.ranked(), q.FINAL, q.top(0.5), select=KEPT_ROWS))
+@query(q.query(q.doc_tokens("alltok"), "tok AS (SELECT * FROM alltok WHERE n >= 1024)", q.chunks(256), q.lexical((128,)), "ds AS (SELECT split_part(chunk_id, ':', 1) AS chunk_id, avg(lds_q) AS m FROM lds GROUP BY 1)",
+    "fin AS (SELECT chunk_id, round(m)::BIGINT AS score FROM ds)", q.top(0.5), select="SELECT chunk_id::BIGINT AS doc_id, score FROM kept"))
 def long_doc_filter(spark, d):
-    """Attention filter on documents that are long already: one range, no synthesis. Heads of 1024 tokens are compared."""
-    long = toks(spark, d).where("n_tokens >= 1024").select(F.col("doc_id").cast("string").alias("chunk_id"), F.slice("tokens", 1, 1024).alias("tokens"))
-    return select_top(aggregate_ranks(rank_scales(sc.score_chunks(long, (512,)))), 0.5).select("chunk_id", "score")
+    """Attention filter on documents that are long already: a single range, averaged over a document's chunks, no synthesis."""
+    long = toks(spark, d).where("n_tokens >= 1024")
+    lds = sc.score_chunks(chunk_fixed(long, 256), (128,)).groupBy(F.split("chunk_id", ":")[0].alias("chunk_id")).agg(F.round(F.avg("lds_q")).cast("long").alias("score"))
+    return select_top(lds, 0.5).select(F.col("chunk_id").cast("long").alias("doc_id"), "score")
 
 
 @query()
 def scheme_stability(spark, d):
     """Overlap of the kept halves under three rotary schemes of the seeded first layer."""
-    first, kept = _first_chunks(spark, d), {}
+    first, kept = chunks(spark, d), {}
     for kind in ("native", "linear", "banded"):
         p = att.FirstLayerAttention(rope=att.Rope(kind, 4.0, window=16))
         kept[kind] = select_top(aggregate_ranks(rank_scales(sc.score_chunks(first, K, p), "range")), 0.5).select("chunk_id")
@@ -621,8 +618,8 @@ def many_shot(spark, d):
     return rounded(ms.many_shot(src.read_table(spark, d, "embeddings"), SHOTS), 9, "accuracy")
 
 
-@query(q.query(q.doc_tokens(), "bm AS (SELECT item_id, list_filter(string_split_regex(lower(text), '[ \\t\\n\\r]+'), lambda x: x <> '') AS b FROM benchmark)", "a AS (SELECT item_id, list_aggregate(list_slice(b, 1, 13), 'string_agg', ' ') AS run FROM bm WHERE len(b) >= 13)",
-    "h AS (SELECT doc_id, list_aggregate(list_slice(t, p, p + 12), 'string_agg', ' ') AS run FROM (SELECT *, unnest(range(1, n - 11)) AS p FROM tok WHERE n >= 13))", select="SELECT DISTINCT item_id, doc_id FROM h JOIN a USING (run)"))
+@query(q.query(q.doc_tokens(), "bm AS (SELECT item_id, list_filter(string_split_regex(lower(text), '[ \\t\\n\\r]+'), lambda x: x <> '') AS b FROM benchmark)", "a AS (SELECT item_id, list_aggregate(b, 'string_agg', ' ') AS whole FROM bm WHERE len(b) >= 13)",
+    "h AS (SELECT doc_id, list_aggregate(t, 'string_agg', ' ') AS whole FROM tok WHERE n >= 13)", select="SELECT DISTINCT item_id, doc_id FROM h JOIN a ON contains(' ' || h.whole || ' ', ' ' || a.whole || ' ')"))
 def passage_locate(spark, d):
     return ms.passage_locate(docs(spark, d), src.read_table(spark, d, "benchmark"))
 
@@ -630,9 +627,9 @@ def passage_locate(spark, d):
 HEAT = "ht AS (SELECT chunk_id, (i * 8 // 64)::INT AS qi, (j * 8 // 64)::INT AS ki, sum(m) AS mass FROM att GROUP BY ALL)"
 
 
-@query(q.query(*FIRST, q.lexical(K), HEAT, select="SELECT chunk_id, qi, ki, round(mass, 8) AS mass FROM ht"))
+@query(q.query(*BASE, HEAT, select="SELECT chunk_id, qi, ki, round(mass, 8) AS mass FROM ht"))
 def heatmap(spark, d):
-    return rounded(ms.attention_heatmap(chunks(spark, d).where("start = 0")), 8, "mass")
+    return rounded(ms.attention_heatmap(chunks(spark, d)), 8, "mass")
 
 
 DECILES = "dc AS (SELECT chunk_id, CASE WHEN r <= ceil(round(c * 0.1, 9)) THEN 'high' WHEN r > c - ceil(round(c * 0.1, 9)) THEN 'low' END AS grp FROM (SELECT chunk_id, row_number() OVER (ORDER BY score DESC, chunk_id) AS r, count(*) OVER () AS c FROM fin))"
@@ -776,3 +773,70 @@ def pivot_scores(spark, d):
 @query(q.query(*KEPT, q.samples(MIX), select="SELECT strategy, count(*)::BIGINT AS n_samples, sum(n_tokens)::BIGINT AS n_tokens FROM smp GROUP BY strategy"))
 def manifest_counts(spark, d):
     return src.manifest(build_curriculum(docs(spark, d), T), window=L * N).select("strategy", "n_samples", "n_tokens")
+
+
+@query("""WITH b AS (SELECT unnest(range(0, 200)) * 500 AS lo), w AS (SELECT lo, lo + 749 AS hi FROM b)
+    SELECT lo::BIGINT AS lo, count(*)::BIGINT AS n, sum(n_chars)::BIGINT AS chars FROM documents JOIN w ON n_chars BETWEEN lo AND hi GROUP BY lo""")
+def join_range(spark, d):
+    """Interval join by cells: an interval meets the two or three cells of 500 that it touches, a length one cell; an equi-join
+    of cells and then the exact bounds, so no pair outside a cell is tried."""
+    spans = spark.range(200).select((F.col("id") * 500).alias("lo")).withColumn("hi", F.col("lo") + 749)
+    cells = spans.select("*", F.explode(F.sequence(F.expr("lo div 500"), F.expr("hi div 500"))).alias("cell"))
+    rows = docs(spark, d).select("n_chars", F.expr("n_chars div 500").alias("cell"))
+    return rows.join(cells, "cell").where("n_chars between lo and hi").groupBy("lo").agg(F.count("*").alias("n"), F.sum("n_chars").alias("chars"))
+
+
+@query("SELECT c.c_custkey, o.o_orderkey FROM customer c, LATERAL (SELECT o_orderkey FROM orders o WHERE o.o_custkey = c.c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2) o")
+def lateral_top_orders(spark, d):
+    """The two largest orders of each customer: a rank filter, which Spark applies before the shuffle as well."""
+    w = Window.partitionBy("o_custkey").orderBy(F.col("o_totalprice").desc(), "o_orderkey")
+    top = src.read_table(spark, d, "orders").select("o_custkey", "o_orderkey", F.row_number().over(w).alias("r"), "o_totalprice").where("r <= 2")
+    return src.read_table(spark, d, "customer").select("c_custkey").join(top, F.col("c_custkey") == F.col("o_custkey")).select("c_custkey", "o_orderkey")
+
+
+@query("""SELECT n_name, count(DISTINCT o_orderkey)::BIGINT AS n_orders, count(*)::BIGINT AS n_lines, sum(l_quantity)::BIGINT AS quantity
+    FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name""")
+def join_star(spark, d):
+    """Large tables by shuffle, small ones by broadcast where their size allows: left to the optimizer."""
+    t = lambda name: src.read_table(spark, d, name)
+    rows = t("lineitem").join(t("orders"), F.col("l_orderkey") == F.col("o_orderkey")).join(t("customer"), F.col("o_custkey") == F.col("c_custkey")).join(t("nation"), F.col("c_nationkey") == F.col("n_nationkey"))
+    return rows.groupBy("n_name").agg(F.countDistinct("o_orderkey").alias("n_orders"), F.count("*").alias("n_lines"), F.sum("l_quantity").cast("long").alias("quantity"))
+
+
+@query(q.query(*BASE, select="SELECT chunk_id, k::VARCHAR AS scale, lds_q FROM lds"))
+def unpivot_scores(spark, d):
+    return pivot_scores(spark, d).unpivot("chunk_id", [f"k{k}" for k in K], "scale", "lds_q").withColumn("scale", F.substring("scale", 2, 9))
+
+
+@query(q.query(*BASE, "c AS (SELECT k, attn_mean AS x, avg(attn_mean) OVER (PARTITION BY k) AS a FROM lds)",
+    select="SELECT k, count(*)::BIGINT AS n, round(avg(x), 9) AS mean, round(avg((x - a) * (x - a)) * 1e6, 9) AS variance_e6, round(avg((x - a) ** 3) / avg((x - a) ** 2) ** 1.5, 4) AS skew FROM c GROUP BY k"))
+def score_moments(spark, d):
+    """Moments of the scores of each scale from mergeable parts (count, mean, sum of squared deviations): parts of any
+    partitioning join by Chan's rule without cancellation; skewness by the built-in aggregate."""
+    s = scores(spark, d)
+    parts = s.groupBy("k", F.pmod(F.xxhash64("chunk_id"), F.lit(16)).alias("p")).agg(F.count("*").alias("n"), F.avg("attn_mean").alias("m"), (F.var_pop("attn_mean") * F.count("*")).alias("m2"))
+    start = F.struct(F.lit(0).cast("long").alias("n"), F.lit(0.0).alias("m"), F.lit(0.0).alias("m2"))
+
+    def merged(a, b):
+        n, gap = a["n"] + b["n"], b["m"] - a["m"]
+        return F.struct(n.alias("n"), (a["m"] + gap * b["n"] / n).alias("m"), (a["m2"] + b["m2"] + gap * gap * a["n"] * b["n"] / n).alias("m2"))
+
+    total = parts.groupBy("k").agg(F.collect_list(F.struct("n", "m", "m2")).alias("ps")).select("k", F.aggregate("ps", start, merged).alias("t"))
+    skew = s.groupBy("k").agg(F.round(F.skewness("attn_mean"), 4).alias("skew"))
+    return total.join(skew, "k").select("k", F.col("t.n").alias("n"), F.round("t.m", 9).alias("mean"), F.round(F.col("t.m2") / F.col("t.n") * 1e6, 9).alias("variance_e6"), "skew")
+
+
+@query()
+def sketches(spark, d):
+    """Approximate counts beside exact ones: distinct tokens, quantiles of lengths, most frequent tokens."""
+    t = toks(spark, d)
+    tokens = t.select(F.explode("tokens").alias("token")).agg(F.approx_count_distinct("token", 0.02).alias("about"), F.countDistinct("token").alias("exact"))
+    sizes = t.agg(F.percentile_approx("n_tokens", 0.5, 1000).alias("median"), F.hll_sketch_estimate(F.hll_sketch_agg("doc_id")).alias("documents"))
+    return tokens.join(sizes)
+
+
+@query("SELECT * FROM (SELECT doc_id, n_chars FROM documents WHERE lang IN ('en', 'de') AND source LIKE 'src1%' AND n_chars BETWEEN 100 AND 5000 ORDER BY n_chars DESC, doc_id LIMIT 50 OFFSET 10)")
+def filter_sort_limit(spark, d):
+    """A report of ranks 11 to 60; the filters and the two columns reach the Parquet scan."""
+    rows = docs(spark, d).where(F.col("lang").isin("en", "de") & F.col("source").like("src1%") & F.col("n_chars").between(100, 5000))
+    return rows.select("doc_id", "n_chars").orderBy(F.col("n_chars").desc(), "doc_id").offset(10).limit(50)
