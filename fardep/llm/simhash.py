@@ -204,13 +204,11 @@ class Union:
         return a != b
 
 
-def links(reps: DataFrame, keys: list[np.ndarray], radius: int, planes: int = 1) -> DataFrame:
-    """reps (rep, f0..): distinct fingerprints -> (a, b, dist): for every key group a spanning forest, shortest
-    distances first, of the pairs within the radius: as connected as all pairs and never more rows than members. One
-    shuffle of rows of 8 (2 + planes) bytes for each key table."""
+def _dealt(reps: DataFrame, keys: list[np.ndarray], planes: int) -> DataFrame:
+    """reps (rep, f0..) -> (key, rep, f0..): a row for each key table, in the order of keys within a partition."""
     names = [f"f{p}" for p in range(planes)]
 
-    def dealt(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             if not b.num_rows:
                 continue
@@ -221,64 +219,123 @@ def links(reps: DataFrame, keys: list[np.ndarray], radius: int, planes: int = 1)
                 key = mix(key.astype(U64) + U64(((t + 1) * int(GOLDEN)) & int(ONES)))
                 yield pa.record_batch([pa.array(key.view(np.int64)), *b.columns], names=["key", "rep", *names])
 
-    def compared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        left: list[pa.RecordBatch] = []
-
-        def flush(table: pa.Table) -> Iterator[pa.RecordBatch]:
+    schema = ", ".join(f"{n} long" for n in names)
+    rows = reps.where("rep is not null").select("rep", *names).mapInArrow(run, f"key long, rep long, {schema}")
+    return rows.repartition("key").sortWithinPartitions("key", "rep")
+
+
+def whole_groups(batches: Iterator[pa.RecordBatch], rows: int = 400_000) -> Iterator[pa.Table]:
+    """Tables of whole key groups (first column, sorted) of about `rows` rows: a group is never divided, and no more than
+    one table and one group are held."""
+    held, n = [], 0
+    for b in batches:
+        if not b.num_rows:
+            continue
+        held.append(b)
+        n += b.num_rows
+        if n >= rows:
+            table = pa.Table.from_batches(held).combine_chunks()
             key = table.column(0).to_numpy()
-            rep = table.column(1).to_numpy()
-            edge = np.flatnonzero(np.diff(key)) + 1
-            bounds = np.append(edge, len(key))
-            end = bounds[np.searchsorted(bounds, np.arange(len(key)), side="right")]
-            alone = np.flatnonzero((np.append(True, np.diff(key) != 0)) & (np.append(np.diff(key) != 0, True)))
-            keep = np.ones(len(key), bool)
-            keep[alone] = False
-            fps = np.stack([table.column(2 + p).to_numpy().view(U64) for p in range(planes)], axis=1)[keep]
-            rep = rep[keep]
-            end = np.cumsum(keep)[end - 1][keep]
-            found = []
-            size, forest = 0, Union()
-
-            def settle():
-                i, j = (np.concatenate(x) for x in zip(*found, strict=True))
-                dist = np.bitwise_count(fps[i] ^ fps[j]).sum(axis=1).astype(np.int32)
-                by = np.argsort(dist, kind="stable")
-                took = [x for x in by.tolist() if forest.join(int(i[x]), int(j[x]))]
-                found.clear()
-                return rep[i[took]], rep[j[took]], dist[took]
+            whole = int(np.searchsorted(key, key[-1]))
+            if whole:
+                yield table.slice(0, whole).combine_chunks()
+                held = table.slice(whole).combine_chunks().to_batches()
+                n -= whole
+    if n:
+        yield pa.Table.from_batches(held).combine_chunks()
+
+
+def _crowds(table: pa.Table, planes: int) -> tuple[np.ndarray, ...]:
+    """(key, rep, fingerprints, end of the row's group) of the rows that share their key with another row."""
+    key, rep = table.column(0).to_numpy(), table.column(1).to_numpy()
+    new = np.append(True, np.diff(key) != 0)
+    keep = ~(new & np.append(new[1:], True))
+    key, rep = key[keep], rep[keep]
+    fps = np.stack([table.column(2 + p).to_numpy().view(U64) for p in range(planes)], axis=1)[keep]
+    return key, rep, fps, np.searchsorted(key, key, side="right")
 
+
+def links(reps: DataFrame, keys: list[np.ndarray], radius: int, planes: int = 1) -> DataFrame:
+    """reps (rep, f0..): distinct fingerprints -> (a, b): for every key group a spanning forest of the pairs within the
+    radius: as connected as all pairs, and never more rows than members. One shuffle of rows of 8 (2 + planes) bytes for
+    each key table."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table in whole_groups(batches):
+            _, rep, fps, end = _crowds(table, planes)
+            forest = Union()
             for i, j in near_pairs(fps, end, radius):
-                found.append((i, j))
-                size += len(i)
-                if size >= 2_000_000:
-                    yield pa.record_batch([pa.array(x) for x in settle()], names=["a", "b", "dist"])
-                    size = 0
-            if found:
-                yield pa.record_batch([pa.array(x) for x in settle()], names=["a", "b", "dist"])
-
-        rows = 0
-        for b in batches:
-            if not b.num_rows:
-                continue
-            left.append(b)
-            rows += b.num_rows
-            if rows >= 400_000:  # whole key groups go on; the last one waits for its end
-                table = pa.Table.from_batches(left).combine_chunks()
-                key = table.column(0).to_numpy()
-                whole = int(np.searchsorted(key, key[-1]))
-                if whole:
-                    yield from flush(table.slice(0, whole).combine_chunks())
-                    left = table.slice(whole).to_batches()
-                    rows = len(key) - whole
-        if rows:
-            yield from flush(pa.Table.from_batches(left).combine_chunks())
+                took = [x for x, (a, b) in enumerate(zip(i.tolist(), j.tolist(), strict=True)) if forest.join(a, b)]
+                yield pa.record_batch([pa.array(rep[i[took]]), pa.array(rep[j[took]])], names=["a", "b"])
+
+    return _dealt(reps, keys, planes).mapInArrow(run, "a long, b long").distinct()
 
-    schema = ", ".join(f"{n} long" for n in names)
-    rows = reps.where("rep is not null").select("rep", *names).mapInArrow(dealt, f"key long, rep long, {schema}")
-    return (
-        rows.repartition("key").sortWithinPartitions("key", "rep").mapInArrow(compared, "a long, b long, dist int")
-        .groupBy("a", "b").agg(F.min("dist").alias("dist"))
-    )
+
+def crowds(reps: DataFrame, keys: list[np.ndarray], radius: int, planes: int) -> DataFrame:
+    """(crowd, rep): for every key group its connected crowds of two or more under the radius; a member has one row a key
+    table at most."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table in whole_groups(batches):
+            key, rep, fps, end = _crowds(table, planes)
+            forest = Union()
+            for i, j in near_pairs(fps, end, radius):
+                for a, b in zip(i.tolist(), j.tolist(), strict=True):
+                    forest.join(a, b)
+            inside = np.array(sorted({*forest.up, *forest.up.values()}), np.int64)
+            roots = np.array([forest.root(x) for x in inside.tolist()], np.int64)
+            crowd = mix(key.view(U64)[inside] + mix(rep.view(U64)[roots])) if len(inside) else np.empty(0, U64)
+            yield pa.record_batch([pa.array(crowd.view(np.int64)), pa.array(rep[inside])], names=["crowd", "rep"])
+
+    return _dealt(reps, keys, planes).mapInArrow(run, "crowd long, rep long")
+
+
+def alike(sets: list[np.ndarray], similarity: float, wide: int = 8192) -> Iterator[tuple[int, int]]:
+    """Pairs of sorted distinct numbers whose Jaccard similarity is at least `similarity`: all of them, by counting what
+    the sets share in blocks of a matrix. The 1e-3 is for rounding; shared counts are whole numbers."""
+    size = np.array([len(s) for s in sets])
+    if len(sets) == 2:
+        both = len(np.intersect1d(*sets, assume_unique=True))
+        if both + 1e-3 >= similarity * (size.sum() - both):
+            yield 0, 1
+        return
+    flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
+    column = np.unique(flat, return_inverse=True)[1]
+    order = np.argsort(column, kind="stable")
+    column, owner = column[order], owner[order]
+    tall = 2048
+    for r in range(0, len(sets), tall):
+        shared = np.zeros((min(tall, len(sets) - r), len(sets)), np.float32)  # counts are exact below 2^24
+        for at in range(0, int(column[-1]) + 1 if len(column) else 0, wide):
+            x, y = np.searchsorted(column, (at, at + wide))
+            block = np.zeros((len(sets), wide), np.float32)
+            block[owner[x:y], column[x:y] - at] = 1.0
+            shared += block[r : r + tall] @ block.T
+        hit = shared + 1e-3 >= similarity * (size[r : r + tall, None] + size[None, :] - shared)
+        for i, j in zip(*np.nonzero(hit), strict=True):
+            if r + i < j:
+                yield int(r + i), int(j)
+
+
+def verified(members: DataFrame, similarity: float) -> DataFrame:
+    """members (crowd, rep, s: sorted 32-bit shingle hashes as bytes) -> (a, b): a spanning forest of the pairs in a crowd
+    whose sets are similar enough, counted exactly."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table in whole_groups(batches, 2000):
+            key, rep = table.column(0).to_numpy(), table.column(1).to_numpy()
+            sets = [np.frombuffer(x, np.uint32) for x in table.column(2).to_pylist()]
+            edges = [0, *(np.flatnonzero(np.diff(key)) + 1).tolist(), len(key)]
+            a, b = [], []
+            for x, y in zip(edges, edges[1:], strict=False):
+                if y - x > 1:
+                    forest = Union()
+                    took = [(i, j) for i, j in alike(sets[x:y], similarity) if forest.join(i, j)]
+                    a += [int(rep[x + i]) for i, _ in took]
+                    b += [int(rep[x + j]) for _, j in took]
+            yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    return members.select("crowd", "rep", "s").repartition("crowd").sortWithinPartitions("crowd", "rep").mapInArrow(run, "a long, b long").distinct()
 
 
 def linked(docs: DataFrame, k: int = 4, radius: int = 4) -> DataFrame:
@@ -298,31 +355,26 @@ def agreement(similarity: float) -> float:
 
 def near_duplicates(docs: DataFrame, k: int = 5, similarity: float = 0.8, planes: int = 4, recall: float = 0.999) -> DataFrame:
     """(doc_id, component): groups of texts whose sets of k-word shingles have Jaccard similarity of at least
-    `similarity`. Wide fingerprints find candidates within three standard deviations of the expected distance; the
-    shortest links of every bucket are then checked exactly on the shingle sets of whole texts. Texts of one
-    fingerprint are one class. Rows that repeat a doc_id are one document; a null doc_id is left out."""
+    `similarity`. Wide fingerprints find crowds: texts that share a key and hang together within three standard deviations
+    of the expected distance. In each crowd all pairs are then counted exactly, on the shingle sets (32-bit hashes) of
+    whole texts, and a spanning forest of the similar ones is emitted. Texts of one fingerprint are one class. Rows that
+    repeat a doc_id are one document; a null doc_id is left out."""
     bits = 64 * planes
     agree = agreement(similarity)
     radius = math.floor(bits * (1 - agree) + 3 * math.sqrt(bits * agree * (1 - agree)))
     names = [f"f{p}" for p in range(planes)]
     fps = cut(fingerprints(docs.where("doc_id is not null"), k, planes, distinct=True))
     reps = cut(fps.groupBy(*names).agg(F.min("doc_id").alias("rep")))
-    pairs = cut(links(reps, sampled_keys(bits, agree, reps.count(), recall), radius, planes).select("a", "b"))
-    asked = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    members = cut(crowds(reps, sampled_keys(bits, agree, reps.count(), recall), radius, planes))
+    asked = members.select(F.col("rep").alias("doc_id")).distinct()
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for keys, texts in slices(batches):
-            got = [np.unique(shingle_hashes(words_of(t), k)).view(np.int64) for t in texts]
-            yield pa.record_batch([pa.array(keys, pa.int64()), pa.array(got, pa.list_(pa.int64()))], names=["doc_id", "s"])
-
-    have = cut(id_text(docs).join(asked, "doc_id", "left_semi").mapInArrow(sets, "doc_id long, s array<long>").groupBy("doc_id").agg(F.first("s").alias("s")))
-    checked = (
-        pairs.join(have.select(F.col("doc_id").alias("a"), F.col("s").alias("sa")), "a")
-        .join(have.select(F.col("doc_id").alias("b"), F.col("s").alias("sb")), "b")
-        .withColumn("both", F.size(F.array_intersect("sa", "sb")))
-        .where(F.col("both") >= similarity * (F.size("sa") + F.size("sb") - F.col("both")))
-        .select("a", "b")
-    )
+            got = [np.unique(shingle_hashes(words_of(t), k).astype(np.uint32)).tobytes() for t in texts]
+            yield pa.record_batch([pa.array(keys, pa.int64()), pa.array(got, pa.binary())], names=["rep", "s"])
+
+    have = cut(id_text(docs).join(asked, "doc_id", "left_semi").mapInArrow(sets, "rep long, s binary").groupBy("rep").agg(F.first("s").alias("s")))
+    checked = verified(members.join(have, "rep"), similarity)
     found = components(checked)
     to = reps.join(found, reps.rep == found.node, "left").select(*names, F.coalesce("component", "rep").alias("component"))
     return fps.join(to, names).select("doc_id", "component")
