@@ -116,6 +116,16 @@ class TwoAges(dict):
         return got
 
 
+def trim() -> None:
+    """Give freed memory back to the system: a Python worker outlives its tasks, and so would what they once took."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    libc = ctypes.CDLL(None)
+    if hasattr(libc, "malloc_trim"):
+        libc.malloc_trim(0)
+
+
 def slices(batches: Iterator[pa.RecordBatch], most_bytes: int = 4 << 20) -> Iterator[tuple[list, list[bytes]]]:
     """(keys, texts) of at most about most_bytes of text each; one text is never divided."""
     for b in batches:
@@ -127,6 +137,7 @@ def slices(batches: Iterator[pa.RecordBatch], most_bytes: int = 4 << 20) -> Iter
             if size >= most_bytes or i + 1 == len(keys):
                 yield keys[at : i + 1], texts.slice(at, i + 1 - at).to_pylist()
                 at, size = i + 1, 0
+    trim()
 
 
 def components(edges: DataFrame, rounds: int = 40) -> DataFrame:

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import GOLDEN, U64, components, cut, id_text, mix, slices, words_of
+from .common import GOLDEN, U64, components, cut, id_text, mix, slices, trim, words_of
 
 ONES = U64(0xFFFFFFFFFFFFFFFF)
 
@@ -243,6 +243,7 @@ def whole_groups(batches: Iterator[pa.RecordBatch], rows: int = 400_000) -> Iter
                 n -= whole
     if n:
         yield pa.Table.from_batches(held).combine_chunks()
+    trim()
 
 
 def _crowds(table: pa.Table, planes: int) -> tuple[np.ndarray, ...]:
