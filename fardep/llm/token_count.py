@@ -48,44 +48,43 @@ class Merger:
         self.first = [0] * 256
         for letter, byte in letters.items():
             self.first[byte] = ids[letter]
-        self.pairs: dict[int, tuple[int, int]] = {}
+        self.pairs: dict[int, int] = {}  # two ids -> rank of their merge
+        self.made: list[int] = []  # rank -> id
         for rank, pair in enumerate(model["model"]["merges"]):
             a, b = pair if isinstance(pair, list) else pair.split(" ")
-            self.pairs.setdefault(ids[a] << 32 | ids[b], (rank, ids[a + b]))
+            self.pairs.setdefault(ids[a] << 32 | ids[b], rank)
+            self.made.append(ids[a + b])
         self.rule = regex.compile(PATTERN)
         self.special = regex.compile("|".join(map(regex.escape, self.specials))) if self.specials else None
-        self.parts = TwoAges(lambda part: self.merged(part.encode()))
-        self.words = TwoAges(self.by_rule)
+        self.parts = TwoAges(lambda part: self.merged(part.encode()), 500_000)
+        self.words = TwoAges(self.by_rule, 500_000)
 
     def merged(self, part: bytes) -> int:
         """Symbols of part less the merges made."""
         n = len(part)
         if n < 2:
             return n
-        first, pairs = self.first, self.pairs
+        first, rank_of, made, push, pop = self.first, self.pairs.get, self.made, heapq.heappush, heapq.heappop
         ids = [first[b] for b in part]
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        heap = [(got[0] * n + i) for i in range(n - 1) if (got := pairs.get(ids[i] << 32 | ids[i + 1]))]
+        heap = [rank * n + i for i in range(n - 1) if (rank := rank_of(ids[i] << 32 | ids[i + 1])) is not None]
         heapq.heapify(heap)
         left = n
         while heap:
-            rank, i = divmod(heapq.heappop(heap), n)
+            rank, i = divmod(pop(heap), n)
             j = after[i]
-            if ids[i] < 0 or j >= n:
-                continue
-            got = pairs.get(ids[i] << 32 | ids[j])
-            if got is None or got[0] != rank:
+            if ids[i] < 0 or j >= n or rank_of(ids[i] << 32 | ids[j]) != rank:
                 continue  # one of the two has been merged since
-            ids[i], ids[j] = got[1], -1
+            ids[i], ids[j] = made[rank], -1
             left -= 1
             k = after[i] = after[j]
             if k < n:
                 before[k] = i
-                if got := pairs.get(ids[i] << 32 | ids[k]):
-                    heapq.heappush(heap, got[0] * n + i)
+                if (rank := rank_of(ids[i] << 32 | ids[k])) is not None:
+                    push(heap, rank * n + i)
             h = before[i]
-            if h >= 0 and (got := pairs.get(ids[h] << 32 | ids[i])):
-                heapq.heappush(heap, got[0] * n + h)
+            if h >= 0 and (rank := rank_of(ids[h] << 32 | ids[i])) is not None:
+                push(heap, rank * n + h)
         return left
 
     def by_rule(self, text: str) -> int:
