@@ -6,8 +6,9 @@
 2. Chains. Matches of a document with one earlier document are chained in order: the best predecessor, with a cost for
    each word of gap, comes from a Fenwick tree of prefix maxima.
 3. Alignment. Words around each chain are fetched from both documents (only documents in chains, only those tiles) and
-   aligned: exact runs grow from the anchors, gaps are aligned by edit distance, ends grow while they score. Passages
-   of at least min_words words with at least min_identity of equal columns count.
+   aligned: exact runs grow from the anchors, gaps are aligned by edit distance, ends grow while they score. Of each
+   alignment the longest spans of at least min_words words with at least min_identity of equal columns count, so a poor
+   neighbour never takes a good passage with it.
 
 Words are as in common.words_of. Nulls: a null text is empty, a row with a null doc_id takes no part. Rows that repeat a
 doc_id are one document with that id (no link to itself). Long texts cost memory in proportion to one text. Empty tables
@@ -189,38 +190,84 @@ def run_length(x: np.ndarray, y: np.ndarray) -> int:
     return int(bad[0]) if len(bad) else n
 
 
-def gap_matches(x: np.ndarray, y: np.ndarray) -> tuple[int, int]:
-    """(equal columns, all columns) of a best global alignment of a short gap; wide gaps count as unequal."""
-    if not len(x) or not len(y) or len(x) * len(y) > 40_000:
-        return 0, max(len(x), len(y))
-    # longest common subsequence by rows; the columns then are len(x) + len(y) - equal pairs - paired mismatches
-    row = np.zeros(len(y) + 1, np.int32)
-    for word in x:
-        row[1:] = np.maximum(row[1:], row[:-1] + (y == word))
-        row = np.maximum.accumulate(row)
-    same = int(row[-1])
-    return same, max(len(x), len(y))
+def gap_columns(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Columns (equal, takes a word of x, takes a word of y) of a gap's alignment by edit distance; wide gaps count as
+    unequal."""
+    n, m = len(x), len(y)
+    if not n or not m or n * m > 40_000:
+        at = np.arange(max(n, m))
+        return np.stack([np.zeros(len(at), bool), at < n, at < m], axis=1)
+    step = np.arange(m + 1, dtype=np.int32)
+    cost = np.empty((n + 1, m + 1), np.int32)
+    cost[0] = step
+    for i in range(n):
+        cost[i + 1, 0] = i + 1
+        cost[i + 1, 1:] = np.minimum(cost[i, 1:] + 1, cost[i, :-1] + (y != x[i]))
+        cost[i + 1] = np.minimum.accumulate(cost[i + 1] - step) + step
+    out, i, j = [], n, m
+    while i or j:
+        same = bool(i and j and x[i - 1] == y[j - 1])
+        if i and j and cost[i, j] == cost[i - 1, j - 1] + (not same):
+            out.append((same, True, True))
+            i, j = i - 1, j - 1
+        elif i and cost[i, j] == cost[i - 1, j] + 1:
+            out.append((False, True, False))
+            i -= 1
+        else:
+            out.append((False, False, True))
+            j -= 1
+    return np.array(out[::-1], bool)
 
 
-def grow(x: np.ndarray, y: np.ndarray, penalty: int = 3, drop: int = 12) -> tuple[int, int]:
-    """(words to take, equal words among them) when an end grows along its diagonal while its score lasts."""
+def grow(x: np.ndarray, y: np.ndarray, penalty: int = 3, drop: int = 12) -> np.ndarray:
+    """Which of the words to take are equal, when an end grows along its diagonal while its score lasts."""
     n = min(len(x), len(y))
-    if not n:
-        return 0, 0
     same = x[:n] == y[:n]
     score = np.cumsum(np.where(same, 1, -penalty))
     peak = np.maximum.accumulate(np.maximum(score, 0))
     stop = np.flatnonzero(score < peak - drop)
     n = int(stop[0]) if len(stop) else n
     if not n or score[:n].max() <= 0:
-        return 0, 0
-    take = int(score[:n].argmax()) + 1
-    return take, int(same[:take].sum())
+        return same[:0]
+    return same[: int(score[:n].argmax()) + 1]
+
+
+def diagonal(same: np.ndarray) -> np.ndarray:
+    """Columns that take a word of either side."""
+    return np.stack([same, np.ones(len(same), bool), np.ones(len(same), bool)], axis=1)
 
 
-def align(d: np.ndarray, s: np.ndarray, x: np.ndarray, y: np.ndarray, k: int) -> list[tuple[int, int, int, int, int, int]]:
-    """Anchors d, s (offsets into the strips x, y) -> aligned passages (d0, d1, s0, s1, equal, columns). A gap whose
-    alignment is mostly unequal and longer than TILE ends a passage."""
+def good_spans(columns: np.ndarray, min_words: int, min_identity: float) -> list[tuple[int, int]]:
+    """Spans of columns that begin and end with equal ones, take min_words words of x and have min_identity of equal
+    columns. Every such span lies in the union of those returned: from each start the longest counts, and of these as
+    many are kept as cover them all, so that no more than two lie over one column."""
+    same = columns[:, 0].astype(np.int8)
+    edge = np.diff(np.concatenate([[0], same, [0]]))
+    starts, ends = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+    if not len(starts):
+        return []
+    gain = np.concatenate([[0.0], np.cumsum(same - min_identity)])
+    words = np.concatenate([[0], np.cumsum(columns[:, 1])])
+    later = np.maximum.accumulate(gain[ends][::-1])[::-1]  # falls: the best gain at this end or after it
+    far = len(ends) - 1 - np.searchsorted(later[::-1], gain[starts] - 1e-9)
+    ends = ends[np.maximum(far, 0)]
+    ok = (far >= 0) & (words[ends] - words[starts] >= min_words)
+    starts, ends = starts[ok], ends[ok]
+    new = ends > np.concatenate([[-1], np.maximum.accumulate(ends)[:-1]]) if len(ends) else ok[:0]
+    starts, ends = starts[new], ends[new]
+    out: list[tuple[int, int]] = []
+    while len(starts):
+        reach = out[-1][1] if out else -1
+        at = max(int(np.searchsorted(starts, reach, side="right")) - 1, 0)
+        out.append((int(starts[at]), int(ends[at])))
+        starts, ends = starts[at + 1 :], ends[at + 1 :]
+    return out
+
+
+def align(d: np.ndarray, s: np.ndarray, x: np.ndarray, y: np.ndarray, k: int, min_words: int = 1, min_identity: float = 0.8) -> list[tuple[int, int, int, int, int, int]]:
+    """Anchors d, s (offsets into the strips x, y) -> aligned passages (d0, d1, s0, s1, equal, columns) of at least
+    min_words and min_identity. A gap with more than TILE / 2 unequal columns ends an alignment; within an alignment the
+    spans that are good enough count, whatever lies near them."""
     runs: list[list[int]] = []  # exact runs d0, d1, s0
     for a, b in zip(d.tolist(), s.tolist(), strict=True):
         if a + k > len(x) or b + k > len(y) or (x[a : a + k] != y[b : b + k]).any():
@@ -229,28 +276,29 @@ def align(d: np.ndarray, s: np.ndarray, x: np.ndarray, y: np.ndarray, k: int) ->
             runs[-1][1] = max(runs[-1][1], a + k)
         elif not runs or (a >= runs[-1][1] and b >= runs[-1][2] + runs[-1][1] - runs[-1][0]):
             runs.append([a, a + k, b])
-    if not runs:
-        return []
-    out, now = [], None
+    joined: list[list] = []  # d0, d1, s0, s1, columns
     for d0, d1, s0 in runs:
-        s1 = s0 + d1 - d0
-        if now is not None:
+        s1, exact = s0 + d1 - d0, diagonal(np.ones(d1 - d0, bool))
+        if joined:
+            now = joined[-1]
             gx, gy = x[now[1] : d0], y[now[3] : s0]
             right = run_length(gx, gy)
             left = run_length(gx[right:][::-1], gy[right:][::-1])
-            same, columns = gap_matches(gx[right : len(gx) - left], gy[right : len(gy) - left])
-            if columns - same <= max(TILE // 2, 0):
-                now = [now[0], d1, now[2], s1, now[4] + right + left + same + d1 - d0, now[5] + right + left + columns + d1 - d0]
+            gap = gap_columns(gx[right : len(gx) - left], gy[right : len(gy) - left])
+            if len(gap) - gap[:, 0].sum() <= TILE // 2:
+                now[1], now[3] = d1, s1
+                now[4] += [diagonal(np.ones(right, bool)), gap, diagonal(np.ones(left, bool)), exact]
                 continue
-            out.append(now)
-        now = [d0, d1, s0, s1, d1 - d0, d1 - d0]
-    out.append(now)
-    for p in out:
-        take, same = grow(x[p[1] :], y[p[3] :])
-        p[1], p[3], p[4], p[5] = p[1] + take, p[3] + take, p[4] + same, p[5] + take
-        take, same = grow(x[: p[0]][::-1], y[: p[2]][::-1])
-        p[0], p[2], p[4], p[5] = p[0] - take, p[2] - take, p[4] + same, p[5] + take
-    return [tuple(p) for p in out]
+        joined.append([d0, d1, s0, s1, [exact]])
+    out = []
+    for d0, d1, s0, s1, parts in joined:
+        before, after = grow(x[:d0][::-1], y[:s0][::-1])[::-1], grow(x[d1:], y[s1:])
+        columns = np.concatenate([diagonal(before), *parts, diagonal(after)])
+        at = np.concatenate([[[0, 0, 0]], np.cumsum(columns, axis=0)])
+        d0, s0 = d0 - len(before), s0 - len(before)
+        for a, z in good_spans(columns, min_words, min_identity):
+            out.append((d0 + int(at[a, 1]), d0 + int(at[z, 1]), s0 + int(at[a, 2]), s0 + int(at[z, 2]), int(at[z, 0] - at[a, 0]), z - a))
+    return out
 
 
 def passages(docs: DataFrame, k: int = 8, w: int = 8, min_words: int = 50, min_identity: float = 0.8) -> DataFrame:
@@ -275,9 +323,8 @@ def passages(docs: DataFrame, k: int = 8, w: int = 8, min_words: int = 50, min_i
             rows = []
             for doc, src, d_lo, s_lo, anchors, x, y in zip(*(b.column(i).to_pylist() for i in range(7)), strict=True):
                 d, s = np.frombuffer(anchors, np.int32).reshape(2, -1)
-                for d0, d1, s0, s1, same, columns in align(d - d_lo, s - s_lo, np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32), k):
-                    if d1 - d0 >= min_words and same >= min_identity * columns:
-                        rows.append((doc, d0 + d_lo, d1 + d_lo, src, s0 + s_lo, s1 + s_lo, same / columns))
+                for d0, d1, s0, s1, same, columns in align(d - d_lo, s - s_lo, np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32), k, min_words, min_identity):
+                    rows.append((doc, d0 + d_lo, d1 + d_lo, src, s0 + s_lo, s1 + s_lo, same / columns))
             if rows:
                 kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.float64()]
                 yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "begin", "end", "src_doc", "src_begin", "src_end", "identity"])

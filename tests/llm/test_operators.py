@@ -104,6 +104,28 @@ def test_passages_are_found_and_cut(spark, odd, none):
     assert substring.passages(none).count() == 0 and substring.strip_repeats(none).count() == 0
 
 
+def test_poor_neighbours_cost_no_passage(spark):
+    core, tail = words(60), words(15)
+    docs = table(spark, [(21, " ".join(core + words(30) + tail)), (22, " ".join(core + words(30) + tail))])
+    (r,) = substring.passages(docs).collect()
+    assert (r.doc_id, r.src_doc, r.begin, r.src_begin) == (22, 21, 0, 0) and 60 <= r.end < 75 and r.identity >= 0.8
+
+
+def test_good_spans_equal_brute_force():
+    rng = random.Random(5)
+    for _ in range(300):
+        same = np.array([rng.random() < rng.choice((0.6, 0.8, 0.95)) for _ in range(rng.randint(1, 60))])
+        columns = substring.diagonal(same)
+        want = set()
+        for a, z in itertools.combinations(range(len(same) + 1), 2):
+            if z - a >= 10 and same[a] and same[z - 1] and same[a:z].sum() >= 0.8 * (z - a) - 1e-9:
+                want |= set(range(a, z))
+        got = substring.good_spans(columns, 10, 0.8)
+        assert all(z - a >= 10 and same[a:z].mean() >= 0.8 - 1e-9 for a, z in got)
+        assert {i for a, z in got for i in range(a, z)} == want
+        assert all(a[1] <= b[0] for a, b in zip(got, got[2:]))
+
+
 # ---- 3
 
 
