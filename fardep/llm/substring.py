@@ -2,7 +2,9 @@
 
 1. Seeds. Of the k-word runs of a text, winnowing keeps the smallest hash of every window of w runs, so two texts that
    agree on k + w - 1 words in a row share a seed. A seed that several documents hold points each of them to its first
-   holder, the smallest doc_id: links grow with the seeds and never with the square of their number.
+   holder, the smallest doc_id: links grow with the seeds and never with the square of their number. Where first holders
+   of neighbouring seeds are not one document in step (each holds a fragment of a passage), all runs of min_words words
+   are hashed and point to their own first holder too, so an exact repeat of min_words words is never lost.
 2. Chains. Matches of a document with one earlier document are chained in order: the best predecessor, with a cost for
    each word of gap, comes from a Fenwick tree of prefix maxima.
 3. Alignment. Words around each chain are fetched from both documents (only documents in chains, only those tiles) and
@@ -17,6 +19,7 @@ give empty results; other columns, whatever their names, are ignored.
 
 from __future__ import annotations
 
+import itertools
 import re
 from collections.abc import Iterator
 
@@ -57,16 +60,85 @@ def seeds(docs: DataFrame, k: int, w: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = HashCache()
         for keys, texts in slices(batches):
-            seed, doc, pos = [], [], []
+            seed, doc, pos, nth = [], [], [], []
             for d, t in zip(keys, texts, strict=True):
                 x = kmer_hashes(known.hashes(words_of(t)), k)
                 at = winnow(x, w)
                 seed.append(x[at])
                 doc.append(np.full(len(at), d, np.int64))
                 pos.append(at.astype(np.int32))
-            yield pa.record_batch([pa.array(np.concatenate(seed).view(np.int64)), pa.array(np.concatenate(doc)), pa.array(np.concatenate(pos))], names=["seed", "doc_id", "pos"])
+                nth.append(np.arange(len(at), dtype=np.int32))
+            yield pa.record_batch([pa.array(np.concatenate(seed).view(np.int64)), *(pa.array(np.concatenate(c)) for c in (doc, pos, nth))], names=["seed", "doc_id", "pos", "nth"])
 
-    return id_text(docs.where("doc_id is not null")).mapInArrow(run, "seed long, doc_id long, pos int")
+    return id_text(docs.where("doc_id is not null")).mapInArrow(run, "seed long, doc_id long, pos int, nth int")
+
+
+def first_held(found: DataFrame) -> DataFrame:
+    """found (seed, doc_id, pos, ...) -> its rows whose seed has several rows, with src_doc and src_pos of the first."""
+    # written out, so that both sides of the join below are dealt anew and adaptive execution can split a frequent seed
+    first = cut(found.groupBy("seed").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "pos")).alias("first")).where("n > 1"))
+    return found.join(first.select("seed", F.col("first.doc_id").alias("src_doc"), F.col("first.pos").alias("src_pos")), "seed")
+
+
+# ---- whole windows
+
+
+def open_spans(pos: np.ndarray, nth: np.ndarray, src: np.ndarray, src_pos: np.ndarray, k: int, w: int, min_words: int) -> list[tuple[int, int]]:
+    """Word spans of one document in which a run of min_words words may repeat without that its seeds' first holders show
+    it. All seeds inside a repeat are shared, so it lies in a stretch of shared seeds (nth without holes) and at most
+    w - 1 words to either side; where min_words words or more of a stretch lead to one holder in step, they are shown."""
+    out: list[tuple[int, int]] = []
+    for part in np.split(np.arange(len(pos)), np.flatnonzero(np.diff(nth) > 1) + 1):
+        p = pos[part]
+        lo, hi = max(0, int(p[0]) - (w - 1)), int(p[-1]) + k + (w - 1)
+        if hi - lo < min_words:
+            continue
+        turn = np.flatnonzero((np.diff(src[part]) != 0) | (np.diff(src_pos[part] - p) != 0) | (np.diff(p) <= 0)) + 1
+        for a, z in zip([0, *turn.tolist()], [*turn.tolist(), len(p)], strict=True):
+            begin, end = int(p[a]), int(p[z - 1]) + k
+            if end - begin >= min_words:  # windows from begin to end - min_words are shown
+                if begin - 1 >= lo:
+                    out.append((lo, begin - 1 + min_words))
+                lo = max(lo, end - min_words + 1)
+        if hi - lo >= min_words:
+            out.append((lo, hi))
+    return out
+
+
+def windows(docs: DataFrame, tied: DataFrame, k: int, w: int, min_words: int) -> DataFrame:
+    """(seed, doc_id, pos): hashes of all runs of min_words words in the open spans of all documents. tied: the shared
+    seeds (doc_id, pos, nth, src_doc, src_pos), the first holder's own rows among them."""
+    names = ["doc_id", "lo", "hi"]
+
+    def spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        left = None
+        for b in itertools.chain(batches, [None]):
+            got = [c.to_numpy() for c in b.columns] if b is not None else None
+            if left is not None and got is not None:
+                got = [np.concatenate(x) for x in zip(left, got, strict=True)]
+            got = left if got is None else got
+            if got is None or not len(got[0]):
+                continue
+            edges = [0, *(np.flatnonzero(np.diff(got[0])) + 1).tolist()]
+            left = [x[edges[-1] :] for x in got]
+            if b is None:
+                edges.append(len(got[0]))
+            rows = [(int(got[0][a]), lo, hi) for a, z in zip(edges, edges[1:], strict=False) for lo, hi in open_spans(*(x[a:z] for x in (got[2], got[1], got[3], got[4])), k, w, min_words)]
+            if rows:
+                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int32(), pa.int32()), strict=True)], names=names)
+
+    def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for doc, lo, strip in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
+                x = kmer_hashes(np.frombuffer(strip, np.uint32).astype(U64), min_words)
+                if len(x):
+                    yield pa.record_batch([pa.array(x.view(np.int64)), pa.array(np.full(len(x), doc, np.int64)), pa.array(np.arange(lo, lo + len(x), dtype=np.int32))], names=["seed", "doc_id", "pos"])
+
+    asked = (
+        tied.select("doc_id", "nth", "pos", "src_doc", "src_pos").repartition("doc_id").sortWithinPartitions("doc_id", "nth", "pos")
+        .mapInArrow(spans, "doc_id long, lo int, hi int")
+    )
+    return strips(docs, asked).select("doc_id", "lo", "strip").mapInArrow(hashes, "seed long, doc_id long, pos int")
 
 
 # ---- chains
@@ -124,6 +196,10 @@ def chains(links: DataFrame, k: int, least_span: int) -> DataFrame:
             return pa.record_batch([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["doc_id", "src_doc", "d_lo", "d_hi", "s_lo", "s_hi", "anchors"])
 
         def group(doc, src, d, s):
+            # inside a stretch of neighbours on one diagonal every eighth word is enough
+            near = (np.diff(d) == 1) & (np.diff(s) == 1)
+            keep = ~(np.append(False, near) & np.append(near, False)) | (d % 8 == 0)
+            d, s = d[keep], s[keep]
             for path in chain(d, s, k):
                 dd, ss = d[path], s[path]
                 if len(path) > 1 or least_span <= k:
@@ -304,12 +380,14 @@ def align(d: np.ndarray, s: np.ndarray, x: np.ndarray, y: np.ndarray, k: int, mi
 def passages(docs: DataFrame, k: int = 8, w: int = 8, min_words: int = 50, min_identity: float = 0.8) -> DataFrame:
     """(doc_id, begin, end, src_doc, src_begin, src_end, identity): word spans of a document that repeat a span of a
     document with a smaller doc_id. The smallest holder of a passage keeps it, so it has no row for that passage.
-    Copies are not expanded into pairs: every holder points to first holders."""
-    found = cut(seeds(docs, k, w))
-    # written out, so that both sides of the join below are dealt anew and adaptive execution can split a frequent seed
-    first = cut(found.groupBy("seed").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "pos")).alias("first")).where("n > 1"))
+    Copies are not expanded into pairs: every holder points to first holders, of seeds and, where those disagree, of whole
+    runs of min_words words."""
+    tied = cut(first_held(cut(seeds(docs, k, w))))
+    whole = first_held(cut(windows(docs, tied, k, w, min_words)))
+    ends = F.explode(F.array(F.lit(0), F.lit(max(min_words - k, 0)))).alias("step")  # a window is an anchor at either end
     links = (
-        found.join(first.select("seed", F.col("first.doc_id").alias("src_doc"), F.col("first.pos").alias("src_pos")), "seed")
+        tied.select("doc_id", "src_doc", "pos", "src_pos")
+        .unionByName(whole.select("doc_id", "src_doc", "pos", "src_pos", ends).select("doc_id", "src_doc", (F.col("pos") + F.col("step")).alias("pos"), (F.col("src_pos") + F.col("step")).alias("src_pos")))
         .where("doc_id <> src_doc")
     )
     runs = cut(chains(links, k, min_words))

@@ -111,6 +111,18 @@ def test_poor_neighbours_cost_no_passage(spark):
     assert (r.doc_id, r.src_doc, r.begin, r.src_begin) == (22, 21, 0, 0) and 60 <= r.end < 75 and r.identity >= 0.8
 
 
+def test_fragments_of_earlier_documents_hide_no_passage(spark):
+    p = words(60)
+    cuts = [(0, 25), (17, 42), (34, 60)]
+    texts = {21 + i: words(20) + p[a:z] + words(20) for i, (a, z) in enumerate(cuts)} | {31: words(40) + p + words(10), 32: words(10) + p + words(30)}
+    # the same with scattered first holders: every seed of the passage lies in another earlier document
+    q = words(50)
+    texts |= {40 + a: words(9) + q[a : a + 15] + words(9) for a in range(0, 36, 5)} | {61: words(5) + q + words(5), 62: words(25) + q}
+    docs = table(spark, [(i, " ".join(w)) for i, w in texts.items()])
+    got = {(r.doc_id, r.begin, r.end, r.src_doc, r.src_begin, r.identity) for r in substring.passages(docs).collect()}
+    assert got == {(32, 10, 70, 31, 40, 1.0), (62, 25, 75, 61, 5, 1.0)}
+
+
 def test_good_spans_equal_brute_force():
     rng = random.Random(5)
     for _ in range(300):
