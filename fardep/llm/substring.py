@@ -370,14 +370,20 @@ def align(d: np.ndarray, s: np.ndarray, x: np.ndarray, y: np.ndarray, k: int, mi
     for d0, d1, s0, s1, parts in joined:
         before, after = grow(x[:d0][::-1], y[:s0][::-1])[::-1], grow(x[d1:], y[s1:])
         columns = np.concatenate([diagonal(before), *parts, diagonal(after)])
+        spans = good_spans(columns, min_words, min_identity)
+        if not spans:  # edits near the ends of a short passage stop growth too early: judge all words around it
+            lo, hi = min(d0, s0, min_words), min(len(x) - d1, len(y) - s1, min_words)
+            before, after = x[d0 - lo : d0] == y[s0 - lo : s0], x[d1 : d1 + hi] == y[s1 : s1 + hi]
+            columns = np.concatenate([diagonal(before), *parts, diagonal(after)])
+            spans = good_spans(columns, min_words, min_identity)
         at = np.concatenate([[[0, 0, 0]], np.cumsum(columns, axis=0)])
         d0, s0 = d0 - len(before), s0 - len(before)
-        for a, z in good_spans(columns, min_words, min_identity):
+        for a, z in spans:
             out.append((d0 + int(at[a, 1]), d0 + int(at[z, 1]), s0 + int(at[a, 2]), s0 + int(at[z, 2]), int(at[z, 0] - at[a, 0]), z - a))
     return out
 
 
-def passages(docs: DataFrame, k: int = 8, w: int = 8, min_words: int = 50, min_identity: float = 0.8) -> DataFrame:
+def passages(docs: DataFrame, k: int = 6, w: int = 4, min_words: int = 50, min_identity: float = 0.8) -> DataFrame:
     """(doc_id, begin, end, src_doc, src_begin, src_end, identity): word spans of a document that repeat a span of a
     document with a smaller doc_id. The smallest holder of a passage keeps it, so it has no row for that passage.
     Copies are not expanded into pairs: every holder points to first holders, of seeds and, where those disagree, of whole

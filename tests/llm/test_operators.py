@@ -123,6 +123,27 @@ def test_fragments_of_earlier_documents_hide_no_passage(spark):
     assert got == {(32, 10, 70, 31, 40, 1.0), (62, 25, 75, 61, 5, 1.0)}
 
 
+def test_edited_passages_are_found_as_by_brute_force(spark):
+    rng, texts, want = random.Random(8), {}, collections.Counter()
+    for cell in itertools.product((50, 60, 100), (0.8, 0.85, 0.9), range(20)):
+        n, identity, i = cell
+        a = [rng.choice(VOCAB) for _ in range(n)]
+        b = list(a)
+        for x in rng.sample(range(n), round(n * (1 - identity))):
+            b[x] = f"x{rng.random()}"
+        pad = lambda: [f"y{rng.random()}" for _ in range(80)]
+        at = len(texts)
+        texts[at], texts[at + 1] = pad() + a + pad(), pad() + b + pad()
+        if substring.good_spans(substring.diagonal(np.array(a) == np.array(b)), 50, 0.8):
+            want[n, identity] += 1
+            texts[at + 1].append(f"cell {n} {identity}")
+    docs = table(spark, [(i, " ".join(w)) for i, w in texts.items()])
+    hits = {r.doc_id for r in substring.passages(docs).collect()}
+    got = collections.Counter((int(w[-1].split()[1]), float(w[-1].split()[2])) for i, w in texts.items() if i in hits and w[-1].startswith("cell"))
+    for cell, n in want.items():
+        assert got[cell] >= (0.7 if cell == (50, 0.8) else 0.9) * n, (cell, got[cell], n)
+
+
 def test_good_spans_equal_brute_force():
     rng = random.Random(5)
     for _ in range(300):
