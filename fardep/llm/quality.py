@@ -7,7 +7,8 @@ total sizes over their sum, with how far the text shrinks at all, goes into a lo
 dictionary saw. The result is a probability. A text is scored whole, and nothing but the text enters a score.
 
 Learning takes a bounded sample of labelled rows (the `most` smallest hashes of doc_id per class, texts of at most
-`longest` characters), so the driver's share does not grow with the data; scoring is one map over all rows.
+`longest` characters), so the driver's share does not grow with the data; one aggregate counts the classes over all
+labelled documents, for the curve's prior. Scoring is one map over all rows.
 
 Nulls: a null text is empty; an empty text has no blocks, all its sizes are 0. Labels that are null, or neither 0 nor 1,
 teach nothing. Of a doc_id with several label rows the smallest label counts. With no labels of one class every score is
@@ -100,12 +101,14 @@ def dictionary(texts: list[bytes], size: int, block: int) -> bytes:
         return b"".join(blocks)[-size:]
 
 
-def fit(good: list[bytes], bad: list[bytes], size: int = 64 << 10, level: int = 3) -> Model:
+def fit(good: list[bytes], bad: list[bytes], size: int = 64 << 10, level: int = 3, counts: tuple[int, int] | None = None) -> Model:
     """Dictionaries from half of the rarer class and as many texts of the other, so that both are as rich; the curve from
-    the rest, so that no text is measured against itself."""
+    the rest, so that no text is measured against itself. counts: good and bad rows of the table that the texts were
+    drawn from; the curve's odds are carried from the texts it saw to those of the table."""
+    counts = counts or (len(good), len(bad))
     fewer = min(len(good), len(bad)) // 2
     if not fewer:
-        p = (len(good) + 0.5) / (len(good) + len(bad) + 1)
+        p = (counts[0] + 0.5) / (sum(counts) + 1)
         return Model((b"", b"", b"", b""), (0.0,) * 5, (1.0,) * 5, (0.0,) * 5, math.log(p / (1 - p)), level)
     seen = [x[:fewer] for x in (good, bad)]
     words = [dictionary(x, size, BLOCK) for x in seen]
@@ -113,7 +116,9 @@ def fit(good: list[bytes], bad: list[bytes], size: int = 64 << 10, level: int =
     c = Compressors((*words, *forms), level)
     x = np.array([c.measures(t) for t in good[fewer:] + bad[fewer:]])
     y = np.array([1.0] * len(good[fewer:]) + [0.0] * len(bad[fewer:]))
-    return Model((*words, *forms), *logistic(x, y), level)
+    mean, scale, weight, bias = logistic(x, y)
+    drawn = len(good[fewer:]) / len(bad[fewer:])
+    return Model((*words, *forms), mean, scale, weight, bias + math.log(counts[0] / counts[1] / drawn), level)
 
 
 def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1, steps: int = 60) -> tuple:
@@ -135,20 +140,23 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1, steps: int = 60)
 
 def learn(docs: DataFrame, labels: DataFrame, most: int = 2000, longest: int = 20_000, fold: int = 0, folds: int = 5) -> Model:
     """A model from labelled rows whose crc32(doc_id as text) mod folds is not fold. Two bounded reads: the ids of at most
-    `most` rows a class by hash order, then their texts."""
+    `most` rows a class by hash order, then their texts. The share of the classes is that of all labelled documents, so
+    neither the sample nor the size of the table moves the scores."""
     usable = (
         labels.where("doc_id is not null and quality in (0, 1)").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.min("quality").alias("quality"))
         .where(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(folds)) != fold)
         .withColumn("h", F.md5(F.col("doc_id").cast("string")))
     )
     chosen = {q: [r.doc_id for r in usable.where(F.col("quality") == q).orderBy("h", "doc_id").limit(most).select("doc_id").collect()] for q in (0, 1)}
+    known = usable.join(docs.select(F.col("doc_id").cast("long").alias("doc_id")), "doc_id", "left_semi")
+    counts = {r.quality: r["count"] for r in known.groupBy(F.col("quality").cast("int").alias("quality")).count().collect()}
     spark = docs.sparkSession
     ids = spark.createDataFrame([(d, q) for q, v in chosen.items() for d in v], "doc_id long, quality int")
     rows = (
         id_text(docs.where(F.length("text") <= longest)).join(F.broadcast(ids), "doc_id")  # at most 2 x most ids
         .groupBy("doc_id", "quality").agg(F.min("text").alias("text")).orderBy(F.md5(F.col("doc_id").cast("string")), "doc_id").limit(2 * most).collect()
     )
-    return fit(*([bytes(r.text) for r in rows if r.quality == q] for q in (1, 0)))
+    return fit(*([bytes(r.text) for r in rows if r.quality == q] for q in (1, 0)), counts=(counts.get(1, 0), counts.get(0, 0)))
 
 
 def scored(docs: DataFrame, model: Model, fold: int = 0, folds: int = 5) -> DataFrame:

@@ -179,6 +179,22 @@ def test_quality_learns_shapes(spark, odd, none):
     assert quality.scored(none, empty).count() == 0 and {r.score for r in quality.scored(odd, empty).collect()} == {0.5}
 
 
+def test_quality_keeps_the_prior_at_any_size(spark):
+    rng = random.Random(6)
+    texts = [" ".join(rng.choice(VOCAB) for _ in range(40)) for _ in range(360)]
+    mean = []
+    for times in (1, 10):
+        rows = [(i + 360 * c, t) for c in range(times) for i, t in enumerate(texts)]
+        labels = spark.createDataFrame([(i, int(i % 6 > 0)) for i, _ in rows], "doc_id long, quality int")
+        docs = table(spark, rows)
+        model = quality.learn(docs, labels, most=100)
+        mean.append(np.mean([r.score for r in quality.scored(docs, model).collect()]))
+    assert abs(mean[0] - 5 / 6) < 0.1 and abs(mean[1] - 5 / 6) < 0.1, mean
+    one = quality.learn(docs, labels.where("quality = 1"), most=10)  # no class to tell from
+    n = labels.where("quality = 1 and pmod(crc32(cast(cast(doc_id as string) as binary)), 5) <> 0").count()
+    assert one.score((0.0,) * 5) == pytest.approx((n + 0.5) / (n + 1))
+
+
 # ---- 4
 
 
