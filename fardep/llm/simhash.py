@@ -86,10 +86,16 @@ def intact_keys(bits: int, radius: int, n: int) -> list[np.ndarray]:
 
 
 def sampled_keys(bits: int, agree: float, n: int, recall: float = 0.999, seed: int = 7) -> list[np.ndarray]:
-    """Sets of random bit positions: as many tables as give a pair whose bits agree with probability `agree` a chance of
-    `recall` to share a key. Keys get longer with the logarithm of n, so buckets of unrelated texts keep their size."""
+    """Sets of random bit positions: as many tables as give a pair whose bits agree with probability `agree` each a mean
+    chance of `recall` to share a key, over all numbers of bits that it may agree in (pairs in the lower tail need most
+    of the tables). Keys get longer with the logarithm of n, so buckets of unrelated texts keep their size."""
     width = max(14, math.ceil(math.log2(max(n, 2))) - 4)
-    tables = math.ceil(math.log(1 - recall) / math.log(1 - agree**width))
+    choose = lambda j, i: math.lgamma(j + 1) - math.lgamma(i + 1) - math.lgamma(j - i + 1)
+    weight = np.array([math.exp(choose(bits, j) + j * math.log(agree) + (bits - j) * math.log(1 - agree)) for j in range(bits + 1)])
+    miss = np.array([-math.expm1(choose(j, width) - choose(bits, width)) if j >= width else 1.0 for j in range(bits + 1)])
+    tables = 1
+    while weight @ miss**tables > 1 - recall:
+        tables += 1
     rng = np.random.default_rng(seed)
     return [np.sort(rng.permutation(bits)[:width]) for _ in range(tables)]
 
@@ -318,6 +324,30 @@ def alike(sets: list[np.ndarray], similarity: float, wide: int = 8192) -> Iterat
                 yield int(r + i), int(j)
 
 
+def short_crowds(docs: DataFrame, reps: DataFrame, k: int, similarity: float, most: int = 64) -> DataFrame:
+    """(crowd, rep): of the sets of at most `most` shingles, those that share one of their rarest. Two sets of size n or
+    more that are similar enough have at least similarity x n in common, so they meet in the first n - that + 1 shingles
+    of each in any one order of all shingles: no pair is lost. The rarest come first, counted over the short sets."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for keys, texts in slices(batches):
+            rep, shingle = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+            for d, t in zip(keys, texts, strict=True):
+                words = words_of(t)
+                got = np.unique(shingle_hashes(words, k).astype(np.uint32))
+                if len(got) <= most:
+                    rep.append(np.full(len(got), d, np.int64))
+                    shingle.append(got.astype(np.int64))
+            yield pa.record_batch([pa.array(np.concatenate(rep)), pa.array(np.concatenate(shingle))], names=["rep", "shingle"])
+
+    made = id_text(docs.where("doc_id is not null")).mapInArrow(run, "rep long, shingle long").join(reps.select("rep"), "rep", "left_semi")
+    made = cut(made.distinct())
+    ranked = made.join(made.groupBy("shingle").agg(F.count("*").alias("n")), "shingle")
+    sets = ranked.groupBy("rep").agg(F.sort_array(F.collect_list(F.struct("n", "shingle"))).alias("s"))
+    first = F.slice("s", 1, F.size("s") - F.ceil(F.size("s") * similarity - 1e-3).cast("int") + 1)
+    return sets.select("rep", F.explode(first).alias("x")).where("x.n > 1").select(F.xxhash64(F.lit("short"), "x.shingle").alias("crowd"), "rep")
+
+
 def verified(members: DataFrame, similarity: float) -> DataFrame:
     """members (crowd, rep, s: sorted 32-bit shingle hashes as bytes) -> (a, b): a spanning forest of the pairs in a crowd
     whose sets are similar enough, counted exactly."""
@@ -356,17 +386,19 @@ def agreement(similarity: float) -> float:
 
 def near_duplicates(docs: DataFrame, k: int = 5, similarity: float = 0.8, planes: int = 4, recall: float = 0.999) -> DataFrame:
     """(doc_id, component): groups of texts whose sets of k-word shingles have Jaccard similarity of at least
-    `similarity`. Wide fingerprints find crowds: texts that share a key and hang together within three standard deviations
-    of the expected distance. In each crowd all pairs are then counted exactly, on the shingle sets (32-bit hashes) of
+    `similarity`. Wide fingerprints find crowds: texts that share a key and hang together within four standard deviations
+    of the expected distance. Short texts, whose fingerprints scatter most, also meet by their rarest shingles, which
+    loses no pair. In each crowd all pairs are then counted exactly, on the shingle sets (32-bit hashes) of
     whole texts, and a spanning forest of the similar ones is emitted. Texts of one fingerprint are one class. Rows that
     repeat a doc_id are one document; a null doc_id is left out."""
     bits = 64 * planes
     agree = agreement(similarity)
-    radius = math.floor(bits * (1 - agree) + 3 * math.sqrt(bits * agree * (1 - agree)))
+    radius = math.floor(bits * (1 - agree) + 4 * math.sqrt(bits * agree * (1 - agree)))
     names = [f"f{p}" for p in range(planes)]
     fps = cut(fingerprints(docs.where("doc_id is not null"), k, planes, distinct=True))
     reps = cut(fps.groupBy(*names).agg(F.min("doc_id").alias("rep")))
-    members = cut(crowds(reps, sampled_keys(bits, agree, reps.count(), recall), radius, planes))
+    near = crowds(reps, sampled_keys(bits, agree, reps.count(), recall), radius, planes)
+    members = cut(near.unionByName(short_crowds(docs, reps, k, similarity)))
     asked = members.select(F.col("rep").alias("doc_id")).distinct()
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

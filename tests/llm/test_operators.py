@@ -416,6 +416,13 @@ def test_near_duplicates_equal_brute_force(spark, odd, none):
     assert kept == {d for d in sets if union.root(d) == d} | {None} and simhash.keep_one(none).count() == 0
 
 
+def test_short_near_duplicates_are_all_found(spark):
+    pairs = [(words(8), 1) for _ in range(150)] + [(words(16), 3) for _ in range(150)]
+    texts = [x for w, n in pairs for x in (w, w + words(n))]
+    got = {r.doc_id: r.component for r in simhash.near_duplicates(table(spark, [(i, " ".join(w)) for i, w in enumerate(texts)])).collect()}
+    assert got == {i: i - i % 2 for i in range(len(texts))}
+
+
 def test_components_of_long_paths(spark):
     edges = [(i, i + 1) for i in range(40)] + [(100 + i, 200) for i in range(30)] + [(5, 5)]
     got = {r.node: r.component for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
