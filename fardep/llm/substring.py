@@ -4,7 +4,7 @@
    agree on k + w - 1 words in a row share a seed. A seed that several documents hold points each of them to its first
    holder, the smallest doc_id: links grow with the seeds and never with the square of their number. Where first holders
    of neighbouring seeds are not one document in step (each holds a fragment of a passage), all runs of min_words words
-   are hashed and point to their own first holder too, so an exact repeat of min_words words is never lost.
+   are hashed and point to their own first holder too, so every exact repeat of min_words words has a link.
 2. Chains. Matches of a document with one earlier document are chained in order: the best predecessor, with a cost for
    each word of gap, comes from a Fenwick tree of prefix maxima.
 3. Alignment. Words around each chain are fetched from both documents (only documents in chains, only those tiles) and
