@@ -140,6 +140,28 @@ def slices(batches: Iterator[pa.RecordBatch], most_bytes: int = 4 << 20) -> Iter
     trim()
 
 
+def whole_groups(batches: Iterator[pa.RecordBatch], rows: int = 400_000) -> Iterator[pa.Table]:
+    """Tables of whole key groups (first column, sorted) of about `rows` rows: a group is never divided, and no more than
+    one table and one group are held."""
+    held, n = [], 0
+    for b in batches:
+        if not b.num_rows:
+            continue
+        held.append(b)
+        n += b.num_rows
+        if n >= rows:
+            table = pa.Table.from_batches(held).combine_chunks()
+            key = table.column(0).to_numpy()
+            whole = int(np.searchsorted(key, key[-1]))
+            if whole:
+                yield table.slice(0, whole).combine_chunks()
+                held = table.slice(whole).combine_chunks().to_batches()
+                n -= whole
+    if n:
+        yield pa.Table.from_batches(held).combine_chunks()
+    trim()
+
+
 def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
     """edges (a, b): undirected links of longs -> (node, component), component the smallest node reachable. Nodes
     without links are not listed. Alternates two star rewirings until nothing changes (rounds grow with the logarithm

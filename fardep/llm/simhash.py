@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import GOLDEN, U64, components, cut, id_text, mix, slices, trim, words_of
+from .common import GOLDEN, U64, components, cut, id_text, mix, slices, whole_groups, words_of
 
 ONES = U64(0xFFFFFFFFFFFFFFFF)
 
@@ -230,28 +230,6 @@ def _dealt(reps: DataFrame, keys: list[np.ndarray], planes: int) -> DataFrame:
     return rows.repartition("key").sortWithinPartitions("key", "rep")
 
 
-def whole_groups(batches: Iterator[pa.RecordBatch], rows: int = 400_000) -> Iterator[pa.Table]:
-    """Tables of whole key groups (first column, sorted) of about `rows` rows: a group is never divided, and no more than
-    one table and one group are held."""
-    held, n = [], 0
-    for b in batches:
-        if not b.num_rows:
-            continue
-        held.append(b)
-        n += b.num_rows
-        if n >= rows:
-            table = pa.Table.from_batches(held).combine_chunks()
-            key = table.column(0).to_numpy()
-            whole = int(np.searchsorted(key, key[-1]))
-            if whole:
-                yield table.slice(0, whole).combine_chunks()
-                held = table.slice(whole).combine_chunks().to_batches()
-                n -= whole
-    if n:
-        yield pa.Table.from_batches(held).combine_chunks()
-    trim()
-
-
 def _crowds(table: pa.Table, planes: int) -> tuple[np.ndarray, ...]:
     """(key, rep, fingerprints, end of the row's group) of the rows that share their key with another row."""
     key, rep = table.column(0).to_numpy(), table.column(1).to_numpy()

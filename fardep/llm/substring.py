@@ -1,16 +1,22 @@
 """Substring dedup by collinear chaining: passages that repeat, exactly or with edits, in an earlier document.
 
-1. Seeds. Of the k-word runs of a text, winnowing keeps the smallest hash of every window of w runs, so two texts that
-   agree on k + w - 1 words in a row share a seed. A seed that several documents hold points each of them to its first
-   holder, the smallest doc_id: links grow with the seeds and never with the square of their number. Where first holders
-   of neighbouring seeds are not one document in step (each holds a fragment of a passage), all runs of min_words words
-   are hashed and point to their own first holder too, so every exact repeat of min_words words has a link.
+1. Seeds. Of the k-word runs of a text, winnowing keeps the smallest hash of every w in a row, so two texts that agree on
+   k + w - 1 words in a row share a seed. One shuffle brings the holders of a seed together in order; each points to the
+   first of them, the smallest doc_id, so links grow with the seeds and never with the square of a group. A seed that a
+   slice of texts holds often goes on once for the slice, and its other holders there follow what became of that one.
 2. Chains. Matches of a document with one earlier document are chained in order: the best predecessor, with a cost for
-   each word of gap, comes from a Fenwick tree of prefix maxima.
+   each word of gap, comes from a Fenwick tree of prefix maxima. A chain that lies where a better chain of the document
+   runs on without holes adds nothing and is left out.
 3. Alignment. Words around each chain are fetched from both documents (only documents in chains, only those tiles) and
    aligned: exact runs grow from the anchors, gaps are aligned by edit distance, ends grow while they score. Of each
    alignment the longest spans of at least min_words words with at least min_identity of equal columns count, so a poor
    neighbour never takes a good passage with it.
+4. What first holders hide. Where each of a passage's seeds has another first holder, no chain shows the passage. Spans of
+   shared seeds that are long enough for a passage and that no alignment covers go through steps 1 to 3 once more: their
+   seeds point to the first holder among such spans, to which holders of fragments don't belong. And all runs of min_words
+   words of shared seeds that no alignment has shown good by themselves are hashed whole. Whether a run is shown depends on
+   its words and their first holders alone, so its holders agree on it: an exact repeat of min_words words is found whoever
+   holds its fragments.
 
 Words are as in common.words_of. Nulls: a null text is empty, a row with a null doc_id takes no part. Rows that repeat a
 doc_id are one document with that id (no link to itself). Long texts cost memory in proportion to one text. Empty tables
@@ -19,8 +25,10 @@ give empty results; other columns, whatever their names, are ignored.
 
 from __future__ import annotations
 
+import bisect
 import itertools
 import re
+from collections import deque
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,10 +36,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import GOLDEN, U64, HashCache, cut, id_text, lean, mix, slices, words_of
+from .common import GOLDEN, U64, HashCache, cut, id_text, lean, mix, slices, whole_groups, words_of
 
 WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 TILE = 64
+#: A seed that a slice of texts holds more often than this is sent on once.
+OFTEN = 16
 
 
 # ---- seeds
@@ -48,97 +58,231 @@ def kmer_hashes(h: np.ndarray, k: int) -> np.ndarray:
     return mix(out)
 
 
-def winnow(x: np.ndarray, w: int) -> np.ndarray:
-    """Positions of the rightmost smallest of every w values in a row; of all values, if there are fewer."""
-    if len(x) <= w:
-        return np.array([len(x) - 1 - int(np.argmin(x[::-1]))] if len(x) else [], np.int64)
-    view = np.lib.stride_tricks.sliding_window_view(x[::-1], w)
-    return np.unique(len(x) - 1 - (np.arange(len(view)) + view.argmin(axis=1)))
+def winnowed(words: list[np.ndarray], k: int, w: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(text, place, hash) of the seeds of many texts, given as word hashes, side by side: the rightmost smallest of every w
+    runs of k words in a row of a text; of all its runs, if there are fewer."""
+    sizes = np.array([len(x) for x in words], np.int64)
+    x = kmer_hashes(np.concatenate([*words, np.empty(0, U64)]), k)
+    runs = np.maximum(sizes - (k - 1), 0)
+    text = np.repeat(np.arange(len(words)), runs)
+    place = np.arange(len(text)) - np.repeat(np.cumsum(runs) - runs, runs)
+    x = x[np.repeat(np.cumsum(sizes) - sizes, runs) + place]
+    keep = np.zeros(len(x), bool)
+    n = len(x) - w + 1
+    if n > 0:
+        low, at = x[:n].copy(), np.arange(n)
+        for j in range(1, w):
+            y = x[j : j + n]
+            less = y <= low
+            np.copyto(low, y, where=less)
+            at[less] = np.flatnonzero(less) + j
+        keep[at[text[:n] == text[w - 1 :]]] = True
+    ends = np.cumsum(runs)
+    for t in np.flatnonzero((runs > 0) & (runs < w)).tolist():
+        part = x[ends[t] - runs[t] : ends[t]]
+        keep[ends[t] - 1 - int(part[::-1].argmin())] = True
+    return text[keep], place[keep], x[keep]
+
+
+def often_held(seed: np.ndarray, doc: np.ndarray, pos: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(lead, hot): hot rows hold a seed that occurs more than OFTEN times here; lead is the row of its smallest (doc, pos)."""
+    lead, hot = np.arange(len(seed)), np.zeros(len(seed), bool)
+    cell = (seed >> U64(44)).astype(np.int64)
+    rows = np.flatnonzero(np.bincount(cell, minlength=1)[cell] > OFTEN) if len(seed) else lead
+    rows = rows[np.lexsort((pos[rows], doc[rows], seed[rows]))]
+    if len(rows):
+        begin = np.flatnonzero(np.append(True, seed[rows][1:] != seed[rows][:-1]))
+        size = np.diff(np.append(begin, len(rows)))
+        much = np.repeat(size > OFTEN, size)
+        lead[rows[much]] = rows[np.repeat(begin, size)][much]
+        hot[rows[much]] = True
+    return lead, hot
+
+
+SEEDS = "seed long, doc_id long, pos int, lead_doc long, lead_pos int, hot boolean"
 
 
 def seeds(docs: DataFrame, k: int, w: int) -> DataFrame:
+    """A row for each seed. Rows with a lead follow that row, whose seed is theirs, and have a key of their own."""
+    names = ["seed", "doc_id", "pos", "lead_doc", "lead_pos", "hot"]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = HashCache()
         for keys, texts in slices(batches):
-            seed, doc, pos, nth = [], [], [], []
-            for d, t in zip(keys, texts, strict=True):
-                x = kmer_hashes(known.hashes(words_of(t)), k)
-                at = winnow(x, w)
-                seed.append(x[at])
-                doc.append(np.full(len(at), d, np.int64))
-                pos.append(at.astype(np.int32))
-                nth.append(np.arange(len(at), dtype=np.int32))
-            yield pa.record_batch([pa.array(np.concatenate(seed).view(np.int64)), *(pa.array(np.concatenate(c)) for c in (doc, pos, nth))], names=["seed", "doc_id", "pos", "nth"])
+            text, pos, seed = winnowed([known.hashes(words_of(t)) for t in texts], k, w)
+            doc, pos = np.array(keys, np.int64)[text], pos.astype(np.int32)
+            lead, hot = often_held(seed, doc, pos)
+            own = lead == np.arange(len(lead))
+            seed = np.where(own, seed, mix(doc.view(U64) * GOLDEN + pos.astype(U64)))
+            yield pa.record_batch([pa.array(seed.view(np.int64)), pa.array(doc), pa.array(pos), pa.array(doc[lead], mask=own), pa.array(pos[lead], mask=own), pa.array(hot & own)], names=names)
+
+    return id_text(docs.where("doc_id is not null")).mapInArrow(run, SEEDS)
+
 
-    return id_text(docs.where("doc_id is not null")).mapInArrow(run, "seed long, doc_id long, pos int, nth int")
+TIED = "doc_id long, pos int, src_doc long, src_pos int, kind byte"
+PLAIN, LEAD, FOLLOWER = 0, 1, 2
+
+
+def _holders(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows of seeds(), in the order of seed, doc_id, pos -> TIED rows of the seeds that several rows hold, each with its
+    first holder. Streams: a group is never held."""
+
+    def out(doc, pos, src, src_pos, kind):
+        return pa.record_batch([pa.array(c, t) for c, t in zip((doc, pos, src, src_pos, kind), (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int8()), strict=True)], names=["doc_id", "pos", "src_doc", "src_pos", "kind"])
+
+    carry, told = None, True  # the first row of the last group so far, and whether it has gone out
+    for b in batches:
+        follows = b.column(3).is_valid().to_numpy(zero_copy_only=False)
+        if follows.any():
+            f = b.filter(pa.array(follows))
+            yield out(f.column(1), f.column(2), f.column(3), f.column(4), np.full(f.num_rows, FOLLOWER, np.int8))
+            b = b.filter(pa.array(~follows))
+        if not b.num_rows:
+            continue
+        seed, doc, pos, hot = b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2).to_numpy(), b.column(5).to_numpy(zero_copy_only=False)
+        if carry is not None:
+            seed, doc, pos, hot = (np.concatenate([[c], x]) for c, x in zip(carry, (seed, doc, pos, hot), strict=True))
+        begin = np.flatnonzero(np.append(True, seed[1:] != seed[:-1]))
+        size = np.diff(np.append(begin, len(seed)))
+        first = np.repeat(begin, size)
+        show = np.repeat(size > 1, size) | hot
+        last = int(begin[-1])
+        if carry is not None and told:
+            show[0] = False
+        here, carry = carry is not None and last == 0, (seed[last], doc[last], pos[last], hot[last])
+        told = bool(show[last]) or (here and told)
+        x = np.flatnonzero(show)
+        if len(x):
+            yield out(doc[x], pos[x], doc[first[x]], pos[first[x]], np.where(hot[x], LEAD, PLAIN).astype(np.int8))
+
+
+def tied_rows(docs: DataFrame, k: int, w: int) -> DataFrame:
+    """(doc_id, pos, src_doc, src_pos): every place of a seed that several places hold, with the seed's first holder."""
+    rows = cut(seeds(docs, k, w).repartition("seed").sortWithinPartitions("seed", "doc_id", "pos").mapInArrow(_holders, TIED))
+    names = ["doc_id", "pos", "src_doc", "src_pos"]
+    lead = rows.where(F.col("kind") == LEAD).select(F.col("doc_id").alias("at"), F.col("pos").alias("at_pos"), F.col("src_doc").alias("to"), F.col("src_pos").alias("to_pos")).distinct()
+    after = rows.where(F.col("kind") == FOLLOWER)
+    after = after.join(lead, (after.src_doc == lead["at"]) & (after.src_pos == lead.at_pos)).select("doc_id", "pos", F.col("to").alias("src_doc"), F.col("to_pos").alias("src_pos"))
+    return rows.where(F.col("kind") < FOLLOWER).select(*names).unionByName(after)
 
 
 def first_held(found: DataFrame) -> DataFrame:
-    """found (seed, doc_id, pos, ...) -> its rows whose seed has several rows, with src_doc and src_pos of the first."""
+    """found (seed, doc_id, pos, size) -> (doc_id, pos, size, src_doc, src_pos) of the rows whose seed an earlier document
+    holds."""
     # written out, so that both sides of the join below are dealt anew and adaptive execution can split a frequent seed
     first = cut(found.groupBy("seed").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "pos")).alias("first")).where("n > 1"))
-    return found.join(first.select("seed", F.col("first.doc_id").alias("src_doc"), F.col("first.pos").alias("src_pos")), "seed")
+    held = found.join(first.select("seed", F.col("first.doc_id").alias("src_doc"), F.col("first.pos").alias("src_pos")), "seed")
+    return held.where("doc_id <> src_doc").select("doc_id", "pos", "size", "src_doc", "src_pos")
+
 
+# ---- what first holders hide
 
-# ---- whole windows
+STRICT, LOOSE, SHOWN = 0, 1, 2
 
 
-def open_spans(pos: np.ndarray, nth: np.ndarray, src: np.ndarray, src_pos: np.ndarray, k: int, w: int, min_words: int) -> list[tuple[int, int]]:
-    """Word spans of one document in which a run of min_words words may repeat without that its seeds' first holders show
-    it. All seeds inside a repeat are shared, so it lies in a stretch of shared seeds (nth without holes) and at most
-    w - 1 words to either side; where min_words words or more of a stretch lead to one holder in step, they are shown."""
+def stretches(pos: np.ndarray, own: np.ndarray, k: int, w: int, min_words: int) -> list[tuple[int, int]]:
+    """Word spans of one text, from the places of its shared seeds, whose windows of min_words words may repeat without that
+    a link shows it. Inside a repeat all seeds are shared and at most w apart, and at most w - 1 words lie before the first
+    and after the last. own: seeds that the document itself holds first; a window of those alone is what others point to."""
     out: list[tuple[int, int]] = []
-    for part in np.split(np.arange(len(pos)), np.flatnonzero(np.diff(nth) > 1) + 1):
-        p = pos[part]
-        lo, hi = max(0, int(p[0]) - (w - 1)), int(p[-1]) + k + (w - 1)
-        if hi - lo < min_words:
-            continue
-        turn = np.flatnonzero((np.diff(src[part]) != 0) | (np.diff(src_pos[part] - p) != 0) | (np.diff(p) <= 0)) + 1
-        for a, z in zip([0, *turn.tolist()], [*turn.tolist(), len(p)], strict=True):
-            begin, end = int(p[a]), int(p[z - 1]) + k
-            if end - begin >= min_words:  # windows from begin to end - min_words are shown
-                if begin - 1 >= lo:
-                    out.append((lo, begin - 1 + min_words))
-                lo = max(lo, end - min_words + 1)
-        if hi - lo >= min_words:
-            out.append((lo, hi))
+    for a, z in parts(pos, w):
+        lo, hi = max(0, int(pos[a]) - (w - 1)), int(pos[z - 1]) + k + w - 1
+        for p in np.unique(pos[a:z][~own[a:z]]).tolist() if hi - lo >= min_words else ():
+            x, y = max(lo, p - (min_words - k)), min(hi, p + min_words)
+            if out and lo <= out[-1][0] and x <= out[-1][1] - min_words + 1:
+                out[-1] = (out[-1][0], y)
+            elif y - x >= min_words:
+                out.append((x, y))
     return out
 
 
-def windows(docs: DataFrame, tied: DataFrame, k: int, w: int, min_words: int) -> DataFrame:
-    """(seed, doc_id, pos): hashes of all runs of min_words words in the open spans of all documents. tied: the shared
-    seeds (doc_id, pos, nth, src_doc, src_pos), the first holder's own rows among them."""
-    names = ["doc_id", "lo", "hi"]
+def loose_spans(pos: np.ndarray, own: np.ndarray, k: int, least: int, hole: int = 16) -> list[tuple[int, int]]:
+    """Word spans of `least` words or more whose shared seeds, not all the document's own, leave holes of `hole` words at most."""
+    return [(int(pos[a]), int(pos[z - 1]) + k) for a, z in parts(pos, k + hole) if pos[z - 1] + k - pos[a] >= least and not own[a:z].all()]
+
+
+def parts(pos: np.ndarray, most: int) -> list[tuple[int, int]]:
+    """Ranges of the rising places pos with no more than `most` between neighbours."""
+    edge = (np.flatnonzero(np.diff(pos) > most) + 1).tolist()
+    return list(zip([0, *edge], [*edge, len(pos)], strict=True))
 
-    def spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        left = None
-        for b in itertools.chain(batches, [None]):
-            got = [c.to_numpy() for c in b.columns] if b is not None else None
-            if left is not None and got is not None:
-                got = [np.concatenate(x) for x in zip(left, got, strict=True)]
-            got = left if got is None else got
-            if got is None or not len(got[0]):
+
+def open_spans(within: list[tuple[int, int]], shown: list[tuple[int, int]], min_words: int) -> list[tuple[int, int]]:
+    """Word spans of the windows of min_words words that lie in one of `within` and do not begin in one of `shown`."""
+    out: list[tuple[int, int]] = []
+    shown = sorted(shown)
+    for lo, hi in sorted(within):
+        at, last = lo, hi - min_words
+        for a, z in shown:
+            if z <= at:
                 continue
-            edges = [0, *(np.flatnonzero(np.diff(got[0])) + 1).tolist()]
-            left = [x[edges[-1] :] for x in got]
-            if b is None:
-                edges.append(len(got[0]))
-            rows = [(int(got[0][a]), lo, hi) for a, z in zip(edges, edges[1:], strict=False) for lo, hi in open_spans(*(x[a:z] for x in (got[2], got[1], got[3], got[4])), k, w, min_words)]
+            if a > last:
+                break
+            if a > at:
+                out.append((at, a - 1 + min_words))
+            at = z
+        if at <= last:
+            out.append((at, hi))
+    return out
+
+
+def uncovered(within: list[tuple[int, int]], shown: list[tuple[int, int]], least: int) -> list[tuple[int, int]]:
+    """What is left of the spans `within` outside those `shown`, in parts of at least `least` words."""
+    return open_spans(within, [(a - least + 1, z) for a, z in shown], least)
+
+
+def spread(x: np.ndarray, step: int) -> np.ndarray:
+    """Places of which a value that recurs (in a text of one line again and again) keeps the first, the last and one in each
+    `step` places from its first on: runs of twice that length at these places cover what all its places cover."""
+    order = np.argsort(x, kind="stable")
+    new = np.append(True, x[order][1:] != x[order][:-1])[: len(x)]
+    if new.all():
+        return np.arange(len(x))
+    part = (order - order[np.flatnonzero(new)][np.cumsum(new) - 1]) // step
+    keep = new | np.append(True, part[1:] != part[:-1]) | np.append(new[1:], True)
+    return np.sort(order[keep])
+
+
+def hidden(docs: DataFrame, spans: DataFrame, shown: DataFrame, k: int, w: int, min_words: int) -> DataFrame:
+    """(seed, doc_id, pos, size): in spans (doc_id, lo, hi, kind) that shown (doc_id, begin, end, good) leaves open, hashes of
+    all runs of min_words words (STRICT) and winnowed k-word seeds (LOOSE)."""
+    least = min_words * 4 // 5
+
+    def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table in whole_groups(batches, 100_000):
+            doc, lo, hi, kind, good = (table.column(i).to_numpy() for i in range(5))
+            edges = [0, *(np.flatnonzero(np.diff(doc)) + 1).tolist(), len(doc)]
+            rows = []
+            for a, z in zip(edges, edges[1:], strict=False):
+                of = lambda which: [(int(x), int(y)) for x, y, t in zip(lo[a:z], hi[a:z], kind[a:z], strict=True) if t == which]  # noqa: B023, E731
+                good_ones = np.concatenate([np.empty(0, np.int32), *(np.frombuffer(g, np.int32) for g in good[a:z] if g is not None)]).reshape(-1, 2).tolist()
+                rows += [(int(doc[a]), x, y, STRICT) for x, y in open_spans(of(STRICT), [tuple(r) for r in good_ones], min_words)]
+                rows += [(int(doc[a]), x, y, LOOSE) for x, y in uncovered(of(LOOSE), of(SHOWN), least)]
             if rows:
-                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int32(), pa.int32()), strict=True)], names=names)
+                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int32(), pa.int32(), pa.int32()), strict=True)], names=["doc_id", "lo", "hi", "kind"])
 
     def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for doc, lo, strip in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
-                x = kmer_hashes(np.frombuffer(strip, np.uint32).astype(U64), min_words)
-                if len(x):
-                    yield pa.record_batch([pa.array(x.view(np.int64)), pa.array(np.full(len(x), doc, np.int64)), pa.array(np.arange(lo, lo + len(x), dtype=np.int32))], names=["seed", "doc_id", "pos"])
-
-    asked = (
-        tied.select("doc_id", "nth", "pos", "src_doc", "src_pos").repartition("doc_id").sortWithinPartitions("doc_id", "nth", "pos")
-        .mapInArrow(spans, "doc_id long, lo int, hi int")
+            x, doc, pos, size = [np.empty(0, U64)], [np.empty(0, np.int64)], [np.empty(0, np.int32)], [np.empty(0, np.int32)]
+            for d, lo, kind, strip in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
+                words = np.frombuffer(strip, np.uint32).astype(U64)
+                if kind == STRICT:
+                    x.append(kmer_hashes(words, min_words))
+                    at = spread(x[-1], min_words // 2)
+                    x[-1] = x[-1][at]
+                else:
+                    _, at, seed = winnowed([words], k, w)
+                    x.append(mix(seed))
+                doc.append(np.full(len(at), d, np.int64))
+                pos.append((at + lo).astype(np.int32))
+                size.append(np.full(len(at), min_words if kind == STRICT else k, np.int32))
+            yield pa.record_batch([pa.array(np.concatenate(x).view(np.int64)), *(pa.array(np.concatenate(c)) for c in (doc, pos, size))], names=["seed", "doc_id", "pos", "size"])
+
+    both = spans.select("doc_id", "lo", "hi", "kind", F.lit(None).cast("binary").alias("good")).unionByName(
+        shown.select("doc_id", F.col("begin").alias("lo"), F.col("end").alias("hi"), F.lit(SHOWN).alias("kind"), "good")
     )
-    return strips(docs, asked).select("doc_id", "lo", "strip").mapInArrow(hashes, "seed long, doc_id long, pos int")
+    asked = both.repartition("doc_id").sortWithinPartitions("doc_id").mapInArrow(pick, "doc_id long, lo int, hi int, kind int")
+    return strips(docs, asked).select("doc_id", "lo", "kind", "strip").mapInArrow(hashes, "seed long, doc_id long, pos int, size int")
 
 
 # ---- chains
@@ -147,33 +291,50 @@ def windows(docs: DataFrame, tied: DataFrame, k: int, w: int, min_words: int) ->
 def chain(d: np.ndarray, s: np.ndarray, k: int, gap_cost: float = 0.05, least: float = 0.0) -> list[list[int]]:
     """Chains of matches (d, s), rising in both, best first; each match is in one chain at most. A match is worth its
     new words (k, or fewer where it overlaps its predecessor); each word of distance in d or s costs gap_cost. With
-    linear costs the best predecessor is a prefix maximum over s, kept in a Fenwick tree."""
+    linear costs the best predecessor that does not overlap is a prefix maximum over s, kept in a Fenwick tree; matches
+    that begin fewer than k words before in d wait, and those fewer than k before in s are looked up, k at most."""
     n = len(d)
-    order = np.lexsort((-s, d))  # within one d: falling s, so that equal d never chain
-    rank = np.unique(s, return_inverse=True)[1] + 1
-    size = int(rank.max()) + 1 if n else 1
+    kinds = np.unique(s)
+    size = len(kinds)
+    rank, reach = (np.searchsorted(kinds, s) + 1).tolist(), np.searchsorted(kinds, s - k, side="right").tolist()
     tree, tip = [-1e18] * (size + 1), [-1] * (size + 1)
     score, before = [0.0] * n, [-1] * n
-    dl, sl, rl = d.tolist(), s.tolist(), rank.tolist()
-    for i in order.tolist():
-        at = dl[i] + sl[i]
+    dl, sl = d.tolist(), s.tolist()
+    at_s: dict[int, tuple[float, int]] = {}
+    waiting: deque[int] = deque()
+    for i in np.lexsort((s, d)).tolist():
+        di, si = dl[i], sl[i]
+        while waiting and dl[waiting[0]] <= di - k:
+            j = waiting.popleft()
+            value, r = score[j] + gap_cost * (dl[j] + sl[j]), rank[j]
+            if value > at_s.get(sl[j], (-1e18, 0))[0]:
+                at_s[sl[j]] = (value, j)
+            while r <= size:
+                if value > tree[r]:
+                    tree[r], tip[r] = value, j
+                r += r & -r
         best, who = -1e18, -1
-        r = rl[i] - 1
+        r = reach[i]
         while r > 0:
             if tree[r] > best:
                 best, who = tree[r], tip[r]
             r &= r - 1
-        score[i] = float(k)
-        if who >= 0:
-            fresh = min(k, dl[i] - dl[who], sl[i] - sl[who])
-            joined = score[who] + fresh - gap_cost * (at - dl[who] - sl[who])
-            if joined > k:
-                score[i], before[i] = joined, who
-        value, r = score[i] + gap_cost * at, rl[i]
-        while r <= size:
-            if value > tree[r]:
-                tree[r], tip[r] = value, i
-            r += r & -r
+        best += k
+        for x in range(max(si - k + 1, 0), si):
+            got = at_s.get(x)
+            if got and got[0] + si - x > best:
+                best, who = got[0] + si - x, got[1]
+        for j in waiting:
+            if dl[j] < di and sl[j] < si:
+                value = score[j] + gap_cost * (dl[j] + sl[j]) + min(k, di - dl[j], si - sl[j])
+                if value > best:
+                    best, who = value, j
+        best -= gap_cost * (di + si)
+        if who >= 0 and best > k:
+            score[i], before[i] = best, who
+        else:
+            score[i] = float(k)
+        waiting.append(i)
     used, out = [False] * n, []
     for i in sorted(range(n), key=lambda x: (-score[x], x)):
         path, x = [], i
@@ -186,61 +347,104 @@ def chain(d: np.ndarray, s: np.ndarray, k: int, gap_cost: float = 0.05, least: f
     return out
 
 
-def chains(links: DataFrame, k: int, least_span: int) -> DataFrame:
-    """links (doc_id, src_doc, pos, src_pos) -> one row a chain, with the tiles of words that its alignment needs."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def out(rows):
-            cols = list(zip(*rows, strict=True))
-            kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary()]
-            return pa.record_batch([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["doc_id", "src_doc", "d_lo", "d_hi", "s_lo", "s_hi", "anchors"])
-
-        def group(doc, src, d, s):
-            # inside a stretch of neighbours on one diagonal every eighth word is enough
-            near = (np.diff(d) == 1) & (np.diff(s) == 1)
-            keep = ~(np.append(False, near) & np.append(near, False)) | (d % 8 == 0)
-            d, s = d[keep], s[keep]
-            for path in chain(d, s, k):
-                dd, ss = d[path], s[path]
-                if len(path) > 1 or least_span <= k:
-                    yield (
-                        doc, src, max(0, int(dd[0]) // TILE - 1) * TILE, (int(dd[-1] + k) // TILE + 2) * TILE,
-                        max(0, int(ss[0]) // TILE - 1) * TILE, (int(ss[-1] + k) // TILE + 2) * TILE, np.stack([dd, ss]).astype(np.int32).tobytes(),
-                    )
-
-        rows, left = [], None
-        for b in batches:
-            got = [b.column(i).to_numpy() for i in range(4)]
-            if left is not None:
-                got = [np.concatenate(x) for x in zip(left, got, strict=True)]
-            if not len(got[0]):
+def thinned(d: np.ndarray, s: np.ndarray, k: int) -> np.ndarray:
+    """Which matches to keep: of those that overlap in step, the first, the last, and one in each k words."""
+    new = np.append(True, (np.diff(d) > k) | (np.diff(s) != np.diff(d)))
+    begin = d[np.flatnonzero(new)][np.cumsum(new) - 1]
+    part = (d - begin) // k
+    return new | np.append(True, part[1:] != part[:-1]) | np.append(new[1:], True)
+
+
+def needed(found: list[tuple[int, np.ndarray, np.ndarray]], k: int, least_span: int, hole: int = 16) -> list[tuple[int, np.ndarray, np.ndarray]]:
+    """Of the chains (src, d, s) of one document those that no better chain makes idle: one whose words all lie where a
+    chain with more words runs on with holes of at most `hole` words, over least_span words or more, would be aligned
+    to words that are shown already."""
+    out, starts, ends = [], [], []  # solid ranges: rising starts and ends
+    order = sorted(range(len(found)), key=lambda i: (-len(found[i][1]), found[i][0], int(found[i][1][0])))
+    for i in order:
+        _, d, s = found[i]
+        lo, hi = int(d[0]), int(d[-1]) + k
+        at = bisect.bisect_right(starts, lo) - 1
+        if at >= 0 and ends[at] >= hi:
+            continue
+        out.append(found[i])
+        edge = np.flatnonzero((np.diff(d) > k + hole) | (np.diff(s) > k + hole)) + 1
+        for a, z in zip([0, *edge.tolist()], [*edge.tolist(), len(d)], strict=True):
+            lo, hi = int(d[a]), int(d[z - 1]) + k
+            at = bisect.bisect_right(starts, lo) - 1
+            if hi - lo < least_span or (at >= 0 and ends[at] >= hi):
                 continue
-            edge = np.flatnonzero((np.diff(got[0]) != 0) | (np.diff(got[1]) != 0)) + 1
-            starts = [0, *edge.tolist()]
-            for a, z in zip(starts, starts[1:], strict=False):
-                if z - a > 1:
-                    rows += group(int(got[0][a]), int(got[1][a]), got[2][a:z], got[3][a:z])
-            left = [x[starts[-1] :] for x in got]
-            if len(rows) >= 2000:
-                yield out(rows)
-                rows = []
-        if left is not None and len(left[0]) > 1:
-            rows += group(int(left[0][0]), int(left[1][0]), left[2], left[3])
-        if rows:
-            yield out(rows)
+            first = bisect.bisect_left(starts, lo)
+            last = bisect.bisect_right(ends, hi, lo=first)
+            starts[first:last], ends[first:last] = [lo], [hi]
+    return out
 
-    return (
-        links.select("doc_id", "src_doc", "pos", "src_pos").repartition("doc_id").sortWithinPartitions("doc_id", "src_doc", "pos", "src_pos")
-        .mapInArrow(run, "doc_id long, src_doc long, d_lo int, d_hi int, s_lo int, s_hi int, anchors binary")
-    )
+
+CHAINS = "doc_id long, src_doc long, d_lo int, d_hi int, s_lo int, s_hi int, anchors binary"
+
+
+def chains(links: DataFrame, k: int, least_span: int, w: int | None = None) -> DataFrame:
+    """links (doc_id, pos, src_doc, src_pos) -> CHAINS, one row a chain, with the tiles of words that its alignment needs.
+    All links of a document meet: their number is bounded by its length. With w, links hold all shared seeds, a document's
+    own among them, and rows without src_doc give spans (d_lo, d_hi, their kind in s_lo) in which first holders may hide a
+    repeat; without w, a column size gives the words that match."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary()]
+
+        def of_one(doc: int, src: np.ndarray, d: np.ndarray, s: np.ndarray, size: np.ndarray | None) -> Iterator[tuple]:
+            if w is not None:
+                order = np.argsort(d, kind="stable")
+                for kind, spans in ((STRICT, stretches(d[order], (src == doc)[order], k, w, least_span)), (LOOSE, loose_spans(d[order], (src == doc)[order], k, least_span * 4 // 5))):
+                    yield from ((doc, None, lo, hi, kind, None, None) for lo, hi in spans)
+            edges = [0, *(np.flatnonzero(np.diff(src)) + 1).tolist(), len(src)]
+            found = []
+            for a, z in zip(edges, edges[1:], strict=False):
+                if (z - a > 1 or size is not None) and src[a] != doc:
+                    dd, ss = d[a:z], s[a:z]
+                    if size is not None:
+                        dd, ss = spelled(dd, ss, size[a:z], k)
+                    once = np.append(True, (np.diff(dd) != 0) | (np.diff(ss) != 0))  # repeated rows
+                    dd, ss = dd[once], ss[once]
+                    keep = thinned(dd, ss, k)
+                    dd, ss = dd[keep], ss[keep]
+                    found += [(int(src[a]), dd[path], ss[path]) for path in chain(dd, ss, k) if len(path) > 1 or least_span <= k]
+            for source, dd, ss in needed(found, k, least_span):
+                yield (
+                    doc, source, max(0, int(dd[0]) // TILE - 1) * TILE, (int(dd[-1] + k) // TILE + 2) * TILE,
+                    max(0, int(ss[0]) // TILE - 1) * TILE, (int(ss[-1] + k) // TILE + 2) * TILE, np.stack([dd, ss]).astype(np.int32).tobytes(),
+                )
+
+        for table in whole_groups(batches, 100_000):
+            doc, src, d, s, *size = (c.to_numpy() for c in table.columns)
+            edges = [0, *(np.flatnonzero(np.diff(doc)) + 1).tolist(), len(doc)]
+            rows = [x for a, z in zip(edges, edges[1:], strict=False) for x in of_one(int(doc[a]), src[a:z], d[a:z], s[a:z], size[0][a:z] if size else None)]
+            for a in range(0, len(rows), 2000):
+                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows[a : a + 2000], strict=True), kinds, strict=True)], names=["doc_id", "src_doc", "d_lo", "d_hi", "s_lo", "s_hi", "anchors"])
+
+    rows = links.select("doc_id", "src_doc", "pos", "src_pos", *(["size"] if w is None else []))
+    return rows.repartition("doc_id").sortWithinPartitions("doc_id", "src_doc", "pos", "src_pos").mapInArrow(run, CHAINS)
+
+
+def spelled(d: np.ndarray, s: np.ndarray, size: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Matches of `size` words as matches of k words, sorted."""
+    out = [(d[size == k], s[size == k])]
+    for m in np.unique(size[size > k]).tolist():
+        dd, ss = d[size == m], s[size == m]
+        keep = thinned(dd, ss, m)
+        steps = np.unique(np.append(np.arange(0, m - k, k), m - k))
+        out.append(tuple((x[keep][:, None] + steps).ravel() for x in (dd, ss)))
+    d, s = (np.concatenate(x) for x in zip(*out, strict=True))
+    order = np.lexsort((s, d))
+    return d[order], s[order]
 
 
 # ---- alignment
 
 
 def strips(docs: DataFrame, spans: DataFrame) -> DataFrame:
-    """spans (doc_id, lo, hi), whole tiles -> (doc_id, lo, hi, strip): 32-bit hashes of the words lo to hi of the text.
-    The spans of one document are multiples of TILE: their number is bounded by its length, not by who asks."""
+    """spans (doc_id, lo, hi, kind) -> (doc_id, lo, hi, kind, strip): 32-bit hashes of the words lo to hi of the text. Spans
+    are tiles, or parts of a text that do not overlap: their number is bounded by its length, not by who asks."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = HashCache()
@@ -248,15 +452,16 @@ def strips(docs: DataFrame, spans: DataFrame) -> DataFrame:
             for i in range(b.num_rows):
                 h = known.hashes(words_of(b.column(1)[i].as_py())).astype(np.uint32)
                 got = b.column(2)[i].as_py()
-                lo, hi = [x["lo"] for x in got], [x["hi"] for x in got]
                 for a in range(0, len(got), 4096):
+                    part = got[a : a + 4096]
+                    lo, hi, kind = ([x[n] for x in part] for n in ("lo", "hi", "kind"))
                     yield pa.record_batch([
-                        pa.array([b.column(0)[i].as_py()] * len(lo[a : a + 4096]), pa.int64()), pa.array(lo[a : a + 4096], pa.int32()), pa.array(hi[a : a + 4096], pa.int32()),
-                        pa.array([h[x:y].tobytes() for x, y in zip(lo[a : a + 4096], hi[a : a + 4096], strict=True)], pa.binary()),
-                    ], names=["doc_id", "lo", "hi", "strip"])
+                        pa.array([b.column(0)[i].as_py()] * len(part), pa.int64()), pa.array(lo, pa.int32()), pa.array(hi, pa.int32()), pa.array(kind, pa.int32()),
+                        pa.array([h[x:y].tobytes() for x, y in zip(lo, hi, strict=True)], pa.binary()),
+                    ], names=["doc_id", "lo", "hi", "kind", "strip"])
 
-    asked = spans.groupBy("doc_id").agg(F.collect_set(F.struct("lo", "hi")).alias("spans"))
-    return id_text(docs).join(asked, "doc_id").select("doc_id", "text", "spans").mapInArrow(run, "doc_id long, lo int, hi int, strip binary")
+    asked = spans.groupBy("doc_id").agg(F.collect_set(F.struct("lo", "hi", "kind")).alias("spans"))
+    return id_text(docs).join(asked, "doc_id").select("doc_id", "text", "spans").mapInArrow(run, "doc_id long, lo int, hi int, kind int, strip binary")
 
 
 def run_length(x: np.ndarray, y: np.ndarray) -> int:
@@ -266,27 +471,35 @@ def run_length(x: np.ndarray, y: np.ndarray) -> int:
     return int(bad[0]) if len(bad) else n
 
 
-def gap_columns(x: np.ndarray, y: np.ndarray) -> np.ndarray:
-    """Columns (equal, takes a word of x, takes a word of y) of a gap's alignment by edit distance; wide gaps count as
-    unequal."""
+def gap_columns(x: np.ndarray, y: np.ndarray, most: int = TILE // 2) -> np.ndarray:
+    """Columns (equal, takes a word of x, takes a word of y) of a gap's alignment by edit distance; all unequal, if more
+    than `most` are. A path with so few steps aside stays within `most` of the diagonal, so only that band is filled."""
     n, m = len(x), len(y)
-    if not n or not m or n * m > 40_000:
+    if not n or not m or abs(n - m) > most:
         at = np.arange(max(n, m))
         return np.stack([np.zeros(len(at), bool), at < n, at < m], axis=1)
-    step = np.arange(m + 1, dtype=np.int32)
-    cost = np.empty((n + 1, m + 1), np.int32)
-    cost[0] = step
-    for i in range(n):
-        cost[i + 1, 0] = i + 1
-        cost[i + 1, 1:] = np.minimum(cost[i, 1:] + 1, cost[i, :-1] + (y != x[i]))
-        cost[i + 1] = np.minimum.accumulate(cost[i + 1] - step) + step
+    wide = 2 * most + 1
+    far = np.int32(n + m + 1)
+    step = np.arange(wide, dtype=np.int32)
+    column = np.arange(-most, most + 1)  # j - i at each place of the band
+    cost = np.full((n + 1, wide + 1), far, np.int32)
+    cost[0, :wide] = np.where((column >= 0) & (column <= m), column, far)
+    for i in range(1, n + 1):
+        j = i + column
+        inside = (j >= 0) & (j <= m)
+        other = y[np.clip(j - 1, 0, m - 1)] != x[i - 1]
+        row = np.minimum(np.where(j > 0, cost[i - 1, :wide] + other, far), cost[i - 1, 1:] + 1)
+        row = np.where(inside, row, far)
+        row = np.minimum.accumulate(row - step) + step
+        cost[i, :wide] = np.where(inside, row, far)
     out, i, j = [], n, m
     while i or j:
+        b = j - i + most
         same = bool(i and j and x[i - 1] == y[j - 1])
-        if i and j and cost[i, j] == cost[i - 1, j - 1] + (not same):
+        if i and j and cost[i, b] == cost[i - 1, b] + (not same):
             out.append((same, True, True))
             i, j = i - 1, j - 1
-        elif i and cost[i, j] == cost[i - 1, j] + 1:
+        elif i and cost[i, b] == cost[i - 1, b + 1] + 1:
             out.append((False, True, False))
             i -= 1
         else:
@@ -340,10 +553,22 @@ def good_spans(columns: np.ndarray, min_words: int, min_identity: float) -> list
     return out
 
 
-def align(d: np.ndarray, s: np.ndarray, x: np.ndarray, y: np.ndarray, k: int, min_words: int = 1, min_identity: float = 0.8) -> list[tuple[int, int, int, int, int, int]]:
-    """Anchors d, s (offsets into the strips x, y) -> aligned passages (d0, d1, s0, s1, equal, columns) of at least
-    min_words and min_identity. A gap with more than TILE / 2 unequal columns ends an alignment; within an alignment the
-    spans that are good enough count, whatever lies near them."""
+def good_windows(columns: np.ndarray, min_words: int, min_identity: float) -> list[tuple[int, int]]:
+    """Ranges of words of x, counted from the first, at which min_words words begin whose own columns are good enough."""
+    at = np.flatnonzero(columns[:, 1])  # the columns of x's words
+    n = len(at) - min_words + 1
+    if n <= 0:
+        return []
+    same = np.concatenate([[0], np.cumsum(columns[:, 0])])
+    good = same[at[min_words - 1 :] + 1] - same[at[:n]] >= min_identity * (at[min_words - 1 :] + 1 - at[:n]) - 1e-9
+    edge = np.diff(np.concatenate([[0], good.astype(np.int8), [0]]))
+    return list(zip(np.flatnonzero(edge == 1).tolist(), np.flatnonzero(edge == -1).tolist(), strict=True))
+
+
+def align(d: np.ndarray, s: np.ndarray, x: np.ndarray, y: np.ndarray, k: int, min_words: int = 1, min_identity: float = 0.8) -> list[tuple[int, int, int, int, int, int, list[tuple[int, int]]]]:
+    """Anchors d, s (offsets into the strips x, y) -> aligned passages (d0, d1, s0, s1, equal, columns, good windows) of at
+    least min_words and min_identity. A gap with more than TILE / 2 unequal columns ends an alignment; within an alignment
+    the spans that are good enough count, whatever lies near them."""
     runs: list[list[int]] = []  # exact runs d0, d1, s0
     for a, b in zip(d.tolist(), s.tolist(), strict=True):
         if a + k > len(x) or b + k > len(y) or (x[a : a + k] != y[b : b + k]).any():
@@ -379,27 +604,18 @@ def align(d: np.ndarray, s: np.ndarray, x: np.ndarray, y: np.ndarray, k: int, mi
         at = np.concatenate([[[0, 0, 0]], np.cumsum(columns, axis=0)])
         d0, s0 = d0 - len(before), s0 - len(before)
         for a, z in spans:
-            out.append((d0 + int(at[a, 1]), d0 + int(at[z, 1]), s0 + int(at[a, 2]), s0 + int(at[z, 2]), int(at[z, 0] - at[a, 0]), z - a))
+            begin = d0 + int(at[a, 1])
+            shown = [(begin + g, begin + h) for g, h in good_windows(columns[a:z], min_words, min_identity)]
+            out.append((begin, d0 + int(at[z, 1]), s0 + int(at[a, 2]), s0 + int(at[z, 2]), int(at[z, 0] - at[a, 0]), z - a, shown))
     return out
 
 
-def passages(docs: DataFrame, k: int = 6, w: int = 4, min_words: int = 50, min_identity: float = 0.8) -> DataFrame:
-    """(doc_id, begin, end, src_doc, src_begin, src_end, identity): word spans of a document that repeat a span of a
-    document with a smaller doc_id. The smallest holder of a passage keeps it, so it has no row for that passage.
-    Copies are not expanded into pairs: every holder points to first holders, of seeds and, where those disagree, of whole
-    runs of min_words words."""
-    tied = cut(first_held(cut(seeds(docs, k, w))))
-    whole = first_held(cut(windows(docs, tied, k, w, min_words)))
-    ends = F.explode(F.array(F.lit(0), F.lit(max(min_words - k, 0)))).alias("step")  # a window is an anchor at either end
-    links = (
-        tied.select("doc_id", "src_doc", "pos", "src_pos")
-        .unionByName(whole.select("doc_id", "src_doc", "pos", "src_pos", ends).select("doc_id", "src_doc", (F.col("pos") + F.col("step")).alias("pos"), (F.col("src_pos") + F.col("step")).alias("src_pos")))
-        .where("doc_id <> src_doc")
-    )
-    runs = cut(chains(links, k, min_words))
+def aligned(docs: DataFrame, runs: DataFrame, k: int, min_words: int, min_identity: float) -> DataFrame:
+    """CHAINS -> (doc_id, begin, end, src_doc, src_begin, src_end, identity, good): good lists the ranges of words of the
+    document at which min_words words begin that are alike enough by themselves, as pairs of 32-bit numbers."""
     spans = runs.select(F.explode(F.array(
         F.struct("doc_id", F.col("d_lo").alias("lo"), F.col("d_hi").alias("hi")), F.struct(F.col("src_doc").alias("doc_id"), F.col("s_lo").alias("lo"), F.col("s_hi").alias("hi"))
-    )).alias("x")).select("x.*").distinct()
+    )).alias("x")).select("x.*", F.lit(0).alias("kind")).distinct()
     have = cut(strips(docs, spans))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -407,21 +623,35 @@ def passages(docs: DataFrame, k: int = 6, w: int = 4, min_words: int = 50, min_i
             rows = []
             for doc, src, d_lo, s_lo, anchors, x, y in zip(*(b.column(i).to_pylist() for i in range(7)), strict=True):
                 d, s = np.frombuffer(anchors, np.int32).reshape(2, -1)
-                for d0, d1, s0, s1, same, columns in align(d - d_lo, s - s_lo, np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32), k, min_words, min_identity):
-                    rows.append((doc, d0 + d_lo, d1 + d_lo, src, s0 + s_lo, s1 + s_lo, same / columns))
+                for d0, d1, s0, s1, same, columns, shown in align(d - d_lo, s - s_lo, np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32), k, min_words, min_identity):
+                    good = (np.array(shown, np.int32) + d_lo).astype(np.int32).tobytes() if shown else None
+                    rows.append((doc, d0 + d_lo, d1 + d_lo, src, s0 + s_lo, s1 + s_lo, same / columns, good))
             if rows:
-                kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.float64()]
-                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "begin", "end", "src_doc", "src_begin", "src_end", "identity"])
+                kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.float64(), pa.binary()]
+                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "begin", "end", "src_doc", "src_begin", "src_end", "identity", "good"])
 
     x = have.select("doc_id", F.col("lo").alias("d_lo"), F.col("hi").alias("d_hi"), F.col("strip").alias("x"))
     y = have.select(F.col("doc_id").alias("src_doc"), F.col("lo").alias("s_lo"), F.col("hi").alias("s_hi"), F.col("strip").alias("y"))
     return (
         runs.join(x, ["doc_id", "d_lo", "d_hi"]).join(y, ["src_doc", "s_lo", "s_hi"]).select("doc_id", "src_doc", "d_lo", "s_lo", "anchors", "x", "y")
-        .mapInArrow(run, "doc_id long, begin int, end int, src_doc long, src_begin int, src_end int, identity double")
-        .distinct()
+        .mapInArrow(run, "doc_id long, begin int, end int, src_doc long, src_begin int, src_end int, identity double, good binary")
     )
 
 
+def passages(docs: DataFrame, k: int = 6, w: int = 4, min_words: int = 50, min_identity: float = 0.8) -> DataFrame:
+    """(doc_id, begin, end, src_doc, src_begin, src_end, identity): word spans of a document that repeat a span of a
+    document with a smaller doc_id. The smallest holder of a passage keeps it, so it has no row for that passage.
+    Copies are not expanded into pairs: every holder points to first holders, of seeds and, where those show no passage,
+    of whole runs of min_words words."""
+    names = ["doc_id", "begin", "end", "src_doc", "src_begin", "src_end", "identity"]
+    runs = cut(chains(tied_rows(docs, k, w), k, min_words, w))
+    shown = cut(aligned(docs, runs.where("src_doc is not null"), k, min_words, min_identity))
+    spans = runs.where("src_doc is null").select("doc_id", F.col("d_lo").alias("lo"), F.col("d_hi").alias("hi"), F.col("s_lo").alias("kind"))
+    more = first_held(cut(hidden(docs, spans, shown, k, w, min_words)))
+    found = aligned(docs, cut(chains(more, k, min_words)), k, min_words, min_identity)
+    return shown.select(*names).unionByName(found.select(*names)).distinct()
+
+
 def without(text: bytes, spans: list[tuple[int, int]]) -> bytes:
     """text without the words of the spans (word numbers), and without the white space after each of those words."""
     out, keep_from = [], 0

@@ -76,8 +76,81 @@ def test_chain_is_the_best_chain():
         path = substring.chain(d, s, k, cost)[0]
         got = k + sum(min(k, m[b][0] - m[a][0], m[b][1] - m[a][1]) - cost * (sum(m[b]) - sum(m[a])) for a, b in itertools.pairwise(path))
         assert all(m[a][0] < m[b][0] and m[a][1] < m[b][1] for a, b in itertools.pairwise(path))
-        assert got <= max(best.values()) + 1e-9  # the tree takes the best prefix by whole matches; overlaps may cost it a little
-        assert got >= max(best.values()) - k
+        assert abs(got - max(best.values())) < 1e-9
+
+
+def test_winnowing_equals_brute_force():
+    rng = np.random.default_rng(4)
+    texts = [rng.integers(0, 40, n).astype(np.uint64) for n in (0, 3, 6, 7, 9, 10, 30, 5, 80, 1)]
+    want = []
+    for t, h in enumerate(texts):
+        x = substring.kmer_hashes(h, 6)
+        places = set()
+        for a in range(max(1, len(x) - 3)):
+            part = x[a : a + 4]
+            if len(part):
+                places.add(a + max(i for i, v in enumerate(part) if v == part.min()))
+        want += [(t, p, int(x[p])) for p in sorted(places)]
+    assert [tuple(map(int, r)) for r in zip(*substring.winnowed(texts, 6, 4))] == want
+    assert all(len(c) == 0 for c in substring.winnowed([], 6, 4))
+
+
+def test_gaps_align_by_edit_distance():
+    rng = random.Random(9)
+    for _ in range(200):
+        x = [rng.randrange(6) for _ in range(rng.randint(1, 90))]
+        y = [v for v in x if rng.random() > 0.05]
+        y = [rng.randrange(6) if rng.random() < 0.1 else v for v in y] + [1] * rng.randint(0, 3)
+        cost = [list(range(len(y) + 1))]
+        for i, a in enumerate(x):
+            cost.append([i + 1])
+            for j, b in enumerate(y):
+                cost[-1].append(min(cost[i][j] + (a != b), cost[i][j + 1] + 1, cost[-1][j] + 1))
+        columns = substring.gap_columns(np.array(x), np.array(y)) if y else None
+        if y:
+            assert columns[:, 1].sum() == len(x) and columns[:, 2].sum() == len(y)
+            i = j = 0
+            for same, tx, ty in columns.tolist():
+                assert not same or x[i] == y[j]
+                i, j = i + tx, j + ty
+            if cost[-1][-1] <= 32:
+                assert len(columns) - columns[:, 0].sum() == cost[-1][-1]
+
+
+def test_often_held_seeds_and_idle_chains():
+    seed = np.array([7 << 50] * 20 + [3 << 50] * 5, np.uint64)
+    doc, pos = np.arange(25)[::-1], np.zeros(25, np.int32)
+    lead, hot = substring.often_held(seed, doc, pos)
+    assert hot.tolist() == [True] * 20 + [False] * 5 and set(lead[:20].tolist()) == {19} and lead[20:].tolist() == list(range(20, 25))
+    whole = (1, np.arange(0, 100, 6), np.arange(0, 100, 6))
+    inside, outside = (2, np.array([20, 40]), np.array([5, 25])), (3, np.array([90, 110]), np.array([0, 20]))
+    assert [x[0] for x in substring.needed([inside, outside, whole], 6, 50)] == [1, 3]
+
+
+def test_composites_of_fragments_as_by_brute_force(spark):
+    """Passages of 60 words that two or three earlier documents hold in parts: whoever first holds its seeds, the later
+    holders are linked, edited or not."""
+    rng, texts, want = random.Random(21), {}, []
+    fresh = lambda n: [f"z{rng.random()}" for _ in range(n)]
+    for trial in range(60):
+        p = [rng.choice(VOCAB) for _ in range(60)]
+        base, parts = trial * 10, rng.choice((2, 3))
+        at = sorted(rng.sample(range(10, 50), parts - 1))
+        for i, (a, z) in enumerate(zip([0, *at], [*at, 60])):
+            texts[base + i] = fresh(20) + p[max(0, a - rng.randrange(6)) : z + rng.randrange(6)] + fresh(20)
+        q = list(p)
+        share = (0.0, 0.1)[trial % 2]
+        for x in rng.sample(range(60), round(60 * share)):
+            q[x] = f"e{rng.random()}"
+        texts[base + 5], texts[base + 6] = fresh(rng.randrange(40)) + p + fresh(30), fresh(rng.randrange(40)) + q + fresh(10)
+        want.append((base + 6, share, texts[base + 6].index(q[0]) if not share else None))
+    found = collections.defaultdict(list)
+    for r in substring.passages(table(spark, [(i, " ".join(w)) for i, w in texts.items()])).collect():
+        found[r.doc_id].append((r.begin, r.end, r.src_doc))
+    exact = [(d, at) for d, share, at in want if not share]
+    assert all(any(a <= at and z >= at + 60 and src == d - 1 for a, z, src in found[d]) for d, at in exact)
+    edited_ones = [d for d, share, _ in want if share]
+    assert sum(any(src == d - 1 for *_, src in found[d]) for d in edited_ones) >= 0.5 * len(edited_ones)
 
 
 def edited(w, share):
