@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import functools
 import os
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -14,11 +16,15 @@ from pyspark.sql import functions as F
 
 U64 = np.uint64
 GOLDEN = U64(0x9E3779B97F4A7C15)
+WHITE = re.compile(rb"[\x20\x09-\x0D]")
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that the driver and all executors share: spark.checkpoint.dir, or a local one where it is unset."""
+    """The folder that the driver and all executors share: spark.checkpoint.dir. Where it is unset a local master gets a
+    local folder; on a cluster there is none that all could read."""
     set_to = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not set_to and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return set_to or "file://" + os.path.join(tempfile.gettempdir(), "fardep-shared")
 
 
@@ -78,6 +84,76 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U64(31))
 
 
+#: Bytes that are hashed at a time, and the odd number whose powers weigh them.
+CHUNK, BASE = 1 << 19, 0x9FB21C651E98DF25
+SPACES = np.zeros(256, bool)
+SPACES[[9, 10, 11, 12, 13, 32]] = True
+
+
+@functools.cache
+def _powers() -> tuple[np.ndarray, np.ndarray]:
+    """BASE to the power of 0, 1, 2, ... and of 0, -1, -2, ..., modulo 2^64."""
+    return tuple(np.cumprod(np.concatenate([np.ones(1, U64), np.full(CHUNK, b, U64)])) for b in (BASE, pow(BASE, -1, 1 << 64)))
+
+
+def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """(64-bit hashes of all words of all texts in order, number of words of each text); words as in words_of. A word's hash
+    is its polynomial in BASE, scrambled, from running sums over bytes: no word becomes an object."""
+    power, inverse = _powers()
+    out, counts, at = [], np.zeros(len(texts), np.int64), 0
+    while at < len(texts):
+        end, size = at + 1, len(texts[at])
+        while end < len(texts) and size + 1 + len(texts[end]) <= CHUNK - 1:
+            size += 1 + len(texts[end])
+            end += 1
+        if size > CHUNK - 1:  # a long text, in pieces that end where a word does
+            got = list(_long(texts[at].lower()))
+            out += got
+            counts[at] = sum(map(len, got))
+        else:
+            raw = b"\n".join(texts[at:end]).lower()
+            h, begin = _hashed(np.frombuffer(raw, np.uint8), power, inverse)
+            out.append(h)
+            edges = np.cumsum([len(t) + 1 for t in texts[at:end]])
+            counts[at:end] = np.diff(np.searchsorted(begin, edges), prepend=0)
+        at = end
+    return np.concatenate([*out, np.empty(0, U64)]), counts
+
+
+def _hashed(raw: np.ndarray, power: np.ndarray, inverse: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(hashes, first bytes) of the words of at most CHUNK bytes."""
+    space = np.concatenate([[True], SPACES[raw], [True]])
+    edge = np.flatnonzero(space[1:] != space[:-1])
+    begin, end = edge[::2], edge[1::2]
+    total = np.concatenate([np.zeros(1, U64), np.cumsum((raw.astype(U64) + U64(1)) * power[: len(raw)], dtype=U64)])
+    return mix((total[end] - total[begin]) * inverse[begin]), begin
+
+
+def _long(text: bytes) -> Iterator[np.ndarray]:
+    power, inverse = _powers()
+    at = 0
+    while at < len(text):
+        end = min(at + CHUNK, len(text))
+        if end < len(text):
+            space = np.flatnonzero(SPACES[np.frombuffer(text, np.uint8, end - at, at)])
+            if len(space):
+                end = at + int(space[-1]) + 1
+            else:  # one word longer than a chunk
+                space = WHITE.search(text, end)
+                end = space.start() if space else len(text)
+                word = np.frombuffer(text, np.uint8, end - at, at)
+                total, weight, step = 0, 1, pow(BASE, CHUNK, 1 << 64)
+                for a in range(0, len(word), CHUNK):
+                    part = word[a : a + CHUNK]
+                    total += weight * int(((part.astype(U64) + U64(1)) * power[: len(part)]).sum(dtype=U64))
+                    weight = weight * step % (1 << 64)
+                yield mix(np.array([total % (1 << 64)], U64))
+                at = end
+                continue
+        yield _hashed(np.frombuffer(text, np.uint8, end - at, at), power, inverse)[0]
+        at = end
+
+
 class HashCache(dict):
     """word -> 64-bit hash, remembered; emptied when it has too many words, which changes no result."""
 
@@ -162,11 +238,12 @@ def whole_groups(batches: Iterator[pa.RecordBatch], rows: int = 400_000) -> Iter
     trim()
 
 
-def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """edges (a, b): undirected links of longs -> (node, component), component the smallest node reachable. Nodes
     without links are not listed. Alternates two star rewirings until nothing changes (rounds grow with the logarithm
-    of the diameter); every round is a written table. Keys are pre-aggregated before each shuffle, and the joins are
-    plain equi-joins whose hot keys adaptive execution splits; no group is gathered in one place."""
+    of the diameter); every round is a written table. Keys are pre-aggregated before each shuffle. Nodes with more than a
+    partition's share of the links, fewer than twice the partitions by count, get their minimum by broadcast, all others
+    by an equi-join, so no node's links meet in one place."""
     spark = edges.sparkSession
     e = cut(
         edges.where("a is not null and b is not null and a <> b")
@@ -177,14 +254,22 @@ def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
     def digest(df):
         return tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
 
+    def with_least(rows: DataFrame, low: DataFrame, share: float) -> DataFrame:
+        """rows (u, v), low (u, m, n) -> (u, v, m)."""
+        heavy = low.where(F.col("n") > share).select(F.col("u").alias("hu"), F.col("m").alias("hm"))
+        marked = rows.join(F.broadcast(heavy), rows.u == F.col("hu"), "left")
+        rest = marked.where("hu is null").select("u", "v").join(low.where(F.col("n") <= share).select("u", "m"), "u")
+        return marked.where("hu is not null").select("u", "v", F.col("hm").alias("m")).unionByName(rest)
+
     seen = digest(e)
-    for _ in range(rounds if seen[0] else 0):
+    while seen[0]:
+        share = max(200.0, 2.0 * seen[0] / int(spark.conf.get("spark.sql.shuffle.partitions")))
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-        large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        low = large.groupBy("u").agg(F.min("v").alias("m"))
+        low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"), F.count("*").alias("n"))
+        large = with_least(both.where("v > u"), low, share).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        low = large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
         small = (
-            large.join(low, "u")
+            with_least(large, low, share)
             .select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("x"))
             .select("x.u", "x.v")
             .where("u <> v")
@@ -196,9 +281,6 @@ def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
         if now == seen:
             break
         seen = now
-    else:
-        if seen[0]:
-            raise RuntimeError("components: no fixed point; raise rounds")
     roots = e.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()
     return e.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(roots) if seen[0] else (
         spark.createDataFrame([], "node long, component long")

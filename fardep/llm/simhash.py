@@ -190,24 +190,30 @@ def near_pairs(fps: np.ndarray, end: np.ndarray, radius: int, order: np.ndarray
             shift += 1
 
 
-class Union:
-    """Disjoint sets of row numbers."""
-
-    def __init__(self):
-        self.up: dict[int, int] = {}
-
-    def root(self, x: int) -> int:
-        up = self.up
-        while (y := up.get(x, x)) != x:
-            up[x] = up.get(y, y)
-            x = up[x]
-        return x
-
-    def join(self, a: int, b: int) -> bool:
-        a, b = self.root(a), self.root(b)
-        if a != b:
-            self.up[max(a, b)] = min(a, b)
-        return a != b
+class Groups:
+    """Connected groups of rows 0 to n - 1: label[x] is the smallest row that x hangs together with."""
+
+    def __init__(self, n: int):
+        self.label = np.arange(n)
+
+    def join(self, i: np.ndarray, j: np.ndarray) -> None:
+        """Take in links (i, j): labels hook on to the smallest label that they meet, until no link has two labels."""
+        while True:
+            a, b = self.label[i], self.label[j]
+            apart = a != b
+            if not apart.any():
+                return
+            i, j, a, b = i[apart], j[apart], a[apart], b[apart]
+            up = np.arange(len(self.label))
+            np.minimum.at(up, np.maximum(a, b), np.minimum(a, b))
+            while (up[up] != up).any():
+                up = up[up]
+            self.label = up[self.label]
+
+    def links(self) -> tuple[np.ndarray, np.ndarray]:
+        """(label, row) of the rows that are not their own label: as connected as all links."""
+        row = np.flatnonzero(self.label != np.arange(len(self.label)))
+        return self.label[row], row
 
 
 def _dealt(reps: DataFrame, keys: list[np.ndarray], planes: int) -> DataFrame:
@@ -241,17 +247,18 @@ def _crowds(table: pa.Table, planes: int) -> tuple[np.ndarray, ...]:
 
 
 def links(reps: DataFrame, keys: list[np.ndarray], radius: int, planes: int = 1) -> DataFrame:
-    """reps (rep, f0..): distinct fingerprints -> (a, b): for every key group a spanning forest of the pairs within the
-    radius: as connected as all pairs, and never more rows than members. One shuffle of rows of 8 (2 + planes) bytes for
+    """reps (rep, f0..): distinct fingerprints -> (a, b): for every key group links as connected as all its pairs within the
+    radius, and never more rows than members. One shuffle of rows of 8 (2 + planes) bytes for
     each key table."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table in whole_groups(batches):
             _, rep, fps, end = _crowds(table, planes)
-            forest = Union()
+            groups = Groups(len(rep))
             for i, j in near_pairs(fps, end, radius):
-                took = [x for x, (a, b) in enumerate(zip(i.tolist(), j.tolist(), strict=True)) if forest.join(a, b)]
-                yield pa.record_batch([pa.array(rep[i[took]]), pa.array(rep[j[took]])], names=["a", "b"])
+                groups.join(i, j)
+            i, j = groups.links()
+            yield pa.record_batch([pa.array(rep[i]), pa.array(rep[j])], names=["a", "b"])
 
     return _dealt(reps, keys, planes).mapInArrow(run, "a long, b long").distinct()
 
@@ -263,43 +270,49 @@ def crowds(reps: DataFrame, keys: list[np.ndarray], radius: int, planes: int) ->
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table in whole_groups(batches):
             key, rep, fps, end = _crowds(table, planes)
-            forest = Union()
+            groups = Groups(len(rep))
             for i, j in near_pairs(fps, end, radius):
-                for a, b in zip(i.tolist(), j.tolist(), strict=True):
-                    forest.join(a, b)
-            inside = np.array(sorted({*forest.up, *forest.up.values()}), np.int64)
-            roots = np.array([forest.root(x) for x in inside.tolist()], np.int64)
-            crowd = mix(key.view(U64)[inside] + mix(rep.view(U64)[roots])) if len(inside) else np.empty(0, U64)
+                groups.join(i, j)
+            inside = np.flatnonzero(np.bincount(groups.label, minlength=len(rep))[groups.label] > 1)
+            crowd = mix(key.view(U64)[inside] + mix(rep.view(U64)[groups.label[inside]])) if len(inside) else np.empty(0, U64)
             yield pa.record_batch([pa.array(crowd.view(np.int64)), pa.array(rep[inside])], names=["crowd", "rep"])
 
     return _dealt(reps, keys, planes).mapInArrow(run, "crowd long, rep long")
 
 
-def alike(sets: list[np.ndarray], similarity: float, wide: int = 8192) -> Iterator[tuple[int, int]]:
-    """Pairs of sorted distinct numbers whose Jaccard similarity is at least `similarity`: all of them, by counting what
-    the sets share in blocks of a matrix. The 1e-3 is for rounding; shared counts are whole numbers."""
+def alike(sets: list[np.ndarray], similarity: float, apart: int | None = None, cells: int = 4 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Arrays of (i, j), i < j, of sorted distinct numbers whose Jaccard similarity is at least `similarity`: all of them, by
+    counting what the sets share in blocks of a matrix of at most `cells` numbers. A number that one set alone holds is
+    shared by none and has no column. apart: only pairs of a set before and a set from there on. The 1e-3 is for rounding;
+    shared counts are whole numbers."""
     size = np.array([len(s) for s in sets])
     if len(sets) == 2:
         both = len(np.intersect1d(*sets, assume_unique=True))
         if both + 1e-3 >= similarity * (size.sum() - both):
-            yield 0, 1
+            yield np.array([0]), np.array([1])
         return
     flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
-    column = np.unique(flat, return_inverse=True)[1]
-    order = np.argsort(column, kind="stable")
-    column, owner = column[order], owner[order]
-    tall = 2048
-    for r in range(0, len(sets), tall):
-        shared = np.zeros((min(tall, len(sets) - r), len(sets)), np.float32)  # counts are exact below 2^24
-        for at in range(0, int(column[-1]) + 1 if len(column) else 0, wide):
+    order = np.argsort(flat, kind="stable")
+    flat, owner = flat[order], owner[order]
+    new = np.append(True, flat[1:] != flat[:-1])[: len(flat)]
+    column = np.cumsum(new) - 1
+    held = np.bincount(column)[column] > 1 if len(flat) else new
+    column, owner = np.cumsum(new[held]) - 1, owner[held]
+    n, columns = len(sets), int(column[-1]) + 1 if len(column) else 0
+    wide, tall = max(64, cells // n), max(64, cells // n)
+    first, last = (n, 0) if apart is None else (apart, apart)
+    for r in range(0, min(first, n), tall):
+        top = min(r + tall, first, n)
+        shared = np.zeros((top - r, n - last), np.float32)  # counts are exact below 2^24
+        for at in range(0, columns, wide):
             x, y = np.searchsorted(column, (at, at + wide))
-            block = np.zeros((len(sets), wide), np.float32)
+            block = np.zeros((n, min(wide, columns - at)), np.float32)
             block[owner[x:y], column[x:y] - at] = 1.0
-            shared += block[r : r + tall] @ block.T
-        hit = shared + 1e-3 >= similarity * (size[r : r + tall, None] + size[None, :] - shared)
-        for i, j in zip(*np.nonzero(hit), strict=True):
-            if r + i < j:
-                yield int(r + i), int(j)
+            shared += block[r:top] @ block[last:].T
+        hit = shared + 1e-3 >= similarity * (size[r:top, None] + size[None, last:] - shared)
+        i, j = np.nonzero(hit)
+        i, j = i + r, j + last
+        yield i[i < j], j[i < j]
 
 
 def short_crowds(docs: DataFrame, reps: DataFrame, k: int, similarity: float, most: int = 64) -> DataFrame:
@@ -326,25 +339,31 @@ def short_crowds(docs: DataFrame, reps: DataFrame, k: int, similarity: float, mo
     return sets.select("rep", F.explode(first).alias("x")).where("x.n > 1").select(F.xxhash64(F.lit("short"), "x.shingle").alias("crowd"), "rep")
 
 
-def verified(members: DataFrame, similarity: float) -> DataFrame:
-    """members (crowd, rep, s: sorted 32-bit shingle hashes as bytes) -> (a, b): a spanning forest of the pairs in a crowd
-    whose sets are similar enough, counted exactly."""
+def verified(members: DataFrame, similarity: float, most: int = 4096) -> DataFrame:
+    """members (crowd, rep, s: sorted 32-bit shingle hashes as bytes) -> (a, b): links as connected as the pairs in a crowd
+    whose sets are similar enough, counted exactly. A crowd of more than `most` goes in blocks, each pair of blocks to a
+    task of its own."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table in whole_groups(batches, 2000):
-            key, rep = table.column(0).to_numpy(), table.column(1).to_numpy()
-            sets = [np.frombuffer(x, np.uint32) for x in table.column(2).to_pylist()]
+            key, other, rep = (table.column(i).to_numpy() for i in range(3))
+            sets = [np.frombuffer(x, np.uint32) for x in table.column(3).to_pylist()]
             edges = [0, *(np.flatnonzero(np.diff(key)) + 1).tolist(), len(key)]
-            a, b = [], []
+            groups = Groups(len(key))
             for x, y in zip(edges, edges[1:], strict=False):
-                if y - x > 1:
-                    forest = Union()
-                    took = [(i, j) for i, j in alike(sets[x:y], similarity) if forest.join(i, j)]
-                    a += [int(rep[x + i]) for i, _ in took]
-                    b += [int(rep[x + j]) for _, j in took]
-            yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+                second = int(other[x:y].sum())  # rows of the second of two blocks come last
+                if y - x > 1 and second < y - x:
+                    for i, j in alike(sets[x:y], similarity, y - x - second if second else None):
+                        groups.join(i + x, j + x)
+            i, j = groups.links()
+            yield pa.record_batch([pa.array(rep[i]), pa.array(rep[j])], names=["a", "b"])
 
-    return members.select("crowd", "rep", "s").repartition("crowd").sortWithinPartitions("crowd", "rep").mapInArrow(run, "a long, b long").distinct()
+    sizes = members.groupBy("crowd").agg(F.count("*").alias("n")).where("n > 1").select("crowd", F.ceil(F.col("n") / most).cast("int").alias("blocks"))
+    rows = members.select("crowd", "rep", "s").join(sizes, "crowd").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    rows = rows.select("crowd", "rep", "s", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("with"))
+    pair = F.xxhash64("crowd", F.least("block", "with"), F.greatest("block", "with")).alias("pair")
+    rows = rows.select(pair, (F.col("block") > F.col("with")).cast("int").alias("other"), "rep", "s")
+    return rows.repartition("pair").sortWithinPartitions("pair", "other", "rep").mapInArrow(run, "a long, b long").distinct()
 
 
 def linked(docs: DataFrame, k: int = 4, radius: int = 4) -> DataFrame:
@@ -367,7 +386,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, similarity: float = 0.8, planes
     `similarity`. Wide fingerprints find crowds: texts that share a key and hang together within four standard deviations
     of the expected distance. Short texts, whose fingerprints scatter most, also meet by their rarest shingles, which
     loses no pair. In each crowd all pairs are then counted exactly, on the shingle sets (32-bit hashes) of
-    whole texts, and a spanning forest of the similar ones is emitted. Texts of one fingerprint are one class. Rows that
+    whole texts, and links as connected as the similar ones are emitted. Texts of one fingerprint are one class. Rows that
     repeat a doc_id are one document; a null doc_id is left out."""
     bits = 64 * planes
     agree = agreement(similarity)

@@ -31,6 +31,20 @@ def table(spark, texts):
 ODD = [(1, None), (2, ""), (3, " \t\n\x0b "), (4, "one"), (5, "same text here again now"), (6, "same text here again now"), (6, "same text here again now"), (None, "nobody's text"), (7, "é ß 日本 \x00 \x1c a"), (8, "w" * 3000), (9, "<|endoftext|> <|x|> &lt; </s>")]
 
 
+class Union:
+    def __init__(self):
+        self.up = {}
+
+    def root(self, x):
+        while self.up.get(x, x) != x:
+            x = self.up[x]
+        return x
+
+    def join(self, a, b):
+        a, b = self.root(a), self.root(b)
+        self.up[max(a, b)] = min(a, b)
+
+
 @pytest.fixture(scope="module")
 def odd(spark):
     return table(spark, ODD + [(10, " ".join(words(20_000)))]).cache()
@@ -91,8 +105,26 @@ def test_winnowing_equals_brute_force():
             if len(part):
                 places.add(a + max(i for i, v in enumerate(part) if v == part.min()))
         want += [(t, p, int(x[p])) for p in sorted(places)]
-    assert [tuple(map(int, r)) for r in zip(*substring.winnowed(texts, 6, 4))] == want
-    assert all(len(c) == 0 for c in substring.winnowed([], 6, 4))
+    got = substring.winnowed(np.concatenate(texts), np.array([len(t) for t in texts]), 6, 4)
+    assert [tuple(map(int, r)) for r in zip(*got, strict=True)] == want
+    assert all(len(c) == 0 for c in substring.winnowed(np.empty(0, np.uint64), np.empty(0, np.int64), 6, 4))
+
+
+def test_word_hashes_tell_words_apart(monkeypatch):
+    from fardep.llm import common
+
+    texts = [b"a B  c", b"", b" \t\n", "é ÀB \xa0".encode(), b"x" * 3000 + b" y", b"b \x0b a\x0cz\r", b"ab " * 900, b"\x00 \x00\x00"]
+    plain = [common.words_of(t) for t in texts]
+    for chunk in (1 << 19, 1000, 64):
+        monkeypatch.setattr(common, "CHUNK", chunk)
+        common._powers.cache_clear()
+        h, n = common.word_hashes(texts)
+        assert n.tolist() == [len(w) for w in plain]
+        flat = [w for ws in plain for w in ws]
+        assert len({(w, int(x)) for w, x in zip(flat, h, strict=True)}) == len(set(flat)) == len(set(h.tolist()))
+    common._powers.cache_clear()
+    monkeypatch.undo()
+    assert common.word_hashes(texts)[0].tolist() == h.tolist() and len(common.word_hashes([])[0]) == 0
 
 
 def test_gaps_align_by_edit_distance():
@@ -106,15 +138,42 @@ def test_gaps_align_by_edit_distance():
             cost.append([i + 1])
             for j, b in enumerate(y):
                 cost[-1].append(min(cost[i][j] + (a != b), cost[i][j + 1] + 1, cost[-1][j] + 1))
-        columns = substring.gap_columns(np.array(x), np.array(y)) if y else None
-        if y:
-            assert columns[:, 1].sum() == len(x) and columns[:, 2].sum() == len(y)
+        for most in (3, 32):
+            columns = substring.gap_columns(x, y, most)
+            takes = substring.TAKES[np.array(columns, int)].reshape(-1, 3)
+            assert takes[:, 1].sum() == len(x) and takes[:, 2].sum() == len(y)
             i = j = 0
-            for same, tx, ty in columns.tolist():
+            for same, tx, ty in takes.tolist():
                 assert not same or x[i] == y[j]
                 i, j = i + tx, j + ty
-            if cost[-1][-1] <= 32:
-                assert len(columns) - columns[:, 0].sum() == cost[-1][-1]
+            if cost[-1][-1] <= most:
+                assert len(columns) - takes[:, 0].sum() == cost[-1][-1]
+
+
+def test_holders_of_a_seed_point_to_the_first(monkeypatch, spark):
+    import pyarrow as pa
+
+    rng = random.Random(2)
+    rows = sorted((rng.choice([5, 6, 7, 8, 9, 1000 + x]), rng.randrange(50), x) for x in range(400))
+    want = {}
+    for seed, doc, pos in rows:
+        want[seed] = min(want.get(seed, (doc, pos)), (doc, pos))
+    size = collections.Counter(seed for seed, *_ in rows)
+    rng.shuffle(rows)
+    rows.sort(key=lambda r: r[0])
+    for step, most in ((7, 10**6), (400, 10**6), (1, 10**6), (13, 20)):
+        batches = [pa.record_batch([pa.array(c, t) for c, t in zip([*zip(*rows[a : a + step], strict=True), [None] * len(rows[a : a + step])], (pa.int64(), pa.int64(), pa.int32(), pa.binary()), strict=True)], names=["seed", "doc_id", "pos", "lead"]) for a in range(0, 400, step)]
+        got = [tuple(r.values()) for b in substring._holders(iter(batches), most) for r in b.to_pylist()]
+        if most > 400:
+            assert sorted(got) == sorted((doc, pos, *want[seed], substring.PLAIN) for seed, doc, pos in rows if size[seed] > 1)
+        else:
+            assert {r[:2] for r in got} == {(doc, pos) for seed, doc, pos in rows if size[seed] > 1} and all(r[2:4] <= r[:2] for r in got)
+    # a seed that a slice holds often: its other holders follow the first
+    line = words(12)
+    docs = table(spark, [(i, " ".join(words(9) + line + words(9))) for i in range(40)])
+    plain = {tuple(r) for r in substring.tied_rows(docs, 6, 4).collect()}
+    monkeypatch.setattr(substring, "OFTEN", 1000)
+    assert plain == {tuple(r) for r in substring.tied_rows(docs.repartition(3), 6, 4).collect()} and len(plain) >= 40
 
 
 def test_often_held_seeds_and_idle_chains():
@@ -461,7 +520,7 @@ def test_simhash_links_equal_brute_force(spark, odd, none):
     docs = odd.unionByName(table(spark, [(30 + i, " ".join(base[:i] + [random.choice(VOCAB)] + base[i + 1 :])) for i in range(60)]))
     rows = docs.collect()
     fps = [brute_fingerprint(r.text) for r in rows]
-    union = simhash.Union()
+    union = Union()
     for i, j in itertools.combinations(range(len(rows)), 2):
         if (fps[i] ^ fps[j]).bit_count() <= 4:
             union.join(i, j)
@@ -479,7 +538,7 @@ def test_near_duplicates_equal_brute_force(spark, odd, none):
     docs = odd.where("doc_id is null or doc_id <> 6").unionByName(table(spark, [(30 + i, " ".join(edited(base, 0.03))) for i in range(25)] + [(80 + i, " ".join(words(100))) for i in range(30)]))
     rows = [(r.doc_id, (r.text or "").encode().lower().split()) for r in docs.collect() if r.doc_id is not None]
     sets = {d: frozenset(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))) if w else frozenset() for d, w in rows}
-    union = simhash.Union()
+    union = Union()
     for a, b in itertools.combinations(sets, 2):
         if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
             union.join(a, b)
@@ -489,6 +548,45 @@ def test_near_duplicates_equal_brute_force(spark, odd, none):
     assert kept == {d for d in sets if union.root(d) == d} | {None} and simhash.keep_one(none).count() == 0
 
 
+def test_crowds_are_counted_in_blocks_as_by_brute_force(spark):
+    rng = np.random.default_rng(12)
+    core = rng.integers(0, 2**32, 60).astype(np.uint32)
+    sets = [np.unique(np.concatenate([core[rng.random(60) > 0.04 * (i % 6)], rng.integers(0, 2**32, i % 9).astype(np.uint32)])) for i in range(90)] + [np.empty(0, np.uint32)]
+    like = lambda a, b: len(np.intersect1d(a, b)) >= 0.8 * len(np.union1d(a, b))
+    want = {(i, j) for i, j in itertools.combinations(range(91), 2) if like(sets[i], sets[j])}
+    for cells in (1 << 22, 3000):
+        assert {(int(i), int(j)) for a, b in simhash.alike(sets, 0.8, cells=cells) for i, j in zip(a, b, strict=True)} == want
+    across = {(int(i), int(j)) for a, b in simhash.alike(sets, 0.8, apart=40) for i, j in zip(a, b, strict=True)}
+    assert across == {(i, j) for i, j in want if i < 40 <= j}
+    union = Union()
+    for i, j in want:
+        union.join(i, j)
+    rows = [(c, 100 * c + i, x.tobytes()) for c in (1, 2) for i, x in enumerate(sets)] + [(3, 7, core.tobytes())]
+    members = spark.createDataFrame(rows, "crowd long, rep long, s binary")
+    for most in (4096, 20):
+        found = {r.node: r.component for r in components(simhash.verified(members, 0.8, most)).collect()}
+        assert found == {100 * c + i: 100 * c + union.root(i) for c in (1, 2) for i in range(91) if any(i in p for p in want)}
+
+
+def test_a_crowd_of_twenty_thousand_takes_little_memory():
+    import resource
+
+    rng = np.random.default_rng(5)
+    core = rng.integers(0, 2**32, 146).astype(np.uint32)
+    sets = [np.unique(np.concatenate([core[rng.random(146) > 0.1], rng.integers(0, 2**32, 15).astype(np.uint32)])) for _ in range(4096)]
+    before = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+    groups = simhash.Groups(len(sets))
+    for i, j in simhash.alike(sets, 0.8, apart=2048):  # one of the pairs of blocks that 20,000 go in
+        groups.join(i, j)
+    fps = rng.integers(0, 2**62, (20_000, 4)).astype(np.uint64)
+    fps[1:] = fps[0] ^ (np.uint64(1) << rng.integers(0, 60, (19_999, 4)).astype(np.uint64))
+    groups = simhash.Groups(20_000)
+    for i, j in simhash.near_pairs(fps, np.full(20_000, 20_000), 10):
+        groups.join(i, j)
+    assert (groups.label == 0).all()
+    assert resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - before < 500_000
+
+
 def test_short_near_duplicates_are_all_found(spark):
     pairs = [(words(8), 1) for _ in range(150)] + [(words(16), 3) for _ in range(150)]
     texts = [x for w, n in pairs for x in (w, w + words(n))]
