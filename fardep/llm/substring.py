@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import GOLDEN, U64, HashCache, cut, id_text, lean, mix, slices, whole_groups, words_of
+from .common import GOLDEN, U64, cut, id_text, lean, mix, slices, whole_groups, word_hashes
 
 WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 TILE = 64
@@ -58,13 +58,13 @@ def kmer_hashes(h: np.ndarray, k: int) -> np.ndarray:
     return mix(out)
 
 
-def winnowed(words: list[np.ndarray], k: int, w: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(text, place, hash) of the seeds of many texts, given as word hashes, side by side: the rightmost smallest of every w
-    runs of k words in a row of a text; of all its runs, if there are fewer."""
-    sizes = np.array([len(x) for x in words], np.int64)
-    x = kmer_hashes(np.concatenate([*words, np.empty(0, U64)]), k)
+def winnowed(words: np.ndarray, sizes: np.ndarray, k: int, w: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(text, place, hash) of the seeds of many texts side by side, given the hashes of all their words and the number of
+    words of each: the rightmost smallest of every w runs of k words in a row of a text; of all its runs, if there are
+    fewer."""
+    x = kmer_hashes(words, k)
     runs = np.maximum(sizes - (k - 1), 0)
-    text = np.repeat(np.arange(len(words)), runs)
+    text = np.repeat(np.arange(len(sizes)), runs)
     place = np.arange(len(text)) - np.repeat(np.cumsum(runs) - runs, runs)
     x = x[np.repeat(np.cumsum(sizes) - sizes, runs) + place]
     keep = np.zeros(len(x), bool)
@@ -99,22 +99,30 @@ def often_held(seed: np.ndarray, doc: np.ndarray, pos: np.ndarray) -> tuple[np.n
     return lead, hot
 
 
-SEEDS = "seed long, doc_id long, pos int, lead_doc long, lead_pos int, hot boolean"
+SEEDS = "seed long, doc_id long, pos int, lead binary"
 
 
 def seeds(docs: DataFrame, k: int, w: int) -> DataFrame:
-    """A row for each seed. Rows with a lead follow that row, whose seed is theirs, and have a key of their own."""
-    names = ["seed", "doc_id", "pos", "lead_doc", "lead_pos", "hot"]
+    """A row for each seed. Rows with a lead (doc_id and pos of another row) follow that row, whose seed is theirs, and have
+    a key of their own; rows that lead have their pos as -1 - pos."""
+    names = ["seed", "doc_id", "pos", "lead"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = HashCache()
         for keys, texts in slices(batches):
-            text, pos, seed = winnowed([known.hashes(words_of(t)) for t in texts], k, w)
+            text, pos, seed = winnowed(*word_hashes(texts), k, w)
             doc, pos = np.array(keys, np.int64)[text], pos.astype(np.int32)
             lead, hot = often_held(seed, doc, pos)
             own = lead == np.arange(len(lead))
-            seed = np.where(own, seed, mix(doc.view(U64) * GOLDEN + pos.astype(U64)))
-            yield pa.record_batch([pa.array(seed.view(np.int64)), pa.array(doc), pa.array(pos), pa.array(doc[lead], mask=own), pa.array(pos[lead], mask=own), pa.array(hot & own)], names=names)
+            follows = np.flatnonzero(~own)
+            seed[follows] = mix(doc[follows].view(U64) * GOLDEN + pos[follows].astype(U64))
+            to = pa.nulls(len(seed), pa.binary())
+            if len(follows):
+                heads = np.empty(len(follows), np.dtype([("doc", "<i8"), ("pos", "<i4")]))
+                heads["doc"], heads["pos"] = doc[lead[follows]], pos[lead[follows]]
+                at = np.full(len(seed), -1)
+                at[follows] = np.arange(len(follows))
+                to = pa.array([x.tobytes() for x in heads], pa.binary()).take(pa.array(at, mask=own))
+            yield pa.record_batch([pa.array(seed.view(np.int64)), pa.array(doc), pa.array(np.where(hot & own, -1 - pos, pos)), to], names=names)
 
     return id_text(docs.where("doc_id is not null")).mapInArrow(run, SEEDS)
 
@@ -123,42 +131,57 @@ TIED = "doc_id long, pos int, src_doc long, src_pos int, kind byte"
 PLAIN, LEAD, FOLLOWER = 0, 1, 2
 
 
-def _holders(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows of seeds(), in the order of seed, doc_id, pos -> TIED rows of the seeds that several rows hold, each with its
-    first holder. Streams: a group is never held."""
+def _holders(batches: Iterator[pa.RecordBatch], most: int = 1_000_000) -> Iterator[pa.RecordBatch]:
+    """Rows of seeds(), in the order of seeds -> TIED rows of the seeds that several rows hold, each with its first holder.
+    Of a group of more than `most` rows (a seed in as many slices of texts) the rows so far go out with their first holder,
+    which then stands for them: each still points to an earlier document that holds the seed."""
 
     def out(doc, pos, src, src_pos, kind):
         return pa.record_batch([pa.array(c, t) for c, t in zip((doc, pos, src, src_pos, kind), (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int8()), strict=True)], names=["doc_id", "pos", "src_doc", "src_pos", "kind"])
 
-    carry, told = None, True  # the first row of the last group so far, and whether it has gone out
+    def told(seed, doc, pos):
+        hot, pos = pos < 0, np.where(pos < 0, -1 - pos, pos)
+        begin = np.flatnonzero(np.append(True, seed[1:] != seed[:-1]))
+        size = np.diff(np.append(begin, len(seed)))
+        x = np.flatnonzero(np.repeat(size > 1, size) | hot)
+        seed, doc, pos, hot = seed[x], doc[x], pos[x], hot[x]
+        order = np.lexsort((pos, doc, seed))
+        begin = np.flatnonzero(np.append(True, seed[order][1:] != seed[order][:-1])) if len(x) else order
+        first = order[np.repeat(begin, np.diff(np.append(begin, len(x))))]
+        return out(doc[order], pos[order], doc[first], pos[first], np.where(hot[order], LEAD, PLAIN).astype(np.int8))
+
+    held: list[tuple[np.ndarray, ...]] = []
     for b in batches:
         follows = b.column(3).is_valid().to_numpy(zero_copy_only=False)
         if follows.any():
             f = b.filter(pa.array(follows))
-            yield out(f.column(1), f.column(2), f.column(3), f.column(4), np.full(f.num_rows, FOLLOWER, np.int8))
+            heads = np.frombuffer(b"".join(f.column(3).to_pylist()), np.dtype([("doc", "<i8"), ("pos", "<i4")]))
+            yield out(f.column(1), f.column(2), heads["doc"], heads["pos"], np.full(f.num_rows, FOLLOWER, np.int8))
             b = b.filter(pa.array(~follows))
         if not b.num_rows:
             continue
-        seed, doc, pos, hot = b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2).to_numpy(), b.column(5).to_numpy(zero_copy_only=False)
-        if carry is not None:
-            seed, doc, pos, hot = (np.concatenate([[c], x]) for c, x in zip(carry, (seed, doc, pos, hot), strict=True))
-        begin = np.flatnonzero(np.append(True, seed[1:] != seed[:-1]))
-        size = np.diff(np.append(begin, len(seed)))
-        first = np.repeat(begin, size)
-        show = np.repeat(size > 1, size) | hot
-        last = int(begin[-1])
-        if carry is not None and told:
-            show[0] = False
-        here, carry = carry is not None and last == 0, (seed[last], doc[last], pos[last], hot[last])
-        told = bool(show[last]) or (here and told)
-        x = np.flatnonzero(show)
-        if len(x):
-            yield out(doc[x], pos[x], doc[first[x]], pos[first[x]], np.where(hot[x], LEAD, PLAIN).astype(np.int8))
+        now = tuple(b.column(i).to_numpy() for i in range(3))
+        cut_at = int(np.searchsorted(now[0], now[0][-1]))  # the last group may go on
+        if held and (cut_at or held[0][0][0] != now[0][0]):
+            ready = [*held, tuple(c[:cut_at] for c in now)]
+            yield told(*(np.concatenate(c) for c in zip(*ready, strict=True)))
+            held = []
+        elif cut_at:
+            yield told(*(c[:cut_at] for c in now))
+        held.append(tuple(c[cut_at:] for c in now))
+        if sum(len(h[0]) for h in held) > most:
+            all_rows = tuple(np.concatenate(c) for c in zip(*held, strict=True))
+            hot = all_rows[2] < 0
+            least = np.lexsort((np.where(hot, -1 - all_rows[2], all_rows[2]), all_rows[1]))[:1]
+            yield told(*all_rows)
+            held = [tuple(c[least] for c in all_rows)]
+    if held:
+        yield told(*(np.concatenate(c) for c in zip(*held, strict=True)))
 
 
 def tied_rows(docs: DataFrame, k: int, w: int) -> DataFrame:
     """(doc_id, pos, src_doc, src_pos): every place of a seed that several places hold, with the seed's first holder."""
-    rows = cut(seeds(docs, k, w).repartition("seed").sortWithinPartitions("seed", "doc_id", "pos").mapInArrow(_holders, TIED))
+    rows = cut(seeds(docs, k, w).repartition("seed").sortWithinPartitions("seed").mapInArrow(_holders, TIED))
     names = ["doc_id", "pos", "src_doc", "src_pos"]
     lead = rows.where(F.col("kind") == LEAD).select(F.col("doc_id").alias("at"), F.col("pos").alias("at_pos"), F.col("src_doc").alias("to"), F.col("src_pos").alias("to_pos")).distinct()
     after = rows.where(F.col("kind") == FOLLOWER)
@@ -261,28 +284,28 @@ def hidden(docs: DataFrame, spans: DataFrame, shown: DataFrame, k: int, w: int,
             if rows:
                 yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int32(), pa.int32(), pa.int32()), strict=True)], names=["doc_id", "lo", "hi", "kind"])
 
-    def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            x, doc, pos, size = [np.empty(0, U64)], [np.empty(0, np.int64)], [np.empty(0, np.int32)], [np.empty(0, np.int32)]
-            for d, lo, kind, strip in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
-                words = np.frombuffer(strip, np.uint32).astype(U64)
-                if kind == STRICT:
-                    x.append(kmer_hashes(words, min_words))
-                    at = spread(x[-1], min_words // 2)
-                    x[-1] = x[-1][at]
-                else:
-                    _, at, seed = winnowed([words], k, w)
-                    x.append(mix(seed))
-                doc.append(np.full(len(at), d, np.int64))
-                pos.append((at + lo).astype(np.int32))
-                size.append(np.full(len(at), min_words if kind == STRICT else k, np.int32))
-            yield pa.record_batch([pa.array(np.concatenate(x).view(np.int64)), *(pa.array(np.concatenate(c)) for c in (doc, pos, size))], names=["seed", "doc_id", "pos", "size"])
+    def hashes(doc: int, h: np.ndarray, spans: list[dict]) -> pa.RecordBatch:
+        x, pos, size = [], [], []
+        for span in spans:
+            words = h[span["lo"] : span["hi"]].astype(U64)
+            if span["kind"] == STRICT:
+                seed = kmer_hashes(words, min_words)
+                at = spread(seed, min_words // 2)
+                seed = seed[at]
+            else:
+                _, at, seed = winnowed(words, np.array([len(words)]), k, w)
+                seed = mix(seed)
+            x.append(seed)
+            pos.append((at + span["lo"]).astype(np.int32))
+            size.append(np.full(len(at), min_words if span["kind"] == STRICT else k, np.int32))
+        x = np.concatenate(x).view(np.int64)
+        return pa.record_batch([pa.array(x), pa.array(np.full(len(x), doc, np.int64)), *(pa.array(np.concatenate(c)) for c in (pos, size))], names=["seed", "doc_id", "pos", "size"])
 
     both = spans.select("doc_id", "lo", "hi", "kind", F.lit(None).cast("binary").alias("good")).unionByName(
         shown.select("doc_id", F.col("begin").alias("lo"), F.col("end").alias("hi"), F.lit(SHOWN).alias("kind"), "good")
     )
     asked = both.repartition("doc_id").sortWithinPartitions("doc_id").mapInArrow(pick, "doc_id long, lo int, hi int, kind int")
-    return strips(docs, asked).select("doc_id", "lo", "kind", "strip").mapInArrow(hashes, "seed long, doc_id long, pos int, size int")
+    return worded(docs, asked, hashes, "seed long, doc_id long, pos int, size int")
 
 
 # ---- chains
@@ -417,13 +440,15 @@ def chains(links: DataFrame, k: int, least_span: int, w: int | None = None) -> D
 
         for table in whole_groups(batches, 100_000):
             doc, src, d, s, *size = (c.to_numpy() for c in table.columns)
+            order = np.lexsort((s, d, src, doc))
+            doc, src, d, s, *size = (c[order] for c in (doc, src, d, s, *size))
             edges = [0, *(np.flatnonzero(np.diff(doc)) + 1).tolist(), len(doc)]
             rows = [x for a, z in zip(edges, edges[1:], strict=False) for x in of_one(int(doc[a]), src[a:z], d[a:z], s[a:z], size[0][a:z] if size else None)]
             for a in range(0, len(rows), 2000):
                 yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows[a : a + 2000], strict=True), kinds, strict=True)], names=["doc_id", "src_doc", "d_lo", "d_hi", "s_lo", "s_hi", "anchors"])
 
     rows = links.select("doc_id", "src_doc", "pos", "src_pos", *(["size"] if w is None else []))
-    return rows.repartition("doc_id").sortWithinPartitions("doc_id", "src_doc", "pos", "src_pos").mapInArrow(run, CHAINS)
+    return rows.repartition("doc_id").sortWithinPartitions("doc_id").mapInArrow(run, CHAINS)
 
 
 def spelled(d: np.ndarray, s: np.ndarray, size: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -442,70 +467,84 @@ def spelled(d: np.ndarray, s: np.ndarray, size: np.ndarray, k: int) -> tuple[np.
 # ---- alignment
 
 
-def strips(docs: DataFrame, spans: DataFrame) -> DataFrame:
-    """spans (doc_id, lo, hi, kind) -> (doc_id, lo, hi, kind, strip): 32-bit hashes of the words lo to hi of the text. Spans
-    are tiles, or parts of a text that do not overlap: their number is bounded by its length, not by who asks."""
+def worded(docs: DataFrame, spans: DataFrame, make, schema: str) -> DataFrame:
+    """make(doc_id, 32-bit hashes of the words, spans) for each text that spans (doc_id, lo, hi, kind) ask for. Spans are
+    tiles, or parts of a text that do not overlap: their number is bounded by its length, not by who asks."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = HashCache()
         for b in batches:
-            for i in range(b.num_rows):
-                h = known.hashes(words_of(b.column(1)[i].as_py())).astype(np.uint32)
-                got = b.column(2)[i].as_py()
-                for a in range(0, len(got), 4096):
-                    part = got[a : a + 4096]
-                    lo, hi, kind = ([x[n] for x in part] for n in ("lo", "hi", "kind"))
-                    yield pa.record_batch([
-                        pa.array([b.column(0)[i].as_py()] * len(part), pa.int64()), pa.array(lo, pa.int32()), pa.array(hi, pa.int32()), pa.array(kind, pa.int32()),
-                        pa.array([h[x:y].tobytes() for x, y in zip(lo, hi, strict=True)], pa.binary()),
-                    ], names=["doc_id", "lo", "hi", "kind", "strip"])
+            for doc, text, spans in zip(*(b.column(i) for i in range(3)), strict=True):
+                h, spans = word_hashes([text.as_py()])[0].astype(np.uint32), spans.as_py()
+                for a in range(0, len(spans), 4096):
+                    yield make(doc.as_py(), h, spans[a : a + 4096])
 
     asked = spans.groupBy("doc_id").agg(F.collect_set(F.struct("lo", "hi", "kind")).alias("spans"))
-    return id_text(docs).join(asked, "doc_id").select("doc_id", "text", "spans").mapInArrow(run, "doc_id long, lo int, hi int, kind int, strip binary")
+    return id_text(docs).join(asked, "doc_id").select("doc_id", "text", "spans").mapInArrow(run, schema)
 
 
-def run_length(x: np.ndarray, y: np.ndarray) -> int:
-    """How many leading words are equal."""
-    n = min(len(x), len(y))
-    bad = np.flatnonzero(x[:n] != y[:n])
-    return int(bad[0]) if len(bad) else n
+def strips(docs: DataFrame, spans: DataFrame) -> DataFrame:
+    """spans (doc_id, lo, hi, kind) -> (doc_id, lo, hi, strip): 32-bit hashes of the words lo to hi of the text."""
+
+    def make(doc: int, h: np.ndarray, spans: list[dict]) -> pa.RecordBatch:
+        lo, hi = [x["lo"] for x in spans], [x["hi"] for x in spans]
+        return pa.record_batch([
+            pa.array([doc] * len(lo), pa.int64()), pa.array(lo, pa.int32()), pa.array(hi, pa.int32()), pa.array([h[x:y].tobytes() for x, y in zip(lo, hi, strict=True)], pa.binary()),
+        ], names=["doc_id", "lo", "hi", "strip"])
+
+    return worded(docs, spans, make, "doc_id long, lo int, hi int, strip binary")
+
 
+#: Columns of an alignment: equal words, unequal words, a word of x alone, a word of y alone; and what each takes.
+SAME, OTHER, X_ONLY, Y_ONLY = range(4)
+TAKES = np.array([(True, True, True), (False, True, True), (False, True, False), (False, False, True)])
 
-def gap_columns(x: np.ndarray, y: np.ndarray, most: int = TILE // 2) -> np.ndarray:
-    """Columns (equal, takes a word of x, takes a word of y) of a gap's alignment by edit distance; all unequal, if more
-    than `most` are. A path with so few steps aside stays within `most` of the diagonal, so only that band is filled."""
+
+def gap_columns(x: list[int], y: list[int], most: int = TILE // 2) -> list[int]:
+    """Columns of a gap's alignment by edit distance; all unequal, if more than `most` are. A path with so few steps aside
+    stays within `most` of the diagonal, so only that band is filled."""
     n, m = len(x), len(y)
     if not n or not m or abs(n - m) > most:
-        at = np.arange(max(n, m))
-        return np.stack([np.zeros(len(at), bool), at < n, at < m], axis=1)
-    wide = 2 * most + 1
-    far = np.int32(n + m + 1)
-    step = np.arange(wide, dtype=np.int32)
-    column = np.arange(-most, most + 1)  # j - i at each place of the band
-    cost = np.full((n + 1, wide + 1), far, np.int32)
-    cost[0, :wide] = np.where((column >= 0) & (column <= m), column, far)
-    for i in range(1, n + 1):
-        j = i + column
-        inside = (j >= 0) & (j <= m)
-        other = y[np.clip(j - 1, 0, m - 1)] != x[i - 1]
-        row = np.minimum(np.where(j > 0, cost[i - 1, :wide] + other, far), cost[i - 1, 1:] + 1)
-        row = np.where(inside, row, far)
-        row = np.minimum.accumulate(row - step) + step
-        cost[i, :wide] = np.where(inside, row, far)
+        return [OTHER] * min(n, m) + [X_ONLY] * (n - m) + [Y_ONLY] * (m - n)
+    if n == m <= 2 and all(a != b for a, b in zip(x, y, strict=True)):
+        return [OTHER] * n
+    far = n + m + 1
+    cost = [[j if j <= most else far for j in range(m + 1)]] if n * m <= 400 else _band(x, y, most)
+    for i in range(1, n + 1) if n * m <= 400 else ():
+        up, row, a = cost[-1], [i], x[i - 1]
+        for j in range(1, m + 1):
+            best = up[j - 1] + (a != y[j - 1])
+            row.append(min(best, up[j] + 1, row[-1] + 1))
+        cost.append(row)
     out, i, j = [], n, m
+    at = (lambda i, j: cost[i][j]) if n * m <= 400 else (lambda i, j: cost[i, j - i + most])
     while i or j:
-        b = j - i + most
         same = bool(i and j and x[i - 1] == y[j - 1])
-        if i and j and cost[i, b] == cost[i - 1, b] + (not same):
-            out.append((same, True, True))
+        if i and j and at(i, j) == at(i - 1, j - 1) + (not same):
+            out.append(SAME if same else OTHER)
             i, j = i - 1, j - 1
-        elif i and cost[i, b] == cost[i - 1, b + 1] + 1:
-            out.append((False, True, False))
+        elif i and at(i, j) == at(i - 1, j) + 1:
+            out.append(X_ONLY)
             i -= 1
         else:
-            out.append((False, False, True))
+            out.append(Y_ONLY)
             j -= 1
-    return np.array(out[::-1], bool)
+    return out[::-1]
+
+
+def _band(x: list[int], y: list[int], most: int) -> np.ndarray:
+    """Edit distances of beginnings i of x and j of y, at [i, j - i + most]."""
+    n, m = len(x), len(y)
+    wide, far, other = 2 * most + 1, np.int32(n + m + 1), np.array(y)
+    step, column = np.arange(wide, dtype=np.int32), np.arange(-most, most + 1)
+    cost = np.full((n + 1, wide + 1), far, np.int32)
+    cost[0, :wide] = np.where((column >= 0) & (column <= m), column, far)
+    for i in range(1, n + 1):
+        j = i + column
+        inside = (j >= 0) & (j <= m)
+        row = np.minimum(np.where(j > 0, cost[i - 1, :wide] + (other[np.clip(j - 1, 0, m - 1)] != x[i - 1]), far), cost[i - 1, 1:] + 1)
+        row = np.minimum.accumulate(np.where(inside, row, far) - step) + step
+        cost[i, :wide] = np.where(inside, row, far)
+    return cost
 
 
 def grow(x: np.ndarray, y: np.ndarray, penalty: int = 3, drop: int = 12) -> np.ndarray:
@@ -523,7 +562,7 @@ def grow(x: np.ndarray, y: np.ndarray, penalty: int = 3, drop: int = 12) -> np.n
 
 def diagonal(same: np.ndarray) -> np.ndarray:
     """Columns that take a word of either side."""
-    return np.stack([same, np.ones(len(same), bool), np.ones(len(same), bool)], axis=1)
+    return TAKES[np.where(same, SAME, OTHER)]
 
 
 def good_spans(columns: np.ndarray, min_words: int, min_identity: float) -> list[tuple[int, int]]:
@@ -570,36 +609,43 @@ def align(d: np.ndarray, s: np.ndarray, x: np.ndarray, y: np.ndarray, k: int, mi
     least min_words and min_identity. A gap with more than TILE / 2 unequal columns ends an alignment; within an alignment
     the spans that are good enough count, whatever lies near them."""
     runs: list[list[int]] = []  # exact runs d0, d1, s0
-    for a, b in zip(d.tolist(), s.tolist(), strict=True):
-        if a + k > len(x) or b + k > len(y) or (x[a : a + k] != y[b : b + k]).any():
+    lo, low = int(d[0]), int(s[0])
+    xl, yl = x[lo : int(d[-1]) + k].tolist(), y[low : int(s[-1]) + k].tolist()
+    for a, b in zip((d - lo).tolist(), (s - low).tolist(), strict=True):
+        if a + k > len(xl) or b + k > len(yl) or xl[a : a + k] != yl[b : b + k]:
             continue
         if runs and b - a == runs[-1][2] - runs[-1][0] and a <= runs[-1][1]:
             runs[-1][1] = max(runs[-1][1], a + k)
         elif not runs or (a >= runs[-1][1] and b >= runs[-1][2] + runs[-1][1] - runs[-1][0]):
             runs.append([a, a + k, b])
-    joined: list[list] = []  # d0, d1, s0, s1, columns
+    joined: list[list] = []  # d0, d1, s0, s1, kinds of columns, how many of each
     for d0, d1, s0 in runs:
-        s1, exact = s0 + d1 - d0, diagonal(np.ones(d1 - d0, bool))
+        s1 = s0 + d1 - d0
         if joined:
             now = joined[-1]
-            gx, gy = x[now[1] : d0], y[now[3] : s0]
-            right = run_length(gx, gy)
-            left = run_length(gx[right:][::-1], gy[right:][::-1])
+            gx, gy = xl[now[1] : d0], yl[now[3] : s0]
+            n, right, left = min(len(gx), len(gy)), 0, 0
+            while right < n and gx[right] == gy[right]:
+                right += 1
+            while left < n - right and gx[-1 - left] == gy[-1 - left]:
+                left += 1
             gap = gap_columns(gx[right : len(gx) - left], gy[right : len(gy) - left])
-            if len(gap) - gap[:, 0].sum() <= TILE // 2:
+            if len(gap) - gap.count(SAME) <= TILE // 2:
                 now[1], now[3] = d1, s1
-                now[4] += [diagonal(np.ones(right, bool)), gap, diagonal(np.ones(left, bool)), exact]
+                now[4] += [SAME, *gap, SAME]
+                now[5] += [right, *([1] * len(gap)), left + d1 - d0]
                 continue
-        joined.append([d0, d1, s0, s1, [exact]])
+        joined.append([d0, d1, s0, s1, [SAME], [d1 - d0]])
     out = []
-    for d0, d1, s0, s1, parts in joined:
+    for d0, d1, s0, s1, kinds, many in joined:
+        d0, d1, s0, s1, middle = d0 + lo, d1 + lo, s0 + low, s1 + low, TAKES[np.repeat(kinds, many)]
         before, after = grow(x[:d0][::-1], y[:s0][::-1])[::-1], grow(x[d1:], y[s1:])
-        columns = np.concatenate([diagonal(before), *parts, diagonal(after)])
+        columns = np.concatenate([diagonal(before), middle, diagonal(after)])
         spans = good_spans(columns, min_words, min_identity)
         if not spans:  # edits near the ends of a short passage stop growth too early: judge all words around it
-            lo, hi = min(d0, s0, min_words), min(len(x) - d1, len(y) - s1, min_words)
-            before, after = x[d0 - lo : d0] == y[s0 - lo : s0], x[d1 : d1 + hi] == y[s1 : s1 + hi]
-            columns = np.concatenate([diagonal(before), *parts, diagonal(after)])
+            head, tail = min(d0, s0, min_words), min(len(x) - d1, len(y) - s1, min_words)
+            before, after = x[d0 - head : d0] == y[s0 - head : s0], x[d1 : d1 + tail] == y[s1 : s1 + tail]
+            columns = np.concatenate([diagonal(before), middle, diagonal(after)])
             spans = good_spans(columns, min_words, min_identity)
         at = np.concatenate([[[0, 0, 0]], np.cumsum(columns, axis=0)])
         d0, s0 = d0 - len(before), s0 - len(before)
