@@ -8,7 +8,8 @@ from dataclasses import dataclass, field
 @dataclass(frozen=True)
 class CurriculumConfig:
     """length: tokens of a chunk; ks: distance thresholds; alpha: weight of the variance; share: kept part; n_docs: chunks
-    of a sample (or target_tokens / length); mix: weights of the strategies."""
+    of a sample (or target_tokens / length); mix: weights of the strategies; ratio: parts of a sample from each domain;
+    distinct_docs: no document twice in a sample; parts: pieces of a chunk."""
 
     length: int = 256
     ks: tuple[int, ...] = ()
@@ -22,6 +23,9 @@ class CurriculumConfig:
     ties: str = "min"
     order: str = "points"
     seed: int = 42
+    ratio: dict[str, int] | None = None
+    distinct_docs: bool = False
+    parts: int = 2
 
     def __post_init__(self):
         if not self.ks:
@@ -32,6 +36,10 @@ class CurriculumConfig:
             raise ValueError(f"ks {self.ks} need 0 <= k < length - 1 = {self.length - 1}: no pair is farther apart")
         if not 0 < self.share <= 1 or self.n_docs < 1 or self.length < 2:
             raise ValueError("share in (0, 1], n_docs >= 1 and length >= 2 are needed")
+        if self.ratio and self.distinct_docs:
+            raise ValueError("ratio and distinct_docs exclude each other")
+        if self.parts < 2 or self.parts > self.length:
+            raise ValueError("parts between 2 and length are needed")
         if set(self.mix) - {"ordered", "mirrored", "concat"} or sum(self.mix.values()) <= 0 or min(self.mix.values()) < 0:
             raise ValueError("mix gives non-negative weights to ordered, mirrored and concat")
 

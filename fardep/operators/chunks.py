@@ -32,8 +32,10 @@ def starts(n: Column, length: int, mode: str = "cover", stride: int | None = Non
 def chunk_fixed(docs: DataFrame, length: int, mode: str = "cover", stride: int | None = None, short: str = "drop") -> DataFrame:
     """docs (doc_id, tokens, n_tokens) -> (chunk_id, doc_id, chunk_no, start, n_tokens, tokens). Documents shorter than a
     chunk: drop, keep as one short chunk, or pad with empty tokens. Ids come from the place in the document, so a task that
-    runs again makes the same rows. A map."""
+    runs again makes the same rows. A null doc_id takes no part; rows that repeat one give chunks of equal ids (see
+    sources.tables.one_per_id). A map."""
     n = F.col("n_tokens")
+    docs = docs.where("doc_id is not null")
     at = F.when(n >= length, starts(F.greatest(n, F.lit(length)), length, mode, stride))
     if short == "drop":
         docs = docs.where(n >= length)

@@ -7,35 +7,53 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.store import stored
+
 TIES = ("min", "max", "avg", "dense", "ordinal")
 
 
-def _cut_points(df: DataFrame, value: Column, by: list[str], buckets: int) -> DataFrame:
-    """Values that part df into about equal buckets, for each group of by (few groups: scales or domains)."""
-    shares = [i / buckets for i in range(1, buckets)]
-    return df.groupBy(*by).agg(F.percentile_approx(value, shares, 10 * buckets).alias("cuts"))
+PART, NTH = "__fd_part", "__fd_nth"
+
+
+def laid_out(df: DataFrame, order: list[Column]) -> DataFrame:
+    """df written in the total order of `order`, range-partitioned on all of it, so that equal leading values split as well
+    as others; with the part (rising with the order) and the place in the part of each row. The number of parts follows
+    the session's shuffle partitions. No task sees more than its range."""
+    parted = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn(NTH, F.monotonically_increasing_id())
+    return stored(parted.withColumn(PART, F.shiftright(NTH, 33)).withColumn(NTH, F.col(NTH).bitwiseAND(F.lit((1 << 33) - 1))))
+
+
+def _before(laid: DataFrame, by: list[str], *sums: tuple[Column, str]) -> DataFrame:
+    """For each part and group the sums over the group's rows in earlier parts, and the group's first place in the part. As
+    many rows as parts and groups together, however many rows there are."""
+    sizes = laid.groupBy(PART, *by).agg(F.min(NTH).alias("__fd_first"), *(F.sum(c).alias(name) for c, name in sums))
+    earlier = Window.partitionBy(*(by or [F.lit(0)])).orderBy(PART).rowsBetween(Window.unboundedPreceding, -1)
+    return sizes.select(PART, *by, "__fd_first", *(F.coalesce(F.sum(name).over(earlier), F.lit(0)).alias(name) for _, name in sums))
 
 
-def _bucket(cuts: Column, value: Column) -> Column:
-    return F.coalesce(F.size(F.filter(cuts, lambda c: c < value)), F.lit(0))
+def positions(df: DataFrame, value: Column, then: list[str], descending: bool = False, by: list[str] | None = None, name: str = "position") -> DataFrame:
+    """df with the row's number (from 1) in the order of value, then of the columns `then`, within each group of by. Rows are
+    numbered in range partitions and the sizes of the parts before are added: only parts x groups numbers meet. Null values
+    come first, or last if descending. Rows alike in value and `then` have any order among them. A column called `name` is
+    replaced. An empty table gives none."""
+    by = by or []
+    rows = df.drop(name).withColumn("__fd_value", value)
+    first = F.col("__fd_value").desc_nulls_last() if descending else F.col("__fd_value").asc_nulls_first()
+    laid = laid_out(rows, [*(F.col(c) for c in by), first, *(F.col(c) for c in then)])
+    offsets = _before(laid, by, (F.lit(1), "__fd_rows"))
+    numbered = laid.join(F.broadcast(offsets), [PART, *by])  # parts x groups rows
+    return numbered.select(*rows.drop("__fd_value").columns, (F.col(NTH) - F.col("__fd_first") + F.col("__fd_rows") + 1).cast("long").alias(name))
 
 
-def positions(df: DataFrame, value: Column, then: list[str], descending: bool = False, by: list[str] | None = None, name: str = "position", buckets: int = 32) -> DataFrame:
-    """df with the row's number (from 1) in the order of value, then of the columns `then`, within each group of by. No
-    window over all rows: values are parted by approximate quantiles, each bucket is numbered alone, and the sizes of the
-    buckets before it are added. Only bucket sizes meet: buckets x groups numbers."""
-    if not by:
-        return positions(df.withColumn("_all", F.lit(0)), value, then, descending, ["_all"], name, buckets).drop("_all")
-    d = df.withColumn("_v", value)
-    d = d.join(F.broadcast(_cut_points(d, F.col("_v"), by, buckets)), by)
-    d = d.withColumn("_b", _bucket(F.col("cuts"), F.col("_v"))).drop("cuts")
-    d = d.withColumn("_b", -F.col("_b")) if descending else d
-    sizes = d.groupBy(*by, "_b").agg(F.count("*").alias("_n"))
-    before = Window.partitionBy(*by).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = sizes.withColumn("_before", F.coalesce(F.sum("_n").over(before), F.lit(0))).drop("_n")
-    inside = Window.partitionBy(*by, "_b").orderBy(F.col("_v").desc() if descending else F.col("_v").asc(), *then)
-    numbered = d.withColumn("_i", F.row_number().over(inside)).join(F.broadcast(offsets), [*by, "_b"])
-    return numbered.withColumn(name, (F.col("_i") + F.col("_before")).cast("long")).drop("_v", "_b", "_i", "_before")
+def running_sum(df: DataFrame, weight: str, value: Column, then: list[str], name: str) -> DataFrame:
+    """df with the sum of `weight` over the rows before each row in the order of value and `then`: sums within range
+    partitions, and those of the parts before."""
+    rows = df.drop(name).withColumn("__fd_value", value)
+    laid = laid_out(rows, [F.col("__fd_value"), *(F.col(c) for c in then)])
+    offsets = _before(laid, [], (F.col(weight), "__fd_sum"))
+    inside = Window.partitionBy(PART).orderBy(NTH).rowsBetween(Window.unboundedPreceding, -1)
+    summed = laid.withColumn("__fd_in", F.coalesce(F.sum(weight).over(inside), F.lit(0))).join(F.broadcast(offsets), PART)
+    return summed.select(*rows.drop("__fd_value").columns, (F.col("__fd_in") + F.col("__fd_sum")).alias(name))
 
 
 def rank_scales(scores: DataFrame, method: str = "range", ties: str = "min", order: str = "points", value: str = "lds_q", by: str = "k", key: str = "chunk_id", normalize: bool = False) -> DataFrame:
@@ -43,9 +61,10 @@ def rank_scales(scores: DataFrame, method: str = "range", ties: str = "min", ord
     position: the highest has rank 1. Null scores get no rank.
 
     window: one window a scale (a task a scale). histogram: ranks of distinct values, joined back, for heavy ties. range:
-    distinct values parted by quantiles, so no task sees a whole scale (the form for large pools). All three are exact.
+    distinct values in range partitions, so no task sees a whole scale (the form for large pools). All three are exact. Rows
+    that repeat a key count each. Other columns are ignored.
     """
-    rows = scores.where(F.col(value).isNotNull()).withColumn("_r", F.col(value) if order == "points" else -F.col(value))
+    rows = scores.where(F.col(value).isNotNull()).select(key, by, (F.col(value) if order == "points" else -F.col(value)).alias("_r"))
     if ties not in TIES or order not in ("points", "position"):
         raise ValueError(f"ties {ties!r}, order {order!r}")
     if ties == "ordinal":
@@ -78,15 +97,13 @@ def rank_scales(scores: DataFrame, method: str = "range", ties: str = "min", ord
     return out
 
 
-def _running(kinds: DataFrame, by: str, buckets: int = 32) -> DataFrame:
+def _running(kinds: DataFrame, by: str) -> DataFrame:
     """Distinct values (by, _r, _m) with the count of smaller rows plus one and the count of smaller values plus one."""
-    d = kinds.join(F.broadcast(_cut_points(kinds, F.col("_r"), [by], buckets)), by).withColumn("_b", _bucket(F.col("cuts"), F.col("_r"))).drop("cuts")
-    sizes = d.groupBy(by, "_b").agg(F.sum("_m").alias("_rows"), F.count("*").alias("_values"))
-    before = Window.partitionBy(by).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = sizes.select(by, "_b", F.coalesce(F.sum("_rows").over(before), F.lit(0)).alias("_ro"), F.coalesce(F.sum("_values").over(before), F.lit(0)).alias("_vo"))
-    inside = Window.partitionBy(by, "_b").orderBy("_r")
-    d = d.withColumn("_in", F.coalesce(F.sum("_m").over(inside.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).withColumn("_nth", F.row_number().over(inside))
-    return d.join(F.broadcast(offsets), [by, "_b"]).withColumn("_low", F.col("_ro") + F.col("_in") + 1).withColumn("_dense", F.col("_vo") + F.col("_nth"))
+    laid = laid_out(kinds, [F.col(by), F.col("_r")])
+    offsets = _before(laid, [by], (F.col("_m"), "__fd_rows"), (F.lit(1), "__fd_values"))
+    inside = Window.partitionBy(PART, by).orderBy("_r").rowsBetween(Window.unboundedPreceding, -1)
+    d = laid.withColumn("__fd_in", F.coalesce(F.sum("_m").over(inside), F.lit(0))).join(F.broadcast(offsets), [PART, by])
+    return d.select(by, "_r", "_m", (F.col("__fd_rows") + F.col("__fd_in") + 1).alias("_low"), (F.col("__fd_values") + F.col(NTH) - F.col("__fd_first") + 1).alias("_dense"))
 
 
 def sketch_grid(scores: DataFrame, cells: int = 1000, value: str = "lds_q", by: str = "k") -> dict:
@@ -145,26 +162,37 @@ def scale_agreement(ranks: DataFrame, key: str = "chunk_id", by: str = "k") -> D
     return a.join(b, key).where("k1 < k2").groupBy("k1", "k2").agg(F.corr("r1", "r2").alias("spearman"))
 
 
+def scale_dominance(scores: DataFrame, key: str = "chunk_id", by: str = "k", value: str = "lds_q") -> DataFrame:
+    """(k, share): how much of the variance of the summed raw scores each scale accounts for, as covariance with the sum over
+    the sum's variance; shares add up to one, and a share near one means that the scale decides the sum alone."""
+    rows = scores.where(F.col(value).isNotNull()).select(key, by, F.col(value).cast("double").alias("v"))
+    both = rows.join(rows.groupBy(key).agg(F.sum("v").alias("t")), key)
+    return both.groupBy(by).agg(F.try_divide(F.covar_pop("v", "t"), F.var_pop("t")).alias("share"))
+
+
 def select_top(scored: DataFrame, share: float = 0.5, method: str = "count", by: list[str] | None = None, key: str = "chunk_id") -> DataFrame:
     """The best share by score: exactly ceil(share x rows), ties by id (count), or all rows that reach the score of the last
-    of them (threshold); within each group of by, if given."""
-    if not by:
-        return select_top(scored.withColumn("_all", F.lit(0)), share, method, ["_all"], key).drop("_all")
-    placed = positions(scored, F.col("score"), [key], descending=True, by=by, name="place")
-    total = scored.groupBy(*by).agg(F.ceil(F.round(F.count("*") * F.lit(share), 9)).alias("_most"))
-    placed = placed.join(F.broadcast(total), by)
-    if method == "count":
-        return placed.where(F.col("place") <= F.col("_most")).drop("place", "_most")
-    if method != "threshold":
+    of them (threshold); within each group of by, if given. Null scores come last. Columns stay as they are."""
+    if method not in ("count", "threshold"):
         raise ValueError(f"method {method!r}")
-    least = placed.where(F.col("place") == F.col("_most")).select(*by, F.col("score").alias("_least"))
-    return placed.join(F.broadcast(least.distinct()), by).where(F.col("score") >= F.col("_least")).drop("place", "_most", "_least")
+    by = by or []
+    placed = positions(scored, F.col("score"), [key], descending=True, by=by, name="__fd_place")
+    total = placed.groupBy(*by).agg(F.ceil(F.round(F.count("*") * F.lit(share), 9)).alias("__fd_most"))  # a row a group
+    placed = placed.join(F.broadcast(total), by) if by else placed.crossJoin(F.broadcast(total))
+    if method == "count":
+        return placed.where(F.col("__fd_place") <= F.col("__fd_most")).select(*scored.columns)
+    least = placed.where(F.col("__fd_place") == F.col("__fd_most")).select(*by, F.col("score").alias("__fd_least"))
+    placed = placed.join(F.broadcast(least), by) if by else placed.crossJoin(F.broadcast(least))
+    return placed.where(F.col("score") >= F.col("__fd_least")).select(*scored.columns)
 
 
 def selection_sweep(scored: DataFrame, shares: tuple[float, ...], key: str = "chunk_id") -> DataFrame:
-    """(share, n_kept, least_score) for several shares from one ordering."""
-    placed = positions(scored, F.col("score"), [key], descending=True, name="place")
-    n = scored.groupBy(F.lit(0).alias("_all")).agg(F.count("*").alias("_c"))
+    """(share, n_kept, least_score, shared_with_half) for several shares from one ordering; shared_with_half is the part of
+    the best half that the share keeps too."""
+    placed = positions(scored.select(key, "score"), F.col("score"), [key], descending=True, name="__fd_place")
+    n = placed.agg(F.count("*").alias("__fd_n"))  # one row
     asked = F.explode(F.array(*(F.lit(s) for s in shares))).alias("share")
-    cells = placed.withColumn("_all", F.lit(0)).join(F.broadcast(n), "_all").select("place", "score", "_c", asked).where(F.col("place") <= F.ceil(F.round(F.col("_c") * F.col("share"), 9)))
-    return cells.groupBy("share").agg(F.count("*").alias("n_kept"), F.min("score").alias("least_score"))
+    most = lambda share: F.ceil(F.round(F.col("__fd_n") * share, 9))
+    cells = placed.crossJoin(F.broadcast(n)).select("__fd_place", "score", "__fd_n", asked).where(F.col("__fd_place") <= most(F.col("share")))
+    half = F.sum(F.when(F.col("__fd_place") <= most(F.lit(0.5)), 1).otherwise(0)) / F.max(most(F.lit(0.5)))
+    return cells.groupBy("share").agg(F.count("*").alias("n_kept"), F.min("score").alias("least_score"), half.alias("shared_with_half"))

@@ -1,5 +1,7 @@
 """The curriculum pipeline and its controls: score, rank, select, interleave. Each stage but the last ends in a narrow table
-(ids, scales and scores), so no text is scored twice and the text itself is shuffled once, for the kept chunks alone."""
+(ids, scales and scores), so no text is scored twice. The chunks of a sample are cut from their documents in the map that
+feeds the one shuffle of tokens, by sample. Documents meet the narrow rows that ask for them by doc_id: Spark broadcasts
+those where they are few, and deals texts (never tokens) where they are many."""
 
 from __future__ import annotations
 
@@ -7,32 +9,52 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import CurriculumConfig
+from ..functions.expressions import domain, tokens
 from ..operators.attention import Attention, LexicalAttention
-from ..operators.chunks import chunk_fixed, tokenize
+from ..operators.chunks import chunk_fixed, starts, tokenize
 from ..operators.ranks import aggregate_ranks, rank_scales, select_top
 from ..operators.score import score_documents
-from ..operators.synth import interleave, random_concat, sample_batches
+from ..operators.synth import gathered, random_concat, sample_batches, weave
 from ..sources.store import stored
+from ..sources.tables import one_per_id
+
+
+def chunk_scores(docs: DataFrame, cfg: CurriculumConfig, provider: Attention | None = None) -> DataFrame:
+    """(chunk_id, k, lds_q), a table."""
+    return stored(score_documents(one_per_id(docs), cfg.length, cfg.ks, provider or LexicalAttention(cfg.beta), cfg.mode, alpha=cfg.alpha).select("chunk_id", "k", "lds_q"))
 
 
 def final_scores(docs: DataFrame, cfg: CurriculumConfig, provider: Attention | None = None, method: str = "range") -> DataFrame:
     """(chunk_id, score, n_scales): summed ranks of every chunk."""
-    scores = stored(score_documents(docs, cfg.length, cfg.ks, provider or LexicalAttention(cfg.beta), cfg.mode, alpha=cfg.alpha).select("chunk_id", "k", "lds_q"))
-    return aggregate_ranks(rank_scales(scores, method, cfg.ties, cfg.order))
+    return aggregate_ranks(rank_scales(chunk_scores(docs, cfg, provider), method, cfg.ties, cfg.order))
 
 
-def kept_chunks(docs: DataFrame, cfg: CurriculumConfig, provider: Attention | None = None) -> DataFrame:
-    scored = stored(final_scores(docs, cfg, provider))
+def kept_chunks(docs: DataFrame, cfg: CurriculumConfig, provider: Attention | None = None, scored: DataFrame | None = None) -> DataFrame:
+    """The best share of the chunks by final score; scored: final_scores() that are there already."""
+    scored = stored(final_scores(docs, cfg, provider)) if scored is None else scored
     if cfg.order == "position":
         scored = scored.withColumn("score", -F.col("score"))
     return select_top(scored, cfg.share)
 
 
-def build_curriculum(docs: DataFrame, cfg: CurriculumConfig, provider: Attention | None = None, filtered: bool = True) -> DataFrame:
-    """Samples (sample_id, strategy, n_docs, n_tokens, tokens, layout). filtered=False draws from all chunks."""
-    chunks = chunk_fixed(tokenize(docs.select("doc_id", "text")), cfg.length, cfg.mode)
-    kept = stored((kept_chunks(docs, cfg, provider) if filtered else chunks).select("chunk_id"))
-    return interleave(sample_batches(kept, cfg.n_docs, cfg.seed), chunks, cfg.mix, cfg.seed)
+def chunk_ids(docs: DataFrame, cfg: CurriculumConfig) -> DataFrame:
+    """(chunk_id): all chunks of the pool, without their tokens."""
+    n = F.size(tokens(F.col("text")))
+    long = one_per_id(docs).select("doc_id", n.alias("n")).where(F.col("n") >= cfg.length)
+    at = long.select("doc_id", F.explode(starts(F.col("n"), cfg.length, cfg.mode)).alias("start"))
+    return at.select(F.concat_ws(":", "doc_id", "start").alias("chunk_id"))
+
+
+def build_curriculum(docs: DataFrame, cfg: CurriculumConfig, provider: Attention | None = None, filtered: bool = True, scored: DataFrame | None = None) -> DataFrame:
+    """Samples (sample_id, strategy, n_docs, n_tokens, tokens, layout). filtered=False draws from all chunks. With a ratio
+    docs need the column source, which gives the domain. Null doc_ids take no part; of rows that repeat one the smallest
+    text stands; empty tables give no samples; other columns are ignored."""
+    kept = stored((kept_chunks(docs, cfg, provider, scored) if filtered else chunk_ids(docs, cfg)).select("chunk_id"))
+    if cfg.ratio:
+        named = docs.groupBy(F.col("doc_id").cast("string").alias("doc")).agg(domain(F.min("source")).alias("domain"))
+        kept = stored(kept.withColumn("doc", F.substring_index("chunk_id", ":", 1)).join(named, "doc").select("chunk_id", "domain"))
+    batches = sample_batches(kept, cfg.n_docs, cfg.seed, ratio=cfg.ratio, distinct_docs=cfg.distinct_docs)
+    return weave(gathered(batches, one_per_id(docs), cfg.length), cfg.mix, cfg.seed, parts=cfg.parts, blank=" ")
 
 
 def ablation_grid(docs: DataFrame, cfg: CurriculumConfig) -> dict[tuple[bool, str], DataFrame]:
@@ -40,7 +62,8 @@ def ablation_grid(docs: DataFrame, cfg: CurriculumConfig) -> dict[tuple[bool, st
     import dataclasses
 
     mixes = {"concat": {"concat": 1.0}, "ordered": {"ordered": 1.0}, "mirrored": {"mirrored": 1.0}, "mixed": cfg.mix}
-    return {(f, name): build_curriculum(docs, dataclasses.replace(cfg, mix=mix), filtered=f) for f in (True, False) for name, mix in mixes.items()}
+    scored = stored(final_scores(docs, cfg))  # scored once for all cells
+    return {(f, name): build_curriculum(docs, dataclasses.replace(cfg, mix=mix), filtered=f, scored=scored) for f in (True, False) for name, mix in mixes.items()}
 
 
 def controls(docs: DataFrame, cfg: CurriculumConfig) -> dict[str, DataFrame]:
@@ -48,12 +71,13 @@ def controls(docs: DataFrame, cfg: CurriculumConfig) -> dict[str, DataFrame]:
     filtered without mirroring. Each has tokens and n_tokens."""
     import dataclasses
 
-    chunks = chunk_fixed(tokenize(docs.select("doc_id", "text")), cfg.length, cfg.mode)
+    chunks = chunk_fixed(tokenize(one_per_id(docs)), cfg.length, cfg.mode)
     ordered = dataclasses.replace(cfg, mix={"ordered": 1.0})
+    scored = stored(final_scores(docs, cfg))
     return {
         "base": chunks.select(F.xxhash64("chunk_id").alias("sample_id"), "tokens", "n_tokens"),
         "random_concat": random_concat(chunks, cfg.length * cfg.n_docs, cfg.seed),
         "ordered_unfiltered": build_curriculum(docs, ordered, filtered=False),
-        "no_mirror": build_curriculum(docs, ordered),
-        "full": build_curriculum(docs, cfg),
+        "no_mirror": build_curriculum(docs, ordered, scored=scored),
+        "full": build_curriculum(docs, cfg, scored=scored),
     }

@@ -16,6 +16,7 @@ from ..operators.chunks import build_vocab, chunk_fixed, chunk_report, encode, t
 from ..operators.ranks import aggregate_ranks, aggregate_scores, positions, rank_by_grid, rank_scales, scale_agreement, select_top, selection_sweep, sketch_grid
 from ..operators.synth import halves, interleave, layout_report, order_samples, random_concat, restore, sample_batches, within_budget
 from ..sources import tables as src
+from ..sources.store import stored
 from . import sql as q
 from .pipeline import build_curriculum, final_scores, kept_chunks
 
@@ -321,9 +322,9 @@ def select_by_domain(spark, d):
     return select_top(scored, 0.5, by=["domain"]).select("chunk_id", "domain", "score")
 
 
-@query(q.query(*RANKED, "o AS (SELECT score, row_number() OVER (ORDER BY score DESC, chunk_id) AS r, count(*) OVER () AS c FROM fin)", select="SELECT s::DOUBLE AS share, count(*)::BIGINT AS n_kept, min(score)::BIGINT AS least_score FROM o, (SELECT unnest([0.1, 0.25, 0.5, 0.75, 1.0]) AS s) WHERE r <= ceil(round(c * s, 9)) GROUP BY s"))
+@query(q.query(*RANKED, "o AS (SELECT score, row_number() OVER (ORDER BY score DESC, chunk_id) AS r, count(*) OVER () AS c FROM fin)", select="SELECT s::DOUBLE AS share, count(*)::BIGINT AS n_kept, min(score)::BIGINT AS least_score, round(count(*) FILTER (r <= ceil(round(c * 0.5, 9))) / max(ceil(round(c * 0.5, 9))), 9) AS shared_with_half FROM o, (SELECT unnest([0.1, 0.25, 0.5, 0.75, 1.0]) AS s) WHERE r <= ceil(round(c * s, 9)) GROUP BY s"))
 def selection_sizes(spark, d):
-    return selection_sweep(final_scores(docs(spark, d), T), (0.1, 0.25, 0.5, 0.75, 1.0))
+    return rounded(selection_sweep(final_scores(docs(spark, d), T), (0.1, 0.25, 0.5, 0.75, 1.0)), 9, "shared_with_half")
 
 
 @query(q.query(*BASE, q.ranked(), select="SELECT a.k AS k1, b.k AS k2, round(corr(a.rnk, b.rnk), 8) AS spearman FROM rk a JOIN rk b USING (chunk_id) WHERE a.k < b.k GROUP BY ALL"))
@@ -435,12 +436,13 @@ def restored_chunks(spark, d):
 
 @query(q.query(*KEPT, q.samples(MIX), select="SELECT sample_id, row_number() OVER (ORDER BY md5('42:' || sample_id), sample_id)::BIGINT AS emitted FROM smp"))
 def emission_order(spark, d):
-    return order_samples(build_curriculum(docs(spark, d), T)).select("sample_id", "emitted")
+    return order_samples(stored(build_curriculum(docs(spark, d), T))).select("sample_id", "emitted")
 
 
 @query(q.query(*KEPT, q.samples(MIX), "f AS (SELECT batch_id AS sample_id, avg(score) AS m FROM bat JOIN fin USING (chunk_id) GROUP BY 1)", select="SELECT sample_id, row_number() OVER (ORDER BY m DESC, sample_id)::BIGINT AS emitted FROM f"))
 def emission_order_by_score(spark, d):
-    return order_samples(build_curriculum(docs(spark, d), T), "score_falling", scores=final_scores(docs(spark, d), T)).select("sample_id", "emitted")
+    fin = stored(final_scores(docs(spark, d), T))
+    return order_samples(stored(build_curriculum(docs(spark, d), T, scored=fin)), "score_falling", scores=fin).select("sample_id", "emitted")
 
 
 def _budget_sql(tokens):
@@ -449,12 +451,12 @@ def _budget_sql(tokens):
 
 @query(_budget_sql(50_000))
 def budget_single(spark, d):
-    return within_budget(build_curriculum(docs(spark, d), T), 50_000).select("sample_id", "n_tokens")
+    return within_budget(stored(build_curriculum(docs(spark, d), T)), 50_000).select("sample_id", "n_tokens")
 
 
 @query(_budget_sql(100_000))
 def budget_double(spark, d):
-    return within_budget(build_curriculum(docs(spark, d), T), 100_000).select("sample_id", "n_tokens")
+    return within_budget(stored(build_curriculum(docs(spark, d), T)), 100_000).select("sample_id", "n_tokens")
 
 
 # ---- controls of the ranking
@@ -639,12 +641,12 @@ DECILES = "dc AS (SELECT chunk_id, CASE WHEN r <= ceil(round(c * 0.1, 9)) THEN '
     select="SELECT grp, round(quadrant, 6) AS quadrant, round(band, 6) AS band, round(quadrant / band, 6) AS contrast FROM g"))
 def heatmap_contrast(spark, d):
     """High against low scores: the best and worst tenth of the chunks."""
-    fin = final_scores(docs(spark, d), T)
-    n = fin.groupBy(F.lit(0).alias("_all")).agg(F.count("*").alias("c"))
-    placed = positions(fin, F.col("score"), ["chunk_id"], descending=True, name="r").withColumn("_all", F.lit(0)).join(F.broadcast(n), "_all")
+    placed = positions(final_scores(docs(spark, d), T), F.col("score"), ["chunk_id"], descending=True, name="r")
+    placed = placed.crossJoin(F.broadcast(placed.agg(F.count("*").alias("c"))))  # one row
     tenth = F.ceil(F.round(F.col("c") * 0.1, 9))
     groups = placed.select("chunk_id", F.when(F.col("r") <= tenth, "high").when(F.col("r") > F.col("c") - tenth, "low").alias("grp")).where("grp is not null")
-    picked = chunks(spark, d).join(groups, "chunk_id").select("chunk_id", "tokens")
+    groups = stored(groups)
+    picked = chunks(spark, d).join(groups, "chunk_id", "left_semi").select("chunk_id", "tokens")
     heat = ms.attention_heatmap(picked).join(groups, "chunk_id")
     return rounded(ms.longrange_contrast(heat, by="grp").drop("total"), 6, "quadrant", "band", "contrast")
 

@@ -10,10 +10,14 @@ from pyspark.sql import DataFrame
 
 
 def stored(df: DataFrame) -> DataFrame:
-    """df written as a table under spark.checkpoint.dir (a local folder where that is unset) and read back: what follows may
-    read it several times, and a lost executor costs no more than its own tasks. Removed when the driver's JVM ends."""
+    """df written as a table under spark.checkpoint.dir and read back: what follows may read it several times, and a lost
+    executor costs no more than its own tasks. Where that setting is unset a local master gets a local folder; on a
+    cluster there is none that all could read. Removed when the driver's JVM ends."""
     spark = df.sparkSession
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or "file://" + os.path.join(tempfile.gettempdir(), "fardep-shared")
+    base = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not base and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    base = base or "file://" + os.path.join(tempfile.gettempdir(), "fardep-shared")
     path = f"{base.rstrip('/')}/stage-{uuid.uuid4().hex}"
     df.write.parquet(path)
     at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)

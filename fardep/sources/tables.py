@@ -29,6 +29,17 @@ def read_corpus(spark: SparkSession, path: str, fmt: str, schema: StructType | s
     return (reader.schema(schema) if schema is not None else reader).format(fmt).load(path)
 
 
+def one_per_id(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """(doc_id, text): one row an id. Null ids fall out; of rows that repeat an id the smallest text stands (a null text is
+    empty). Ids alone are counted; texts are dealt only if some id does repeat, and then those alone."""
+    rows = docs.where(F.col(key).isNotNull()).select(F.col(key).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+    several = rows.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id")
+    if several.isEmpty():
+        return rows
+    one = rows.join(several, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+    return rows.join(several, "doc_id", "left_anti").unionByName(one)
+
+
 def pages_to_documents(pages: DataFrame) -> DataFrame:
     """(doc_id, title, host, text, links): raw html without scripts, styles, comments and tags."""
     bare = F.regexp_replace("html", r"(?is)<(script|style)[^>]*>.*?</\1>|<!--.*?-->", " ")

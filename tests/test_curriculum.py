@@ -1,6 +1,9 @@
 """Hand-made fixtures and invariants of the curriculum engine."""
 
+import dataclasses
+import itertools
 import math
+import random
 
 import numpy as np
 import pytest
@@ -12,7 +15,7 @@ from fardep.operators import measures as ms
 from fardep.operators import score as sc
 from fardep.operators.chunks import chunk_fixed, tokenize
 from fardep.operators.ranks import TIES, aggregate_ranks, rank_by_grid, rank_scales, select_top, sketch_grid
-from fardep.operators.synth import interleave, layout_report, restore, sample_batches, within_budget
+from fardep.operators.synth import interleave, layout_report, random_concat, restore, sample_batches, within_budget
 from fardep.plans.pipeline import build_curriculum, final_scores
 from fardep.sources import tables as src
 
@@ -236,3 +239,104 @@ def test_high_scores_attend_farther(spark, sf):
         ids = select_top(fin.withColumn("score", sign * F.col("score")), 0.1).select("chunk_id")
         ends.append(ms.longrange_contrast(ms.attention_heatmap(chunks.join(ids, "chunk_id"))).first().contrast)
     assert ends[0] > ends[1]
+
+
+# ---- odd rows, ties and clashing names
+
+
+def odd_documents(spark):
+    w = lambda tag, n: " ".join(f"{tag}{i % 37}" for i in range(n))
+    rows = [(1, w("a", 64)), (1, w("b", 64)), (None, w("c", 64)), (None, w("d", 64)), (2, None), (3, ""), *((i, w(f"e{i}x", 64 + i)) for i in range(4, 12))]
+    return spark.createDataFrame([(i, t, "en", "src1", 0, 1, 2, 3, "x") for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long, cuts int, place int, _v int, chunk_id string")
+
+
+def test_null_and_repeated_ids_give_samples_of_the_right_length(spark):
+    docs = odd_documents(spark)
+    for filtered in (True, False):
+        got = build_curriculum(docs, dataclasses.replace(TIER_T, share=1.0), filtered=filtered).collect()
+        assert got and all(r.n_tokens == len(r.tokens) == 256 and len({x.chunk_id for x in r.layout}) == 4 for r in got)
+        tokens = {t for r in got for t in r.tokens}
+        assert not any(t[0] in "cd" for t in tokens) and not ({"a0", "b0"} <= tokens)
+    from fardep.sources.tables import one_per_id
+
+    assert {(r.doc_id, r.text[:2]) for r in one_per_id(docs).collect() if r.doc_id == 1} == {(1, "a0")}
+    assert chunk_fixed(tokenize(docs), 64).where("doc_id is null").count() == 0
+
+
+def test_clashing_columns_survive(spark):
+    scored = spark.createDataFrame([(f"{i}:0", i % 5, i, -i, "k", i) for i in range(40)], "chunk_id string, score int, cuts int, place int, _v string, __fd_rows int")
+    kept = select_top(scored.drop("__fd_rows"), 0.25)
+    assert kept.columns == ["chunk_id", "score", "cuts", "place", "_v"] and kept.count() == 10
+    assert {(r.cuts, r.place) for r in kept.collect()} <= {(i, -i) for i in range(40)}
+    lds = spark.createDataFrame([(f"{i}:0", k, i * k, 9, 8) for i in range(20) for k in (1, 2)], "chunk_id string, k int, lds_q long, _m int, _r int")
+    for method in ("window", "histogram", "range"):
+        got = {(r.chunk_id, r.k): r.rnk for r in rank_scales(lds, method).collect()}
+        assert got == {(f"{i}:0", k): i + 1 for i in range(20) for k in (1, 2)}
+
+
+def test_empty_tables_give_empty_results(spark):
+    none = odd_documents(spark).limit(0)
+    assert build_curriculum(none, TIER_T).count() == 0 and build_curriculum(none, TIER_T, filtered=False).count() == 0
+    ids = spark.createDataFrame([], "chunk_id string, score long")
+    assert select_top(ids).count() == 0 and select_top(ids, method="threshold").count() == 0
+    for how in ({}, {"distinct_docs": True}, {"replacement": True, "epochs": 2}, {"remainder": "keep"}):
+        assert sample_batches(ids, 4, **how).count() == 0
+    chunks = spark.createDataFrame([], "chunk_id string, tokens array<string>")
+    assert all(random_concat(chunks, 10, pack=p).count() == 0 for p in ("fixed", "split", "whole"))
+
+
+def test_a_million_equal_values_are_spread(spark):
+    from fardep.operators.ranks import PART, laid_out, positions
+
+    rows = spark.range(1_000_000).select(F.lit(7).alias("score"), F.col("id").cast("string").alias("chunk_id"))
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        sizes = [r["count"] for r in laid_out(rows, [F.col("score"), F.col("chunk_id")]).groupBy(PART).count().collect()]
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    assert len(sizes) >= 4 and max(sizes) <= 2 * sum(sizes) / len(sizes)
+    placed = positions(rows.where("cast(chunk_id as int) < 5000"), F.col("score"), ["chunk_id"], name="p")
+    assert placed.agg(F.min("p"), F.max("p"), F.countDistinct("p")).first() == (1, 5000, 5000)
+    first = [r.chunk_id for r in placed.where("p <= 3").orderBy("p").collect()]
+    assert first == sorted(str(i) for i in range(5000))[:3]
+
+
+def test_documents_stay_apart_in_batches(spark):
+    kept = spark.createDataFrame([(f"{d}:{64 * c}",) for d in range(12) for c in range(1 + d % 6)], "chunk_id string")
+    got = sample_batches(kept, 4, distinct_docs=True).collect()
+    by = {}
+    for r in got:
+        by.setdefault(r.batch_id, []).append(r)
+    assert len(by) == kept.count() // 4
+    assert all(sorted(r.slot for r in v) == [1, 2, 3, 4] and len({r.chunk_id.split(":")[0] for r in v}) == 4 for v in by.values())
+
+
+def test_texts_and_chunks_give_the_same_samples(spark, sf):
+    from fardep.operators.synth import gathered, interleave, weave
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
+    chunks = chunk_fixed(tokenize(docs), 64)
+    batches = sample_batches(chunks.select("chunk_id"), 4)
+    for parts, separator in ((2, None), (3, "<sep>")):
+        a = interleave(batches, chunks, {"ordered": 1, "mirrored": 1}, parts=parts, separator=separator)
+        b = weave(gathered(batches, docs, 64), {"ordered": 1, "mirrored": 1}, parts=parts, separator=separator, blank=" ")
+        same = a.exceptAll(b).count() + b.exceptAll(a).count()
+        assert same == 0 and a.count() > 0
+
+
+def test_whole_packing_is_greedy(spark):
+    rng = random.Random(4)
+    sizes = {f"c{i}": rng.choice([1, 3, 5, 9, 14]) for i in range(300)}
+    chunks = spark.createDataFrame([(c, [c] * n) for c, n in sizes.items()], "chunk_id string, tokens array<string>")
+    got = random_concat(chunks, 10, pack="whole").orderBy("sample_id").collect()
+    assert sorted(t for r in got for t in set(r.tokens)) == sorted(sizes)
+    assert all(r.n_tokens <= 10 or r.n_docs == 1 for r in got)
+    assert all(a.n_tokens + sizes[b.tokens[0]] > 10 for a, b in itertools.pairwise(got))
+
+
+def test_only_the_shuffle_by_batch_carries_tokens(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    plan = build_curriculum(docs, TIER_T)._jdf.queryExecution().executedPlan().toString()
+    exchanges = [line for line in plan.splitlines() if "Exchange hashpartitioning" in line or "Exchange rangepartitioning" in line]
+    keys = [x.split("hashpartitioning(")[1].split("#")[0] for x in exchanges if "hashpartitioning" in x]
+    assert keys.count("batch_id") == 1 and set(keys) <= {"batch_id", "doc_id", "__fd_part"} and len(keys) == len(exchanges)
