@@ -1,24 +1,24 @@
 """Language-model scoring over an Elias-Fano n-gram trie.
 
-Model. Words and one end token; p(w) = (c(w) + 0.5) / (N + 0.5 (V + 1)), and after a context v (the word before, or the
-text's start) p(w | v) = (c(v, w) + mu p(w)) / (c(v) + mu). Every word is followed by exactly one token, so c(v) is v's own
-count; the numerator needs only what is known of w, the denominator only what is known of v.
-
-Trie. Its first level holds words, its second the contexts seen before each word. Both levels are monotone sequences in
-Elias-Fano form, as are the pointers between them. The contexts of a word are sorted hashes relative to the word: each
-range is lifted by the range before it, and a context is found by a successor search inside its word's range. Levels and
-16-bit quantised log numerators lie in a memory-mapped file of the task.
-
-At scale. Counts of training words are summed first (pre-aggregated before the shuffle); only words with at least a
-2000th of all tokens, so 2000 at most, are broadcast. Then each slice of texts sends its distinct (document, context,
-word) counts, packed, to shards by word (those of frequent words by word and context), a shard builds its part of the trie
-from the training entries among what it received, scores everything it received, and sends sums back to the slices. A
-shard holds about 40 MB whatever the size of the corpus; the number of shards follows the token count. Nothing but counts
-of frequent words and a few totals reaches the driver.
-
-Words are as in common.words_of; hashes have 48 bits within a shard. Nulls: a null text is empty (its one token is the
-end); a null doc_id is scored and never learned from. Repeated rows count and are scored each. With nothing to learn from,
-p is uniform over the unknown. Empty tables give no rows; other columns are ignored.
+Model. Words and one end token; p1(w) = (c(w) + 0.5) / (N + 0.5 (V + 1)), and after a context h of n - 1 tokens (a text begins
+after a start token) pn(w | h) = (c(h, w) + mu p(n-1)(w | h less its first token)) / (c(h) + mu), up to n = order. The
+probabilities of a context add up to one.
+
+Trie. Its first level holds words, its second the contexts of any length seen before each word; a word alone is one with a
+context of its own. Both levels are monotone sequences in Elias-Fano form, as are the pointers between them. The contexts
+of a word are sorted hashes relative to the word: each range is lifted by the range before it, and a context is found by a
+successor search inside its word's range. Levels, 16-bit quantised logs of the smoothed joint probability of word and
+context, and exact counts of single words lie in a memory-mapped file of the task.
+
+At scale. A slice of texts sends its distinct n-grams, one row a shard, each with its count in the slice's training texts;
+shards follow a hash of the whole n-gram, so no word or pair, however frequent, brings a shard more than one entry a slice.
+A shard adds the counts up, builds its part of the trie and answers each slice with a code for each entry in the order
+asked. The slice's own words come along as numbers in a row of their own, so texts are read twice and tokens never become
+rows. The number of shards follows the number of training tokens; only totals reach the driver.
+
+Words are as in common.words_of; an n-gram is told apart by 72 bits within a shard. Nulls: a null text is empty (its one
+token is the end); a null doc_id is scored and never learned from. Repeated rows count and are scored each. With nothing to
+learn from, p is uniform over the unknown. Empty tables give no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -34,9 +34,9 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import GOLDEN, U64, HashCache, cut, id_text, mix, slices, words_of
+from .common import GOLDEN, U64, cut, id_text, mix, slices, trim, word_hashes
 
-LOW48 = U64((1 << 48) - 1)
+LOW40, LOW32 = U64((1 << 40) - 1), U64((1 << 32) - 1)
 END, START = U64(0x3B9ACA07A5C3F12D), U64(0x51ED270B9C8F4E63)
 
 
@@ -112,12 +112,13 @@ class Mapped:
 
 
 class Trie:
-    """words sorted and distinct, counts of each; contexts of word i are contexts[begin[i]:begin[i + 1]], sorted, with a
-    log10 numerator each. All hashes are below 2^48."""
+    """words sorted and distinct; contexts of word i are contexts[begin[i]:begin[i + 1]], sorted, with a count and a log10
+    probability each. Words are below 2^32, contexts below 2^40, and the
+    sum of all ranges below 2^64, which allows 2^24 words."""
 
-    def __init__(self, words: np.ndarray, counts: np.ndarray, begin: np.ndarray, contexts: np.ndarray, logs: np.ndarray, bins: int = 65_535):
+    def __init__(self, words: np.ndarray, begin: np.ndarray, contexts: np.ndarray, counts: np.ndarray, logs: np.ndarray, bins: int = 65_534):
         file = Mapped()
-        self.words = Monotone(words, 1 << 48, file) if len(words) else None
+        self.words = Monotone(words, 1 << 32, file) if len(words) else None
         self.counts = file.put(counts)
         self.begin = Monotone(begin.astype(U64), int(begin[-1]) + 1, file) if len(words) else None
         # each range is lifted by the last lifted value of the range before it, so all ranges form one monotone sequence
@@ -128,17 +129,16 @@ class Trie:
         self.contexts = Monotone(lifted, int(lift[-1]) + 1, file) if len(contexts) else None
         self.least = float(logs.min()) if len(logs) else 0.0
         self.step = (float(logs.max()) - self.least) / bins or 1.0 if len(logs) else 1.0
-        self.codes = file.put(np.rint((logs - self.least) / self.step).astype("<u2"))
+        self.codes = file.put(1 + np.rint((logs - self.least) / self.step).astype("<u2"))
 
     def find(self, words: np.ndarray, contexts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """For each (word, context): the word's count (0: unknown) and the log10 numerator (nan: context not seen)."""
-        count, log = np.zeros(len(words), np.int64), np.full(len(words), np.nan)
+        """For each (word, context): its exact count and its code, from 1 on (0 and 0: not seen)."""
+        count, code = np.zeros(len(words), np.int64), np.zeros(len(words), "<u2")
         if self.words is None or not len(words):
-            return count, log
+            return count, code
         i = self.words.successor(words)
         inside = np.flatnonzero(i < self.words.n)
         inside = inside[self.words.get(i[inside]) == words[inside]]
-        count[inside] = self.counts[i[inside]]
         at = i[inside]
         base, top = self.lift[at], self.lift[at + 1]
         x = contexts[inside] + base
@@ -148,8 +148,11 @@ class Trie:
         ok = (j >= self.begin.get(at).astype(np.int64)) & (j < self.begin.get(at + 1).astype(np.int64))
         inside, j, x = inside[ok], j[ok], x[ok]
         ok = self.contexts.get(j) == x
-        log[inside[ok]] = self.least + self.codes[j[ok]] * self.step
-        return count, log
+        count[inside[ok]], code[inside[ok]] = self.counts[j[ok]], self.codes[j[ok]]
+        return count, code
+
+    def log(self, code: np.ndarray) -> np.ndarray:
+        return self.least + (code.astype(np.float64) - 1) * self.step
 
 
 # ---- counts
@@ -161,127 +164,132 @@ def learned(doc_id: int | None, fold: int, folds: int) -> bool:
 
 def word_counts(docs: DataFrame, fold: int, folds: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = HashCache()
         for keys, texts in slices(batches):
             mine = [t for k, t in zip(keys, texts, strict=True) if learned(k, fold, folds)]
-            h = np.concatenate([*(known.hashes(words_of(t)) for t in mine), np.full(len(mine), END)]) if mine else np.empty(0, U64)
-            h, c = np.unique(h, return_counts=True)
+            h, c = np.unique(np.concatenate([word_hashes(mine)[0], np.full(len(mine), END)]), return_counts=True)
             yield pa.record_batch([pa.array(h.view(np.int64)), pa.array(c.astype(np.int64))], names=["h", "c"])
 
     return id_text(docs).mapInArrow(run, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
 
 
-def pack48(x: np.ndarray) -> bytes:
-    return np.ascontiguousarray(x).view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
+def packed(x: np.ndarray, width: int) -> bytes:
+    """The low `width` bytes of each number."""
+    return np.ascontiguousarray(x).view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
 
 
-def unpack48(x: bytes) -> np.ndarray:
-    out = np.zeros((len(x) // 6, 8), np.uint8)
-    out[:, :6] = np.frombuffer(x, np.uint8).reshape(-1, 6)
+def unpacked(x: bytes, width: int) -> np.ndarray:
+    out = np.zeros((len(x) // width, 8), np.uint8)
+    out[:, :width] = np.frombuffer(x, np.uint8).reshape(-1, width)
     return out.view(U64).reshape(-1)
 
 
-def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, shard_tokens: int = 2_500_000) -> DataFrame:
+def narrow(x: np.ndarray) -> np.ndarray:
+    """Counts as the narrowest kind that holds them; the bytes a number tell which."""
+    top = int(x.max(initial=0))
+    return x.astype("<u1" if top < 1 << 8 else "<u2" if top < 1 << 16 else "<u4" if top < 1 << 32 else "<u8")
+
+
+class Grams:
+    """The distinct n-grams of a slice, for n from 1 to order, in an order that its words alone decide.
+
+    words: hashes of all tokens, an end after each text; lengths: tokens of each text. Entry e of all levels together has a
+    word, a context and a shard; at[n - 1] gives the entry of the n-gram that ends at each token."""
+
+    def __init__(self, words: np.ndarray, lengths: np.ndarray, order: int, shards: int):
+        self.first = np.cumsum(lengths) - lengths
+        gram, context, self.at, rows = words, mix(words + U64(0xA24BAED4963EE407)), [], []
+        n, entry_words, entry_contexts = 0, [], []
+        for level in range(order):
+            if level:
+                context = np.roll(gram, 1)
+                context[self.first] = START
+                gram = mix(context * GOLDEN + words)
+            _, row, at = np.unique(gram, return_index=True, return_inverse=True)
+            self.at.append(at + n)
+            entry_words.append(words[row])
+            entry_contexts.append(context[row] + U64(level))
+            rows.append(row)
+            n += len(row)
+        self.words, self.contexts, self.size, self.kinds = np.concatenate(entry_words), np.concatenate(entry_contexts), n, len(rows[0])
+        by = mix(self.words + mix(self.contexts))
+        self.shard = ((by >> U64(32)) % U64(shards)).astype(np.int64)
+        # entries of a shard lie together, single words first, then by word and context
+        self.order = np.lexsort((self.contexts & LOW40, self.words & LOW32, np.arange(n) >= self.kinds, self.shard))
+        self.edges = np.searchsorted(self.shard[self.order], np.arange(shards + 1))
+
+
+def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, order: int = 2, shard_tokens: int = 2_500_000) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score): log10 probabilities of whole texts under the
-    unigram base and under the trie's model, learned from the rows whose crc32(doc_id as text) mod folds is not fold."""
+    unigram base and under the trie's model of `order`, learned from the rows whose crc32(doc_id as text) mod folds is not
+    fold."""
     counts = cut(word_counts(docs, fold, folds))
     total, kinds = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    frequent = {int(r.h) & (2**64 - 1): int(r.c) for r in counts.where(F.col("c") >= max(total / 2000, 1)).collect()} if total else {}
-    hot = np.array(sorted(frequent), U64)
-    hot_counts = np.array([frequent[int(h)] for h in hot], np.int64)
-    starts = frequent.get(int(END)) or next((int(r.c) for r in counts.where(F.col("h") == int(END.astype(np.int64))).collect()), 0)
-    shards = max(32, math.ceil(1.25 * total / shard_tokens))
+    ends = counts.where(F.col("h") == int(END.astype(np.int64))).agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
+    shards = max(32, math.ceil(1.25 * total * order / 2 / shard_tokens))
     mass = total + 0.5 * (kinds + 1)
-    names = ["batch", "shard", "trained", "w", "v", "d", "n", "ids", "tokens"]
+    names = ["batch", "shard", "w", "v", "m", "singles", "ids", "tokens", "trained"]
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, task = HashCache(), TaskContext.get()
+        task = TaskContext.get()
         batch = (task.partitionId() if task else 0) << 32
         for keys, texts in slices(batches):
-            for part in range(0, len(keys), 60_000):
-                ids = keys[part : part + 60_000]
-                words = [known.hashes(words_of(t)) for t in texts[part : part + 60_000]]
-                n = np.array([len(x) + 1 for x in words])
-                last = np.cumsum(n)
-                w = np.full(int(last[-1]), END)
-                inner = np.ones(len(w), bool)
-                inner[last - 1] = False
-                w[inner] = np.concatenate(words)
-                v = np.roll(w, 1)
-                v[np.concatenate([[0], last[:-1]])] = START
-                d = np.repeat(np.arange(len(ids), dtype=np.int64), n)
-                key = mix(mix(w) + v * GOLDEN) + mix(d.astype(U64) + GOLDEN)
-                _, at, m = np.unique(key, return_index=True, return_counts=True)
-                w, v, d = w[at], v[at], d[at].astype("<u2")
-                m = m.astype("<u2" if m.max() < 65_536 else "<u4")
-                by = mix(w)
-                if len(hot):
-                    place = np.minimum(np.searchsorted(hot, w), len(hot) - 1)
-                    by = np.where(hot[place] == w, mix(by + v), by)
-                shard = (by >> U64(32)).astype(np.int64) % shards
-                order = np.argsort(shard, kind="stable")
-                edges = np.searchsorted(shard[order], np.arange(shards + 1))
-                trained = np.packbits([learned(k, fold, folds) for k in ids]).tobytes()
-                rows = [
-                    (batch, s, trained, pack48(w[x]), pack48(v[x]), d[x].tobytes(), m[x].tobytes(), None, None)
-                    for s in range(shards) if len(x := order[edges[s] : edges[s + 1]])
-                ]
-                rows.append((batch, int(mix(np.array([batch], U64))[0] % U64(shards)), None, None, None, None, None, ids, n.tolist()))
-                types = [pa.int64(), pa.int32(), *[pa.binary()] * 5, pa.list_(pa.int64()), pa.list_(pa.int64())]
-                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
-                batch += 1
-
-    def answer(rows: list[tuple]) -> Iterator[pa.RecordBatch]:
-        """One shard: the trie of its training entries, then sums for each slice."""
-        w, v = (np.concatenate([unpack48(r[k]) for r in rows]) for k in (3, 4))
-        d = [np.frombuffer(r[5], "<u2") for r in rows]
-        m = np.concatenate([np.frombuffer(r[6], f"<u{len(r[6]) * 2 // len(r[5])}").astype(np.int64) for r in rows])
-        flags = np.concatenate([np.unpackbits(np.frombuffer(r[2], np.uint8))[x].astype(bool) for r, x in zip(rows, d, strict=True)])
-        order = np.lexsort((v, w))
-        sw, sv = w[order], v[order]
-        new_word = np.append(True, sw[1:] != sw[:-1])
-        new_pair = new_word | np.append(True, sv[1:] != sv[:-1])
-        pair_at = np.flatnonzero(new_pair)
-        pair_of = np.empty(len(w), np.int64)
-        pair_of[order] = np.cumsum(new_pair) - 1
-        pair_w, pair_v = sw[pair_at], sv[pair_at]
-        pair_c = np.add.reduceat(np.where(flags[order], m[order], 0), pair_at)
-        seen = pair_c > 0
-        tw, tv, tc = pair_w[seen], pair_v[seen], pair_c[seen]
+            h, n = word_hashes(texts)
+            lengths = n + 1
+            last = np.cumsum(lengths) - 1
+            words = np.full(len(h) + len(n), END)
+            inner = np.ones(len(words), bool)
+            inner[last] = False
+            words[inner] = h
+            kind, number = np.unique(words, return_inverse=True)
+            grams = Grams(words, lengths, order, shards)
+            mine = np.array([learned(k, fold, folds) for k in keys])
+            taught = np.repeat(mine, lengths)
+            m = np.zeros(grams.size, np.int64)
+            for at in grams.at:
+                m += np.bincount(at[taught], minlength=grams.size)
+            rows = []
+            for s in range(shards):
+                x = grams.order[grams.edges[s] : grams.edges[s + 1]]
+                if len(x):
+                    rows.append((batch, s, packed(grams.words[x], 4), packed(grams.contexts[x], 5), narrow(m[x]).tobytes(), int((x < grams.kinds).sum()), None, None, None))
+            width = 2 if len(kind) <= 1 << 16 else 4
+            rows.append((batch, int(mix(np.array([batch], U64))[0] % U64(shards)), kind.tobytes(), number.astype(f"<u{width}").tobytes(), None, width, keys, lengths.tolist(), mine.tolist()))
+            types = [pa.int64(), pa.int32(), *[pa.binary()] * 3, pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_())]
+            for a in range(0, len(rows), 200):
+                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows[a : a + 200], strict=True), types, strict=True)], names=names)
+            batch += 1
+
+    back = ["batch", "shard", "codes", "counts", "least", "step", "ids", "tokens", "trained", "width"]
+    back_types = [pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.float64(), pa.float64(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_()), pa.int32()]
+
+    def out(rows: list[tuple]) -> pa.RecordBatch:
+        return pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), back_types, strict=True)], names=back)
+
+    def answer(shard: int, rows: list[tuple]) -> Iterator[pa.RecordBatch]:
+        """One shard: the trie of its training entries, then a code for each entry of each slice."""
+        w, v = np.concatenate([unpacked(r[2], 4) for r in rows]), np.concatenate([unpacked(r[3], 5) for r in rows])
+        m = np.concatenate([np.frombuffer(r[4], f"<u{len(r[4]) * 4 // len(r[2])}").astype(np.int64) for r in rows])
+        seen = np.flatnonzero(m)
+        seen = seen[np.lexsort((v[seen], w[seen]))]
+        tw, tv = w[seen], v[seen]
+        new = np.append(True, (tw[1:] != tw[:-1]) | (tv[1:] != tv[:-1]))[: len(seen)]
+        first = np.flatnonzero(new)
+        tc = np.add.reduceat(m[seen], first) if len(first) else np.empty(0, np.int64)
+        tw, tv = tw[first], tv[first]
         begin = np.append(np.flatnonzero(np.append(True, tw[1:] != tw[:-1])), len(tw)) if len(tw) else np.zeros(1, np.int64)
-        words = tw[begin[:-1]]
-        c = np.add.reduceat(tc, begin[:-1]) if len(words) else np.empty(0, np.int64)
-        short = hot & LOW48
-        sort = np.argsort(short)
-
-        def known_hot(x):
-            place = np.minimum(np.searchsorted(short[sort], x), max(len(hot) - 1, 0))
-            return np.where(short[sort][place] == x, hot_counts[sort][place], 0) if len(hot) else np.zeros(len(x), np.int64)
-
-        c = np.where(known_hot(words) > 0, known_hot(words), c)
-        logs = np.log10(tc + mu * (np.repeat(c, np.diff(begin)) + 0.5) / mass) if len(words) else np.empty(0)
-        trie = Trie(words, c, begin, tv, logs)
-        count, log = trie.find(pair_w, pair_v)
-        count = np.where(count > 0, count, known_hot(pair_w))
-        log = np.where(np.isnan(log), np.log10(mu * (count + 0.5) / mass), log)
-        log -= np.where(pair_w == END & LOW48, 0.0, np.log10(count + mu))
-        base = np.log10(count + 0.5)
+        trie = Trie(tw[begin[:-1]], begin, tv, tc, np.log10((tc + 0.5) / mass) if len(tc) else np.empty(0))
+        done = []
         at = 0
-        out = []
-        for r, x in zip(rows, d, strict=True):
-            p, k = pair_of[at : at + len(x)], m[at : at + len(x)]
-            at += len(x)
-            docs, to = np.unique(x, return_inverse=True)
-            sums = [np.bincount(to, k * y[p], len(docs)) for y in (log, base, count > 0)]
-            out.append((r[0], docs.tobytes(), sums[0].tobytes(), sums[1].tobytes(), sums[2].astype("<u4").tobytes(), None, None))
-        for a in range(0, len(out), 500):
-            yield packed(out[a : a + 500])
-
-    back = ["batch", "d", "score", "base", "known", "ids", "tokens"]
-
-    def packed(rows: list[tuple]) -> pa.RecordBatch:
-        types = [pa.int64(), *[pa.binary()] * 4, pa.list_(pa.int64()), pa.list_(pa.int64())]
-        return pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=back)
+        for r in rows:
+            n = len(r[2]) // 4
+            count, code = trie.find(w[at : at + n], v[at : at + n])
+            at += n
+            done.append((r[0], shard, code[r[5] :].tobytes(), narrow(count[: r[5]]).tobytes(), trie.least, trie.step, None, None, None, r[5]))
+            if len(done) >= 200:
+                yield out(done)
+                done = []
+        if done:
+            yield out(done)
 
     def serve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, shard = [], None
@@ -289,40 +297,53 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, sh
             for row in zip(*(b.column(i).to_pylist() for i in range(9)), strict=True):
                 if row[1] != shard:
                     if held:
-                        yield from answer(held)
+                        yield from answer(shard, held)
                     held, shard = [], row[1]
-                if row[7] is not None:
-                    yield packed([(row[0], None, None, None, None, row[7], row[8])])
+                if row[6] is not None:
+                    yield out([(row[0], None, row[2], row[3], None, None, row[6], row[7], row[8], row[5])])
                 else:
                     held.append(row)
         if held:
-            yield from answer(held)
+            yield from answer(shard, held)
+        trim()
+
+    def sums(rows: list[tuple]) -> pa.RecordBatch:
+        """One slice: its words again, the shards' answers, and what they make of each text."""
+        home = next(r for r in rows if r[6] is not None)
+        ids, lengths, trained = home[6], np.array(home[7]), home[8]
+        grams = Grams(np.frombuffer(home[2], U64)[np.frombuffer(home[3], f"<u{home[9]}")], lengths, order, shards)
+        c = np.zeros(grams.size)
+        for _, s, codes, singles, least, step, *_, n in (r for r in rows if r[6] is None):
+            x = grams.order[grams.edges[s] : grams.edges[s + 1]]
+            code = np.frombuffer(codes, "<u2")
+            c[x[n:]] = np.where(code > 0, np.maximum(mass * 10 ** (least + (code - 1.0) * step) - 0.5, 0.0), 0.0)
+            if n:
+                c[x[:n]] = np.frombuffer(singles, f"<u{len(singles) // n}")
+        one = c[grams.at[0]]
+        p = (one + 0.5) / mass
+        base = np.log10(one + 0.5)
+        for level in range(1, order):
+            before = np.roll(c[grams.at[level - 1]], 1)
+            before[grams.first] = ends  # a text begins after its start, of which there are as many as ends
+            p = (c[grams.at[level]] + mu * p) / (before + mu)
+        total_of = lambda x: np.add.reduceat(x, grams.first)
+        return pa.record_batch([
+            pa.array(ids, pa.int64()), pa.array([k is not None and not t for k, t in zip(ids, trained, strict=True)], pa.bool_()), pa.array(lengths), pa.array(total_of((one > 0).astype(np.int64))),
+            pa.array(np.full(len(ids), total, np.int64)), pa.array(total_of(base) - lengths * math.log10(mass)), pa.array(total_of(np.log10(p))),
+        ], names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def out(rows: list[tuple]) -> pa.RecordBatch:
-            ids, tokens = next((r[5], r[6]) for r in rows if r[5] is not None)
-            sums = np.zeros((3, len(ids)))
-            for r in rows:
-                if r[1] is not None:
-                    d = np.frombuffer(r[1], "<u2")
-                    for k, kind in ((0, np.float64), (1, np.float64), (2, "<u4")):
-                        sums[k, d] += np.frombuffer(r[2 + k], kind)
-            n = np.array(tokens)
-            return pa.record_batch([
-                pa.array(ids, pa.int64()), pa.array([k is not None and not learned(k, fold, folds) for k in ids], pa.bool_()), pa.array(n), pa.array(sums[2].astype(np.int64)),
-                pa.array(np.full(len(n), total, np.int64)), pa.array(sums[1] - n * math.log10(mass)), pa.array(sums[0] - math.log10(starts + mu)),
-            ], names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
-
         held: list[tuple] = []
         for b in batches:
-            for row in zip(*(b.column(i).to_pylist() for i in range(7)), strict=True):
+            for row in zip(*(b.column(i).to_pylist() for i in range(10)), strict=True):
                 if held and row[0] != held[0][0]:
-                    yield out(held)
+                    yield sums(held)
                     held = []
                 held.append(row)
         if held:
-            yield out(held)
+            yield sums(held)
+        trim()
 
-    sent = id_text(docs).mapInArrow(spread, "batch long, shard int, trained binary, w binary, v binary, d binary, n binary, ids array<long>, tokens array<long>")
-    served = sent.repartition(shards, "shard").sortWithinPartitions("shard", "batch").mapInArrow(serve, "batch long, d binary, score binary, base binary, known binary, ids array<long>, tokens array<long>")
+    sent = id_text(docs).mapInArrow(spread, "batch long, shard int, w binary, v binary, m binary, singles int, ids array<long>, tokens array<long>, trained array<boolean>")
+    served = sent.repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(serve, "batch long, shard int, codes binary, counts binary, least double, step double, ids array<long>, tokens array<long>, trained array<boolean>, width int")
     return served.repartition("batch").sortWithinPartitions("batch").mapInArrow(gather, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

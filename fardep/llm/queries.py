@@ -75,7 +75,7 @@ def op9_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_lm_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import lm_trie
 
-    return lm_trie.scored(documents(spark, sf_dir), fold=1)
+    return lm_trie.scored(documents(spark, sf_dir), fold=1, order=3)
 
 
 QUERIES = {f.__name__: f for f in (op1_topk, op2_substring, op3_quality, op4_packing, op5_token_count, op6_sp_sampling, op7_imatch, op8_simhash, op9_chat, op10_lm_trie)}

@@ -638,24 +638,46 @@ def test_monotone_sequences():
         assert (m.get(np.arange(n)) == x).all() and (m.successor(probe) == np.searchsorted(x, probe)).all()
 
 
-def test_language_model_equals_brute_force(spark, odd, none):
-    docs = odd.unionByName(table(spark, [(40 + i, " ".join(words(60))) for i in range(60)]))
+@pytest.mark.parametrize("order", [1, 2, 3, 4])
+def test_language_model_equals_brute_force(spark, odd, none, order):
+    base = words(60)
+    docs = odd.unionByName(table(spark, [(40 + i, " ".join(words(40) + base[i % 30 : i % 30 + 20])) for i in range(60)])).repartition(5)
     rows = [(r.doc_id, [*(r.text or "").encode().lower().split(), None]) for r in docs.collect()]
-    uni, bi = collections.Counter(), collections.Counter()
+    # counts of n-grams; a text begins after one start, which stands for all that would be before it
+    grams = lambda w, i, n: tuple(["<s>", *w][max(0, i + 2 - n) : i + 2])
+    count, total, starts = collections.Counter(), 0, 0
     for d, w in rows:
         if d is not None and zlib.crc32(str(d).encode()) % 5 != 1:
-            uni.update(w)
-            bi.update(zip([0, *w[:-1]], w))
-    total, mass = sum(uni.values()), sum(uni.values()) + 0.5 * (len(uni) + 1)
-    uni[0] = uni[None]
+            total, starts = total + len(w), starts + 1
+            count.update({(x,): w.count(x) for x in set(w)})
+            for n in range(2, order + 1):
+                count.update((n, grams(w, i, n)) for i in range(len(w)))
+    kinds = sum(len(k) == 1 for k in count)
+    mass, mu = total + 0.5 * (kinds + 1), 100.0
+
+    def p(w, i):
+        got = (count[w[i],] + 0.5) / mass
+        for n in range(2, order + 1):
+            h = grams(w, i, n)
+            before = starts if i == 0 else count[w[i - 1],] if n == 2 else count[n - 1, grams(w, i - 1, n - 1)]
+            got = (count[n, h] + mu * got) / (before + mu)
+        return got
+
     got = collections.defaultdict(list)
-    for r in lm_trie.scored(docs, mu=100.0, shard_tokens=3000).collect():
+    for r in lm_trie.scored(docs, mu=mu, order=order, shard_tokens=3000).collect():
         got[r.doc_id].append(r)
     assert sum(map(len, got.values())) == len(rows)
     for d, w in rows:
-        base = sum(math.log10((uni[x] + 0.5) / mass) for x in w)
-        score = sum(math.log10((bi[v, x] + 100 * (uni[x] + 0.5) / mass) / (uni[v] + 100)) for v, x in zip([0, *w[:-1]], w))
+        base_score = sum(math.log10((count[x,] + 0.5) / mass) for x in w)
+        score = sum(math.log10(p(w, i)) for i in range(len(w)))
         assert any(
-            r.n_tokens == len(w) and r.n_known == sum(uni[x] > 0 for x in w) and r.train_tokens == total and r.base_score == pytest.approx(base) and r.score == pytest.approx(score, abs=1e-4 * len(w)) for r in got[d]
+            r.n_tokens == len(w) and r.n_known == sum(count[x,] > 0 for x in w) and r.train_tokens == total and r.base_score == pytest.approx(base_score) and r.score == pytest.approx(score, abs=5e-4 * len(w)) for r in got[d]
         )
-    assert lm_trie.scored(none).count() == 0
+    assert lm_trie.scored(none, order=order).count() == 0
+
+
+def test_no_gram_has_more_than_an_entry_a_slice():
+    words_ = np.array([5, 6, 5, 6, 5, 6, lm_trie.END], np.uint64)
+    grams = lm_trie.Grams(np.concatenate([words_] * 50), np.full(50, 7), 3, 4)
+    assert grams.size == 3 + 4 + 5 and len(grams.at) == 3 and grams.kinds == 3
+    assert sorted(grams.order.tolist()) == list(range(grams.size)) and grams.edges[-1] == grams.size
