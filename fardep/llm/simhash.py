@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import GOLDEN, U64, components, cut, id_text, mix, slices, whole_groups, words_of
+from .common import GOLDEN, U64, components, cut, id_text, mix, slices, whole_groups, word_hashes, words_of
 
 ONES = U64(0xFFFFFFFFFFFFFFFF)
 
@@ -56,20 +56,55 @@ def majority(h: np.ndarray, planes: int = 1) -> np.ndarray:
     return np.packbits((out * 2 > len(h)).astype(np.uint8), axis=1, bitorder="little").view(U64).reshape(planes)
 
 
-def fingerprints(docs: DataFrame, k: int = 4, planes: int = 1, distinct: bool = False) -> DataFrame:
-    """(doc_id, f0..f{planes-1} long): the SimHash of each whole text over k-word shingles (repeats counted unless
-    distinct). A map: no shuffle."""
+def fingerprints(docs: DataFrame, k: int = 4) -> DataFrame:
+    """(doc_id, f0 long): the SimHash of each whole text over k-word shingles, repeats counted. A map: no shuffle."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for keys, texts in slices(batches):
+            got = np.array([majority(shingle_hashes(words_of(t), k))[0] for t in texts], U64)
+            yield pa.record_batch([pa.array(keys, pa.int64()), pa.array(got.view(np.int64))], names=["doc_id", "f0"])
+
+    return id_text(docs).mapInArrow(run, "doc_id long, f0 long")
+
+
+def shingle_sets(texts: list[bytes], k: int) -> tuple[np.ndarray, np.ndarray]:
+    """(the distinct shingle hashes of all texts, sorted within each, how many of each text): runs of k words, or all words
+    of a text that has fewer."""
+    words, sizes = word_hashes(texts)
+    first = np.cumsum(sizes) - sizes
+    runs = np.where(sizes >= k, sizes - k + 1, sizes > 0).astype(np.int64)
+    text = np.repeat(np.arange(len(texts)), runs)
+    at = np.repeat(first, runs) + np.arange(len(text)) - np.repeat(np.cumsum(runs) - runs, runs)
+    words = np.append(words, np.zeros(k, U64))
+    short = sizes[text] < k
+    h = np.zeros(len(text), U64)
+    for j in range(k):
+        w = words[at + j]
+        h = h * GOLDEN + (np.where(short & (j >= sizes[text]), U64(0), w) if short.any() else w)
+    h = mix(h)
+    order = np.lexsort((h, text))
+    h, text = h[order], text[order]
+    new = np.append(True, (h[1:] != h[:-1]) | (text[1:] != text[:-1]))[: len(h)]
+    return h[new], np.bincount(text[new], minlength=len(texts))
+
+
+def set_fingerprints(docs: DataFrame, k: int, planes: int, most: int) -> DataFrame:
+    """(doc_id, f0..f{planes-1} long, s): SimHashes of the sets of k-word shingles, and of sets of at most `most` shingles
+    the sorted 32-bit hashes. A map."""
     names = [f"f{p}" for p in range(planes)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for keys, texts in slices(batches):
-            got = np.empty((len(keys), planes), U64)
-            for i, t in enumerate(texts):
-                h = shingle_hashes(words_of(t), k)
-                got[i] = majority(np.unique(h) if distinct else h, planes)
-            yield pa.record_batch([pa.array(keys, pa.int64()), *(pa.array(np.ascontiguousarray(got[:, p]).view(np.int64)) for p in range(planes))], names=["doc_id", *names])
+            h, n = shingle_sets(texts, k)
+            edges = np.concatenate([[0], np.cumsum(n)])
+            got = np.zeros((len(keys), planes), U64)
+            for i in range(len(keys)):
+                got[i] = majority(h[edges[i] : edges[i + 1]], planes)
+            small = h.astype(np.uint32)
+            sets = [np.unique(small[a:z]).tobytes() if z - a <= most else None for a, z in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True)]
+            yield pa.record_batch([pa.array(keys, pa.int64()), *(pa.array(np.ascontiguousarray(got[:, p]).view(np.int64)) for p in range(planes)), pa.array(sets, pa.binary())], names=["doc_id", *names, "s"])
 
-    return id_text(docs).mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names))
+    return id_text(docs).mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names) + ", s binary")
 
 
 # ---- keys
@@ -315,32 +350,41 @@ def alike(sets: list[np.ndarray], similarity: float, apart: int | None = None, c
         yield i[i < j], j[i < j]
 
 
-def short_crowds(docs: DataFrame, reps: DataFrame, k: int, similarity: float, most: int = 64) -> DataFrame:
-    """(crowd, rep): of the sets of at most `most` shingles, those that share one of their rarest. Two sets of size n or
-    more that are similar enough have at least similarity x n in common, so they meet in the first n - that + 1 shingles
-    of each in any one order of all shingles: no pair is lost. The rarest come first, counted over the short sets."""
+def short_crowds(reps: DataFrame, similarity: float, frequent: int = 50_000) -> DataFrame:
+    """reps (rep, s) -> (crowd, rep): of the sets s of 32-bit shingle hashes, those that share one of their first. Two sets
+    of size n or more that are similar enough have at least similarity x n in common, so they meet in the first n - that +
+    1 shingles of each in any one order of all shingles: no pair is lost. The order is by hash, with shingles that task
+    after task holds often put last; that only keeps crowds small, so a bounded list of them, counted in part, will do."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for keys, texts in slices(batches):
-            rep, shingle = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
-            for d, t in zip(keys, texts, strict=True):
-                words = words_of(t)
-                got = np.unique(shingle_hashes(words, k).astype(np.uint32))
-                if len(got) <= most:
-                    rep.append(np.full(len(got), d, np.int64))
-                    shingle.append(got.astype(np.int64))
-            yield pa.record_batch([pa.array(np.concatenate(rep)), pa.array(np.concatenate(shingle))], names=["rep", "shingle"])
-
-    made = id_text(docs.where("doc_id is not null")).mapInArrow(run, "rep long, shingle long").join(reps.select("rep"), "rep", "left_semi")
-    made = cut(made.distinct())
-    ranked = made.join(made.groupBy("shingle").agg(F.count("*").alias("n")), "shingle")
-    sets = ranked.groupBy("rep").agg(F.sort_array(F.collect_list(F.struct("n", "shingle"))).alias("s"))
-    first = F.slice("s", 1, F.size("s") - F.ceil(F.size("s") * similarity - 1e-3).cast("int") + 1)
-    return sets.select("rep", F.explode(first).alias("x")).where("x.n > 1").select(F.xxhash64(F.lit("short"), "x.shingle").alias("crowd"), "rep")
-
-
-def verified(members: DataFrame, similarity: float, most: int = 4096) -> DataFrame:
-    """members (crowd, rep, s: sorted 32-bit shingle hashes as bytes) -> (a, b): links as connected as the pairs in a crowd
+    def often(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if b.num_rows:
+                h, c = np.unique(np.frombuffer(b"".join(b.column(0).to_pylist()), np.uint32), return_counts=True)
+                yield pa.record_batch([pa.array(h[c > 3].astype(np.int64)), pa.array(c[c > 3].astype(np.int64))], names=["h", "c"])
+
+    known = reps.where("s is not null").select("rep", "s")
+    ranked = known.select("s").mapInArrow(often, "h long, c long").groupBy("h").agg(F.sum("c").alias("c")).orderBy(F.col("c").desc(), "h").limit(frequent)
+    last = reps.sparkSession.sparkContext.broadcast(np.sort(ranked.select("h").toArrow().column(0).to_numpy()).astype(np.uint32))  # at most `frequent` numbers
+
+    def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        late = last.value
+        for b in batches:
+            rep, crowd = [np.empty(0, np.int64)], [np.empty(0, U64)]
+            for d, s in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                s = np.frombuffer(s, np.uint32)
+                if len(s):
+                    place = np.minimum(np.searchsorted(late, s), max(len(late) - 1, 0))
+                    s = s[np.lexsort((s, late[place] == s if len(late) else np.zeros(len(s), bool)))]
+                    s = s[: len(s) - math.ceil(len(s) * similarity - 1e-3) + 1]
+                    rep.append(np.full(len(s), d, np.int64))
+                    crowd.append(mix(s.astype(U64) + GOLDEN))
+            yield pa.record_batch([pa.array(np.concatenate(crowd).view(np.int64)), pa.array(np.concatenate(rep))], names=["crowd", "rep"])
+
+    return known.mapInArrow(first, "crowd long, rep long")
+
+
+def verified(members: DataFrame, sets: DataFrame, similarity: float, most: int = 4096) -> DataFrame:
+    """members (crowd, rep), sets (rep, s: sorted 32-bit shingle hashes as bytes) -> (a, b): links as connected as the pairs in a crowd
     whose sets are similar enough, counted exactly. A crowd of more than `most` goes in blocks, each pair of blocks to a
     task of its own."""
 
@@ -359,10 +403,10 @@ def verified(members: DataFrame, similarity: float, most: int = 4096) -> DataFra
             yield pa.record_batch([pa.array(rep[i]), pa.array(rep[j])], names=["a", "b"])
 
     sizes = members.groupBy("crowd").agg(F.count("*").alias("n")).where("n > 1").select("crowd", F.ceil(F.col("n") / most).cast("int").alias("blocks"))
-    rows = members.select("crowd", "rep", "s").join(sizes, "crowd").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    rows = rows.select("crowd", "rep", "s", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("with"))
+    rows = members.select("crowd", "rep").join(sizes, "crowd").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    rows = rows.select("crowd", "rep", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("with"))
     pair = F.xxhash64("crowd", F.least("block", "with"), F.greatest("block", "with")).alias("pair")
-    rows = rows.select(pair, (F.col("block") > F.col("with")).cast("int").alias("other"), "rep", "s")
+    rows = rows.select(pair, (F.col("block") > F.col("with")).cast("int").alias("other"), "rep").join(sets, "rep").select("pair", "other", "rep", "s")
     return rows.repartition("pair").sortWithinPartitions("pair", "other", "rep").mapInArrow(run, "a long, b long").distinct()
 
 
@@ -381,33 +425,38 @@ def agreement(similarity: float) -> float:
     return 1 - math.acos(2 * similarity / (1 + similarity)) / math.pi
 
 
-def near_duplicates(docs: DataFrame, k: int = 5, similarity: float = 0.8, planes: int = 4, recall: float = 0.999) -> DataFrame:
+def near_duplicates(docs: DataFrame, k: int = 5, similarity: float = 0.8, planes: int = 4, recall: float = 0.999, short: int = 64) -> DataFrame:
     """(doc_id, component): groups of texts whose sets of k-word shingles have Jaccard similarity of at least
     `similarity`. Wide fingerprints find crowds: texts that share a key and hang together within four standard deviations
-    of the expected distance. Short texts, whose fingerprints scatter most, also meet by their rarest shingles, which
-    loses no pair. In each crowd all pairs are then counted exactly, on the shingle sets (32-bit hashes) of
+    of the expected distance. Sets of at most `short` shingles, whose fingerprints scatter most, also meet by some of their
+    shingles, which loses no pair. In each crowd all pairs are then counted exactly, on the shingle sets (32-bit hashes) of
     whole texts, and links as connected as the similar ones are emitted. Texts of one fingerprint are one class. Rows that
     repeat a doc_id are one document; a null doc_id is left out."""
     bits = 64 * planes
     agree = agreement(similarity)
     radius = math.floor(bits * (1 - agree) + 4 * math.sqrt(bits * agree * (1 - agree)))
     names = [f"f{p}" for p in range(planes)]
-    fps = cut(fingerprints(docs.where("doc_id is not null"), k, planes, distinct=True))
-    reps = cut(fps.groupBy(*names).agg(F.min("doc_id").alias("rep")))
+    fps = cut(set_fingerprints(docs.where("doc_id is not null"), k, planes, short))
+    reps = cut(fps.groupBy(*names).agg(F.min(F.struct("doc_id", "s")).alias("x")).select(*names, F.col("x.doc_id").alias("rep"), F.col("x.s").alias("s")))
     near = crowds(reps, sampled_keys(bits, agree, reps.count(), recall), radius, planes)
-    members = cut(near.unionByName(short_crowds(docs, reps, k, similarity)))
+    meet = cut(short_crowds(reps, similarity))
+    members = cut(near.unionByName(meet.join(meet.groupBy("crowd").agg(F.count("*").alias("n")).where("n > 1").select("crowd"), "crowd", "left_semi")))
     asked = members.select(F.col("rep").alias("doc_id")).distinct()
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for keys, texts in slices(batches):
-            got = [np.unique(shingle_hashes(words_of(t), k).astype(np.uint32)).tobytes() for t in texts]
+            h, n = shingle_sets(texts, k)
+            small, edges = h.astype(np.uint32), np.concatenate([[0], np.cumsum(n)]).tolist()
+            got = [np.unique(small[a:z]).tobytes() for a, z in zip(edges, edges[1:], strict=False)]
             yield pa.record_batch([pa.array(keys, pa.int64()), pa.array(got, pa.binary())], names=["rep", "s"])
 
-    have = cut(id_text(docs).join(asked, "doc_id", "left_semi").mapInArrow(sets, "rep long, s binary").groupBy("rep").agg(F.first("s").alias("s")))
-    checked = verified(members.join(have, "rep"), similarity)
+    long = reps.where("s is null").select(F.col("rep").alias("doc_id")).join(asked, "doc_id", "left_semi")
+    have = id_text(docs).join(long, "doc_id", "left_semi").mapInArrow(sets, "rep long, s binary").groupBy("rep").agg(F.first("s").alias("s"))
+    have = cut(have.unionByName(reps.where("s is not null").select("rep", "s").join(asked.withColumnRenamed("doc_id", "rep"), "rep", "left_semi")))
+    checked = verified(members, have, similarity)
     found = components(checked)
     to = reps.join(found, reps.rep == found.node, "left").select(*names, F.coalesce("component", "rep").alias("component"))
-    return fps.join(to, names).select("doc_id", "component")
+    return fps.select("doc_id", *names).join(to, names).select("doc_id", "component")
 
 
 def keep_one(docs: DataFrame, **how) -> DataFrame:

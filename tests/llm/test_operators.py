@@ -564,7 +564,7 @@ def test_crowds_are_counted_in_blocks_as_by_brute_force(spark):
     rows = [(c, 100 * c + i, x.tobytes()) for c in (1, 2) for i, x in enumerate(sets)] + [(3, 7, core.tobytes())]
     members = spark.createDataFrame(rows, "crowd long, rep long, s binary")
     for most in (4096, 20):
-        found = {r.node: r.component for r in components(simhash.verified(members, 0.8, most)).collect()}
+        found = {r.node: r.component for r in components(simhash.verified(members.drop("s"), members.drop("crowd"), 0.8, most)).collect()}
         assert found == {100 * c + i: 100 * c + union.root(i) for c in (1, 2) for i in range(91) if any(i in p for p in want)}
 
 
