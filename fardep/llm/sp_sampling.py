@@ -2,18 +2,22 @@
 
 A text's lattice has the vocabulary's pieces as edges (a character that no piece spells is one edge of its bytes); a
 segmentation's weight is the product of its pieces' weights, 1 / (1 + rank) ** alpha by the vocabulary's order. Backward
-sums make every step's choice exact.
+sums make every step's choice exact. No piece goes across certain signs, so a text falls into units with lattices of their
+own.
 
 Sampling is a best-first (A*) search over perturbed weights. A set of segmentations that share a prefix has a perturbed
 value, a Gumbel variate located at the log of its probability, which is the maximum over its members and so an exact bound.
 The set with the largest value is opened: one member is drawn by walking the lattice, and it takes that value; the rest of
-the set falls apart by where they leave the drawn path, and each part gets a value below it. So the k members that come
-first are the k largest of all perturbed segmentations, without listing any others. The next value, kappa, gives each its
-inclusion score 1 - exp(-exp(log p - kappa)), which is 1 when all segmentations are listed.
-
-Draws come from a counter-based generator keyed by the row's key and the seed: a row gives the same samples in any
-partition and on any retry. Work and memory follow one text's length. Nulls: a null text is empty (one segmentation without
-pieces); a null key draws as key 0. Repeated rows give equal samples. Other columns are ignored.
+the set falls apart by the unit where they leave the drawn path, and each part gets a value below it. So the k members that
+come first are the k largest of all perturbed segmentations, without listing any others. The next value, kappa, gives each
+its inclusion score 1 - exp(-exp(log p - kappa)), which is 1 when all segmentations are listed (a set whose chance is below
+1e-13 of its prefix's counts as empty). The searches of all texts
+of a slice go side by side: the n-th set of every text is opened at once, and all their units are walked together.
+
+Draws come from a counter-based generator keyed by the row's key, the unit, the step and the number of the sample: a row
+gives the same samples in any partition and on any retry, and the first samples are the same whatever k is. Work and
+memory follow one slice's length and k. Nulls: a null text is empty (one segmentation without pieces); a null key draws as
+key 0. Repeated rows give equal samples. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,14 +27,13 @@ import heapq
 import math
 import re
 import zlib
-from bisect import bisect_right
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import GOLDEN, U64, TwoAges, id_text, mix, slices
+from .common import GOLDEN, U64, id_text, mix, slices
 
 SPACE = "▁"
 
@@ -43,15 +46,6 @@ def log_inclusion(log_p: float, kappa: float) -> float:
     return x if x < -30 else math.log1p(-math.exp(-math.exp(min(x, 700.0)))) if x > 0 else math.log(-math.expm1(-math.exp(x)))
 
 
-class Lattice:
-    """Choices at each place of one unit: cumulative probabilities, then (next place, ids, log probability)."""
-
-    __slots__ = ("options", "sums", "uses")
-
-    def __init__(self, sums: list, options: list):
-        self.sums, self.options, self.uses = sums, options, 0
-
-
 class Pieces:
     def __init__(self, path: str, alpha: float):
         import sentencepiece
@@ -72,120 +66,27 @@ class Pieces:
                 rank = -self.library.get_score(i)
                 self.weight[piece] = (i, -alpha * math.log(1 + rank) if rank < n else worst)
         self.longest, self.worst = max(map(len, self.weight)), worst
-        # no piece goes on into the space mark, so a text falls into units that can be handled apart
-        apart = not any(SPACE in p.lstrip(SPACE) for p in self.weight)
-        self.unit = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+") if apart else re.compile(".+", re.DOTALL)
-        self.known = TwoAges(self.lattice, 200_000)
-
-    def lattice(self, unit: str) -> Lattice:
-        n, get = len(unit), self.weight.get
-        back, sums, options = [0.0] * (n + 1), [None] * n, [None] * n
-        for i in range(n - 1, -1, -1):
-            here = []
-            for j in range(i + 1, min(n, i + self.longest) + 1):
-                got = get(unit[i:j])
-                if got:
-                    here.append((j, (got[0],), got[1] + back[j]))
-            if not here or here[0][0] != i + 1:
-                ids = tuple(self.byte[b] for b in unit[i].encode())
-                here.append((i + 1, ids, self.worst * len(ids) + back[i + 1]))
-            top = max(x[2] for x in here)
-            total = sum(math.exp(x[2] - top) for x in here)
-            back[i] = top + math.log(total)
-            run, s = 0.0, []
-            for x in here:
-                run += math.exp(x[2] - back[i])
-                s.append(run)
-            s[-1] = 2.0  # a draw always falls below the last
-            sums[i], options[i] = s, [(j, ids, min(0.0, w - back[i])) for j, ids, w in here]
-        return Lattice(sums, options)
-
     def decode(self, ids: list[int]) -> str:
         """The text of ids, as the library spells it: bytes join into characters, the first space mark falls away."""
         out = b"".join(t if isinstance(t, bytes) else t.encode() for t in map(self.text.__getitem__, ids)).decode(errors="replace")
         out = out.replace(SPACE, " ")
         return out[1:] if out.startswith(" ") else out
 
-    def sample(self, text: str, key: int, k: int) -> list[tuple[list[int], float, float, float]]:
-        """Up to k distinct (ids, log probability, perturbed value, log inclusion score), largest perturbed value first."""
-        units = [self.known[u] if len(u) <= 64 else self.lattice(u) for u in self.unit.findall(SPACE + text.replace(" ", SPACE))] if text else []
-        size = sum(len(u.sums) for u in units)
-        counter = 0
-
-        def uniforms(n: int) -> np.ndarray:
-            nonlocal counter
-            x = mix(np.arange(counter, counter + n, dtype=U64) * GOLDEN + U64(key))
-            counter += n
-            return ((x >> U64(11)).astype(np.float64) + 0.5) * 2.0**-53
-
-        def below(log_mass: np.ndarray, bound: float) -> np.ndarray:
-            """Gumbel variates at log_mass, cut off above bound."""
-            return log_mass - np.log(np.exp(log_mass - bound) - np.log(uniforms(len(log_mass))))
-
-        def walk(path: list, unit: int, place: int) -> None:
-            """Draw the rest of a segmentation: path gets (unit, place, choice)."""
-            draws = uniforms(size + 1).tolist()
-            at = 0
-            for u in range(unit, len(units)):
-                sums, options = units[u].sums, units[u].options
-                n = len(sums)
-                while place < n:
-                    s = sums[place]
-                    c = bisect_right(s, draws[at]) if len(s) > 1 else 0
-                    at += 1
-                    path.append((u, place, c))
-                    place = options[place][c][0]
-                place = 0
-
-        # a set in the queue: (-value, tie, path before the branching, index of the branching step, excluded choices)
-        root = float(-np.log(-np.log(uniforms(1)))[0])
-        queue: list[tuple] = [(-root, 0, [], -1, frozenset())]
-        out, ties = [], 0
-        while queue and len(out) < k:
-            value, _, base, step, excluded = heapq.heappop(queue)
-            value = -value
-            path = list(base[:step]) if step >= 0 else []
-            if step >= 0:
-                u, place, _ = base[step]
-                options = units[u].options[place]
-                free = [c for c in range(len(options)) if c not in excluded]
-                p = np.exp([options[c][2] for c in free])
-                c = free[min(int(np.searchsorted(np.cumsum(p), uniforms(1)[0] * p.sum(), side="right")), len(free) - 1)]
-                path.append((u, place, c))
-                excluded = excluded | {c}
-                nxt = options[c][0]
-                u, nxt = (u, nxt) if nxt < len(units[u].sums) else (u + 1, 0)
-                walk(path, u, nxt)
-            else:
-                walk(path, 0, 0)
-            logs = np.array([units[u].options[p][c][2] for u, p, c in path])
-            before = np.concatenate([[0.0], np.cumsum(logs)])
-            ids = [i for u, p, c in path for i in units[u].options[p][c][1]]
-            out.append((ids, float(before[-1]), value))
-            # what is left of the set: other choices at the branching step, then leaving the new path at a later step
-            begin = max(step, 0)
-            mass = before[begin:-1] + np.log1p(-np.minimum(np.exp(logs[begin:]), 1.0), where=logs[begin:] < 0, out=np.full(len(logs) - begin, -np.inf))
-            if step >= 0:
-                u, place, _ = path[step]
-                rest = sum(math.exp(o[2]) for c, o in enumerate(units[u].options[place]) if c not in excluded)
-                mass[0] = before[step] + math.log(rest) if rest > 0 else -np.inf
-            alive = np.flatnonzero(mass > -np.inf)
-            if len(alive):
-                values = below(mass[alive], value)
-                most = min(len(alive), k + 1 - len(out))  # more can never be opened
-                for x in np.argpartition(-values, most - 1)[:most].tolist():
-                    at = begin + int(alive[x])
-                    ties += 1
-                    gone = excluded if step >= 0 and at == step else frozenset((path[at][2],))
-                    heapq.heappush(queue, (-float(values[x]), ties, path, at, gone))
-        kappa = -queue[0][0] if queue else -math.inf
-        return [(ids, lp, g, log_inclusion(lp, kappa)) for ids, lp, g in out]
 
+class Path:
+    """A drawn segmentation: places and lengths of its pieces, where each unit's pieces begin, and the log probability of
+    what is before each unit."""
+
+    __slots__ = ("before", "bounds", "p", "size")
+
+    def __init__(self, p: np.ndarray, size: np.ndarray, bounds: np.ndarray, before: np.ndarray):
+        self.p, self.size, self.bounds, self.before = p, size, bounds, before
 
-class Pairs:
-    """The two first samples of many texts at once, with the same law as Pieces.sample(k=2): whole units are the steps at
-    which a set falls apart, lattices of a slice's distinct units lie in arrays, and all units of all texts are walked side
-    by side. A draw depends on the row's key, the unit's number, the step and the purpose alone."""
+
+class Search:
+    """Best-first search of many texts side by side. Whole units are the steps at which a set falls apart, and lattices of a
+    slice's distinct units lie in arrays. A set is (- value, tie, path, unit, segmentations of the unit that are gone): what
+    agrees with the path before the unit and has another segmentation there."""
 
     PUNCTUATION = ".,;:!?|"
 
@@ -194,7 +95,7 @@ class Pairs:
         marks = "".join(c for c in self.PUNCTUATION if not any(re.search(f"[^{SPACE}{re.escape(self.PUNCTUATION)}]{re.escape(c)}", p) for p in made.weight))
         alone = "".join(c for c in "\n\0" if not any(c in p for p in made.weight))
         assert "\0" in alone, "a piece holds the sign that parts units here"
-        m, apart = re.escape(marks), not any(SPACE in p.lstrip(SPACE) for p in made.weight)
+        m, apart = re.escape(marks), not any(SPACE in p.lstrip(SPACE) for p in made.weight)  # a piece may go on into the space mark
         if not apart:
             self.unit = re.compile(f"[{alone}]|[^{alone}]+")
         elif marks:  # no piece goes on from another sign into these marks, so units end before them
@@ -337,19 +238,46 @@ class Pairs:
             out += [i] if i >= 0 else [self.made.byte[b] for b in chr(c).encode()]
         return np.array(out, np.int32)
 
-    def other(self, p: np.ndarray, size: np.ndarray, key: np.ndarray) -> tuple[int, int, int]:
-        """Where a segmentation of one unit is left when another is drawn in its place: (step, place, other length)."""
-        logs = self.log_p(p, size)
-        before = np.cumsum(logs) - logs
-        mass = np.exp(before) * -np.expm1(logs)
-        u = self.draw(key, 0, 3)[0], self.draw(key, 1, 3)[0]
-        t = min(int(np.searchsorted(np.cumsum(mass), u[0] * mass.sum(), side="right")), len(p) - 1)
-        q = np.exp(self.weight[:, p[t]] + self.back[p[t] + 1 : p[t] + 1 + self.reach] - self.back[p[t]])
-        q[size[t] - 1] = 0.0
-        return t, int(p[t]), min(int(np.searchsorted(np.cumsum(q), u[1] * q.sum(), side="right")), self.reach - 1) + 1
-
-    def sample(self, texts: list[str], keys: list[int]) -> Iterator[list[tuple[np.ndarray, float, float, float]]]:
-        """Pieces.sample(text, key, 2) in law, for each text."""
+    def chance(self, unit: int, sizes: tuple[int, ...]) -> float:
+        """Log probability of one segmentation of a unit."""
+        p = int(self.start[unit]) + np.concatenate([[0], np.cumsum(sizes)[:-1]]).astype(np.int64)
+        return float(self.log_p(p, np.array(sizes)).sum())
+
+    def another(self, unit: int, gone: list[tuple[int, ...]], key: np.ndarray, purpose: int) -> tuple[int, ...]:
+        """A segmentation of a unit that is none of those gone, by its chance among the rest: at each place the chance of
+        those gone that are still on the way is taken off their next piece."""
+        p, stop, t = int(self.start[unit]), int(self.stop[unit]), 0
+        live = []
+        for sizes in gone:
+            at = p + np.concatenate([[0], np.cumsum(sizes)[:-1]]).astype(np.int64)
+            live.append((sizes, np.cumsum(self.log_p(at, np.array(sizes))[::-1])[::-1]))
+        out: list[int] = []
+        while p < stop:
+            q = np.exp(self.weight[:, p] + self.back[p + 1 : p + 1 + self.reach] - self.back[p])
+            for sizes, rest in live:
+                q[sizes[t] - 1] -= math.exp(rest[t])
+            q[q < 1e-15] = 0.0
+            u = float(self.draw(key, t, purpose)[0])
+            run = np.cumsum(q)
+            size = min(int(np.searchsorted(run, u * run[-1], side="right")), self.reach - 1) + 1
+            while not q[size - 1] > 0 and size > 1:
+                size -= 1
+            out.append(size)
+            live = [x for x in live if x[0][t] == size]
+            p, t = p + size, t + 1
+        return tuple(out)
+
+    def below(self, mass: np.ndarray, key: np.ndarray, top: np.ndarray, purpose: int) -> np.ndarray:
+        """Gumbel variates at the log masses, cut off above top; none for no mass."""
+        out = np.full(len(mass), -np.inf)
+        on = mass > -np.inf
+        m, top = mass[on], top[on]
+        out[on] = m - np.log(np.exp(np.minimum(m - top, 700.0)) - np.log(self.draw(key[on], 0, purpose)))
+        return out
+
+    def sample(self, texts: list[str], keys: list[int], k: int) -> Iterator[list[tuple[np.ndarray, float, float, float]]]:
+        """For each text up to k distinct (ids, log probability, perturbed value, log inclusion score), largest perturbed
+        value first."""
         book: dict[str, int] = {}
         number: list[int] = []
         counts = []
@@ -367,78 +295,88 @@ class Pairs:
         doc = np.repeat(np.arange(len(texts)), counts)
         row_key = np.array(keys, U64)
         key = mix(row_key[doc] + (np.arange(len(unit)) - bound[doc]).astype(U64) * U64(0xA0761D6478BD642F))
-        row, p, size = self.walk(unit, key, 1)
-        at = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=len(unit)))])
-        logs = np.bincount(row, self.log_p(p, size), len(unit))
-        logs[logs > -1e-13] = 0.0
+
+        def walked(rows: np.ndarray, purpose: int) -> tuple[np.ndarray, ...]:
+            """Fresh segmentations of units: places, lengths, where each unit's pieces begin, log probabilities."""
+            row, p, size = self.walk(unit[rows], key[rows], purpose)
+            at = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=len(rows)))])
+            logs = np.bincount(row, self.log_p(p, size), len(rows))
+            logs[logs > -1e-13] = 0.0
+            return p, size, at, logs
+
+        def apart(logs: np.ndarray, before: np.ndarray) -> np.ndarray:
+            """Log masses of the sets that leave a path at each of its units."""
+            return before + np.log(-np.expm1(logs), out=np.full(len(logs), -np.inf), where=logs < 0)
+
+        queues: list[list[tuple]] = [[] for _ in texts]
+        ties = 0
+
+        def push(d: int, path: int, first: int, value: np.ndarray, most: int) -> None:
+            nonlocal ties
+            best = np.argpartition(-value, most - 1)[:most] if len(value) > most else range(len(value))
+            for x in best:
+                if value[x] > -np.inf:
+                    ties += 1
+                    heapq.heappush(queues[d], (-float(value[x]), ties, path, first + int(x), None))
+
+        p, size, at, logs = walked(np.arange(len(unit)), 1)
         run = np.cumsum(logs)
         before = run - logs - np.concatenate([[0.0], run])[bound[doc]]
         root = -np.log(-np.log(self.draw(row_key, 0, 9)))
-        mass = before + np.log(-np.expm1(logs), out=np.full(len(logs), -np.inf), where=logs < 0)
-
-        def below(mass: np.ndarray, key: np.ndarray, top: np.ndarray, purpose: int) -> np.ndarray:
-            out = np.full(len(mass), -np.inf)
-            on = mass > -np.inf
-            m, top = mass[on], top[on]
-            out[on] = m - np.log(np.exp(np.minimum(m - top, 700.0)) - np.log(self.draw(key[on], 0, purpose)))
-            return out
-
-        value = below(mass, key, root[doc], 4)
-        best, second = np.full(len(texts), -1), np.full(len(texts), -np.inf)
-        for d in range(len(texts)):
-            v = value[bound[d] : bound[d + 1]]
-            if len(v) and (x := int(v.argmax())) >= 0 and v[x] > -np.inf:
-                best[d] = bound[d] + x
-                second[d] = max(v[:x].max(initial=-np.inf), v[x + 1 :].max(initial=-np.inf))
-        # the branch of each text: another segmentation of the unit where it leaves, then fresh units
-        chosen = np.flatnonzero(best >= 0)
-        branch = {}
-        starts, ukeys, units = [], [], []
-        for d in chosen.tolist():
-            o = best[d]
-            t, place, other = self.other(p[at[o] : at[o + 1]], size[at[o] : at[o + 1]], key[o : o + 1])
-            branch[d] = (o, t, place, other)
-            starts.append(place + other), ukeys.append(key[o]), units.append(unit[o])
-        tail = self.walk(np.array(units, np.int64), np.array(ukeys, U64), 5, np.array(starts, np.int64)) if units else None
-        tail_at = np.concatenate([[0], np.cumsum(np.bincount(tail[0], minlength=len(units)))]) if units else None
-        fresh = np.zeros(len(unit), bool)
-        for d in chosen.tolist():
-            fresh[best[d] + 1 : bound[d + 1]] = True
-        later = np.flatnonzero(fresh)
-        row2, p2, size2 = self.walk(unit[later], key[later], 6)
-        at2 = np.concatenate([[0], np.cumsum(np.bincount(row2, minlength=len(later)))])
-        logs2 = np.bincount(row2, self.log_p(p2, size2), len(later))
-        logs2[logs2 > -1e-13] = 0.0
-        first_later = np.searchsorted(later, bound)
-        n_chosen = 0
+        value = self.below(apart(logs, before), key, root[doc], 4)
+        paths: list[list[Path]] = []
+        found: list[list[tuple[float, float]]] = []  # log probability, perturbed value
         for d in range(len(texts)):
             a, z = bound[d], bound[d + 1]
-            ids = self.spell(p[at[a] : at[z]], size[at[a] : at[z]])
             total = float(logs[a:z].sum())
-            if best[d] < 0:
-                yield [(ids, total, float(root[d]), 0.0)]
-                continue
-            o, t, place, other = branch[d]
-            x, y = tail_at[n_chosen], tail_at[n_chosen + 1]
-            n_chosen += 1
-            mid_p = np.concatenate([p[at[o] : at[o] + t], [place], tail[1][x:y]])
-            mid_size = np.concatenate([size[at[o] : at[o] + t], [other], tail[2][x:y]])
-            mid = float(self.log_p(mid_p, mid_size).sum())
-            fa, fz = first_later[d], first_later[d + 1]
-            part = logs2[fa:fz]
-            ids2 = self.spell(np.concatenate([p[at[a] : at[o]], mid_p, p2[at2[fa] : at2[fz]]]), np.concatenate([size[at[a] : at[o]], mid_size, size2[at2[fa] : at2[fz]]]))
-            total2 = float(before[o]) + mid + float(part.sum())
-            g2 = float(value[o])
-            # the sets that are left: other branches of the first path, third choices here, branches of the second path
-            rest = -math.expm1(float(logs[o])) - math.exp(mid)
-            masses = np.append(
-                float(before[o]) + mid + np.cumsum(part) - part + np.log(-np.expm1(part), out=np.full(len(part), -np.inf), where=part < 0),
-                float(before[o]) + math.log(rest) if rest > 1e-13 else -np.inf,
-            )
-            mine = np.append(key[later[fa:fz]], key[o : o + 1])
-            kappa = max(float(second[d]), float(below(masses, mine, np.full(len(masses), g2), 7).max(initial=-np.inf)))
-            q = [log_inclusion(lp, kappa) for lp in (total, total2)]
-            yield [(ids, total, float(root[d]), q[0]), (ids2, total2, g2, q[1])]
+            paths.append([Path(p[at[a] : at[z]], size[at[a] : at[z]], at[a : z + 1] - at[a], np.append(before[a:z], total))])
+            found.append([(total, float(root[d]) if z > a else 0.0)])
+            push(d, 0, 0, value[a:z], k)
+        for r in range(2, k + 1):
+            jobs = []
+            for d, queue in enumerate(queues):
+                if queue:
+                    g, _, path, o, gone = heapq.heappop(queue)
+                    old = paths[d][path]
+                    have = tuple(old.size[old.bounds[o] : old.bounds[o + 1]].tolist())
+                    gone = [have] if gone is None else gone
+                    u = int(unit[bound[d] + o])
+                    new = self.another(u, gone, key[bound[d] + o : bound[d] + o + 1], 16 * r + 5)
+                    jobs.append((d, -g, old, o, [*gone, new], u, self.chance(u, new)))
+            if not jobs:
+                break
+            begin = np.array([bound[d] + o + 1 for d, _, _, o, *_ in jobs])
+            many = np.array([bound[d + 1] for d, *_ in jobs]) - begin
+            rows = np.repeat(begin - (np.cumsum(many) - many), many) + np.arange(int(many.sum()))
+            p, size, at, logs = walked(rows, 16 * r + 6)
+            edge = np.concatenate([[0], np.cumsum(many)])
+            run = np.concatenate([[0.0], np.cumsum(logs)])
+            base = np.array([old.before[o] + chance for _, _, old, o, _, _, chance in jobs])
+            before = run[:-1] + np.repeat(base - run[edge[:-1]], many)
+            top = np.array([g for _, g, *_ in jobs])
+            value = self.below(apart(logs, before), key[rows], np.repeat(top, many), 16 * r + 7)
+            left = np.array([1 - sum(math.exp(self.chance(u, x)) for x in gone) for _, _, _, _, gone, u, _ in jobs])
+            mass = np.array([old.before[o] for _, _, old, o, *_ in jobs]) + np.log(left, out=np.full(len(jobs), -np.inf), where=left > 1e-13)
+            again = self.below(mass, key[begin - 1], top, 16 * r + 8)
+            for x, (d, g, old, o, gone, u, _) in enumerate(jobs):
+                a, z = edge[x], edge[x + 1]
+                new = np.array(gone[-1])
+                n = int(old.bounds[o])
+                place = self.start[u] + np.concatenate([[0], np.cumsum(new)[:-1]])
+                total = float(base[x] + run[z] - run[a])
+                paths[d].append(Path(
+                    np.concatenate([old.p[:n], place, p[at[a] : at[z]]]), np.concatenate([old.size[:n], new, size[at[a] : at[z]]]),
+                    np.concatenate([old.bounds[: o + 1], n + len(new) + at[a : z + 1] - at[a]]), np.concatenate([old.before[: o + 1], before[a:z], [total]]),
+                ))
+                found[d].append((total, g))
+                if again[x] > -np.inf:
+                    ties += 1
+                    # the same unit of the new path, whose prefix is the old one's
+                    heapq.heappush(queues[d], (-float(again[x]), ties, len(paths[d]) - 1, o, gone))
+                push(d, len(paths[d]) - 1, o + 1, value[a:z], k + 1 - r)
+        for d in range(len(texts)):
+            kappa = -queues[d][0][0] if queues[d] else -math.inf
+            yield [(self.spell(path.p, path.size), total, g, log_inclusion(total, kappa)) for path, (total, g) in zip(paths[d], found[d], strict=True)]
 
     def decode(self, ids: np.ndarray) -> bytes:
         out = b"".join(map(self.plain.__getitem__, ids.tolist()))
@@ -452,8 +390,8 @@ def pieces(path: str, alpha: float) -> Pieces:
 
 
 @functools.cache
-def pairs(path: str, alpha: float) -> Pairs:
-    return Pairs(pieces(path, alpha))
+def search(path: str, alpha: float) -> Search:
+    return Search(pieces(path, alpha))
 
 
 def _file(path: str | None) -> str:
@@ -490,17 +428,14 @@ def _samples(batches: Iterator[pa.RecordBatch], k: int, seed: int, alpha: float,
     for keys, texts in slices(batches, 2 << 20):
         row_keys = mix(np.array([((d or 0) * 2 + 1) % 2**64 for d in keys], U64) + U64(seed * int(GOLDEN) % 2**64)).tolist()
         plain = [t.decode() for t in texts]
-        if k <= 2:
-            got = (s[:k] for s in pairs(file, alpha).sample(plain, row_keys))
-        else:
-            got = ([(np.array(ids, np.int32), *rest) for ids, *rest in pieces(file, alpha).sample(t, key, k)] for t, key in zip(plain, row_keys, strict=True))
+        got = search(file, alpha).sample(plain, row_keys, k)
         yield [(d, i + 1, *one) for d, mine in zip(keys, got, strict=True) for i, one in enumerate(mine)]
 
 
 def sampled(docs: DataFrame, k: int = 2, seed: int = 0, alpha: float = 1.0, path: str | None = None) -> DataFrame:
     """(doc_id, sample, ids, log_prob, perturbed, log_inclusion): up to k distinct segmentations of each whole text, drawn
-    without replacement. Two or fewer are drawn for many texts side by side, more one text at a time; the law is the same,
-    and so, for one k, are the rows of a text in any partition."""
+    without replacement. The rows of a text are the same in any partition, and with a larger k the first ones stay (but for
+    their inclusion scores, which tell of the whole sample)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = [pa.int64(), pa.int32(), pa.list_(pa.int32()), pa.float64(), pa.float64(), pa.float64()]
@@ -515,7 +450,7 @@ def digests(docs: DataFrame, k: int = 2, seed: int = 0, alpha: float = 1.0, path
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64()]
-        made = pairs(_file(path), alpha)
+        made = search(_file(path), alpha)
         for rows in _samples(batches, k, seed, alpha, path):
             out = [(d, i, len(ids), zlib.crc32(ids.astype("<i4").tobytes()), zlib.crc32(made.decode(ids)), lp, g, q) for d, i, ids, lp, g, q in rows]
             yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=["doc_id", "sample", "n_pieces", "ids_crc32", "text_crc32", "log_prob", "perturbed", "log_inclusion"])
