@@ -216,6 +216,27 @@ def slices(batches: Iterator[pa.RecordBatch], most_bytes: int = 4 << 20) -> Iter
     trim()
 
 
+def even_keys(spark: SparkSession, n: int) -> list[int]:
+    """n numbers, number i of which repartition(n, key) puts into part i: keys 0 to n - 1 would leave a third of the parts
+    empty and fill others several times."""
+    rows = spark.range(40 * n + 1000).select(F.pmod(F.hash(F.col("id").cast("int")), F.lit(n)).alias("part"), "id").groupBy("part").agg(F.min("id").alias("id")).collect()
+    at = {r.part: r.id for r in rows}  # n rows
+    spare = 40 * n + 1000
+    return [at.get(i, spare + i) for i in range(n)]
+
+
+def larger(parts: Iterator[tuple[list, list[bytes]]], most_bytes: int) -> Iterator[tuple[list, list[bytes]]]:
+    """slices() joined to about most_bytes each."""
+    keys, texts, size = [], [], 0
+    for k, t in parts:
+        keys, texts, size = keys + k, texts + t, size + sum(map(len, t))
+        if size >= most_bytes:
+            yield keys, texts
+            keys, texts, size = [], [], 0
+    if keys:
+        yield keys, texts
+
+
 def whole_groups(batches: Iterator[pa.RecordBatch], rows: int = 400_000) -> Iterator[pa.Table]:
     """Tables of whole key groups (first column, sorted) of about `rows` rows: a group is never divided, and no more than
     one table and one group are held."""

@@ -16,7 +16,8 @@ A shard adds the counts up, builds its part of the trie and answers each slice w
 asked. The slice's own words come along as numbers in a row of their own, so texts are read twice and tokens never become
 rows. The number of shards follows the number of training tokens; only totals reach the driver.
 
-Words are as in common.words_of; an n-gram is told apart by 72 bits within a shard. Nulls: a null text is empty (its one
+Words are as in common.words_of; an n-gram is told apart by 56 bits within a shard: 24 of its word
+and 32 of both. Nulls: a null text is empty (its one
 token is the end); a null doc_id is scored and never learned from. Repeated rows count and are scored each. With nothing to
 learn from, p is uniform over the unknown. Empty tables give no rows; other columns are ignored.
 """
@@ -34,9 +35,9 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import GOLDEN, U64, cut, id_text, mix, slices, trim, word_hashes
+from .common import GOLDEN, U64, cut, even_keys, id_text, larger, mix, slices, trim, word_hashes
 
-LOW40, LOW32 = U64((1 << 40) - 1), U64((1 << 32) - 1)
+LOW32, LOW24 = U64((1 << 32) - 1), U64((1 << 24) - 1)
 END, START = U64(0x3B9ACA07A5C3F12D), U64(0x51ED270B9C8F4E63)
 
 
@@ -113,12 +114,12 @@ class Mapped:
 
 class Trie:
     """words sorted and distinct; contexts of word i are contexts[begin[i]:begin[i + 1]], sorted, with a count and a log10
-    probability each. Words are below 2^32, contexts below 2^40, and the
-    sum of all ranges below 2^64, which allows 2^24 words."""
+    probability each. Words are below 2^24, contexts below 2^32, so
+    that all ranges together stay below 2^56."""
 
     def __init__(self, words: np.ndarray, begin: np.ndarray, contexts: np.ndarray, counts: np.ndarray, logs: np.ndarray, bins: int = 65_534):
         file = Mapped()
-        self.words = Monotone(words, 1 << 32, file) if len(words) else None
+        self.words = Monotone(words, 1 << 24, file) if len(words) else None
         self.counts = file.put(counts)
         self.begin = Monotone(begin.astype(U64), int(begin[-1]) + 1, file) if len(words) else None
         # each range is lifted by the last lifted value of the range before it, so all ranges form one monotone sequence
@@ -172,15 +173,18 @@ def word_counts(docs: DataFrame, fold: int, folds: int) -> DataFrame:
     return id_text(docs).mapInArrow(run, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
 
 
-def packed(x: np.ndarray, width: int) -> bytes:
-    """The low `width` bytes of each number."""
-    return np.ascontiguousarray(x).view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
+def packed(x: np.ndarray) -> bytes:
+    """Rising numbers as their steps, in as few bytes a step as the largest needs; the first byte tells how many."""
+    step = np.diff(x, prepend=U64(0))
+    width = max(1, -(-int(step.max(initial=0)).bit_length() // 8))
+    return bytes([width]) + np.ascontiguousarray(step).view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
 
 
-def unpacked(x: bytes, width: int) -> np.ndarray:
-    out = np.zeros((len(x) // width, 8), np.uint8)
-    out[:, :width] = np.frombuffer(x, np.uint8).reshape(-1, width)
-    return out.view(U64).reshape(-1)
+def unpacked(x: bytes) -> np.ndarray:
+    width = x[0]
+    out = np.zeros(((len(x) - 1) // width, 8), np.uint8)
+    out[:, :width] = np.frombuffer(x, np.uint8, offset=1).reshape(-1, width)
+    return np.cumsum(out.view(U64).reshape(-1), dtype=U64)
 
 
 def narrow(x: np.ndarray) -> np.ndarray:
@@ -193,29 +197,27 @@ class Grams:
     """The distinct n-grams of a slice, for n from 1 to order, in an order that its words alone decide.
 
     words: hashes of all tokens, an end after each text; lengths: tokens of each text. Entry e of all levels together has a
-    word, a context and a shard; at[n - 1] gives the entry of the n-gram that ends at each token."""
+    key (24 bits of its word, then 32 of word and context) and a shard; at[n - 1] gives the entry of the n-gram that ends
+    at each token. order lists the entries of shard s from edges[s] on: single words first, then by key."""
 
     def __init__(self, words: np.ndarray, lengths: np.ndarray, order: int, shards: int):
         self.first = np.cumsum(lengths) - lengths
-        gram, context, self.at, rows = words, mix(words + U64(0xA24BAED4963EE407)), [], []
-        n, entry_words, entry_contexts = 0, [], []
+        gram, self.at, keys, by, n = words, [], [], [], 0
         for level in range(order):
             if level:
                 context = np.roll(gram, 1)
                 context[self.first] = START
                 gram = mix(context * GOLDEN + words)
-            _, row, at = np.unique(gram, return_index=True, return_inverse=True)
+            kind, row, at = np.unique(gram, return_index=True, return_inverse=True)
             self.at.append(at + n)
-            entry_words.append(words[row])
-            entry_contexts.append(context[row] + U64(level))
-            rows.append(row)
-            n += len(row)
-        self.words, self.contexts, self.size, self.kinds = np.concatenate(entry_words), np.concatenate(entry_contexts), n, len(rows[0])
-        by = mix(self.words + mix(self.contexts))
-        self.shard = ((by >> U64(32)) % U64(shards)).astype(np.int64)
-        # entries of a shard lie together, single words first, then by word and context
-        self.order = np.lexsort((self.contexts & LOW40, self.words & LOW32, np.arange(n) >= self.kinds, self.shard))
-        self.edges = np.searchsorted(self.shard[self.order], np.arange(shards + 1))
+            scrambled = mix(kind + U64(level))
+            keys.append(((mix(words[row]) & LOW24) << U64(32)) | (scrambled & LOW32))
+            by.append((scrambled >> U64(32)) % U64(shards))
+            self.kinds = len(kind) if not level else self.kinds
+            n += len(kind)
+        self.size, self.key, shard = n, np.concatenate(keys), np.concatenate(by).astype(np.int64)
+        self.order = np.lexsort((self.key, np.arange(n) >= self.kinds, shard))
+        self.edges = np.searchsorted(shard[self.order], np.arange(shards + 1))
 
 
 def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, order: int = 2, shard_tokens: int = 2_500_000) -> DataFrame:
@@ -227,12 +229,14 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
     ends = counts.where(F.col("h") == int(END.astype(np.int64))).agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
     shards = max(32, math.ceil(1.25 * total * order / 2 / shard_tokens))
     mass = total + 0.5 * (kinds + 1)
-    names = ["batch", "shard", "w", "v", "m", "singles", "ids", "tokens", "trained"]
+    label = np.array(even_keys(docs.sparkSession, shards))
+    place = {int(x): i for i, x in enumerate(label)}
+    names = ["batch", "shard", "singles", "keys", "m", "rare", "ids", "tokens", "trained"]
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task = TaskContext.get()
         batch = (task.partitionId() if task else 0) << 32
-        for keys, texts in slices(batches):
+        for keys, texts in larger(slices(batches), 8 << 20):
             h, n = word_hashes(texts)
             lengths = n + 1
             last = np.cumsum(lengths) - 1
@@ -240,7 +244,6 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
             inner = np.ones(len(words), bool)
             inner[last] = False
             words[inner] = h
-            kind, number = np.unique(words, return_inverse=True)
             grams = Grams(words, lengths, order, shards)
             mine = np.array([learned(k, fold, folds) for k in keys])
             taught = np.repeat(mine, lengths)
@@ -251,40 +254,45 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
             for s in range(shards):
                 x = grams.order[grams.edges[s] : grams.edges[s + 1]]
                 if len(x):
-                    rows.append((batch, s, packed(grams.words[x], 4), packed(grams.contexts[x], 5), narrow(m[x]).tobytes(), int((x < grams.kinds).sum()), None, None, None))
-            width = 2 if len(kind) <= 1 << 16 else 4
-            rows.append((batch, int(mix(np.array([batch], U64))[0] % U64(shards)), kind.tobytes(), number.astype(f"<u{width}").tobytes(), None, width, keys, lengths.tolist(), mine.tolist()))
-            types = [pa.int64(), pa.int32(), *[pa.binary()] * 3, pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_())]
+                    one = int((x < grams.kinds).sum())
+                    rows.append((batch, int(label[s]), packed(grams.key[x[:one]]), packed(grams.key[x[one:]]), narrow(m[x]).tobytes(), None, None, None, None))
+            kind, number, often = np.unique(words, return_inverse=True, return_counts=True)
+            rank = np.empty(len(kind), np.int64)  # frequent words get small numbers
+            rank[np.argsort(-often, kind="stable")] = np.arange(len(kind))
+            number, spelled = rank[number], np.empty_like(kind)
+            spelled[rank] = kind
+            rare = number >= 65_535
+            home = int(label[int(mix(np.array([batch], U64))[0] % U64(shards))])
+            rows.append((batch, home, spelled.tobytes(), np.where(rare, 65_535, number).astype("<u2").tobytes(), None, number[rare].astype("<u4").tobytes(), keys, lengths.tolist(), mine.tolist()))
+            types = [pa.int64(), pa.int32(), *[pa.binary()] * 4, pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_())]
             for a in range(0, len(rows), 200):
                 yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows[a : a + 200], strict=True), types, strict=True)], names=names)
             batch += 1
 
-    back = ["batch", "shard", "codes", "counts", "least", "step", "ids", "tokens", "trained", "width"]
-    back_types = [pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.float64(), pa.float64(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_()), pa.int32()]
+    back = ["batch", "shard", "codes", "counts", "least", "step", "rare", "ids", "tokens", "trained"]
+    back_types = [pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.float64(), pa.float64(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_())]
 
     def out(rows: list[tuple]) -> pa.RecordBatch:
         return pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), back_types, strict=True)], names=back)
 
     def answer(shard: int, rows: list[tuple]) -> Iterator[pa.RecordBatch]:
         """One shard: the trie of its training entries, then a code for each entry of each slice."""
-        w, v = np.concatenate([unpacked(r[2], 4) for r in rows]), np.concatenate([unpacked(r[3], 5) for r in rows])
-        m = np.concatenate([np.frombuffer(r[4], f"<u{len(r[4]) * 4 // len(r[2])}").astype(np.int64) for r in rows])
-        seen = np.flatnonzero(m)
-        seen = seen[np.lexsort((v[seen], w[seen]))]
-        tw, tv = w[seen], v[seen]
-        new = np.append(True, (tw[1:] != tw[:-1]) | (tv[1:] != tv[:-1]))[: len(seen)]
-        first = np.flatnonzero(new)
-        tc = np.add.reduceat(m[seen], first) if len(first) else np.empty(0, np.int64)
-        tw, tv = tw[first], tv[first]
+        asked = [(unpacked(r[2]), unpacked(r[3])) for r in rows]
+        m = [np.frombuffer(r[4], f"<u{len(r[4]) // (len(x) + len(y))}").astype(np.int64) for r, (x, y) in zip(rows, asked, strict=True)]
+        key = np.concatenate([x[c > 0] for x, c in zip(map(np.concatenate, asked), m, strict=True)])
+        taught = np.concatenate([c[c > 0] for c in m])
+        turn = np.argsort(key, kind="stable")
+        key, taught = key[turn], taught[turn]
+        first = np.flatnonzero(np.append(True, key[1:] != key[:-1])[: len(key)])
+        tc = np.add.reduceat(taught, first) if len(first) else np.empty(0, np.int64)
+        tw, tv = key[first] >> U64(32), key[first] & LOW32
         begin = np.append(np.flatnonzero(np.append(True, tw[1:] != tw[:-1])), len(tw)) if len(tw) else np.zeros(1, np.int64)
         trie = Trie(tw[begin[:-1]], begin, tv, tc, np.log10((tc + 0.5) / mass) if len(tc) else np.empty(0))
         done = []
-        at = 0
-        for r in rows:
-            n = len(r[2]) // 4
-            count, code = trie.find(w[at : at + n], v[at : at + n])
-            at += n
-            done.append((r[0], shard, code[r[5] :].tobytes(), narrow(count[: r[5]]).tobytes(), trie.least, trie.step, None, None, None, r[5]))
+        for r, (x, y) in zip(rows, asked, strict=True):
+            count, _ = trie.find(x >> U64(32), x & LOW32)
+            _, code = trie.find(y >> U64(32), y & LOW32)
+            done.append((r[0], place[shard], code.tobytes(), narrow(count).tobytes(), trie.least, trie.step, None, None, None, None))
             if len(done) >= 200:
                 yield out(done)
                 done = []
@@ -300,7 +308,7 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
                         yield from answer(shard, held)
                     held, shard = [], row[1]
                 if row[6] is not None:
-                    yield out([(row[0], None, row[2], row[3], None, None, row[6], row[7], row[8], row[5])])
+                    yield out([(row[0], None, row[2], row[3], None, None, *row[5:])])
                 else:
                     held.append(row)
         if held:
@@ -309,13 +317,16 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
 
     def sums(rows: list[tuple]) -> pa.RecordBatch:
         """One slice: its words again, the shards' answers, and what they make of each text."""
-        home = next(r for r in rows if r[6] is not None)
-        ids, lengths, trained = home[6], np.array(home[7]), home[8]
-        grams = Grams(np.frombuffer(home[2], U64)[np.frombuffer(home[3], f"<u{home[9]}")], lengths, order, shards)
+        home = next(r for r in rows if r[7] is not None)
+        ids, lengths, trained = home[7], np.array(home[8]), home[9]
+        number = np.frombuffer(home[3], "<u2").astype(np.int64)
+        number[number == 65_535] = np.frombuffer(home[6], "<u4")
+        grams = Grams(np.frombuffer(home[2], U64)[number], lengths, order, shards)
         c = np.zeros(grams.size)
-        for _, s, codes, singles, least, step, *_, n in (r for r in rows if r[6] is None):
+        for _, s, codes, singles, least, step, *_ in (r for r in rows if r[7] is None):
             x = grams.order[grams.edges[s] : grams.edges[s + 1]]
             code = np.frombuffer(codes, "<u2")
+            n = len(x) - len(code)
             c[x[n:]] = np.where(code > 0, np.maximum(mass * 10 ** (least + (code - 1.0) * step) - 0.5, 0.0), 0.0)
             if n:
                 c[x[:n]] = np.frombuffer(singles, f"<u{len(singles) // n}")
@@ -344,6 +355,6 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
             yield sums(held)
         trim()
 
-    sent = id_text(docs).mapInArrow(spread, "batch long, shard int, w binary, v binary, m binary, singles int, ids array<long>, tokens array<long>, trained array<boolean>")
-    served = sent.repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(serve, "batch long, shard int, codes binary, counts binary, least double, step double, ids array<long>, tokens array<long>, trained array<boolean>, width int")
+    sent = id_text(docs).mapInArrow(spread, "batch long, shard int, singles binary, keys binary, m binary, rare binary, ids array<long>, tokens array<long>, trained array<boolean>")
+    served = sent.repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(serve, "batch long, shard int, codes binary, counts binary, least double, step double, rare binary, ids array<long>, tokens array<long>, trained array<boolean>")
     return served.repartition("batch").sortWithinPartitions("batch").mapInArrow(gather, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

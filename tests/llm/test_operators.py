@@ -391,45 +391,33 @@ def test_token_counts_equal_the_library(spark, odd, none):
 
 
 def lattice_paths(made, text):
-    units = [made.known[u] for u in made.unit.findall("▁" + text.replace(" ", "▁"))]
+    """All segmentations of a text and their log probabilities, by listing them."""
+    line = "▁" + text.replace(" ", "▁")
 
-    def rest(u, i):
-        return [((), 0.0)] if i == len(u.sums) else [(o[1] + ids, o[2] + lp) for o in u.options[i] for ids, lp in rest(u, o[0])]
+    def rest(i):
+        if i == len(line):
+            return [((), 0.0)]
+        steps = [(j, (made.weight[line[i:j]][0],), made.weight[line[i:j]][1]) for j in range(i + 1, len(line) + 1) if line[i:j] in made.weight]
+        if not any(j == i + 1 for j, *_ in steps):
+            ids = tuple(made.byte[b] for b in line[i].encode())
+            steps.append((i + 1, ids, made.worst * len(ids)))
+        return [(ids + more, w + v) for j, ids, w in steps for more, v in rest(j)]
 
-    out = [((), 0.0)]
-    for u in units:
-        out = [(a + b, x + y) for a, x in out for b, y in rest(u, 0)]
-    return dict(out)
+    every = dict(rest(0))
+    total = math.log(sum(map(math.exp, every.values())))
+    return {ids: w - total for ids, w in every.items()}
 
 
 def test_samples_follow_the_lattice():
-    made = sp_sampling.pieces(sp_sampling._file(None), 1.0)
-    for text in ("thing", "the in"):
-        exact = lattice_paths(made, text)
-        assert sum(map(math.exp, exact.values())) == pytest.approx(1)
-        n, first, inverse = 4000, collections.Counter(), collections.Counter()
-        for key in range(n):
-            got = made.sample(text, int(simhash.mix(np.array([key], np.uint64))[0]), 2)
-            assert len({tuple(g[0]) for g in got}) == 2 and got[0][2] >= got[1][2]
-            first[tuple(got[0][0])] += 1
-            for ids, lp, _, q in got:
-                assert lp == pytest.approx(exact[tuple(ids)]) and q <= 0
-                inverse[tuple(ids)] += math.exp(-q)
-        for ids in sorted(exact, key=exact.get)[-2:]:
-            assert first[ids] / n == pytest.approx(math.exp(exact[ids]), abs=0.04)
-            assert inverse[ids] / n == pytest.approx(1, abs=0.15)  # inclusion scores make an unbiased count
-    assert len(made.sample("a", 1, 50)) == len(lattice_paths(made, "a")) and all(x[3] == 0 for x in made.sample("a", 1, 50))
-
-
-def test_pairs_follow_the_lattice():
-    made, side = sp_sampling.pieces(sp_sampling._file(None), 1.0), sp_sampling.pairs(sp_sampling._file(None), 1.0)
+    made, side = sp_sampling.pieces(sp_sampling._file(None), 1.0), sp_sampling.search(sp_sampling._file(None), 1.0)
     for text in ("thing", "the in", "x", "日"):
         exact = lattice_paths(made, text)
         n, both, inverse = 5000, collections.Counter(), collections.Counter()
         keys = simhash.mix(np.arange(n, dtype=np.uint64)).tolist()
-        for got in side.sample([text] * n, keys):
+        for got in side.sample([text] * n, keys, 2):
             ids = [tuple(g[0].tolist()) for g in got]
             assert len(set(ids)) == len(ids) == min(2, len(exact)) and all(g[1] == pytest.approx(exact[i], abs=1e-9) for g, i in zip(got, ids))
+            assert all(a[2] >= b[2] for a, b in itertools.pairwise(got))
             both[tuple(ids)] += 1
             for g, i in zip(got, ids):
                 inverse[i] += math.exp(-g[3])
@@ -437,7 +425,41 @@ def test_pairs_follow_the_lattice():
         if len(top) == 2:
             b, a = top
             assert both[a, b] / n == pytest.approx(math.exp(exact[a] + exact[b]) / (1 - math.exp(exact[a])), abs=0.03)
-        assert all(inverse[i] / n == pytest.approx(1, abs=0.1) for i in top)
+        assert all(inverse[i] / n == pytest.approx(1, abs=0.1) for i in top)  # inclusion scores make an unbiased count
+
+
+def test_more_samples_follow_the_law_of_drawing_without_replacement():
+    made, side = sp_sampling.pieces(sp_sampling._file(None), 0.3), sp_sampling.search(sp_sampling._file(None), 0.3)
+    exact = lattice_paths(made, "ab a")
+    n, k = 6000, 4
+    assert len(exact) > k
+    keys = simhash.mix(np.arange(n, dtype=np.uint64)).tolist()
+    third, inverse = collections.Counter(), collections.Counter()
+    for got in side.sample(["ab a"] * n, keys, k):
+        ids = [tuple(g[0].tolist()) for g in got]
+        assert len(set(ids)) == k and all(g[1] == pytest.approx(exact[i], abs=1e-9) for g, i in zip(got, ids))
+        third[ids[2]] += 1
+        for g, i in zip(got, ids):
+            inverse[i] += math.exp(-g[3])
+    p = {i: math.exp(v) for i, v in exact.items()}
+    for c in sorted(exact, key=exact.get)[-3:]:
+        want = sum(p[a] * p[b] / (1 - p[a]) * p[c] / (1 - p[a] - p[b]) for a, b in itertools.permutations([i for i in p if i != c], 2))
+        assert third[c] / n == pytest.approx(want, abs=0.03)
+        assert inverse[c] / n == pytest.approx(1, abs=0.1)
+
+
+def test_all_segmentations_are_listed_and_samples_nest():
+    made, side = sp_sampling.pieces(sp_sampling._file(None), 1.0), sp_sampling.search(sp_sampling._file(None), 1.0)
+    exact = lattice_paths(made, "the in")
+    (every,) = side.sample(["the in"], [7], len(exact) + 5)
+    listed = {tuple(g[0].tolist()) for g in every}
+    assert {i for i, lp in exact.items() if lp > -20} <= listed <= set(exact) and len(listed) == len(every) and all(g[3] == 0 for g in every)
+    texts = ["the in thing", "", "日本 and more; text here", "w" * 200]
+    wide = list(side.sample(texts, [1, 2, 3, 4], 8))
+    for k in (1, 2, 5):
+        narrow = list(side.sample(texts, [1, 2, 3, 4], k))
+        for a, b in zip(narrow, wide, strict=True):
+            assert [(x[0].tolist(), x[1], x[2]) for x in a] == [(x[0].tolist(), x[1], x[2]) for x in b[:k]]
 
 
 @pytest.mark.parametrize("k", [2, 3])
