@@ -8,7 +8,9 @@ parts that reach it and the threshold for those that do not drops more. Phase 3
 what reaches the cutoff: about k rows a query leave all tasks together, and no row of one task waits for another's.
 
 Queries go in blocks of `block` rows, so what is broadcast is bounded whatever the number of queries: two passes over the
-vectors a block. Integers are multiplied as doubles, exact below 2 ** 53.
+vectors a block. Whole numbers are multiplied as doubles, exact below 2 ** 53. Sums of other numbers depend on their order
+by a rounding error, which a bound covers: reports are lowered by it, so the cutoff is safe, and phase 2 lowers the cutoff
+by it again. Phase 3 sums every pair in one way, so scores and ties don't depend on how vectors are dealt.
 
 Vectors that are null, empty, of another length than the first component count found, or that hold null or non-finite
 components take no part. Rows that repeat a vec_id are candidates each; as a query the smallest of their vectors counts. A
@@ -77,6 +79,12 @@ def _block(rows: DataFrame, shared, k: int, width: int, scale: float | None, m:
         parts[0][own[:, None] == ids[None, :]] = -np.inf
         return parts
 
+    def slack(q: np.ndarray, x: np.ndarray) -> np.ndarray:
+        """(queries, vectors) bounds of how far two sums of the same products may lie apart; none for whole numbers."""
+        if scale:
+            return np.zeros((len(q), 1))
+        return 4 * width * 2.0**-53 * np.linalg.norm(q, axis=1)[:, None] * np.linalg.norm(x, axis=1)[None, :]
+
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         qid, q = shared.value
         best = np.full((len(qid), k), -np.inf)
@@ -87,7 +95,8 @@ def _block(rows: DataFrame, shared, k: int, width: int, scale: float | None, m:
             for a in range(0, len(qid), step):
                 parts = lists(q[a : a + step], qid[a : a + step], ids, x)
                 top = np.concatenate([np.argpartition(-p, min(k, len(ids)) - 1, axis=1)[:, :k] for p in parts], axis=1)
-                total = sum(np.take_along_axis(p, top, axis=1) for p in parts)
+                off = slack(q[a : a + step], x)
+                total = sum(np.take_along_axis(p, top, axis=1) for p in parts) - (0.0 if scale else np.take_along_axis(off, top, axis=1))
                 # an entry may lead several lists: it counts once
                 order = np.argsort(top, axis=1)
                 again = np.diff(np.take_along_axis(top, order, axis=1), axis=1, prepend=-1) == 0
@@ -112,6 +121,7 @@ def _block(rows: DataFrame, shared, k: int, width: int, scale: float | None, m:
                 continue
             for a in range(0, len(qid), step):
                 parts, low = lists(q[a : a + step], qid[a : a + step], ids, x), least[a : a + step, None]
+                low = low - slack(q[a : a + step], x).max(axis=1, keepdims=True)
                 threshold = low / m
                 reach = [p >= threshold for p in parts]
                 bound = sum(np.where(r, p, threshold) for r, p in zip(reach, parts, strict=True))
