@@ -9,8 +9,9 @@ A conversation is streamed turn by turn from sorted rows: neither it nor its out
 with a third of all rows costs one task time and no memory. Rows are formatted before the shuffle, all tasks alike.
 
 Order in a conversation: turn (null first), then role, then text, so repeated rows have a fixed place and count each. Nulls:
-a null text is empty, a null role is an empty role, a null conversation is a conversation of its own. Empty tables give no
-rows; other columns are ignored.
+a null text is empty, a null role is an empty role, a null conversation is a conversation of its own, null parts and null
+lists of parts are nothing; a part whose kind is null or unknown counts as its text. Empty tables give no rows; other
+columns are ignored.
 """
 
 from __future__ import annotations
@@ -60,7 +61,7 @@ class Flattener:
     attachments: list[Attachment] = field(default_factory=list)
 
     def visit(self, parts: list[dict] | None) -> str:
-        return "".join(getattr(self, f"visit_{p['kind']}", self.unknown)(i, p) for i, p in enumerate(parts or []) if p is not None)
+        return "".join(getattr(self, f"visit_{p.get('kind')}", self.visit_text)(i, p) for i, p in enumerate(parts or []) if p is not None)
 
     def visit_text(self, i: int, part: dict) -> str:
         return escape(part.get("text") or "")
@@ -75,9 +76,6 @@ class Flattener:
     def visit_document(self, i: int, part: dict) -> str:
         return self.placed(i, part, max(1, (part.get("pages") or 1) * self.page_tokens))
 
-    def unknown(self, i: int, part: dict) -> str:
-        raise ValueError(f"part {i}: unknown kind {part['kind']!r}")
-
     def placed(self, i: int, part: dict, tokens: int) -> str:
         self.attachments.append(Attachment(self.slot, part["kind"], part.get("ref"), i, tokens))
         self.slot += 1
@@ -109,7 +107,7 @@ def loss_spans(formatted: str, roles: tuple[str, ...] = ("assistant",)) -> list[
 
 def formatted_turns(rows: DataFrame, key: str = "conv_id", order: str = "turn", role: str = "role", parts: str = "parts") -> DataFrame:
     """(conv_id, turn, role, formatted, attachments): each row of typed parts as one formatted turn. Slots count within
-    the turn. A map."""
+    the turn; numbered() lets them count on through the conversation. A map."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -125,6 +123,26 @@ def formatted_turns(rows: DataFrame, key: str = "conv_id", order: str = "turn",
     return picked.mapInArrow(run, "conv_id long, turn long, role string, formatted string, attachments array<struct<slot:int,kind:string,ref:string,part:int,tokens:long>>")
 
 
+def numbered(turns: DataFrame) -> DataFrame:
+    """formatted_turns() with slots that count on through each conversation, in its order, so that a placeholder names one
+    attachment of it. Streams: a conversation is never held."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, before, any_yet = None, 0, False
+        for b in batches:
+            text, found = [], []
+            for conv, line, mine in zip(b.column(0).to_pylist(), b.column(3).to_pylist(), b.column(4).to_pylist(), strict=True):
+                if not any_yet or conv != now:
+                    now, before, any_yet = conv, 0, True
+                text.append(SLOT.sub(lambda m: f"<|{m[1]}:{int(m[2]) + before}|>", line) if mine else line)  # noqa: B023
+                found.append([a | {"slot": a["slot"] + before} for a in mine or []])
+                before += len(mine or [])
+            yield pa.record_batch([*b.columns[:3], pa.array(text, pa.string()), pa.array(found, b.column(4).type)], names=b.schema.names)
+
+    rows = turns.select("conv_id", "turn", "role", "formatted", "attachments")
+    return rows.repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "formatted").mapInArrow(run, rows.schema)
+
+
 def text_parts(text) -> F.Column:
     """A column of parts that holds one text part."""
     empty = {"ref": "string", "width": "int", "height": "int", "seconds": "double", "pages": "int"}
