@@ -5,9 +5,10 @@ common. Each of several lexicons keeps a random part of the band, from an eighth
 terms of a text that are in a lexicon are hashed, one component each. Dense lexicons tell short texts apart, sparse ones
 still agree when a long text is edited, so the share of agreeing components follows the overlap of the term sets.
 
-Document frequencies count all documents, pre-aggregated before their shuffle. The band's lexicon is broadcast, and its
-size is bounded whatever the corpus: a term has to be in a share `low` of the documents, so there are at most
-(mean distinct terms a document) / low terms, and low is raised where that would pass `most_terms`.
+Document frequencies count all documents, pre-aggregated before their shuffle. The band's lexicon is broadcast. A term has to
+be in a share `low` of the documents, so there are at most (mean distinct terms a document) / low terms however many
+documents there are: a few hundred thousand, by 8 bytes. The band is what the parameters say at every size; documents so
+rich in terms that the lexicon would pass `most_terms` need a larger low, and are told so.
 
 A text none of whose terms is in the band is fingerprinted by its own hash; an empty component is eight zeros. Nulls: a
 null text is empty; a row with a null doc_id has no place in the order of documents and is left out of edited(). Of rows
@@ -53,13 +54,13 @@ def frequencies(docs: DataFrame) -> DataFrame:
     return id_text(docs).mapInArrow(run, "h long, df long").groupBy("h").agg(F.sum("df").alias("df"))
 
 
-def lexicon(docs: DataFrame, low: float = 0.001, high: float = 0.1, most_terms: int = 1_000_000) -> np.ndarray:
+def lexicon(docs: DataFrame, low: float = 0.001, high: float = 0.1, most_terms: int = 8_000_000) -> np.ndarray:
     """Sorted hashes of the terms whose document frequency is at least 2 and in [low, high] of all documents."""
     counts = cut(frequencies(docs))
     n = docs.count()
-    total = counts.agg(F.coalesce(F.sum("df"), F.lit(0))).first()[0]
-    low = max(low, total / max(n, 1) / most_terms)
-    rows = counts.where((F.col("df") >= max(2.0, low * n)) & (F.col("df") <= max(2.0, high * n))).select("h").toArrow()
+    rows = counts.where((F.col("df") >= max(2.0, low * n)) & (F.col("df") <= max(2.0, high * n))).select("h").limit(most_terms + 1).toArrow()
+    if rows.num_rows > most_terms:
+        raise ValueError(f"more than {most_terms} terms are in {low} to {high} of the documents: raise low")
     return np.sort(rows.column(0).to_numpy().view(U64))
 
 

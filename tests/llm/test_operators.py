@@ -75,6 +75,22 @@ def test_topk_equals_brute_force(spark):
     assert topk.search(v.where("vec_id < 0"), v.where("vec_id < 0")).count() == 0
 
 
+def test_topk_of_floats_loses_no_answer(spark):
+    rng = np.random.default_rng(3)
+    x = rng.standard_normal((900, 24))
+    x[300:330] = x[299] * (1 + 1e-16)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    for parts in (1, 7):
+        got = collections.defaultdict(list)
+        for r in topk.search(df.repartition(parts), df.where("vec_id % 6 = 0"), k=10, scale=None).orderBy("query_id", "rank").collect():
+            got[r.query_id].append((r.vec_id, r.score))
+        assert len(got) == 150
+        for i, mine in got.items():
+            every = np.einsum("j,ij->i", x[i], x)
+            want = sorted((j for j in range(900) if j != i), key=lambda j: (-every[j], j))[:10]
+            assert len(mine) == 10 and [s for _, s in mine] == pytest.approx([every[j] for j in want], rel=1e-12)
+
+
 # ---- 2
 
 
@@ -311,6 +327,25 @@ def test_quality_learns_shapes(spark, odd, none):
     assert quality.scored(none, empty).count() == 0 and {r.score for r in quality.scored(odd, empty).collect()} == {0.5}
 
 
+def test_quality_equals_its_own_measures_by_hand(spark):
+    import zstandard
+
+    good, bad = [" ".join(words(60)).encode() for _ in range(30)], ["x | ".join(words(60)).encode() for _ in range(30)]
+    model = quality.fit(good, bad)
+    text = " ".join(words(500)).encode()
+    press = [zstandard.ZstdCompressor(level=3, dict_data=zstandard.ZstdCompressionDict(d, dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_content_size=False, write_checksum=False, write_dict_id=False) for d in model.dictionaries]
+    size = lambda k, t, block: sum(len(press[k].compress(t[i : i + block])) for i in range(0, len(t), block))
+    form = quality.shape(text)
+    a, b, c, d = size(0, text, 1024), size(1, text, 1024), size(2, form, 2048), size(3, form, 2048)
+    share = (a + b) / (2 * len(text) + 1)
+    x = np.array([(b - a) / (a + b + 1), (d - c) / (c + d + 1), share, share**2, (c + d) / (2 * len(form) + 1)])
+    z = model.bias + np.clip((x - model.mean) / model.scale, -8, 8) @ model.weight
+    (r,) = quality.scored(table(spark, [(1, text.decode())]), model).collect()
+    assert r.score == pytest.approx(1 / (1 + math.exp(-z)), abs=1e-9)
+    one = quality.fit(good, [])
+    assert one.score(quality.Compressors(one.dictionaries, 3).measures(b"any")) == pytest.approx(30.5 / 31)
+
+
 def test_quality_keeps_the_prior_at_any_size(spark):
     rng = random.Random(6)
     texts = [" ".join(rng.choice(VOCAB) for _ in range(40)) for _ in range(360)]
@@ -644,8 +679,21 @@ def test_parts_become_placeholders():
     v = chat.Flattener()
     assert v.visit(parts) == "look: &lt;|image:0|><|image:0|><|audio:1|><|document:2|>"
     assert [(a.slot, a.kind, a.ref, a.part, a.tokens) for a in v.attachments] == [(0, "image", "a.png", 1, 4), (1, "audio", "b.wav", 2, 38), (2, "document", None, 4, 768)]
-    with pytest.raises(ValueError):
-        chat.Flattener().visit([{"kind": "smell"}])
+    assert chat.Flattener().visit([{"kind": "smell", "text": "a<b"}, {"kind": None, "text": None}, {"kind": None, "text": "c"}]) == "a&lt;bc"
+
+
+def test_slots_count_on_through_a_conversation(spark):
+    image, text = {"kind": "image", "ref": "i", "width": 14, "height": 14}, {"kind": "text", "text": "<|image:7|>"}
+    fill = lambda p: {"kind": None, "text": None, "ref": None, "width": None, "height": None, "seconds": None, "pages": None} | p
+    rows = [(c, t, "user", [fill(p) for p in parts]) for c in (1, 2) for t, parts in enumerate([[image, text], [text], [image, {"kind": "audio", "seconds": 1.0}], [image]])] + [(3, 0, "user", None)]
+    df = spark.createDataFrame(rows, f"conv_id long, turn long, role string, parts {chat.PARTS}")
+    got = chat.numbered(chat.formatted_turns(df.repartition(3))).orderBy("conv_id", "turn").collect()
+    for c in (1, 2):
+        mine = [r for r in got if r.conv_id == c]
+        assert [(m[1], int(m[2])) for r in mine for m in chat.SLOT.finditer(r.formatted)] == [("image", 0), ("image", 1), ("audio", 2), ("image", 3)]
+        assert [a.slot for r in mine for a in r.attachments] == [0, 1, 2, 3]
+        assert [list(chat.read(r.formatted))[0][1] for r in mine][1] == "<|image:7|>"
+    assert [list(chat.read(r.formatted)) for r in got if r.conv_id == 3] == [[("user", "")]]
 
 
 # ---- 10
