@@ -13,8 +13,8 @@ context, and exact counts of single words lie in a memory-mapped file of the tas
 At scale. A slice of texts sends its distinct n-grams, one row a shard, each with its count in the slice's training texts;
 shards follow a hash of the whole n-gram, so no word or pair, however frequent, brings a shard more than one entry a slice.
 A shard adds the counts up, builds its part of the trie and answers each slice with a code for each entry in the order
-asked. The slice's own words come along as numbers in a row of their own, so texts are read twice and tokens never become
-rows. The number of shards follows the number of training tokens; only totals reach the driver.
+asked. The slice's own words go straight to where the answers meet, as numbers in one row, from a second map over the same
+slices; a slice whose two halves do not fit stops the query. Tokens never become rows. The number of shards follows the number of training tokens; only totals reach the driver.
 
 Words are as in common.words_of; an n-gram is told apart by 56 bits within a shard: 24 of its word
 and 32 of both. Nulls: a null text is empty (its one
@@ -31,7 +31,6 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -137,16 +136,19 @@ class Trie:
         count, code = np.zeros(len(words), np.int64), np.zeros(len(words), "<u2")
         if self.words is None or not len(words):
             return count, code
-        i = self.words.successor(words)
-        inside = np.flatnonzero(i < self.words.n)
-        inside = inside[self.words.get(i[inside]) == words[inside]]
-        at = i[inside]
-        base, top = self.lift[at], self.lift[at + 1]
-        x = contexts[inside] + base
-        ok = x < top
-        inside, at, x = inside[ok], at[ok], x[ok]
+        new = np.append(True, words[1:] != words[:-1])  # words that follow each other are looked up once
+        kind = words[new]
+        i = self.words.successor(kind)
+        known = np.flatnonzero(i < self.words.n)
+        known = known[self.words.get(i[known]) == kind[known]]
+        base, top, first = np.zeros(len(kind), U64), np.zeros(len(kind), U64), np.zeros(len(kind), np.int64)
+        base[known], top[known], first[known] = self.lift[i[known]], self.lift[i[known] + 1], self.begin.get(i[known]).astype(np.int64)
+        of = np.cumsum(new) - 1
+        x = contexts + base[of]
+        inside = np.flatnonzero(x < top[of])
+        x = x[inside]
         j = self.contexts.successor(x)
-        ok = (j >= self.begin.get(at).astype(np.int64)) & (j < self.begin.get(at + 1).astype(np.int64))
+        ok = (j >= first[of[inside]]) & (j < self.contexts.n)
         inside, j, x = inside[ok], j[ok], x[ok]
         ok = self.contexts.get(j) == x
         count[inside[ok]], code[inside[ok]] = self.counts[j[ok]], self.codes[j[ok]]
@@ -231,21 +233,32 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
     mass = total + 0.5 * (kinds + 1)
     label = np.array(even_keys(docs.sparkSession, shards))
     place = {int(x): i for i, x in enumerate(label)}
-    names = ["batch", "shard", "singles", "keys", "m", "rare", "ids", "tokens", "trained"]
 
-    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        task = TaskContext.get()
-        batch = (task.partitionId() if task else 0) << 32
-        for keys, texts in larger(slices(batches), 8 << 20):
+    def cut_up(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
+        """(number of the slice, keys, hashes of all tokens, tokens of each text, whether it is learned from)."""
+        part = None
+
+        def noted() -> Iterator[pa.RecordBatch]:
+            nonlocal part
+            for b in batches:
+                if part is None and b.num_rows:
+                    part = b.column(2)[0].as_py()  # the scan's own partition: that of the task would count a union's others too
+                yield b
+
+        batch = 0
+        for keys, texts in larger(slices(noted()), 8 << 20):
             h, n = word_hashes(texts)
             lengths = n + 1
-            last = np.cumsum(lengths) - 1
             words = np.full(len(h) + len(n), END)
             inner = np.ones(len(words), bool)
-            inner[last] = False
+            inner[np.cumsum(lengths) - 1] = False
             words[inner] = h
+            yield (part << 32) + batch, keys, words, lengths, np.array([learned(k, fold, folds) for k in keys])
+            batch += 1
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch, _, words, lengths, mine in cut_up(batches):
             grams = Grams(words, lengths, order, shards)
-            mine = np.array([learned(k, fold, folds) for k in keys])
             taught = np.repeat(mine, lengths)
             m = np.zeros(grams.size, np.int64)
             for at in grams.at:
@@ -255,19 +268,20 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
                 x = grams.order[grams.edges[s] : grams.edges[s + 1]]
                 if len(x):
                     one = int((x < grams.kinds).sum())
-                    rows.append((batch, int(label[s]), packed(grams.key[x[:one]]), packed(grams.key[x[one:]]), narrow(m[x]).tobytes(), None, None, None, None))
+                    rows.append((batch, int(label[s]), packed(grams.key[x[:one]]), packed(grams.key[x[one:]]), narrow(m[x]).tobytes()))
+            types = [pa.int64(), pa.int32(), *[pa.binary()] * 3]
+            for a in range(0, len(rows), 200):
+                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows[a : a + 200], strict=True), types, strict=True)], names=["batch", "shard", "singles", "keys", "m"])
+
+    def home(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch, keys, words, lengths, mine in cut_up(batches):
             kind, number, often = np.unique(words, return_inverse=True, return_counts=True)
             rank = np.empty(len(kind), np.int64)  # frequent words get small numbers
             rank[np.argsort(-often, kind="stable")] = np.arange(len(kind))
             number, spelled = rank[number], np.empty_like(kind)
             spelled[rank] = kind
             rare = number >= 65_535
-            home = int(label[int(mix(np.array([batch], U64))[0] % U64(shards))])
-            rows.append((batch, home, spelled.tobytes(), np.where(rare, 65_535, number).astype("<u2").tobytes(), None, number[rare].astype("<u4").tobytes(), keys, lengths.tolist(), mine.tolist()))
-            types = [pa.int64(), pa.int32(), *[pa.binary()] * 4, pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_())]
-            for a in range(0, len(rows), 200):
-                yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows[a : a + 200], strict=True), types, strict=True)], names=names)
-            batch += 1
+            yield out([(batch, None, spelled.tobytes(), np.where(rare, 65_535, number).astype("<u2").tobytes(), None, None, number[rare].astype("<u4").tobytes(), keys, lengths.tolist(), mine.tolist())])
 
     back = ["batch", "shard", "codes", "counts", "least", "step", "rare", "ids", "tokens", "trained"]
     back_types = [pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.float64(), pa.float64(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.bool_())]
@@ -302,34 +316,34 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
     def serve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, shard = [], None
         for b in batches:
-            for row in zip(*(b.column(i).to_pylist() for i in range(9)), strict=True):
+            for row in zip(*(b.column(i).to_pylist() for i in range(5)), strict=True):
                 if row[1] != shard:
                     if held:
                         yield from answer(shard, held)
                     held, shard = [], row[1]
-                if row[6] is not None:
-                    yield out([(row[0], None, row[2], row[3], None, None, *row[5:])])
-                else:
-                    held.append(row)
+                held.append(row)
         if held:
             yield from answer(shard, held)
         trim()
 
     def sums(rows: list[tuple]) -> pa.RecordBatch:
         """One slice: its words again, the shards' answers, and what they make of each text."""
-        home = next(r for r in rows if r[7] is not None)
-        ids, lengths, trained = home[7], np.array(home[8]), home[9]
-        number = np.frombuffer(home[3], "<u2").astype(np.int64)
-        number[number == 65_535] = np.frombuffer(home[6], "<u4")
-        grams = Grams(np.frombuffer(home[2], U64)[number], lengths, order, shards)
-        c = np.zeros(grams.size)
+        (own,) = (r for r in rows if r[7] is not None)
+        ids, lengths, trained = own[7], np.array(own[8]), own[9]
+        number = np.frombuffer(own[3], "<u2").astype(np.int64)
+        number[number == 65_535] = np.frombuffer(own[6], "<u4")
+        grams = Grams(np.frombuffer(own[2], U64)[number], lengths, order, shards)
+        c, answered = np.zeros(grams.size), 0
         for _, s, codes, singles, least, step, *_ in (r for r in rows if r[7] is None):
             x = grams.order[grams.edges[s] : grams.edges[s + 1]]
             code = np.frombuffer(codes, "<u2")
             n = len(x) - len(code)
+            answered += len(x)
             c[x[n:]] = np.where(code > 0, np.maximum(mass * 10 ** (least + (code - 1.0) * step) - 0.5, 0.0), 0.0)
             if n:
                 c[x[:n]] = np.frombuffer(singles, f"<u{len(singles) // n}")
+        if answered != grams.size:
+            raise RuntimeError("a slice of texts was cut otherwise the second time")
         one = c[grams.at[0]]
         p = (one + 0.5) / mass
         base = np.log10(one + 0.5)
@@ -355,6 +369,8 @@ def scored(docs: DataFrame, fold: int = 1, folds: int = 5, mu: float = 100.0, or
             yield sums(held)
         trim()
 
-    sent = id_text(docs).mapInArrow(spread, "batch long, shard int, singles binary, keys binary, m binary, rare binary, ids array<long>, tokens array<long>, trained array<boolean>")
-    served = sent.repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(serve, "batch long, shard int, codes binary, counts binary, least double, step double, rare binary, ids array<long>, tokens array<long>, trained array<boolean>")
-    return served.repartition("batch").sortWithinPartitions("batch").mapInArrow(gather, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    texts = id_text(docs).withColumn("part", F.spark_partition_id())
+    asked = texts.mapInArrow(ask, "batch long, shard int, singles binary, keys binary, m binary").repartition(shards, "shard").sortWithinPartitions("shard")
+    schema = "batch long, shard int, codes binary, counts binary, least double, step double, rare binary, ids array<long>, tokens array<long>, trained array<boolean>"
+    both = asked.mapInArrow(serve, schema).unionByName(texts.mapInArrow(home, schema))
+    return both.repartition("batch").sortWithinPartitions("batch").mapInArrow(gather, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

@@ -59,7 +59,7 @@ class WordIds:
 
         self.library = Tokenizer.from_file(path)
         self.merge, self.cut, self.letters = self.library.model.tokenize, regex.compile(PATTERN), byte_letters()
-        self.known = TwoAges(self.word, 300_000)
+        self.known = TwoAges(self.word, 120_000)
 
     def word(self, word: str) -> bytes:
         if word.isalpha() and word.isascii():
