@@ -23,6 +23,10 @@ class Attention:
     def rows(self, tokens: Sequence[str], first: int, last: int) -> np.ndarray:
         raise NotImplementedError
 
+    def at(self, tokens: Sequence[str], index: np.ndarray) -> np.ndarray:
+        """The rows of a list of places."""
+        return np.stack([self.rows(tokens, i, i + 1)[0] for i in index.tolist()])
+
     def matrix(self, tokens: Sequence[str]) -> np.ndarray:
         return self.rows(tokens, 0, len(tokens))
 
@@ -94,9 +98,9 @@ class LexicalAttention(Attention):
         return out[0], out[1], out[2]
 
 
-def softmax_rows(logits: np.ndarray, first: int) -> np.ndarray:
-    """Causal softmax: row r attends to columns up to first + r."""
-    hidden = np.arange(logits.shape[-1])[None, :] > first + np.arange(logits.shape[-2])[:, None]
+def softmax_rows(logits: np.ndarray, places: np.ndarray) -> np.ndarray:
+    """Causal softmax: row r attends to columns up to places[r]."""
+    hidden = np.arange(logits.shape[-1])[None, :] > places[:, None]
     logits = np.where(hidden, -np.inf, logits)
     e = np.exp(logits - logits.max(axis=-1, keepdims=True))
     return e / e.sum(axis=-1, keepdims=True)
@@ -115,8 +119,11 @@ class TableEmbeddingAttention(Attention):
         return np.array([int(md5(t.encode()).hexdigest()[:8], 16) % len(self.vectors) for t in tokens])
 
     def rows(self, tokens, first, last):
+        return self.at(tokens, np.arange(first, last))
+
+    def at(self, tokens, index):
         x = self.vectors[self.ids(tokens)]
-        return softmax_rows(self.scale * (x[first:last] @ x.T), first)
+        return softmax_rows(self.scale * (x[index] @ x.T), index)
 
 
 @dataclass
@@ -170,13 +177,14 @@ class FirstLayerAttention(Attention):
     heads: str | int = "mean_matrix"
     layer: int = 1
     _w: dict = field(default_factory=dict, repr=False)
+    _last: tuple = field(default=(None, None), repr=False)
 
     def __post_init__(self):
         if self.layer != 1:
             raise ValueError("only the first layer is cheap to reach; deeper layers need a full forward pass")
 
     def __getstate__(self):
-        return self.__dict__ | {"_w": {}}  # weights are loaded where they are used
+        return self.__dict__ | {"_w": {}, "_last": (None, None)}  # weights are loaded where they are used
 
     def weights(self) -> dict[str, np.ndarray]:
         if not self._w:
@@ -192,9 +200,13 @@ class FirstLayerAttention(Attention):
         return self._w
 
     def projected(self, tokens) -> tuple[np.ndarray, np.ndarray]:
-        """Queries and keys (heads, n, d), rotated. A token's projection depends on its id alone, so each is made once."""
+        """Queries and keys (heads, n, d), rotated. A token's projection depends on its id alone, so each is made once, and
+        those of the last chunk are kept for its other rows."""
         from hashlib import md5
 
+        if self._last[0] is tokens:
+            return self._last[1]
+
         w = self.weights()
         ids = np.array([int(md5(t.encode()).hexdigest()[:8], 16) % len(w["embed"]) for t in tokens])
         kinds, at = np.unique(ids, return_inverse=True)
@@ -202,15 +214,19 @@ class FirstLayerAttention(Attention):
         x = x / np.sqrt((x * x).mean(axis=1, keepdims=True) + 1e-6) * w["norm"]
         q, k = ((x @ np.asarray(w[n], np.float64).T)[at].reshape(len(tokens), h, -1).transpose(1, 0, 2) for n, h in (("wq", self.n_heads), ("wk", self.n_key_heads)))
         positions = np.arange(len(tokens), dtype=np.float64)
-        return self.rope.turn(q, positions), np.repeat(self.rope.turn(k, positions), self.n_heads // self.n_key_heads, axis=0)
+        self._last = tokens, (self.rope.turn(q, positions), np.repeat(self.rope.turn(k, positions), self.n_heads // self.n_key_heads, axis=0))
+        return self._last[1]
 
-    def head_rows(self, tokens, first, last) -> np.ndarray:
+    def head_rows(self, tokens, index: np.ndarray) -> np.ndarray:
         q, k = self.projected(tokens)
         _, gain = self.rope.frequencies(q.shape[-1])
-        return softmax_rows(gain * (q[:, first:last] @ k.transpose(0, 2, 1)) / math.sqrt(q.shape[-1]), first)
+        return softmax_rows(gain * (q[:, index] @ k.transpose(0, 2, 1)) / math.sqrt(q.shape[-1]), index)
 
     def rows(self, tokens, first, last):
-        m = self.head_rows(tokens, first, last)
+        return self.at(tokens, np.arange(first, last))
+
+    def at(self, tokens, index):
+        m = self.head_rows(tokens, index)
         return m[self.heads] if isinstance(self.heads, int) else m.mean(axis=0)
 
     def far(self, chunks, ks):
@@ -230,25 +246,46 @@ class _Head(Attention):
     head: int
 
     def rows(self, tokens, first, last):
-        return self.layer.head_rows(tokens, first, last)[self.head]
+        return self.layer.head_rows(tokens, np.arange(first, last))[self.head]
 
 
 @dataclass
 class SampledRows(Attention):
-    """A seeded share of the query rows of another provider: an unbiased mean of far entries for that share of the cost."""
+    """A seeded share of the query rows of another provider: an unbiased mean of far entries for that share of the cost. Rows
+    are drawn by the chunk's own tokens, so a chunk has one score wherever it lies."""
 
     base: Attention
     share: float = 0.25
     seed: int = 0
 
+    def drawn(self, tokens) -> np.ndarray:
+        from hashlib import md5
+
+        key = int(md5(f"{self.seed}:{' '.join(tokens)}".encode()).hexdigest()[:16], 16)
+        n = len(tokens)
+        return np.sort(np.random.default_rng(key).permutation(n)[: max(1, math.ceil(self.share * n))])
+
+    def sums(self, tokens, ks) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """For each drawn row and k: far entries, their sum, their sum of squares."""
+        index = self.drawn(tokens)
+        m = self.base.at(tokens, index)
+        run, square = (np.concatenate([np.zeros((len(index), 1)), np.cumsum(x, axis=1)], axis=1) for x in (m, m * m))
+        wide = np.maximum(index[:, None] - np.array(ks)[None, :], 0)
+        row = np.arange(len(index))[:, None]
+        return wide, run[row, wide], square[row, wide]
+
     def far(self, chunks, ks):
-        out = np.zeros((3, len(chunks), len(ks)))
+        parts = [[x.sum(axis=0) for x in self.sums(t, ks)] for t in chunks]
+        return tuple(np.array([p[x] for p in parts], float).reshape(len(chunks), len(ks)) for x in range(3))
+
+    def errors(self, chunks, ks) -> np.ndarray:
+        """(chunks, ks) standard errors of the mean far entry: rows as clusters, a ratio of sums, without replacement."""
+        out = np.full((len(chunks), len(ks)), np.nan)
         for c, tokens in enumerate(chunks):
-            n = len(tokens)
-            keep = np.sort(np.random.default_rng([self.seed, c]).permutation(n)[: max(1, math.ceil(self.share * n))])
-            for i in keep.tolist():
-                row = self.base.rows(tokens, i, i + 1)[0]
-                for x, k in enumerate(ks):
-                    far = row[: max(i - k, 0)]
-                    out[:, c, x] += len(far), far.sum(), (far**2).sum()
-        return out[0], out[1], out[2]
+            n, s, _ = self.sums(tokens, ks)
+            total, m = n.sum(axis=0), len(n)
+            with np.errstate(invalid="ignore", divide="ignore"):
+                rest = s - s.sum(axis=0) / total * n
+                if m > 1:
+                    out[c] = np.sqrt((1 - m / len(tokens)) * m / (m - 1) * (rest**2).sum(axis=0)) / total
+        return out

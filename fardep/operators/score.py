@@ -18,9 +18,12 @@ STATS = "n_pairs long, attn_mean double, attn_var double"
 BLANKS = re.compile("[ \t\n\r]+")
 
 
-def with_lds(stats: DataFrame, alpha: float | Column = 1.0, var: str = "population", missing: str = "error") -> DataFrame:
+def with_lds(stats: DataFrame, alpha: float | Column = 1.0, var: str = "population", missing: str = "null") -> DataFrame:
     """Adds lds and lds_q to (n_pairs, attn_mean, attn_var): no scoring again for another alpha or kind of variance.
-    missing: what no far pair gives: skip drops the row, worst ranks it below all, null keeps a null score."""
+    missing: what no far pair gives: skip drops the row, worst ranks it below all, null keeps a null score, error stops the
+    query that reads it."""
+    if missing not in ("null", "skip", "worst", "error"):
+        raise ValueError(f"missing {missing!r}")
     v = F.col("attn_var")
     if var == "sample":
         v = v * F.try_divide(F.col("n_pairs"), F.col("n_pairs") - 1)
@@ -30,6 +33,8 @@ def with_lds(stats: DataFrame, alpha: float | Column = 1.0, var: str = "populati
     out = out.withColumn("lds_q", quantised(F.col("lds")))
     if missing == "skip":
         return out.where("lds is not null")
+    if missing == "error":
+        return out.withColumn("lds", F.when(F.col("lds").isNull(), F.raise_error(F.lit("a chunk has no pair farther apart than k"))).otherwise(F.col("lds")))
     if missing == "worst":
         return out.withColumn("lds_q", F.coalesce("lds_q", F.lit(-(2**62))))
     return out
@@ -96,8 +101,10 @@ def score_documents(docs: DataFrame, length: int, ks: tuple[int, ...], provider:
 
 
 def score_chunks(chunks: DataFrame, ks: tuple[int, ...], provider: Attention | None = None, alpha: float = 1.0) -> DataFrame:
-    """(chunk_id, k, n_pairs, attn_mean, attn_var, lds, lds_q) of chunks (chunk_id, tokens), by any provider. A map."""
+    """(chunk_id, k, n_pairs, attn_mean, attn_var[, attn_se], lds, lds_q) of chunks (chunk_id, tokens), by any provider; of one
+    that samples, with the standard error of the mean. A map."""
     provider = provider or LexicalAttention()
+    errors = getattr(provider, "errors", None)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -107,10 +114,10 @@ def score_chunks(chunks: DataFrame, ks: tuple[int, ...], provider: Attention | N
                 n, mean, v = _stats(provider.far(part, ks))
                 yield pa.record_batch([
                     pa.array(np.repeat(np.array(ids.slice(at, 512).to_pylist(), object), len(ks)), pa.string()), pa.array(np.tile(ks, len(part)), pa.int32()), pa.array(n.ravel()),
-                    pa.array(mean.ravel(), from_pandas=True), pa.array(v.ravel(), from_pandas=True),
-                ], names=["chunk_id", "k", "n_pairs", "attn_mean", "attn_var"])
+                    pa.array(mean.ravel(), from_pandas=True), pa.array(v.ravel(), from_pandas=True), *([pa.array(errors(part, ks).ravel(), from_pandas=True)] if errors else []),
+                ], names=["chunk_id", "k", "n_pairs", "attn_mean", "attn_var", *(["attn_se"] if errors else [])])
 
-    return with_lds(chunks.select("chunk_id", "tokens").mapInArrow(run, f"chunk_id string, k int, {STATS}"), alpha)
+    return with_lds(chunks.select("chunk_id", "tokens").mapInArrow(run, f"chunk_id string, k int, {STATS}" + (", attn_se double" if errors else "")), alpha)
 
 
 def score_relational(chunks: DataFrame, ks: tuple[int, ...], beta: float = 4.0, alpha: float = 1.0, idf: DataFrame | None = None) -> DataFrame:
@@ -155,9 +162,13 @@ def distance_profile(chunks: DataFrame, provider: Attention | None = None) -> Da
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for c, tokens in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                n, s1, s2 = provider.profile(tokens)
-                yield pa.record_batch([pa.array([c] * len(n), pa.string()), pa.array(np.arange(len(n), dtype=np.int32)), pa.array(n.astype(np.int64)), pa.array(s1), pa.array(s2)], names=["chunk_id", "dist", "n", "s1", "s2"])
+            for at in range(0, b.num_rows, 256):
+                ids, parts = b.column(0).slice(at, 256).to_pylist(), b.column(1).slice(at, 256).to_pylist()
+                got = [provider.profile(t) for t in parts]
+                sizes = [len(t) for t in parts]
+                if sum(sizes):
+                    dist = np.concatenate([np.arange(n, dtype=np.int32) for n in sizes])
+                    yield pa.record_batch([pa.array(np.repeat(np.array(ids, object), sizes), pa.string()), pa.array(dist), pa.array(np.concatenate([g[0] for g in got]).astype(np.int64)), *(pa.array(np.concatenate([g[x] for g in got])) for x in (1, 2))], names=["chunk_id", "dist", "n", "s1", "s2"])
 
     return chunks.select("chunk_id", "tokens").mapInArrow(run, "chunk_id string, dist int, n long, s1 double, s2 double")
 

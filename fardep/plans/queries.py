@@ -13,12 +13,12 @@ from ..operators import attention as att
 from ..operators import measures as ms
 from ..operators import score as sc
 from ..operators.chunks import build_vocab, chunk_fixed, chunk_report, encode, tokenize
-from ..operators.ranks import aggregate_ranks, aggregate_scores, positions, rank_by_grid, rank_scales, scale_agreement, select_top, selection_sweep, sketch_grid
+from ..operators.ranks import aggregate_ranks, aggregate_scores, positions, rank_by_grid, rank_scales, scale_agreement, scale_dominance, select_top, selection_sweep, sketch_grid
 from ..operators.synth import halves, interleave, layout_report, order_samples, random_concat, restore, sample_batches, within_budget
 from ..sources import tables as src
 from ..sources.store import stored
 from . import sql as q
-from .pipeline import build_curriculum, final_scores, kept_chunks
+from .pipeline import ablation_grid, build_curriculum, final_scores, kept_chunks
 
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -177,22 +177,55 @@ def distance_profile(spark, d):
     return rounded(sc.distance_profile(chunks(spark, d)), 8, "s1", "s2")
 
 
-@query(f"""WITH a AS (SELECT doc_id::VARCHAR AS chunk_id, i, j, 1.0 / (i + 1) AS m FROM (SELECT doc_id, least(n_chars // 40, 20) AS n FROM documents), LATERAL (SELECT unnest(range(n)) AS i), LATERAL (SELECT unnest(range(i + 1)) AS j)),
-    f AS (SELECT chunk_id, k, count(*) AS n_pairs, avg(m) AS attn_mean, var_pop(m) AS attn_var FROM a JOIN (SELECT unnest([0, 1, 2, 3]) AS k) ON i - j > k GROUP BY ALL)
-    SELECT c.chunk_id, c.k::INT AS k, coalesce(n_pairs, 0)::BIGINT AS n_pairs, round(attn_mean - 2 * attn_var, 9) AS lds FROM (SELECT DISTINCT chunk_id, unnest([0, 1, 2, 3]) AS k FROM a) c LEFT JOIN f USING (chunk_id, k)""")
+SHORT = 16
+UPPER = "up AS (SELECT chunk_id, i, j, round(m, 12) AS m FROM att)"
+
+
+def _matrices(spark, d):
+    """Lexical attention of 16-token chunks as a table of entries, as another system would hand it over."""
+    rows = chunk_fixed(toks(spark, d), SHORT).select("chunk_id", F.posexplode("tokens").alias("i", "t"), "tokens")
+    same = F.when(F.col("t") == F.col("u"), float(__import__("math").exp(4.0))).otherwise(1.0)
+    rows = rows.select("chunk_id", "i", "t", F.posexplode(F.slice("tokens", F.lit(1), F.col("i") + 1)).alias("j", "u"))
+    rows = rows.select("chunk_id", "i", "j", same.alias("w"))
+    total = rows.groupBy("chunk_id", "i").agg(F.sum("w").alias("z"))
+    return rows.join(total, ["chunk_id", "i"]).select("chunk_id", "i", "j", F.round(F.col("w") / F.col("z"), 12).alias("m"))
+
+
+PRECOMPUTED = (q.doc_tokens(), q.chunks(SHORT), q.lexical((3,)), UPPER)
+
+
+@query(q.query(*PRECOMPUTED, "f AS (SELECT chunk_id, k, count(*) AS n_pairs, avg(m) AS a, var_pop(m) AS v FROM up JOIN (SELECT unnest([3, 7, 14, 15]) AS k) ON i - j > k GROUP BY ALL)",
+    select="SELECT c.chunk_id, c.k::INT AS k, coalesce(n_pairs, 0)::BIGINT AS n_pairs, round(a - 2 * v, 8) AS lds FROM (SELECT DISTINCT chunk_id, unnest([3, 7, 14, 15]) AS k FROM up) c LEFT JOIN f USING (chunk_id, k)"))
 def attn_precomputed_lds(spark, d):
-    n = docs(spark, d).select(F.col("doc_id").cast("string").alias("chunk_id"), F.least(F.expr("n_chars div 40"), F.lit(20)).alias("n")).where("n > 0")
-    rows = n.select("chunk_id", F.explode(F.expr("sequence(0, cast(n AS int) - 1)")).alias("i")).select("chunk_id", "i", F.explode(F.expr("sequence(0, i)")).alias("j"))
-    got = sc.precomputed_lds(rows.withColumn("m", 1.0 / (F.col("i") + 1)), (0, 1, 2, 3), alpha=2.0)
-    return rounded(got.select("chunk_id", "k", "n_pairs", "lds"), 9, "lds")
+    got = sc.precomputed_lds(_matrices(spark, d), (3, 7, 14, 15), alpha=2.0)
+    return rounded(got.select("chunk_id", "k", "n_pairs", "lds"), 8, "lds")
+
+
+@query(q.query(*PRECOMPUTED, select="SELECT chunk_id, k::INT AS k, count(*)::BIGINT AS n_pairs, round(avg(m) - var_pop(m), 8) AS lds FROM (SELECT chunk_id, j AS i, i AS j, m FROM up) JOIN (SELECT unnest([3, 7]) AS k) ON j - i > k GROUP BY ALL"))
+def attn_literal_upper(spark, d):
+    """The printed index order on matrices whose rows are attended to: entries above the diagonal."""
+    turned = _matrices(spark, d).select("chunk_id", F.col("j").alias("i"), F.col("i").alias("j"), "m")
+    return rounded(sc.precomputed_lds(turned, (3, 7), direction="literal_upper").select("chunk_id", "k", "n_pairs", "lds"), 8, "lds")
+
+
+@query(q.query(*PRECOMPUTED, "f AS (SELECT chunk_id, k, avg(m) - var_pop(m) AS lds FROM up JOIN (SELECT unnest([3, 15]) AS k) ON i - j > k AND j > 0 GROUP BY ALL)",
+    select="SELECT c.chunk_id, c.k::INT AS k, coalesce(round(lds * 1e8)::BIGINT, -1) AS lds_e8, lds IS NULL AS worst FROM (SELECT DISTINCT chunk_id, unnest([3, 15]) AS k FROM up) c LEFT JOIN f USING (chunk_id, k)"))
+def attn_missing_worst(spark, d):
+    """Without the first key, and with chunks that have no far pair ranked below all others."""
+    got = sc.precomputed_lds(_matrices(spark, d), (3, 15), exclude_first_key=True).drop("lds", "lds_q")
+    worst = sc.with_lds(got, 1.0, missing="worst")
+    return worst.select("chunk_id", "k", F.coalesce(F.round(F.col("lds") * 1e8).cast("long"), F.lit(-1)).alias("lds_e8"), (F.col("lds_q") == -(2**62)).alias("worst"))
 
 
-def _vectors(spark, d):
+def _vectors(spark, d, most_bytes: int = 256 << 20):
+    """The token table as one matrix on each worker. Its size is a vocabulary's, not the corpus's, and is checked; a larger
+    vocabulary is a model's weights and belongs in FirstLayerAttention(weights_dir=...), which maps a file."""
     import numpy as np
 
     table = src.read_table(spark, d, "embeddings")
-    if table.count() > 1_000_000:
-        raise ValueError("a token table of more than a million vectors does not go to every worker")
+    size = table.agg(F.sum(F.size("embedding")).alias("s")).first().s or 0
+    if 4 * size > most_bytes:
+        raise ValueError(f"a token table of {4 * size} bytes does not go to every worker; map its file")
     rows = table.orderBy("vec_id").select("embedding").toArrow()
     return np.stack(rows.column(0).to_numpy(zero_copy_only=False)).astype(np.float64)
 
@@ -445,6 +478,39 @@ def emission_order_by_score(spark, d):
     return order_samples(stored(build_curriculum(docs(spark, d), T, scored=fin)), "score_falling", scores=fin).select("sample_id", "emitted")
 
 
+@query(q.query(*RANKED, q.top(0.5), q.apart_batches(N), q.samples(MIX), select=SAMPLE))
+def synth_documents_apart(spark, d):
+    """The full method with no document twice in a sample."""
+    return sample_rows(build_curriculum(docs(spark, d), dataclasses.replace(T, distinct_docs=True)))
+
+
+@query(q.query(*RANKED, q.top(0.5), q.ratio_batches(N), q.samples(MIX), select=SAMPLE))
+def corpus_one_to_one(spark, d):
+    """The training corpus of two domains, half of every sample from either."""
+    return sample_rows(build_curriculum(docs(spark, d), dataclasses.replace(T, ratio={"A": 1, "B": 1})))
+
+
+@query(q.query(*UNFILTERED, q.samples({"ordered": 1.0}, parts=4), select=SAMPLE))
+def interleave_many_pieces(spark, d):
+    """Unselective interleaving of more than two pieces of each document."""
+    return sample_rows(build_curriculum(docs(spark, d), dataclasses.replace(_with({"ordered": 1.0}), parts=4), filtered=False))
+
+
+@query(q.query(*KEPT, q.samples({"mirrored": 1.0}, parts=4), select=SAMPLE))
+def synth_mirrored_pieces(spark, d):
+    return sample_rows(build_curriculum(docs(spark, d), dataclasses.replace(_with({"mirrored": 1.0}), parts=4)))
+
+
+@query(q.query(*BASE, "v AS (SELECT chunk_id, k, lds_q::DOUBLE AS v, sum(lds_q::DOUBLE) OVER (PARTITION BY chunk_id) AS t FROM lds)", select="SELECT k, round(covar_pop(v, t) / var_pop(t), 6) AS share FROM v GROUP BY k"))
+def scale_dominances(spark, d):
+    return rounded(scale_dominance(scores(spark, d)), 6, "share")
+
+
+@query(q.query(*KEPT, q.samples(MIX), select="SELECT sample_id, row_number() OVER (ORDER BY CASE strategy WHEN 'concat' THEN 0 WHEN 'mirrored' THEN 1 ELSE 2 END, sample_id)::BIGINT AS emitted FROM smp"))
+def emission_order_by_strategy(spark, d):
+    return order_samples(stored(build_curriculum(docs(spark, d), T)), "strategy").select("sample_id", "emitted")
+
+
 def _budget_sql(tokens):
     return q.query(*KEPT, q.samples(MIX), "o AS (SELECT *, sum(n_tokens) OVER (ORDER BY md5('42:' || sample_id), sample_id) AS s FROM smp)", select=f"SELECT sample_id, n_tokens FROM o WHERE s <= {tokens}")
 
@@ -496,6 +562,32 @@ def perplexity_filter(spark, d):
     return select_top(ppl, 0.5, key="doc_id").select("doc_id", F.round("ppl", 6).alias("ppl"))
 
 
+PPL2 = (
+    q.doc_tokens(), f"fi AS (SELECT doc_id, t FROM tok WHERE n > 0 AND {q.fraction("'fit:' || doc_id")} < 0.5)", f"ev AS (SELECT doc_id, t FROM tok WHERE n > 0 AND {q.fraction("'fit:' || doc_id")} >= 0.5)",
+    "u AS (SELECT token, count(*) AS c FROM (SELECT unnest(t) AS token FROM fi) GROUP BY 1)", "tt AS (SELECT sum(c) AS t, count(*) AS v FROM u)",
+    "fp AS (SELECT * FROM (SELECT token, lag(token) OVER (PARTITION BY doc_id ORDER BY i) AS v FROM (SELECT doc_id, unnest(t) AS token, unnest(range(len(t))) AS i FROM fi)) WHERE v IS NOT NULL)",
+    "bg AS (SELECT v, token, count(*) AS cb FROM fp GROUP BY ALL)", "cx AS (SELECT v, sum(cb) AS cv FROM bg GROUP BY v)",
+    "ep AS (SELECT doc_id, token, lag(token) OVER (PARTITION BY doc_id ORDER BY i) AS v FROM (SELECT doc_id, unnest(t) AS token, unnest(range(len(t))) AS i FROM ev))",
+    """pp AS (SELECT doc_id, exp(-avg(ln(CASE WHEN v IS NULL THEN p ELSE (coalesce(cb, 0) + 10 * p) / (coalesce(cv, 0) + 10) END))) AS ppl FROM (
+        SELECT ep.*, (coalesce(c, 0) + 0.5) / (tt.t + 0.5 * (tt.v + 1)) AS p FROM ep LEFT JOIN u USING (token), tt) x LEFT JOIN cx USING (v) LEFT JOIN bg USING (v, token) GROUP BY doc_id)""",
+    "rp AS (SELECT doc_id, round(ppl, 6) AS ppl, row_number() OVER (ORDER BY round(ppl, 6), doc_id) AS lo, row_number() OVER (ORDER BY round(ppl, 6) DESC, doc_id) AS hi, count(*) OVER () AS c FROM pp)",
+)
+
+
+@query(q.query(*PPL2, select="""SELECT 'low' AS band, doc_id, ppl FROM rp WHERE lo <= ceil(round(c * 0.25, 9)) UNION ALL SELECT 'high', doc_id, ppl FROM rp WHERE hi <= ceil(round(c * 0.25, 9))
+    UNION ALL SELECT 'middle', doc_id, ppl FROM rp WHERE lo > floor(round(c * 0.375, 9)) AND lo <= floor(round(c * 0.375, 9)) + ceil(round(c * 0.25, 9))"""))
+def perplexity_bands(spark, d):
+    """The lowest, highest and middle quarter of documents by the perplexity of a bigram model fitted on the others."""
+    t = toks(spark, d).where("n_tokens > 0")
+    u = fraction(F.concat(F.lit("fit:"), F.col("doc_id").cast("string")))
+    ppl = stored(ms.document_perplexity(t.where(u >= 0.5), t.where(u < 0.5), order=2))
+    out = None
+    for band in ("low", "high", "middle"):
+        one = ms.select_by_perplexity(ppl, 0.25, band).select(F.lit(band).alias("band"), "doc_id", F.round("ppl", 6).alias("ppl"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query(q.query(q.doc_tokens("alltok"), "tok AS (SELECT * FROM alltok WHERE n >= 1024)", q.chunks(256), q.lexical((128,)), "ds AS (SELECT split_part(chunk_id, ':', 1) AS chunk_id, avg(lds_q) AS m FROM lds GROUP BY 1)",
     "fin AS (SELECT chunk_id, round(m)::BIGINT AS score FROM ds)", q.top(0.5), select="SELECT chunk_id::BIGINT AS doc_id, score FROM kept"))
 def long_doc_filter(spark, d):
@@ -521,7 +613,7 @@ def scheme_stability(spark, d):
 
 # ---- measures
 
-CONTEXTS, BUCKETS = (16, 64, 256), 8
+CONTEXTS, BUCKETS = (16, 32, 64, 128, 256, 512), 8
 EV = f"ev AS (SELECT doc_id, CASE WHEN lang = 'en' THEN 'prose' ELSE 'other' END AS corpus, t, n FROM tok WHERE {q.fraction("'holdout:' || text")} < 0.1)"
 
 
@@ -579,6 +671,113 @@ def ppl_longrange_gain(spark, d):
     return rounded(ms.longrange_gain(ppl_full(spark, d), 16, 256), 6, "gain")
 
 
+CELLS = {(f, name): mix for f in (True, False) for name, mix in {"concat": {"concat": 1.0}, "ordered": {"ordered": 1.0}, "mirrored": {"mirrored": 1.0}, "mixed": MIX}.items()}
+GAP = "l2 AS (SELECT *, coalesce(sum(len(part)) OVER (PARTITION BY batch_id ORDER BY p1, p2 ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS spot FROM laid), gp AS (SELECT batch_id AS sample_id, strategy, slot, (min(spot) FILTER (half = 2) - min(spot + len(part)) FILTER (half = 1))::INT AS gap FROM l2 GROUP BY ALL)"
+LINKED = (
+    "pc AS (SELECT batch_id, slot, half, unnest(part) AS token FROM laid)", "cn AS (SELECT batch_id, slot, half, token, count(*) AS n FROM pc GROUP BY ALL)",
+    "af AS (SELECT a.batch_id, a.slot, b.slot AS other, sum(least(a.n, b.n)) AS aff FROM cn a JOIN cn b ON a.batch_id = b.batch_id AND a.token = b.token AND a.half = 1 AND b.half = 2 GROUP BY ALL)",
+    "bs AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY batch_id, slot ORDER BY aff DESC, other) AS r FROM af) WHERE r = 1)",
+    "lk AS (SELECT bat.batch_id AS sample_id, bat.slot, other AS found, coalesce(other = bat.slot, FALSE) AS linked FROM bat LEFT JOIN bs USING (batch_id, slot))",
+)
+
+
+def _cells_sql():
+    one = []
+    for (filtered, name), mix in CELLS.items():
+        base = KEPT if filtered else UNFILTERED
+        one.append(q.query(*base, q.samples(mix), GAP, *LINKED, select=f"SELECT {filtered} AS filtered, '{name}' AS mix, (SELECT count(*) FROM smp)::BIGINT AS n_samples, (SELECT round(avg(gap), 6) FROM gp) AS mean_gap, (SELECT round(avg(linked::INT), 6) FROM lk) AS linked"))
+    return " UNION ALL ".join(f"SELECT * FROM ({x})" for x in one)
+
+
+@query(_cells_sql())
+def ablation_cells(spark, d):
+    """All eight cells of {filtered or not} x {concat, ordered, mirrored, mixed} by their own measures: samples, the mean gap
+    between a document's halves, and how often a first half's words find its second half."""
+    out = None
+    for (filtered, name), samples in ablation_grid(docs(spark, d), T).items():
+        s = stored(samples)
+        gaps, linked = layout_report(s), ms.half_linking(s)
+        one = s.agg(F.count("*").alias("n_samples")).crossJoin(gaps.agg(F.round(F.avg("gap"), 6).alias("mean_gap"))).crossJoin(linked.agg(F.round(F.avg(F.col("linked").cast("double")), 6).alias("linked")))
+        one = one.select(F.lit(filtered).alias("filtered"), F.lit(name).alias("mix"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query(q.query(*KEPT, q.samples(MIX), GAP, *LINKED, select="SELECT strategy, (gap // 64)::INT AS bin, count(*)::BIGINT AS n, round(avg(linked::INT), 6) AS accuracy FROM gp JOIN lk USING (sample_id, slot) GROUP BY ALL"))
+def half_linking_by_gap(spark, d):
+    s = stored(build_curriculum(docs(spark, d), T))
+    return rounded(ms.linking_by_gap(ms.half_linking(s), layout_report(s)), 6, "accuracy")
+
+
+@query(q.query(*KEPT, q.samples({"mirrored": 1.0}),
+    "ord AS (SELECT batch_id, slot, half, unnest(part) AS token, unnest(range(len(part))) AS x, p1, p2 FROM laid)", "ps AS (SELECT *, row_number() OVER (PARTITION BY batch_id ORDER BY p1, p2, x) AS i FROM ord)",
+    "w AS (SELECT a.batch_id, a.slot AS other, a.half AS h2, a.i, b.slot, b.half AS h1, CASE WHEN a.token = b.token THEN exp(4.0) ELSE 1.0 END AS w FROM ps a JOIN ps b ON a.batch_id = b.batch_id AND b.i <= a.i)",
+    "z AS (SELECT batch_id, i, sum(w) AS z FROM w GROUP BY ALL)", "ms AS (SELECT batch_id, slot, other, round(sum(w / z), 9) AS m FROM w JOIN z USING (batch_id, i) WHERE h2 = 2 AND h1 = 1 GROUP BY ALL)",
+    select="SELECT batch_id AS sample_id, slot, other AS found, other = slot AS linked FROM (SELECT *, row_number() OVER (PARTITION BY batch_id, slot ORDER BY m DESC, other) AS r FROM ms) WHERE r = 1"))
+def half_linking_attention(spark, d):
+    return ms.half_linking_attention(build_curriculum(docs(spark, d), _with({"mirrored": 1.0})))
+
+
+def _scaled_sql(tokens):
+    parts = [*TRAINED, q.lexical(K), q.ranked(), q.FINAL, q.top(0.5), q.batches(N), q.samples(MIX), "oo AS (SELECT *, sum(n_tokens) OVER (ORDER BY md5('42:' || sample_id), sample_id) AS s FROM smp)", f"cutd AS (SELECT * FROM oo WHERE s <= {tokens})", EV2, *q.cache_ppl(CONTEXTS, "cutd", BUCKETS)]
+    return q.query(*parts, select=f"SELECT {tokens}::BIGINT AS budget, corpus, context, n_tokens, ppl FROM ppl")
+
+
+@query(" UNION ALL ".join(f"SELECT * FROM ({_scaled_sql(t)})" for t in (20_000, 40_000)))
+def scaling_ppl(spark, d):
+    """Perplexity after one and two budgets of the same curriculum; the larger holds the smaller."""
+    s, out = stored(build_curriculum(_train_docs(spark, d), T)), None
+    for tokens in (20_000, 40_000):
+        one = _ppl(within_budget(s, tokens), spark, d).select(F.lit(tokens).cast("long").alias("budget"), "corpus", "context", "n_tokens", "ppl")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+MODELS = {"random_concat": (False, {"concat": 1.0}), "ordered_unfiltered": (False, {"ordered": 1.0}), "full": (True, MIX)}
+
+
+def _surrogate_sql():
+    one = [_ppl_sql(f, mix, f"SELECT '{name}' AS model, corpus AS category, corpus || '_' || context AS task, round(-ln(ppl), 6) AS score FROM ppl") for name, (f, mix) in MODELS.items()]
+    base = q.query(*TRAINED, "smp AS (SELECT chunk_id AS sample_id, tokens FROM ch)", EV2, *q.cache_ppl(CONTEXTS, "smp", BUCKETS), select="SELECT 'base' AS model, corpus AS category, corpus || '_' || context AS task, round(-ln(ppl), 6) AS score FROM ppl")
+    rows = " UNION ALL ".join(f"SELECT * FROM ({x})" for x in [base, *one])
+    return f"SELECT model, category, round(avg(score), 5) AS mean_score, count(*)::BIGINT AS n_tasks FROM ({rows}) GROUP BY GROUPING SETS ((model, category), (model))"
+
+
+@query(_surrogate_sql())
+def surrogate_tasks(spark, d):
+    """The table of four models for our surrogates: a task is a corpus at a context length, its score the mean log-probability."""
+    train, out = _train_docs(spark, d), None
+    made = {name: build_curriculum(train, _with(mix), filtered=f) for name, (f, mix) in MODELS.items()}
+    made["base"] = chunk_fixed(tokenize(train.select("doc_id", "text")), L).select(F.col("chunk_id").alias("sample_id"), "tokens")
+    for name, samples in made.items():
+        one = _ppl(samples, spark, d).select(F.col("corpus").alias("category"), F.concat_ws("_", "corpus", "context").alias("task"), F.lit(name).alias("model"), F.round(-F.log("ppl"), 6).alias("score"))
+        out = one if out is None else out.unionByName(one)
+    return rounded(ms.task_report(out), 5, "mean_score")
+
+
+SENSITIVITY = {"full": T, "one_scale": dataclasses.replace(T, ks=(32,)), "near_scales": dataclasses.replace(T, ks=(4, 8, 16)), "quarter": dataclasses.replace(T, share=0.25), "all": dataclasses.replace(T, share=1.0), "two_docs": dataclasses.replace(T, n_docs=2), "long": dataclasses.replace(T, length=128, ks=(32, 64, 96), n_docs=2)}
+
+
+def _sensitivity_sql():
+    one = []
+    for name, c in SENSITIVITY.items():
+        base = (q.doc_tokens(), q.chunks(c.length), q.lexical(c.ks), q.ranked(), q.FINAL, q.top(c.share), q.batches(c.n_docs), q.samples(MIX), GAP, *LINKED)
+        one.append(q.query(*base, select=f"SELECT '{name}' AS setting, (SELECT count(*) FROM smp)::BIGINT AS n_samples, (SELECT round(avg(gap), 6) FROM gp) AS mean_gap, (SELECT round(avg(linked::INT), 6) FROM lk) AS linked"))
+    return " UNION ALL ".join(f"SELECT * FROM ({x})" for x in one)
+
+
+@query(_sensitivity_sql())
+def sensitivity(spark, d):
+    """How samples, gaps and linking move with the distances, the share, the documents of a sample and the chunk length."""
+    out = None
+    for name, cfg in SENSITIVITY.items():
+        s = stored(build_curriculum(docs(spark, d), cfg))
+        one = s.agg(F.count("*").alias("n_samples")).crossJoin(layout_report(s).agg(F.round(F.avg("gap"), 6).alias("mean_gap"))).crossJoin(ms.half_linking(s).agg(F.round(F.avg(F.col("linked").cast("double")), 6).alias("linked")))
+        one = one.select(F.lit(name).alias("setting"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def _tasks_sql():
     rows = ", ".join(f"('{c}', '{t}', '{m}', {s})" for c, t, *sc_ in ms.PRINTED_TASKS for m, s in zip(ms.MODELS, sc_, strict=True))
     return f"SELECT model, category, round(avg(score), 6) AS mean_score, count(*)::BIGINT AS n_tasks FROM (VALUES {rows}) AS v(category, task, model, score) GROUP BY GROUPING SETS ((model, category), (model))"
@@ -626,6 +825,23 @@ def passage_locate(spark, d):
     return ms.passage_locate(docs(spark, d), src.read_table(spark, d, "benchmark"))
 
 
+@query(q.query(q.doc_tokens(), "bm AS (SELECT item_id, list_filter(string_split_regex(lower(text), '[ \\t\\n\\r]+'), lambda x: x <> '') AS b FROM benchmark)", "a AS (SELECT item_id, list_aggregate(b, 'string_agg', ' ') AS whole FROM bm WHERE len(b) >= 13)",
+    "h AS (SELECT doc_id, list_aggregate(t, 'string_agg', ' ') AS whole FROM tok WHERE n >= 13)", select="SELECT doc_id, count(DISTINCT item_id)::BIGINT AS n_passages FROM h JOIN a ON contains(' ' || h.whole || ' ', ' ' || a.whole || ' ') GROUP BY doc_id"))
+def passage_count(spark, d):
+    return ms.passage_count(passage_locate(spark, d))
+
+
+@query(q.query(q.doc_tokens(), q.chunks(L), f"fi AS (SELECT doc_id, t FROM tok WHERE n > 0 AND {q.fraction("'fit:' || doc_id")} < 0.5)",
+    "fp AS (SELECT * FROM (SELECT token AS w, lag(token) OVER (PARTITION BY doc_id ORDER BY i) AS v FROM (SELECT doc_id, unnest(t) AS token, unnest(range(len(t))) AS i FROM fi)) WHERE v IS NOT NULL)",
+    "bg AS (SELECT v, w, count(*) AS n FROM fp GROUP BY ALL)", "bt AS (SELECT v, w AS guess FROM (SELECT *, row_number() OVER (PARTITION BY v ORDER BY n DESC, w) AS r FROM bg) WHERE r = 1)",
+    "cp AS (SELECT chunk_id, token AS w, lag(token) OVER (PARTITION BY chunk_id ORDER BY i) AS v, i FROM (SELECT chunk_id, unnest(tokens) AS token, unnest(range(len(tokens))) AS i FROM ch))",
+    select="SELECT chunk_id, count(*)::BIGINT AS n, sum(coalesce(guess = w, FALSE)::INT)::BIGINT AS hits FROM cp LEFT JOIN bt USING (v) WHERE i >= 32 GROUP BY chunk_id"))
+def completion_hit(spark, d):
+    """Completion of chunks' second halves by the likeliest follower in half of the documents."""
+    u = fraction(F.concat(F.lit("fit:"), F.col("doc_id").cast("string")))
+    return ms.completion_hit(chunks(spark, d), toks(spark, d).where(u < 0.5))
+
+
 HEAT = "ht AS (SELECT chunk_id, (i * 8 // 64)::INT AS qi, (j * 8 // 64)::INT AS ki, sum(m) AS mass FROM att GROUP BY ALL)"
 
 
@@ -715,6 +931,25 @@ def page_docs(spark, d):
     return src.pages_to_documents(src.read_table(spark, d, "pages")).select("doc_id", "title", F.size("links").alias("n_links"))
 
 
+def _source_sql(documents):
+    base = (f"src AS ({documents})", "tok AS (SELECT doc_id, 'x' AS lang, 'x' AS source, t, len(t) AS n FROM (SELECT doc_id, list_filter(string_split_regex(lower(text), '[ \\t\\n\\r]+'), lambda x: x <> '') AS t FROM src))")
+    return q.query(*base, q.chunks(16), q.lexical((4, 8)), q.ranked(), q.FINAL, q.top(0.5), q.batches(2), q.samples(MIX), select=SAMPLE)
+
+
+SMALL = CurriculumConfig(length=16, ks=(4, 8), n_docs=2)
+
+
+@query(_source_sql("SELECT conv_id AS doc_id, string_agg(coalesce(role, '') || ': ' || coalesce(text, ''), chr(10) ORDER BY turn, role, text) AS text FROM conversations GROUP BY conv_id"))
+def curriculum_of_dialogues(spark, d):
+    return sample_rows(build_curriculum(src.conversations_to_documents(src.read_table(spark, d, "conversations")), SMALL))
+
+
+@query(_source_sql("SELECT user_id AS doc_id, string_agg(event_type, ' ' ORDER BY ts, event_id) AS text FROM events GROUP BY user_id"))
+def curriculum_of_events(spark, d):
+    rows = src.events_to_sequences(src.read_table(spark, d, "events"))
+    return sample_rows(build_curriculum(rows.select("doc_id", F.array_join("tokens", " ").alias("text")), SMALL))
+
+
 @query("SELECT event_type, key, count(*)::BIGINT AS n FROM (SELECT event_type, unnest(json_keys(props)) AS key FROM events WHERE props IS NOT NULL) GROUP BY ALL")
 def json_props(spark, d):
     rows = src.read_table(spark, d, "events").where("props is not null")

@@ -88,13 +88,14 @@ def strategy(mix: dict[str, float], seed: int = 42, key: str = "batch_id") -> st
     return f"CASE{cases} ELSE '{names[-1]}' END" if cases else f"'{names[-1]}'"
 
 
-def samples(mix: dict[str, float], seed: int = 42, name: str = "smp") -> str:
+def samples(mix: dict[str, float], seed: int = 42, name: str = "smp", parts: int = 2) -> str:
+    size = f"len(tokens) * {{}} // {parts}"
     return f"""half AS (
-        SELECT b.*, {strategy(mix, seed, 'b.batch_id')} AS strategy, h.half, CASE WHEN half = 1 THEN list_slice(tokens, 1, len(tokens) // 2) ELSE list_slice(tokens, len(tokens) // 2 + 1, len(tokens)) END AS part
-        FROM bat b JOIN ch USING (chunk_id), (SELECT unnest([1, 2]) AS half) h
+        SELECT b.*, {strategy(mix, seed, 'b.batch_id')} AS strategy, h.half, list_slice(tokens, {size.format('(half - 1)')} + 1, {size.format('half')}) AS part
+        FROM bat b JOIN ch USING (chunk_id), (SELECT unnest(range(1, {parts + 1})) AS half) h
     ),
     laid AS (
-        SELECT *, CASE strategy WHEN 'concat' THEN slot ELSE half END AS p1, CASE WHEN strategy = 'concat' THEN half WHEN strategy = 'mirrored' AND half = 2 THEN -slot ELSE slot END AS p2 FROM half
+        SELECT *, CASE strategy WHEN 'concat' THEN slot ELSE half END AS p1, CASE WHEN strategy = 'concat' THEN half WHEN strategy = 'mirrored' AND half % 2 = 0 THEN -slot ELSE slot END AS p2 FROM half
     ),
     {name} AS (
         SELECT batch_id AS sample_id, strategy, count(DISTINCT slot)::INT AS n_docs, sum(len(part))::INT AS n_tokens, flatten(list(part ORDER BY p1, p2)) AS tokens
@@ -102,6 +103,20 @@ def samples(mix: dict[str, float], seed: int = 42, name: str = "smp") -> str:
     )"""
 
 
+def ratio_batches(n: int, seed: int = 42, source: str = "kept") -> str:
+    """Batches of n with one half from either domain."""
+    return f"""dm AS (SELECT chunk_id, domain, row_number() OVER (PARTITION BY domain ORDER BY md5('{seed}:' || chunk_id), chunk_id) - 1 AS r FROM {source} JOIN
+        (SELECT chunk_id, CASE WHEN try_cast(regexp_extract(source, '(\\d+)$', 1) AS INT) % 2 = 0 THEN 'A' ELSE 'B' END AS domain FROM ch) USING (chunk_id)),
+    nb AS (SELECT (r // {n // 2})::BIGINT AS batch_id, (r % {n // 2} + 1 + CASE domain WHEN 'B' THEN {n // 2} ELSE 0 END)::INT AS slot, chunk_id FROM dm),
+    bat AS (SELECT * FROM nb WHERE batch_id IN (SELECT batch_id FROM nb GROUP BY 1 HAVING count(*) = {n}))"""
+
+
+def apart_batches(n: int, seed: int = 42, source: str = "kept") -> str:
+    """Batches of n chunks of different documents."""
+    return f"""oa AS (SELECT chunk_id, row_number() OVER (ORDER BY md5('{seed}:' || split_part(chunk_id, ':', 1)), chunk_id) - 1 AS r, (count(*) OVER () // {n}) AS w FROM {source}),
+    bat AS (SELECT (r % w)::BIGINT AS batch_id, (r // w + 1)::INT AS slot, chunk_id FROM oa WHERE r < w * {n})"""
+
+
 def query(*parts: str, select: str) -> str:
     return "WITH " + ",\n    ".join(p.strip() for p in parts) + "\n    " + select
 
