@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
@@ -54,12 +52,21 @@ def far_pairs(length: Column | int, k: Column | int) -> Column:
     return F.when(n - k > 1, ((n - k - 1) * (n - k) / 2).cast("long")).otherwise(F.lit(0).cast("long"))
 
 
+def moments():
+    """A grouped aggregate (count, mean, sum of squared deviations) in Arrow batches, for use beside the built-in ones."""
+    import pandas as pd
+
+    def run(v: pd.Series) -> list:
+        v = v.dropna()
+        return [float(len(v)), float(v.mean()), float(((v - v.mean()) ** 2).sum())] if len(v) else [0.0, 0.0, 0.0]
+
+    run.__annotations__ = {"v": pd.Series, "return": list}
+    return F.pandas_udf(run, "array<double>", F.PandasUDFType.GROUPED_AGG)
+
+
 def register(spark: SparkSession) -> None:
     """The same functions for SQL users, as SQL expressions that Catalyst inlines."""
     spark.sql(r"CREATE OR REPLACE TEMPORARY FUNCTION fd_tokens(t STRING) RETURNS ARRAY<STRING> RETURN filter(split(lower(t), '[ \\t\\n\\r]+'), x -> x <> '')")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION fd_halves(a ARRAY<STRING>) RETURNS ARRAY<ARRAY<STRING>> RETURN array(slice(a, 1, size(a) div 2), slice(a, size(a) div 2 + 1, size(a)))")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION fd_gap(l ARRAY<STRUCT<chunk_id: STRING, slot: INT, half: INT, begin: INT, len: INT>>, s INT) RETURNS INT RETURN element_at(transform(filter(l, x -> x.slot = s AND x.half = 2), x -> x.begin), 1) - element_at(transform(filter(l, x -> x.slot = s AND x.half = 1), x -> x.begin + x.len), 1)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION fd_fraction(s STRING) RETURNS DOUBLE RETURN cast(conv(substring(md5(s), 1, 8), 16, 10) AS DOUBLE) / 4294967296.0D")
-
-
-def e_power(x: float) -> float:
-    return math.exp(x)

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import dataclasses
 import json
 from collections.abc import Iterator
 
 import numpy as np
-from pyspark import keyword_only
 from pyspark.ml import Estimator, Model, Transformer
+from pyspark.ml.param import Param, Params, TypeConverters
+from pyspark.ml.util import DefaultParamsReadable, DefaultParamsWritable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
@@ -17,7 +19,8 @@ from ..operators.attention import LexicalAttention
 from ..operators.chunks import chunk_fixed, tokenize
 from ..operators.ranks import aggregate_ranks, rank_by_grid, sketch_grid
 from ..operators.score import score_documents
-from ..operators.synth import interleave, sample_batches
+from ..operators.synth import gathered, sample_batches, weave
+from ..sources.tables import one_per_id
 from .expressions import register as register_functions
 
 
@@ -45,7 +48,8 @@ def register(spark: SparkSession, documents: DataFrame | None = None, cfg: Curri
 
 class AttentionFiles(DataSource):
     """spark.read.format('attention_npy').load(folder): matrices saved as <chunk_id>.npy, one partition a file, as rows
-    (chunk_id, i, j, m) of their nonzero entries."""
+    (chunk_id, i, j, m) of their nonzero entries. For a folder that is mounted on every machine; sources.tables.read_attention
+    reads any store."""
 
     @classmethod
     def name(cls) -> str:
@@ -79,54 +83,76 @@ class AttentionReader(DataSourceReader):
                 yield chunk, i, int(j), float(m[i, j])
 
 
-class DependencyScorer(Transformer):
+class Settings(Params):
+    """A CurriculumConfig as one JSON parameter, so that stages are saved and read back by pyspark.ml."""
+
+    config = Param(Params._dummy(), "config", "CurriculumConfig as JSON", TypeConverters.toString)
+
+    def cfg(self) -> CurriculumConfig:
+        given = json.loads(self.getOrDefault(self.config))
+        return CurriculumConfig(**{k: tuple(v) if k == "ks" else v for k, v in given.items()})
+
+    def set_cfg(self, cfg: CurriculumConfig | None):
+        return self._set(config=json.dumps(dataclasses.asdict(cfg or CurriculumConfig())))
+
+
+class DependencyScorer(Transformer, Settings, DefaultParamsReadable, DefaultParamsWritable):
     """documents -> scored chunks."""
 
-    @keyword_only
     def __init__(self, cfg: CurriculumConfig | None = None):
         super().__init__()
-        self.cfg = cfg or CurriculumConfig()
+        self.set_cfg(cfg)
 
     def _transform(self, dataset: DataFrame) -> DataFrame:
-        return score_documents(dataset, self.cfg.length, self.cfg.ks, LexicalAttention(self.cfg.beta), self.cfg.mode, alpha=self.cfg.alpha)
+        cfg = self.cfg()
+        return score_documents(dataset, cfg.length, cfg.ks, LexicalAttention(cfg.beta), cfg.mode, alpha=cfg.alpha)
 
 
-class RankSelector(Estimator):
+class RankSelector(Estimator, DefaultParamsReadable, DefaultParamsWritable):
     """fit takes a quantile grid and a cut-off from scored chunks; the model keeps chunks in one map and one narrow sum."""
 
-    @keyword_only
+    share = Param(Params._dummy(), "share", "part of the chunks that is kept", TypeConverters.toFloat)
+    cells = Param(Params._dummy(), "cells", "cells of the quantile grid", TypeConverters.toInt)
+
     def __init__(self, share: float = 0.5, cells: int = 1000):
         super().__init__()
-        self.share, self.cells = share, cells
+        self._set(share=share, cells=cells)
 
     def _fit(self, dataset: DataFrame) -> RankModel:
-        grid = sketch_grid(dataset, self.cells)
+        grid = sketch_grid(dataset, self.getOrDefault(self.cells))
         sums = aggregate_ranks(rank_by_grid(dataset, grid))
-        cutoff = sums.agg(F.percentile_approx("score", 1 - self.share, 10_000)).first()[0]
+        cutoff = sums.agg(F.percentile_approx("score", 1 - self.getOrDefault(self.share), 10_000)).first()[0]
         return RankModel(grid=grid, cutoff=float(cutoff if cutoff is not None else 0))
 
 
-class RankModel(Model):
-    @keyword_only
+class RankModel(Model, DefaultParamsReadable, DefaultParamsWritable):
+    """Keeps the chunks whose ranks in a frozen grid add up to the cut-off."""
+
+    grid = Param(Params._dummy(), "grid", "cut points and rows of each scale as JSON", TypeConverters.toString)
+    cutoff = Param(Params._dummy(), "cutoff", "least rank sum that is kept", TypeConverters.toFloat)
+
     def __init__(self, grid: dict | None = None, cutoff: float = 0.0):
         super().__init__()
-        self.grid, self.cutoff = grid or {}, cutoff
+        self._set(grid=json.dumps({str(k): v for k, v in (grid or {}).items()}), cutoff=cutoff)
 
     def _transform(self, dataset: DataFrame) -> DataFrame:
-        return aggregate_ranks(rank_by_grid(dataset, self.grid)).where(F.col("score") >= self.cutoff)
+        grid = {int(k): (cuts, n) for k, (cuts, n) in json.loads(self.getOrDefault(self.grid)).items()}
+        return aggregate_ranks(rank_by_grid(dataset, grid)).where(F.col("score") >= self.getOrDefault(self.cutoff))
 
     def to_json(self) -> str:
-        return json.dumps({"cutoff": self.cutoff, "grid": {str(k): v for k, v in self.grid.items()}})
+        return json.dumps({"cutoff": self.getOrDefault(self.cutoff), "grid": json.loads(self.getOrDefault(self.grid))})
 
 
-class CurriculumSynthesizer(Transformer):
-    """kept chunk ids -> samples; documents give the tokens."""
+class CurriculumSynthesizer(Transformer, Settings, DefaultParamsReadable, DefaultParamsWritable):
+    """kept chunk ids -> samples; documents (not a parameter: they are given anew to a stage that is read back) give the
+    tokens."""
 
-    @keyword_only
     def __init__(self, documents: DataFrame | None = None, cfg: CurriculumConfig | None = None):
         super().__init__()
-        self.documents, self.cfg = documents, cfg or CurriculumConfig()
+        self.documents = documents
+        self.set_cfg(cfg)
 
     def _transform(self, dataset: DataFrame) -> DataFrame:
-        chunks = chunk_fixed(tokenize(self.documents), self.cfg.length, self.cfg.mode)
-        return interleave(sample_batches(dataset.select("chunk_id"), self.cfg.n_docs, self.cfg.seed), chunks, self.cfg.mix, self.cfg.seed)
+        cfg = self.cfg()
+        batches = sample_batches(dataset.select("chunk_id"), cfg.n_docs, cfg.seed, distinct_docs=cfg.distinct_docs)
+        return weave(gathered(batches, one_per_id(self.documents), cfg.length), cfg.mix, cfg.seed, parts=cfg.parts, blank=" ")

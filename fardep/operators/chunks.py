@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -10,9 +12,16 @@ from ..functions.expressions import tokens
 MODES = ("cover", "anchors3", "stride")
 
 
-def tokenize(df: DataFrame, text: str = "text", kind: str = "words", key: str = "doc_id") -> DataFrame:
-    """(doc_id, tokens, n_tokens). A null text has no tokens. A map."""
-    return df.select(F.col(key).alias("doc_id"), F.coalesce(tokens(F.col(text), kind), F.array().cast("array<string>")).alias("tokens")).withColumn("n_tokens", F.size("tokens"))
+def tokenize(df: DataFrame, text: str = "text", kind: str | Callable[[str], list[str]] = "words", key: str = "doc_id") -> DataFrame:
+    """(doc_id, tokens, n_tokens). A null text has no tokens. kind: a name of expressions.tokens, or a function from a text to
+    its tokens, which runs in Arrow batches on the workers. A map."""
+    if callable(kind):
+        import pandas as pd
+
+        made = F.pandas_udf(lambda texts: pd.Series([list(kind(t)) if t is not None else None for t in texts]), "array<string>")(F.col(text))
+    else:
+        made = tokens(F.col(text), kind)
+    return df.select(F.col(key).alias("doc_id"), F.coalesce(made, F.array().cast("array<string>")).alias("tokens")).withColumn("n_tokens", F.size("tokens"))
 
 
 def starts(n: Column, length: int, mode: str = "cover", stride: int | None = None) -> Column:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..config import TIER_S, TIER_T, CurriculumConfig
-from ..functions.expressions import domain, fraction, held_out
+from ..functions.expressions import domain, fraction, held_out, moments
 from ..operators import attention as att
 from ..operators import measures as ms
 from ..operators import score as sc
@@ -1012,12 +1012,13 @@ def manifest_counts(spark, d):
     return src.manifest(build_curriculum(docs(spark, d), T), window=L * N).select("strategy", "n_samples", "n_tokens")
 
 
-@query("""WITH b AS (SELECT unnest(range(0, 200)) * 500 AS lo), w AS (SELECT lo, lo + 749 AS hi FROM b)
+@query("""WITH b AS (SELECT unnest(range(0, (SELECT max(n_chars) // 500 + 1 FROM documents)::BIGINT)) * 500 AS lo), w AS (SELECT lo, lo + 749 AS hi FROM b)
     SELECT lo::BIGINT AS lo, count(*)::BIGINT AS n, sum(n_chars)::BIGINT AS chars FROM documents JOIN w ON n_chars BETWEEN lo AND hi GROUP BY lo""")
 def join_range(spark, d):
     """Interval join by cells: an interval meets the two or three cells of 500 that it touches, a length one cell; an equi-join
     of cells and then the exact bounds, so no pair outside a cell is tried."""
-    spans = spark.range(200).select((F.col("id") * 500).alias("lo")).withColumn("hi", F.col("lo") + 749)
+    longest = docs(spark, d).agg(F.max("n_chars")).first()[0] or 0
+    spans = spark.range(longest // 500 + 1).select((F.col("id") * 500).alias("lo")).withColumn("hi", F.col("lo") + 749)
     cells = spans.select("*", F.explode(F.sequence(F.expr("lo div 500"), F.expr("hi div 500"))).alias("cell"))
     rows = docs(spark, d).select("n_chars", F.expr("n_chars div 500").alias("cell"))
     return rows.join(cells, "cell").where("n_chars between lo and hi").groupBy("lo").agg(F.count("*").alias("n"), F.sum("n_chars").alias("chars"))
@@ -1063,6 +1064,31 @@ def score_moments(spark, d):
     return total.join(skew, "k").select("k", F.col("t.n").alias("n"), F.round("t.m", 9).alias("mean"), F.round(F.col("t.m2") / F.col("t.n") * 1e6, 9).alias("variance_e6"), "skew")
 
 
+@query(q.query(*BASE, select="SELECT k, count(*)::BIGINT AS n, round(avg(attn_mean), 9) AS mean, round(var_pop(attn_mean) * 1e6, 9) AS variance_e6 FROM lds GROUP BY k"))
+def score_moments_udaf(spark, d):
+    """The same moments by a grouped aggregate of our own."""
+    got = scores(spark, d).groupBy("k").agg(moments()("attn_mean").alias("m"))
+    return got.select("k", F.col("m")[0].cast("long").alias("n"), F.round(F.col("m")[1], 9).alias("mean"), F.round(F.col("m")[2] / F.col("m")[0] * 1e6, 9).alias("variance_e6"))
+
+
+@query("""SELECT coalesce(d.doc_id, l.doc_id + 1000000)::BIGINT AS doc_id, d.doc_id IS NULL AS label_only, l.doc_id IS NULL AS text_only FROM (SELECT * FROM documents WHERE doc_id % 3 > 0) d FULL OUTER JOIN (SELECT * FROM labels WHERE doc_id % 2 = 0) l ON d.doc_id = l.doc_id""")
+def join_full_outer(spark, d):
+    a = docs(spark, d).where("doc_id % 3 > 0").select(F.col("doc_id").alias("a"))
+    b = src.read_table(spark, d, "labels").where("doc_id % 2 = 0").select(F.col("doc_id").alias("b"))
+    return a.join(b, F.col("a") == F.col("b"), "full").select(F.coalesce("a", F.col("b") + 1_000_000).alias("doc_id"), F.col("a").isNull().alias("label_only"), F.col("b").isNull().alias("text_only"))
+
+
+@query("SELECT lang, mode(source) AS commonest, median(n_chars)::DOUBLE AS median_chars, string_agg(DISTINCT left(source, 4), ',' ORDER BY left(source, 4)) AS kinds, arg_max(doc_id, (n_chars, doc_id))::BIGINT AS longest FROM documents WHERE source = (SELECT min(source) FROM documents) GROUP BY lang")
+def ordered_aggregates(spark, d):
+    rows = docs(spark, d)
+    first = rows.agg(F.min("source").alias("source"))  # one row
+    rows = rows.join(F.broadcast(first), "source")
+    return rows.groupBy("lang").agg(
+        F.mode("source").alias("commonest"), F.median("n_chars").alias("median_chars"), F.array_join(F.array_sort(F.collect_set(F.substring("source", 1, 4))), ",").alias("kinds"),
+        F.max_by("doc_id", F.struct("n_chars", "doc_id")).alias("longest"),
+    )
+
+
 @query()
 def sketches(spark, d):
     """Approximate counts beside exact ones: distinct tokens, quantiles of lengths, most frequent tokens."""

@@ -68,8 +68,49 @@ def write_chunks(chunks: DataFrame, table: str, buckets: int = 64) -> None:
     chunks.write.bucketBy(buckets, "chunk_id").sortBy("chunk_id").mode("overwrite").saveAsTable(table)
 
 
+def token_shards(samples: DataFrame, vocab: DataFrame) -> DataFrame:
+    """(sample_id, strategy, n_tokens, ids): token ids of each sample as little-endian unsigned 32-bit numbers, 0 for tokens
+    that vocab (token, id) lacks. Joins distinct tokens; packing is a map."""
+    import numpy as np
+    import pyarrow as pa
+
+    from ..operators.chunks import encode
+
+    def run(batches):
+        for b in batches:
+            ids = [np.array(x, "<u4").tobytes() for x in b.column("ids").to_pylist()]
+            yield pa.record_batch([b.column("sample_id"), b.column("strategy"), b.column("n_tokens"), pa.array(ids, pa.binary())], names=["sample_id", "strategy", "n_tokens", "ids"])
+
+    coded = encode(samples.select(F.col("sample_id").alias("doc_id"), "tokens"), vocab).withColumnRenamed("doc_id", "sample_id")
+    return samples.select("sample_id", "strategy", "n_tokens").join(coded, "sample_id").mapInArrow(run, "sample_id long, strategy string, n_tokens int, ids binary")
+
+
+def write_manifest(samples: DataFrame, path: str, **training) -> None:
+    """manifest() as one file of JSON lines, a line a strategy."""
+    manifest(samples, **training).coalesce(1).write.mode("overwrite").json(path)
+
+
+def read_attention(spark: SparkSession, path: str) -> DataFrame:
+    """(chunk_id, i, j, m): nonzero entries of matrices saved as <chunk_id>.npy in any folder that Spark reads."""
+    import io
+
+    import numpy as np
+    import pyarrow as pa
+
+    def run(batches):
+        for b in batches:
+            for name, content in zip(b.column(0).to_pylist(), b.column(1), strict=True):
+                m = np.load(io.BytesIO(content.as_py()))
+                i, j = np.nonzero(m)
+                chunk = name.rsplit("/", 1)[-1][: -len(".npy")].replace("%3A", ":")
+                yield pa.record_batch([pa.array([chunk] * len(i), pa.string()), pa.array(i.astype(np.int32)), pa.array(j.astype(np.int32)), pa.array(m[i, j].astype(np.float64))], names=["chunk_id", "i", "j", "m"])
+
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.npy").load(path)
+    return files.select("path", "content").mapInArrow(run, "chunk_id string, i int, j int, m double")
+
+
 def write_curriculum(samples: DataFrame, path: str, fmt: str = "parquet", rows_per_file: int = 10_000) -> None:
-    """Samples partitioned by strategy, as parquet or JSON lines."""
+    """Samples partitioned by strategy, as parquet or JSON lines; of token_shards() the same."""
     samples.write.partitionBy("strategy").option("maxRecordsPerFile", rows_per_file).mode("overwrite").format({"jsonl": "json"}.get(fmt, fmt)).save(path)
 
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,9 +32,32 @@ def rank_against_grid(scores: DataFrame, grid: dict) -> DataFrame:
 
 
 def select_stream(ranks: DataFrame, cutoff: float, ks: tuple[int, ...]) -> DataFrame:
-    """Chunks whose rank sum reaches the cutoff of the last batch. All scales of a chunk arrive in one row group of one
-    batch; a watermark-free sum would need state, so ranks are first put side by side by chunk within the micro-batch."""
-    return ranks.groupBy("chunk_id").agg(F.sum("rnk").alias("score"), F.count("*").alias("n_scales")).where((F.col("n_scales") == len(ks)) & (F.col("score") >= cutoff))
+    """(chunk_id, score) of the chunks whose rank sum reaches the cutoff of the last full batch. Stateless, append mode: the
+    rows of a chunk leave the scorer one after the other, so a map adds them up and holds one chunk at a time."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, total, n = None, 0, 0
+        for b in batches:
+            out: list[tuple] = []
+            for chunk, rank in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                if chunk != now:
+                    now, total, n = chunk, 0, 0
+                total, n = total + rank, n + 1
+                if n == len(ks) and total >= cutoff:
+                    out.append((chunk, total))
+            yield pa.record_batch([pa.array([c for c, _ in out], pa.string()), pa.array([t for _, t in out], pa.int64())], names=["chunk_id", "score"])
+
+    return ranks.select("chunk_id", F.col("rnk").cast("long").alias("rnk")).mapInArrow(run, "chunk_id string, score long")
+
+
+def distinct_documents(docs: DataFrame, at: str = "ts", late: str = "1 hour") -> DataFrame:
+    """Of documents with equal texts the first within the watermark; the state is dropped as the watermark passes."""
+    return docs.withWatermark(at, late).withColumn("text_md5", F.md5("text")).dropDuplicatesWithinWatermark(["text_md5"])
+
+
+def late_rows(query) -> int:
+    """Rows that a query's stateful operators dropped as later than the watermark, over its kept progress reports."""
+    return sum(int(op["numRowsDroppedByWatermark"]) for p in query.recentProgress for op in p["stateOperators"])
 
 
 def drift(scores: DataFrame, at: str = "ts", width: str = "1 hour", late: str = "2 hours") -> DataFrame:
@@ -70,7 +94,7 @@ def follow_ups(left: DataFrame, right: DataFrame, within: str = "10 minutes", la
 
 def batch_stream(kept: DataFrame, n_docs: int = 8, buckets: int = 64) -> DataFrame:
     """kept (chunk_id) -> (batch_id, slot, chunk_id) as soon as n_docs chunks of a hash bucket are there. The state of a
-    bucket is at most n_docs - 1 ids; what is left when the stream ends stays in state for the next run."""
+    bucket is at most n_docs - 1 ids; what is left when the stream ends stays in state for the next run, or for leftovers()."""
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     def run(key, pdfs: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -87,6 +111,23 @@ def batch_stream(kept: DataFrame, n_docs: int = 8, buckets: int = 64) -> DataFra
     return keyed.groupBy("bucket").applyInPandasWithState(run, "batch_id string, slot int, chunk_id string", "done int, held array<string>", "append", GroupStateTimeout.NoTimeout)
 
 
+def leftovers(spark: SparkSession, checkpoint: str) -> DataFrame:
+    """(batch_id, slot, chunk_id): what batch_stream() still holds when its stream has ended, one short batch a bucket, read
+    from the state of the checkpoint."""
+    state = spark.read.format("statestore").load(checkpoint)
+    held = state.select(F.col("key.*"), F.col("value.groupState.*")) if "groupState" in state.schema["value"].dataType.names else state.select(F.col("key.*"), F.col("value.*"))
+    return held.select(F.concat_ws(":", "bucket", "done").alias("batch_id"), F.posexplode("held").alias("slot", "chunk_id")).select("batch_id", (F.col("slot") + 1).alias("slot"), "chunk_id")
+
+
+def write_batches(stream: DataFrame, path: str, checkpoint: str):
+    """Each micro-batch as a folder of its own, named by its number: a batch that runs again replaces what it wrote."""
+
+    def write(rows: DataFrame, number: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    return stream.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def run_once(stream: DataFrame, table: str, checkpoint: str, mode: str = "append"):
     """Everything that is there now, into a table in memory; for tests and small results."""
     q = stream.writeStream.format("memory").queryName(table).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

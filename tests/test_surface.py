@@ -1,5 +1,7 @@
 """Streams against batches, SQL functions, pipeline stages, sources and sinks."""
 
+import tempfile
+
 import numpy as np
 from pyspark.ml import Pipeline
 from pyspark.sql import functions as F
@@ -38,7 +40,7 @@ def test_streamed_scores_and_ranks_equal_the_batch(spark, sf, tmp_path):
     assert max(abs(r.rnk - exact[r.chunk_id, r.k]) for r in ranked.collect()) <= len(exact) / 3 * 0.02 + 2
     labelled = st.run_once(st.join_labels(stream, src.read_table(spark, sf, "labels")), "s_labels", str(tmp_path / "c3"))
     assert labelled.count() == batch.join(src.read_table(spark, sf, "labels").select("doc_id", "quality"), "doc_id", "left").count()
-    sums = st.run_once(st.select_stream(st.rank_against_grid(stream, grid), 0, TIER_T.ks), "s_kept", str(tmp_path / "c4"), "complete")
+    sums = st.run_once(st.select_stream(st.rank_against_grid(stream, grid), 0, TIER_T.ks), "s_kept", str(tmp_path / "c4"))
     assert sums.count() == batch.select("chunk_id").distinct().count()
 
 
@@ -107,6 +109,12 @@ def test_ml_pipeline(spark, sf):
     assert abs(kept.count() / n - 0.5) < 0.05
     samples = surface.CurriculumSynthesizer(documents=docs, cfg=TIER_T).transform(kept)
     assert samples.count() == kept.count() // 4
+    for stage in (surface.DependencyScorer(cfg=TIER_T), surface.RankSelector(share=0.25), model.stages[1]):
+        path = f"file://{tempfile.mkdtemp()}/stage"
+        stage.write().save(path)
+        again = type(stage).load(path)
+        assert {p.name: again.getOrDefault(p) for p in again.params} == {p.name: stage.getOrDefault(p) for p in stage.params}
+    assert rows(again.transform(surface.DependencyScorer(cfg=TIER_T).transform(docs)), "chunk_id", "score") == rows(kept, "chunk_id", "score")
 
 
 def test_sinks_and_sources(spark, sf, tmp_path):
