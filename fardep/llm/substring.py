@@ -84,50 +84,57 @@ def winnowed(words: np.ndarray, sizes: np.ndarray, k: int, w: int) -> tuple[np.n
     return text[keep], place[keep], x[keep]
 
 
-def often_held(seed: np.ndarray, doc: np.ndarray, pos: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(lead, hot): hot rows hold a seed that occurs more than OFTEN times here; lead is the row of its smallest (doc, pos)."""
+def often_held(seed: np.ndarray, doc: np.ndarray, pos: np.ndarray, often: int = OFTEN) -> tuple[np.ndarray, np.ndarray]:
+    """(lead, hot): hot rows hold a seed that occurs more than `often` times here; lead is the row of its smallest (doc, pos)."""
     lead, hot = np.arange(len(seed)), np.zeros(len(seed), bool)
     cell = (seed >> U64(44)).astype(np.int64)
-    rows = np.flatnonzero(np.bincount(cell, minlength=1)[cell] > OFTEN) if len(seed) else lead
+    rows = np.flatnonzero(np.bincount(cell, minlength=1)[cell] > often) if len(seed) else lead
     rows = rows[np.lexsort((pos[rows], doc[rows], seed[rows]))]
     if len(rows):
         begin = np.flatnonzero(np.append(True, seed[rows][1:] != seed[rows][:-1]))
         size = np.diff(np.append(begin, len(rows)))
-        much = np.repeat(size > OFTEN, size)
+        much = np.repeat(size > often, size)
         lead[rows[much]] = rows[np.repeat(begin, size)][much]
         hot[rows[much]] = True
     return lead, hot
 
 
 SEEDS = "seed long, doc_id long, pos int, lead binary"
+HEAD = np.dtype([("doc", "<i8"), ("pos", "<i4")])
 
 
-def seeds(docs: DataFrame, k: int, w: int) -> DataFrame:
-    """A row for each seed. Rows with a lead (doc_id and pos of another row) follow that row, whose seed is theirs, and have
-    a key of their own; rows that lead have their pos as -1 - pos."""
+def seeds(docs: DataFrame, k: int, w: int, often: int = OFTEN) -> DataFrame:
+    """A row for each seed. Rows with a lead follow another row, whose seed is theirs: lead holds that row's doc_id and pos,
+    then all places of the seed in the document here, and the key is their own. Rows that lead have their pos as -1 - pos."""
     names = ["seed", "doc_id", "pos", "lead"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for keys, texts in slices(batches):
             text, pos, seed = winnowed(*word_hashes(texts), k, w)
             doc, pos = np.array(keys, np.int64)[text], pos.astype(np.int32)
-            lead, hot = often_held(seed, doc, pos)
+            lead, hot = often_held(seed, doc, pos, often)
             own = lead == np.arange(len(lead))
-            follows = np.flatnonzero(~own)
-            seed[follows] = mix(doc[follows].view(U64) * GOLDEN + pos[follows].astype(U64))
-            to = pa.nulls(len(seed), pa.binary())
-            if len(follows):
-                heads = np.empty(len(follows), np.dtype([("doc", "<i8"), ("pos", "<i4")]))
-                heads["doc"], heads["pos"] = doc[lead[follows]], pos[lead[follows]]
-                at = np.full(len(seed), -1)
-                at[follows] = np.arange(len(follows))
-                to = pa.array([x.tobytes() for x in heads], pa.binary()).take(pa.array(at, mask=own))
-            yield pa.record_batch([pa.array(seed.view(np.int64)), pa.array(doc), pa.array(np.where(hot & own, -1 - pos, pos)), to], names=names)
+            x = np.flatnonzero(own)
+            out = [seed[x], doc[x], np.where(hot[x], -1 - pos[x], pos[x])]
+            to = pa.nulls(len(x), pa.binary())
+            f = np.flatnonzero(~own)
+            if len(f):
+                f = f[np.lexsort((pos[f], doc[f], lead[f]))]
+                begin = np.flatnonzero(np.append(True, (np.diff(doc[f]) != 0) | (np.diff(lead[f]) != 0)))
+                g, ends = f[begin], np.append(begin[1:], len(f)).tolist()
+                heads = np.empty(len(g), HEAD)
+                heads["doc"], heads["pos"] = doc[lead[g]], pos[lead[g]]
+                places = pos[f]
+                more = [h.tobytes() + places[a:z].tobytes() for h, a, z in zip(heads, begin.tolist(), ends, strict=True)]
+                key = mix(doc[g].view(U64) * GOLDEN + pos[g].astype(U64))
+                out = [np.concatenate(c) for c in zip(out, (key, doc[g], pos[g]), strict=True)]
+                to = pa.concat_arrays([to, pa.array(more, pa.binary())])
+            yield pa.record_batch([pa.array(out[0].view(np.int64)), pa.array(out[1]), pa.array(out[2].astype(np.int32)), to], names=names)
 
     return id_text(docs.where("doc_id is not null")).mapInArrow(run, SEEDS)
 
 
-TIED = "doc_id long, pos int, src_doc long, src_pos int, kind byte"
+TIED = "doc_id long, pos int, src_doc long, src_pos int, kind byte, more binary"
 PLAIN, LEAD, FOLLOWER = 0, 1, 2
 
 
@@ -136,8 +143,9 @@ def _holders(batches: Iterator[pa.RecordBatch], most: int = 1_000_000) -> Iterat
     Of a group of more than `most` rows (a seed in as many slices of texts) the rows so far go out with their first holder,
     which then stands for them: each still points to an earlier document that holds the seed."""
 
-    def out(doc, pos, src, src_pos, kind):
-        return pa.record_batch([pa.array(c, t) for c, t in zip((doc, pos, src, src_pos, kind), (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int8()), strict=True)], names=["doc_id", "pos", "src_doc", "src_pos", "kind"])
+    def out(doc, pos, src, src_pos, kind, more=None):
+        more = pa.nulls(len(kind), pa.binary()) if more is None else pa.array(more, pa.binary())
+        return pa.record_batch([*(pa.array(c, t) for c, t in zip((doc, pos, src, src_pos, kind), (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int8()), strict=True)), more], names=["doc_id", "pos", "src_doc", "src_pos", "kind", "more"])
 
     def told(seed, doc, pos):
         hot, pos = pos < 0, np.where(pos < 0, -1 - pos, pos)
@@ -155,8 +163,9 @@ def _holders(batches: Iterator[pa.RecordBatch], most: int = 1_000_000) -> Iterat
         follows = b.column(3).is_valid().to_numpy(zero_copy_only=False)
         if follows.any():
             f = b.filter(pa.array(follows))
-            heads = np.frombuffer(b"".join(f.column(3).to_pylist()), np.dtype([("doc", "<i8"), ("pos", "<i4")]))
-            yield out(f.column(1), f.column(2), heads["doc"], heads["pos"], np.full(f.num_rows, FOLLOWER, np.int8))
+            lead = f.column(3).to_pylist()
+            heads = np.frombuffer(b"".join(x[: HEAD.itemsize] for x in lead), HEAD)
+            yield out(f.column(1), f.column(2), heads["doc"], heads["pos"], np.full(f.num_rows, FOLLOWER, np.int8), [x[HEAD.itemsize :] for x in lead])
             b = b.filter(pa.array(~follows))
         if not b.num_rows:
             continue
@@ -179,13 +188,14 @@ def _holders(batches: Iterator[pa.RecordBatch], most: int = 1_000_000) -> Iterat
         yield told(*(np.concatenate(c) for c in zip(*held, strict=True)))
 
 
-def tied_rows(docs: DataFrame, k: int, w: int) -> DataFrame:
-    """(doc_id, pos, src_doc, src_pos): every place of a seed that several places hold, with the seed's first holder."""
-    rows = cut(seeds(docs, k, w).repartition("seed").sortWithinPartitions("seed").mapInArrow(_holders, TIED))
-    names = ["doc_id", "pos", "src_doc", "src_pos"]
+def tied_rows(docs: DataFrame, k: int, w: int, often: int = OFTEN) -> DataFrame:
+    """(doc_id, pos, src_doc, src_pos, more): every place of a seed that several places hold, with the seed's first holder;
+    more, if given, lists all places (32-bit numbers) of which pos is the first."""
+    rows = cut(seeds(docs, k, w, often).repartition("seed").sortWithinPartitions("seed").mapInArrow(_holders, TIED))
+    names = ["doc_id", "pos", "src_doc", "src_pos", "more"]
     lead = rows.where(F.col("kind") == LEAD).select(F.col("doc_id").alias("at"), F.col("pos").alias("at_pos"), F.col("src_doc").alias("to"), F.col("src_pos").alias("to_pos")).distinct()
     after = rows.where(F.col("kind") == FOLLOWER)
-    after = after.join(lead, (after.src_doc == lead["at"]) & (after.src_pos == lead.at_pos)).select("doc_id", "pos", F.col("to").alias("src_doc"), F.col("to_pos").alias("src_pos"))
+    after = after.join(lead, (after.src_doc == lead["at"]) & (after.src_pos == lead.at_pos)).select("doc_id", "pos", F.col("to").alias("src_doc"), F.col("to_pos").alias("src_pos"), "more")
     return rows.where(F.col("kind") < FOLLOWER).select(*names).unionByName(after)
 
 
@@ -440,6 +450,8 @@ def chains(links: DataFrame, k: int, least_span: int, w: int | None = None) -> D
 
         for table in whole_groups(batches, 100_000):
             doc, src, d, s, *size = (c.to_numpy() for c in table.columns)
+            if w is not None:
+                doc, src, d, s = spread_out(doc, src, d, s, size.pop())
             order = np.lexsort((s, d, src, doc))
             doc, src, d, s, *size = (c[order] for c in (doc, src, d, s, *size))
             edges = [0, *(np.flatnonzero(np.diff(doc)) + 1).tolist(), len(doc)]
@@ -447,10 +459,21 @@ def chains(links: DataFrame, k: int, least_span: int, w: int | None = None) -> D
             for a in range(0, len(rows), 2000):
                 yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows[a : a + 2000], strict=True), kinds, strict=True)], names=["doc_id", "src_doc", "d_lo", "d_hi", "s_lo", "s_hi", "anchors"])
 
-    rows = links.select("doc_id", "src_doc", "pos", "src_pos", *(["size"] if w is None else []))
+    rows = links.select("doc_id", "src_doc", "pos", "src_pos", "size" if w is None else "more")
     return rows.repartition("doc_id").sortWithinPartitions("doc_id").mapInArrow(run, CHAINS)
 
 
+def spread_out(doc: np.ndarray, src: np.ndarray, d: np.ndarray, s: np.ndarray, more: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Rows that list several places as a row for each place."""
+    many = np.array([len(m) // 4 if m is not None else 0 for m in more], np.int64)
+    x = np.flatnonzero(many)
+    if not len(x):
+        return doc, src, d, s
+    one = many == 0
+    places = np.frombuffer(b"".join(more[x]), np.int32)
+    return tuple(np.concatenate([c[one], np.repeat(c[x], many[x]) if c is not d else places]) for c in (doc, src, d, s))
+
+
 def spelled(d: np.ndarray, s: np.ndarray, size: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
     """Matches of `size` words as matches of k words, sorted."""
     out = [(d[size == k], s[size == k])]

@@ -166,7 +166,7 @@ def test_gaps_align_by_edit_distance():
                 assert len(columns) - takes[:, 0].sum() == cost[-1][-1]
 
 
-def test_holders_of_a_seed_point_to_the_first(monkeypatch, spark):
+def test_holders_of_a_seed_point_to_the_first(spark):
     import pyarrow as pa
 
     rng = random.Random(2)
@@ -179,7 +179,7 @@ def test_holders_of_a_seed_point_to_the_first(monkeypatch, spark):
     rows.sort(key=lambda r: r[0])
     for step, most in ((7, 10**6), (400, 10**6), (1, 10**6), (13, 20)):
         batches = [pa.record_batch([pa.array(c, t) for c, t in zip([*zip(*rows[a : a + step], strict=True), [None] * len(rows[a : a + step])], (pa.int64(), pa.int64(), pa.int32(), pa.binary()), strict=True)], names=["seed", "doc_id", "pos", "lead"]) for a in range(0, 400, step)]
-        got = [tuple(r.values()) for b in substring._holders(iter(batches), most) for r in b.to_pylist()]
+        got = [tuple(r.values())[:5] for b in substring._holders(iter(batches), most) for r in b.to_pylist()]
         if most > 400:
             assert sorted(got) == sorted((doc, pos, *want[seed], substring.PLAIN) for seed, doc, pos in rows if size[seed] > 1)
         else:
@@ -187,9 +187,13 @@ def test_holders_of_a_seed_point_to_the_first(monkeypatch, spark):
     # a seed that a slice holds often: its other holders follow the first
     line = words(12)
     docs = table(spark, [(i, " ".join(words(9) + line + words(9))) for i in range(40)])
-    plain = {tuple(r) for r in substring.tied_rows(docs, 6, 4).collect()}
-    monkeypatch.setattr(substring, "OFTEN", 1000)
-    assert plain == {tuple(r) for r in substring.tied_rows(docs.repartition(3), 6, 4).collect()} and len(plain) >= 40
+    docs = docs.unionByName(table(spark, [(100, " ".join(["again and again"] * 30)), (101, " ".join(["again and again"] * 20))])).coalesce(1)
+    places = lambda df: collections.Counter((r.doc_id, p, r.src_doc, r.src_pos) for r in df.collect() for p in (np.frombuffer(r.more, np.int32).tolist() if r.more else [r.pos]))
+    rows = substring.tied_rows(docs, 6, 4)
+    assert rows.where("more is not null").count() > 0
+    few = places(rows)
+    plain = substring.tied_rows(docs.repartition(3), 6, 4, often=1000)
+    assert plain.where("more is not null").count() == 0 and few == places(plain) and len(few) >= 40
 
 
 def test_often_held_seeds_and_idle_chains():
