@@ -14,7 +14,7 @@ from ..operators import measures as ms
 from ..operators import score as sc
 from ..operators.chunks import build_vocab, chunk_fixed, chunk_report, encode, tokenize
 from ..operators.ranks import aggregate_ranks, aggregate_scores, positions, rank_by_grid, rank_scales, scale_agreement, scale_dominance, select_top, selection_sweep, sketch_grid
-from ..operators.synth import halves, interleave, layout_report, order_samples, random_concat, restore, sample_batches, within_budget
+from ..operators.synth import gathered, halves, layout_report, order_samples, random_concat, restore, sample_batches, within_budget
 from ..sources import tables as src
 from ..sources.store import stored
 from . import sql as q
@@ -861,9 +861,9 @@ def heatmap_contrast(spark, d):
     placed = placed.crossJoin(F.broadcast(placed.agg(F.count("*").alias("c"))))  # one row
     tenth = F.ceil(F.round(F.col("c") * 0.1, 9))
     groups = placed.select("chunk_id", F.when(F.col("r") <= tenth, "high").when(F.col("r") > F.col("c") - tenth, "low").alias("grp")).where("grp is not null")
-    groups = stored(groups)
-    picked = chunks(spark, d).join(groups, "chunk_id", "left_semi").select("chunk_id", "tokens")
-    heat = ms.attention_heatmap(picked).join(groups, "chunk_id")
+    asked = groups.select(F.lit(0).cast("long").alias("batch_id"), F.lit(1).alias("slot"), F.concat_ws(":", "chunk_id", "grp").alias("chunk_id"))
+    picked = gathered(asked, docs(spark, d), L).select("chunk_id", "tokens")  # the group rides on the chunk's id
+    heat = ms.attention_heatmap(picked).withColumn("grp", F.substring_index("chunk_id", ":", -1))
     return rounded(ms.longrange_contrast(heat, by="grp").drop("total"), 6, "quadrant", "band", "contrast")
 
 
