@@ -30,10 +30,11 @@ def shared_dir(spark: SparkSession) -> str:
 
 def cut(df: DataFrame) -> DataFrame:
     """Write df once as a table in the shared folder and read it back: lineage ends there, a lost executor costs no
-    recomputation, and no row is computed twice. The table is removed when the driver's JVM ends."""
+    recomputation, and no row is computed twice. Eight files a core at most, since a folder of very many small files is
+    slow to write and to list. The table is removed when the driver's JVM ends."""
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/fardep-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.coalesce(8 * spark.sparkContext.defaultParallelism).write.parquet(path)
     jvm = spark.sparkContext._jvm
     hadoop = jvm.org.apache.hadoop.fs.Path(path)
     hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(hadoop)
