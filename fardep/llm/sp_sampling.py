@@ -125,7 +125,9 @@ class Search:
         self.end_weight = np.zeros(len(edges) + 1)
         for node, (i, w) in ends.items():
             self.end_id[node], self.end_weight[node] = i, w
-        self.plain = [t if isinstance(t, bytes) else t.replace(SPACE, " ").encode() for t in made.text]
+        plain = [t if isinstance(t, bytes) else t.replace(SPACE, " ").encode() for t in made.text]
+        self.letters, self.length = np.frombuffer(b"".join(plain), np.uint8), np.fromiter(map(len, plain), np.int64, len(plain))
+        self.first = np.cumsum(self.length) - self.length
 
     def place(self, key: np.ndarray) -> np.ndarray:
         return ((key * GOLDEN) >> U64(64 - self.bits)).astype(np.int64)
@@ -243,12 +245,12 @@ class Search:
         p = int(self.start[unit]) + np.concatenate([[0], np.cumsum(sizes)[:-1]]).astype(np.int64)
         return float(self.log_p(p, np.array(sizes)).sum())
 
-    def another(self, unit: int, gone: list[tuple[int, ...]], key: np.ndarray, purpose: int) -> tuple[int, ...]:
+    def another(self, unit: int, gone: list[tuple[tuple[int, ...], float]], key: np.ndarray, purpose: int) -> tuple[int, ...]:
         """A segmentation of a unit that is none of those gone, by its chance among the rest: at each place the chance of
         those gone that are still on the way is taken off their next piece."""
         p, stop, t = int(self.start[unit]), int(self.stop[unit]), 0
         live = []
-        for sizes in gone:
+        for sizes, _ in gone:
             at = p + np.concatenate([[0], np.cumsum(sizes)[:-1]]).astype(np.int64)
             live.append((sizes, np.cumsum(self.log_p(at, np.array(sizes))[::-1])[::-1]))
         out: list[int] = []
@@ -339,10 +341,11 @@ class Search:
                     g, _, path, o, gone = heapq.heappop(queue)
                     old = paths[d][path]
                     have = tuple(old.size[old.bounds[o] : old.bounds[o + 1]].tolist())
-                    gone = [have] if gone is None else gone
                     u = int(unit[bound[d] + o])
+                    gone = [(have, self.chance(u, have))] if gone is None else gone
                     new = self.another(u, gone, key[bound[d] + o : bound[d] + o + 1], 16 * r + 5)
-                    jobs.append((d, -g, old, o, [*gone, new], u, self.chance(u, new)))
+                    chance = self.chance(u, new)
+                    jobs.append((d, -g, old, o, [*gone, (new, chance)], u, chance))
             if not jobs:
                 break
             begin = np.array([bound[d] + o + 1 for d, _, _, o, *_ in jobs])
@@ -355,12 +358,12 @@ class Search:
             before = run[:-1] + np.repeat(base - run[edge[:-1]], many)
             top = np.array([g for _, g, *_ in jobs])
             value = self.below(apart(logs, before), key[rows], np.repeat(top, many), 16 * r + 7)
-            left = np.array([1 - sum(math.exp(self.chance(u, x)) for x in gone) for _, _, _, _, gone, u, _ in jobs])
+            left = np.array([1 - sum(math.exp(x) for _, x in gone) for _, _, _, _, gone, *_ in jobs])
             mass = np.array([old.before[o] for _, _, old, o, *_ in jobs]) + np.log(left, out=np.full(len(jobs), -np.inf), where=left > 1e-13)
             again = self.below(mass, key[begin - 1], top, 16 * r + 8)
             for x, (d, g, old, o, gone, u, _) in enumerate(jobs):
                 a, z = edge[x], edge[x + 1]
-                new = np.array(gone[-1])
+                new = np.array(gone[-1][0])
                 n = int(old.bounds[o])
                 place = self.start[u] + np.concatenate([[0], np.cumsum(new)[:-1]])
                 total = float(base[x] + run[z] - run[a])
@@ -379,7 +382,9 @@ class Search:
             yield [(self.spell(path.p, path.size), total, g, log_inclusion(total, kappa)) for path, (total, g) in zip(paths[d], found[d], strict=True)]
 
     def decode(self, ids: np.ndarray) -> bytes:
-        out = b"".join(map(self.plain.__getitem__, ids.tolist()))
+        many = self.length[ids]
+        end = np.cumsum(many)
+        out = self.letters[np.repeat(self.first[ids] - (end - many), many) + np.arange(int(end[-1]) if len(end) else 0)].tobytes()
         return out[1:] if out.startswith(b" ") else out
 
 
