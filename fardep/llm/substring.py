@@ -100,12 +100,12 @@ def often_held(seed: np.ndarray, doc: np.ndarray, pos: np.ndarray, often: int =
 
 
 SEEDS = "seed long, doc_id long, pos int, lead binary"
-HEAD = np.dtype([("doc", "<i8"), ("pos", "<i4")])
+LINKED = np.dtype([("pos", "<i4"), ("src_pos", "<i4"), ("src", "<i8")])
 
 
 def seeds(docs: DataFrame, k: int, w: int, often: int = OFTEN) -> DataFrame:
-    """A row for each seed. Rows with a lead follow another row, whose seed is theirs: lead holds that row's doc_id and pos,
-    then all places of the seed in the document here, and the key is their own. Rows that lead have their pos as -1 - pos."""
+    """A row for each seed that leads or is alone, pos as -1 - pos if it leads; and a row, with a key of its own, for each
+    document that follows another one here: lead holds that one's doc_id, then all (pos, the lead's pos) of their seeds."""
     names = ["seed", "doc_id", "pos", "lead"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -119,13 +119,11 @@ def seeds(docs: DataFrame, k: int, w: int, often: int = OFTEN) -> DataFrame:
             to = pa.nulls(len(x), pa.binary())
             f = np.flatnonzero(~own)
             if len(f):
-                f = f[np.lexsort((pos[f], doc[f], lead[f]))]
-                begin = np.flatnonzero(np.append(True, (np.diff(doc[f]) != 0) | (np.diff(lead[f]) != 0)))
+                f = f[np.lexsort((pos[f], doc[lead[f]], doc[f]))]
+                begin = np.flatnonzero(np.append(True, (np.diff(doc[f]) != 0) | (np.diff(doc[lead[f]]) != 0)))
                 g, ends = f[begin], np.append(begin[1:], len(f)).tolist()
-                heads = np.empty(len(g), HEAD)
-                heads["doc"], heads["pos"] = doc[lead[g]], pos[lead[g]]
-                places = pos[f]
-                more = [h.tobytes() + places[a:z].tobytes() for h, a, z in zip(heads, begin.tolist(), ends, strict=True)]
+                pairs = np.stack([pos[f], pos[lead[f]]], axis=1).astype("<i4")
+                more = [h + pairs[x:z].tobytes() for h, x, z in zip((int(d).to_bytes(8, "little", signed=True) for d in doc[lead[g]]), begin.tolist(), ends, strict=True)]
                 key = mix(doc[g].view(U64) * GOLDEN + pos[g].astype(U64))
                 out = [np.concatenate(c) for c in zip(out, (key, doc[g], pos[g]), strict=True)]
                 to = pa.concat_arrays([to, pa.array(more, pa.binary())])
@@ -164,8 +162,8 @@ def _holders(batches: Iterator[pa.RecordBatch], most: int = 1_000_000) -> Iterat
         if follows.any():
             f = b.filter(pa.array(follows))
             lead = f.column(3).to_pylist()
-            heads = np.frombuffer(b"".join(x[: HEAD.itemsize] for x in lead), HEAD)
-            yield out(f.column(1), f.column(2), heads["doc"], heads["pos"], np.full(f.num_rows, FOLLOWER, np.int8), [x[HEAD.itemsize :] for x in lead])
+            head = np.frombuffer(b"".join(x[:8] for x in lead), "<i8")
+            yield out(f.column(1), f.column(2), head, np.zeros(len(head), np.int32), np.full(len(head), FOLLOWER, np.int8), [x[8:] for x in lead])
             b = b.filter(pa.array(~follows))
         if not b.num_rows:
             continue
@@ -189,14 +187,34 @@ def _holders(batches: Iterator[pa.RecordBatch], most: int = 1_000_000) -> Iterat
 
 
 def tied_rows(docs: DataFrame, k: int, w: int, often: int = OFTEN) -> DataFrame:
-    """(doc_id, pos, src_doc, src_pos, more): every place of a seed that several places hold, with the seed's first holder;
-    more, if given, lists all places (32-bit numbers) of which pos is the first."""
+    """(doc_id, pos, src_doc, src_pos, more): every place of a seed that several places hold, with the seed's first holder; a
+    row whose `more` is given stands for all the places that it lists, as LINKED."""
     rows = cut(seeds(docs, k, w, often).repartition("seed").sortWithinPartitions("seed").mapInArrow(_holders, TIED))
-    names = ["doc_id", "pos", "src_doc", "src_pos", "more"]
-    lead = rows.where(F.col("kind") == LEAD).select(F.col("doc_id").alias("at"), F.col("pos").alias("at_pos"), F.col("src_doc").alias("to"), F.col("src_pos").alias("to_pos")).distinct()
-    after = rows.where(F.col("kind") == FOLLOWER)
-    after = after.join(lead, (after.src_doc == lead["at"]) & (after.src_pos == lead.at_pos)).select("doc_id", "pos", F.col("to").alias("src_doc"), F.col("to_pos").alias("src_pos"), "more")
-    return rows.where(F.col("kind") < FOLLOWER).select(*names).unionByName(after)
+    # each lead's own links; its followers lie in its slice, so a lead has no more of them than that
+    lead = rows.where(F.col("kind") == LEAD).groupBy(F.col("doc_id").alias("at")).agg(F.collect_list(F.struct("pos", "src_doc", "src_pos")).alias("to"))
+    after = rows.where(F.col("kind") == FOLLOWER).select("doc_id", "src_doc", "more").join(lead, F.col("src_doc") == F.col("at")).select("doc_id", "more", "to")
+
+    def resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            ids, more = b.column(0).to_pylist(), b.column(1).to_pylist()
+            known = b.column(2)
+            edge, flat = known.offsets.to_numpy(), known.values
+            pos, src, src_pos = (flat.field(i).to_numpy() for i in range(3))
+            out = []
+            for i, m in enumerate(more):
+                pairs = np.frombuffer(m, "<i4").reshape(-1, 2)
+                a, z = int(edge[i]), int(edge[i + 1])
+                order = np.argsort(pos[a:z], kind="stable") + a
+                at = np.minimum(np.searchsorted(pos[order], pairs[:, 1]), z - a - 1)
+                ok = pos[order[at]] == pairs[:, 1]
+                at = order[at[ok]]
+                got = np.empty(len(at), LINKED)
+                got["pos"], got["src_pos"], got["src"] = pairs[ok, 0], src_pos[at], src[at]
+                out.append(got.tobytes())
+            yield pa.record_batch([pa.array(ids, pa.int64()), pa.nulls(len(ids), pa.int32()), pa.nulls(len(ids), pa.int64()), pa.nulls(len(ids), pa.int32()), pa.array(out, pa.binary())], names=["doc_id", "pos", "src_doc", "src_pos", "more"])
+
+    plain = rows.where(F.col("kind") < FOLLOWER).select("doc_id", "pos", "src_doc", "src_pos", F.lit(None).cast("binary").alias("more"))
+    return plain.unionByName(after.mapInArrow(resolve, "doc_id long, pos int, src_doc long, src_pos int, more binary"))
 
 
 def first_held(found: DataFrame) -> DataFrame:
@@ -449,7 +467,7 @@ def chains(links: DataFrame, k: int, least_span: int, w: int | None = None) -> D
                 )
 
         for table in whole_groups(batches, 100_000):
-            doc, src, d, s, *size = (c.to_numpy() for c in table.columns)
+            doc, src, d, s, *size = (c.to_numpy() if pa.types.is_binary(c.type) else c.fill_null(0).to_numpy() for c in table.columns)
             if w is not None:
                 doc, src, d, s = spread_out(doc, src, d, s, size.pop())
             order = np.lexsort((s, d, src, doc))
@@ -465,13 +483,14 @@ def chains(links: DataFrame, k: int, least_span: int, w: int | None = None) -> D
 
 def spread_out(doc: np.ndarray, src: np.ndarray, d: np.ndarray, s: np.ndarray, more: np.ndarray) -> tuple[np.ndarray, ...]:
     """Rows that list several places as a row for each place."""
-    many = np.array([len(m) // 4 if m is not None else 0 for m in more], np.int64)
-    x = np.flatnonzero(many)
+    many = np.array([len(m) // LINKED.itemsize if m is not None else -1 for m in more], np.int64)
+    x = np.flatnonzero(many >= 0)
     if not len(x):
         return doc, src, d, s
-    one = many == 0
-    places = np.frombuffer(b"".join(more[x]), np.int32)
-    return tuple(np.concatenate([c[one], np.repeat(c[x], many[x]) if c is not d else places]) for c in (doc, src, d, s))
+    one = many < 0
+    listed = np.frombuffer(b"".join(more[x]), LINKED)
+    whole = lambda c, kind, rest: np.concatenate([c[one].astype(kind), rest])
+    return np.concatenate([doc[one], np.repeat(doc[x], many[x])]), whole(src, np.int64, listed["src"]), whole(d, np.int32, listed["pos"]), whole(s, np.int32, listed["src_pos"])
 
 
 def spelled(d: np.ndarray, s: np.ndarray, size: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:

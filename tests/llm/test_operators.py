@@ -188,7 +188,7 @@ def test_holders_of_a_seed_point_to_the_first(spark):
     line = words(12)
     docs = table(spark, [(i, " ".join(words(9) + line + words(9))) for i in range(40)])
     docs = docs.unionByName(table(spark, [(100, " ".join(["again and again"] * 30)), (101, " ".join(["again and again"] * 20))])).coalesce(1)
-    places = lambda df: collections.Counter((r.doc_id, p, r.src_doc, r.src_pos) for r in df.collect() for p in (np.frombuffer(r.more, np.int32).tolist() if r.more else [r.pos]))
+    places = lambda df: collections.Counter((r.doc_id, *p) for r in df.collect() for p in ([(a, c, b) for a, b, c in np.frombuffer(r.more, substring.LINKED).tolist()] if r.more is not None else [(r.pos, r.src_doc, r.src_pos)]))
     rows = substring.tied_rows(docs, 6, 4)
     assert rows.where("more is not null").count() > 0
     few = places(rows)
