@@ -155,23 +155,12 @@ def _long(text: bytes) -> Iterator[np.ndarray]:
         at = end
 
 
-class HashCache(dict):
-    """word -> 64-bit hash, remembered; emptied when it has too many words, which changes no result."""
-
-    def __init__(self, most: int = 100_000):
-        super().__init__()
-        self.most = most
-
-    def __missing__(self, word: bytes) -> int:
-        import xxhash
-
-        if len(self) >= self.most:
-            self.clear()
-        h = self[word] = xxhash.xxh64_intdigest(word, 42)
-        return h
-
-    def hashes(self, words: list[bytes]) -> np.ndarray:
-        return np.fromiter(map(self.__getitem__, words), dtype=U64, count=len(words))
+def byte_letters() -> list[str]:
+    """The printable letter that stands for each byte in vocabulary files of byte pairs: printable Latin-1 stands for itself,
+    the rest follows from 256 on."""
+    own = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    rest = iter(range(256, 512))
+    return [chr(b if b in own else next(rest)) for b in range(256)]
 
 
 class TwoAges(dict):

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import TwoAges, id_text, slices
+from .common import TwoAges, byte_letters, id_text, slices
 
 #: Outside this range, or with one of these signs, lower case and white space follow rules of the library's own.
 PLAIN = re.compile("[^\x00-\x1b\x20-įı-ɏ]")
@@ -39,14 +39,6 @@ PLAIN = re.compile("[^\x00-\x1b\x20-įı-ɏ]")
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"""
 
 
-def byte_letters() -> list[str]:
-    """The printable letter that stands for each byte in such vocabularies: printable Latin-1 stands for itself, the rest
-    follows from 256 on."""
-    own = {*range(33, 127), *range(161, 173), *range(174, 256)}
-    rest = iter(range(256, 512))
-    return [chr(b if b in own else next(rest)) for b in range(256)]
-
-
 class WordIds:
     """Texts to ids as little-endian bytes. Between white space the tokenizer sees every word alone, and every part that
     its pattern cuts out too, so a text's ids are its parts' ids: the library's merges run once for each part that is not

@@ -20,7 +20,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import TwoAges, id_text, slices
+from .common import TwoAges, byte_letters, id_text, slices
 
 #: The rule that cuts text before merging; a fixed value of this kind of vocabulary.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
@@ -29,14 +29,6 @@ PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?
 ODD = re.compile("[\x00-\x09\x0b-\x1f\x85\xa0 -　]|[ \n][ \n]|[ \n]$")
 
 
-def byte_letters() -> dict[str, int]:
-    """The printable letter that stands for each byte in such vocabulary files -> the byte: printable Latin-1 stands for
-    itself, the others follow from 256 on."""
-    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
-    rest = [b for b in range(256) if b not in own]
-    return {chr(b): b for b in own} | {chr(256 + i): b for i, b in enumerate(rest)}
-
-
 class Merger:
     def __init__(self, path: str):
         import regex
@@ -44,10 +36,8 @@ class Merger:
         with open(path, encoding="utf-8") as f:
             model = json.load(f)
         self.specials = sorted((t["content"] for t in model["added_tokens"]), key=len, reverse=True)
-        letters, ids = byte_letters(), model["model"]["vocab"]
-        self.first = [0] * 256
-        for letter, byte in letters.items():
-            self.first[byte] = ids[letter]
+        ids = model["model"]["vocab"]
+        self.first = [ids[letter] for letter in byte_letters()]
         self.pairs: dict[int, int] = {}  # two ids -> rank of their merge
         self.made: list[int] = []  # rank -> id
         for rank, pair in enumerate(model["model"]["merges"]):
