@@ -78,23 +78,32 @@ class LexicalAttention(Attention):
         if any(len(c) != size for c in chunks):
             parts = [self.far([c], ks) for c in chunks]
             return tuple(np.concatenate(x) for x in zip(*parts, strict=True))
-        flat = [t for c in chunks for t in c]
         book: dict[str, int] = {}
-        codes = np.fromiter((book.setdefault(t, len(book)) for t in flat), np.int64, len(flat))
-        w = math.exp(self.beta) if self.idf is None else np.array([self.weight(t) for t in book])[codes]
-        pos = np.tile(np.arange(size), len(chunks))
-        group = (np.repeat(np.arange(len(chunks)), size) * len(book) + codes) * size
-        keys = np.sort(group + pos)  # occurrences of a token in a chunk lie together, in order
-        begin = np.searchsorted(keys, group)
-        upto = np.searchsorted(keys, group + pos, side="right") - begin
+        codes = np.fromiter((book.setdefault(t, len(book)) for c in chunks for t in c), np.int64, size * len(chunks))
+        return self.far_codes(codes.reshape(-1, size), ks, None if self.idf is None else np.array([self.weight(t) for t in book]))
+
+    def far_codes(self, codes: np.ndarray, ks: Sequence[int], weights: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """far() of chunks (rows) whose tokens are told apart by numbers; weights: of each number, if they differ. All counts
+        come from one stable sort of each row: a token's place in its run of equals is its number of occurrences so far."""
+        rows, size = codes.shape
+        order = np.argsort(codes, axis=1, kind="stable")
+        code = np.take_along_axis(codes, order, axis=1)
+        new = np.ones((rows, size), bool)
+        new[:, 1:] = code[:, 1:] != code[:, :-1]
+        run = np.cumsum(new.ravel()) - 1  # equal tokens of a chunk have one number
+        begin = np.flatnonzero(new.ravel())[run]
+        pos = order.ravel()
+        upto = np.arange(rows * size) - begin + 1
+        w = math.exp(self.beta) if weights is None else weights[code.ravel()]
         z = (pos + 1 - upto) + upto * w
-        out = np.zeros((3, len(chunks), len(ks)))
+        keys = run * size + pos  # rising
+        out = np.zeros((3, rows, len(ks)))
         for x, k in enumerate(ks):
             wide = np.maximum(pos - k, 0)
-            hits = np.maximum(np.searchsorted(keys, group + wide) - begin, 0)
-            out[0, :, x] = wide.reshape(-1, size).sum(axis=1)
-            out[1, :, x] = ((hits * w + (wide - hits)) / z).reshape(-1, size).sum(axis=1)
-            out[2, :, x] = ((hits * w * w + (wide - hits)) / (z * z)).reshape(-1, size).sum(axis=1)
+            hits = np.searchsorted(keys, run * size + wide) - begin
+            out[0, :, x] = max(size - k - 1, 0) * max(size - k, 0) // 2
+            out[1, :, x] = ((hits * w + (wide - hits)) / z).reshape(rows, size).sum(axis=1)
+            out[2, :, x] = ((hits * w * w + (wide - hits)) / (z * z)).reshape(rows, size).sum(axis=1)
         return out[0], out[1], out[2]
 
 

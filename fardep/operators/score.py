@@ -3,8 +3,10 @@ early tokens more than k apart."""
 
 from __future__ import annotations
 
+import functools
 import re
 from collections.abc import Iterator
+from hashlib import md5
 
 import numpy as np
 import pyarrow as pa
@@ -16,6 +18,39 @@ from .attention import Attention, LexicalAttention
 
 STATS = "n_pairs long, attn_mean double, attn_var double"
 BLANKS = re.compile("[ \t\n\r]+")
+#: Bytes that are hashed at a time, and the odd number whose powers weigh them.
+PIECE, BASE = 1 << 19, 0xD1342543DE82EF95
+BLANK = np.isin(np.arange(256), [9, 10, 13, 32])
+
+
+@functools.cache
+def _powers() -> tuple[np.ndarray, np.ndarray]:
+    """BASE to the power of 0, 1, 2, ... and of 0, -1, -2, ..., modulo 2^64."""
+    return tuple(np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(PIECE, b, np.uint64)])) for b in (BASE, pow(BASE, -1, 1 << 64)))
+
+
+def word_codes(text: bytes) -> np.ndarray:
+    """A 64-bit number for each word of a text (between blanks, tabs and line ends), equal for equal words: polynomials from
+    running sums over bytes, so that no word becomes an object."""
+    power, inverse = _powers()
+    out, at = [np.empty(0, np.uint64)], 0
+    while at < len(text):
+        raw = np.frombuffer(text, np.uint8, min(PIECE, len(text) - at), at)
+        if at + len(raw) < len(text):  # a piece ends where a word does
+            blanks = np.flatnonzero(BLANK[raw])
+            if not len(blanks):  # a word that is longer than a piece
+                end = next((i for i in range(at + len(raw), len(text)) if BLANK[text[i]]), len(text))
+                out.append(np.array([int(md5(text[at:end]).hexdigest()[:16], 16)], np.uint64))
+                at = end
+                continue
+            raw = raw[: int(blanks[-1]) + 1]
+        blank = np.concatenate([[True], BLANK[raw], [True]])
+        edge = np.flatnonzero(blank[1:] != blank[:-1])
+        total = np.concatenate([np.zeros(1, np.uint64), np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * power[: len(raw)], dtype=np.uint64)])
+        h = (total[edge[1::2]] - total[edge[::2]]) * inverse[edge[::2]]
+        out.append((h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9))
+        at += len(raw)
+    return np.concatenate(out)
 
 
 def with_lds(stats: DataFrame, alpha: float | Column = 1.0, var: str = "population", missing: str = "null") -> DataFrame:
@@ -63,9 +98,10 @@ def _stats(far: tuple[np.ndarray, np.ndarray, np.ndarray]) -> tuple[np.ndarray,
 def score_documents(docs: DataFrame, length: int, ks: tuple[int, ...], provider: Attention | None = None, mode: str = "cover", stride: int | None = None, alpha: float = 1.0, text: str = "text") -> DataFrame:
     """The form for large corpora: texts to scored chunks in one map, (chunk_id, doc_id, chunk_no, start, k, n_pairs,
     attn_mean, attn_var, lds, lds_q). Tokens are the words of functions.expressions.tokens; they never leave the worker, so
-    nothing but narrow rows goes on, and nothing is shuffled."""
+    nothing but narrow rows goes on, and nothing is shuffled. For plain lexical attention words are numbers throughout."""
     provider = provider or LexicalAttention()
-    group = max(1, 2_000_000 // (length * len(ks)))
+    coded = type(provider) is LexicalAttention and provider.idf is None
+    group = max(1, (500_000 if coded else 2_000_000) // (length * (1 if coded else len(ks))))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ["chunk_id", "doc_id", "chunk_no", "start", "k", "n_pairs", "attn_mean", "attn_var"]
@@ -73,7 +109,7 @@ def score_documents(docs: DataFrame, length: int, ks: tuple[int, ...], provider:
             held: list[tuple] = []
 
             def flush(held=held) -> pa.RecordBatch:
-                n, mean, v = _stats(provider.far([h[3] for h in held], ks))
+                n, mean, v = _stats(provider.far_codes(np.stack([h[3] for h in held]), ks) if coded else provider.far([h[3] for h in held], ks))
                 m = len(ks)
                 ids = np.repeat([h[0] for h in held], m)
                 out = pa.record_batch([
@@ -87,7 +123,7 @@ def score_documents(docs: DataFrame, length: int, ks: tuple[int, ...], provider:
             for doc, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 if doc is None or not t:
                     continue
-                words = [w for w in BLANKS.split(t) if w]
+                words = word_codes(t) if coded else [w for w in BLANKS.split(t.decode()) if w]
                 for no, at in enumerate(chunk_starts(len(words), length, mode, stride)):
                     held.append((doc, no, at, words[at : at + length]))
                     if len(held) >= group:
@@ -95,7 +131,7 @@ def score_documents(docs: DataFrame, length: int, ks: tuple[int, ...], provider:
             if held:
                 yield flush()
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.lower(text).alias("text"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.lower(text).cast("binary").alias("text"))
     stats = rows.mapInArrow(run, f"chunk_id string, doc_id long, chunk_no int, start int, k int, {STATS}")
     return with_lds(stats, alpha)
 

@@ -19,13 +19,15 @@ def hash_positions(df: DataFrame, seed: int, key: str = "chunk_id", by: list[str
     return positions(df, hash_order(F.col(key), seed), [key], by=by, name=name).withColumn(name, F.col(name) - 1)
 
 
-def sample_batches(kept: DataFrame, n_docs: int = 8, seed: int = 42, remainder: str = "drop", replacement: bool = False, epochs: int = 1, ratio: dict[str, int] | None = None, distinct_docs: bool = False) -> DataFrame:
+def sample_batches(kept: DataFrame, n_docs: int = 8, seed: int = 42, remainder: str = "drop", replacement: bool = False, epochs: int = 1, ratio: dict[str, int] | None = None, distinct_docs: bool = False, unique: bool = False) -> DataFrame:
     """kept (chunk_id[, domain]) -> (batch_id, slot, chunk_id): consecutive groups of n_docs in hash order. With replacement
     each chunk is drawn once an epoch, each epoch in its own order. ratio: chunks of a batch from each domain, by parts.
     distinct_docs: no two chunks of a document in a batch (unless it has more chunks than there are batches): chunks in the
     hash order of documents are dealt to the batches in turn; the rest that fills no batch is left out. A null chunk_id
-    takes no part; one that repeats is one chunk. An empty pool gives no batches."""
-    kept = kept.where("chunk_id is not null").dropDuplicates(["chunk_id"])
+    takes no part; one that repeats is one chunk (unique: none does, which spares a shuffle of ids). An empty pool gives no
+    batches."""
+    kept = kept.where("chunk_id is not null")
+    kept = kept if unique else kept.dropDuplicates(["chunk_id"])
     if replacement:
         ids = kept.select("chunk_id", F.explode(F.sequence(F.lit(1), F.lit(epochs))).alias("_e")).withColumn("_draw", F.concat_ws("#", "chunk_id", "_e"))
         numbered = hash_positions(ids, seed, key="_draw")
@@ -185,7 +187,7 @@ def random_concat(chunks: DataFrame, target_tokens: int, seed: int = 42, pack: s
     begins the next sample (one that is longer than the target is a sample of its own), within runs of the random order.
     Ids and sizes alone are put in order; chunks are read twice, so they should be a table. An id that repeats is one
     chunk."""
-    sizes = chunks.where("chunk_id is not null").groupBy("chunk_id").agg(F.max(F.size("tokens")).alias("n"))
+    sizes = stored(chunks.where("chunk_id is not null").groupBy("chunk_id").agg(F.max(F.size("tokens")).alias("n")))
     if pack == "fixed":
         r = hash_positions(sizes, seed)
         most = r.agg(F.greatest(F.lit(1), F.floor(F.lit(target_tokens) / F.max("n"))).alias("per"), F.count("*").alias("all"))  # one row

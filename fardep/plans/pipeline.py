@@ -20,27 +20,30 @@ from ..sources.tables import one_per_id
 
 
 def chunk_scores(docs: DataFrame, cfg: CurriculumConfig, provider: Attention | None = None) -> DataFrame:
-    """(chunk_id, k, lds_q), a table."""
-    return stored(score_documents(one_per_id(docs), cfg.length, cfg.ks, provider or LexicalAttention(cfg.beta), cfg.mode, alpha=cfg.alpha).select("chunk_id", "k", "lds_q"))
+    """(chunk_id, k, lds_q) of documents with one row an id, a table."""
+    return stored(score_documents(docs, cfg.length, cfg.ks, provider or LexicalAttention(cfg.beta), cfg.mode, alpha=cfg.alpha).select("chunk_id", "k", "lds_q"))
 
 
 def final_scores(docs: DataFrame, cfg: CurriculumConfig, provider: Attention | None = None, method: str = "range") -> DataFrame:
     """(chunk_id, score, n_scales): summed ranks of every chunk."""
-    return aggregate_ranks(rank_scales(chunk_scores(docs, cfg, provider), method, cfg.ties, cfg.order))
+    return aggregate_ranks(rank_scales(chunk_scores(one_per_id(docs), cfg, provider), method, cfg.ties, cfg.order))
 
 
 def kept_chunks(docs: DataFrame, cfg: CurriculumConfig, provider: Attention | None = None, scored: DataFrame | None = None) -> DataFrame:
     """The best share of the chunks by final score; scored: final_scores() that are there already."""
-    scored = stored(final_scores(docs, cfg, provider)) if scored is None else scored
+    return _best(stored(final_scores(docs, cfg, provider)) if scored is None else scored, cfg)
+
+
+def _best(scored: DataFrame, cfg: CurriculumConfig) -> DataFrame:
     if cfg.order == "position":
         scored = scored.withColumn("score", -F.col("score"))
     return select_top(scored, cfg.share)
 
 
 def chunk_ids(docs: DataFrame, cfg: CurriculumConfig) -> DataFrame:
-    """(chunk_id): all chunks of the pool, without their tokens."""
+    """(chunk_id): all chunks of documents with one row an id, without their tokens."""
     n = F.size(tokens(F.col("text")))
-    long = one_per_id(docs).select("doc_id", n.alias("n")).where(F.col("n") >= cfg.length)
+    long = docs.select("doc_id", n.alias("n")).where(F.col("n") >= cfg.length)
     at = long.select("doc_id", F.explode(starts(F.col("n"), cfg.length, cfg.mode)).alias("start"))
     return at.select(F.concat_ws(":", "doc_id", "start").alias("chunk_id"))
 
@@ -49,12 +52,15 @@ def build_curriculum(docs: DataFrame, cfg: CurriculumConfig, provider: Attention
     """Samples (sample_id, strategy, n_docs, n_tokens, tokens, layout). filtered=False draws from all chunks. With a ratio
     docs need the column source, which gives the domain. Null doc_ids take no part; of rows that repeat one the smallest
     text stands; empty tables give no samples; other columns are ignored."""
-    kept = stored((kept_chunks(docs, cfg, provider, scored) if filtered else chunk_ids(docs, cfg)).select("chunk_id"))
+    one = one_per_id(docs)
+    if filtered and scored is None:
+        scored = stored(aggregate_ranks(rank_scales(chunk_scores(one, cfg, provider), "range", cfg.ties, cfg.order)))
+    kept = stored((_best(scored, cfg) if filtered else chunk_ids(one, cfg)).select("chunk_id"))
     if cfg.ratio:
         named = docs.groupBy(F.col("doc_id").cast("string").alias("doc")).agg(domain(F.min("source")).alias("domain"))
         kept = stored(kept.withColumn("doc", F.substring_index("chunk_id", ":", 1)).join(named, "doc").select("chunk_id", "domain"))
-    batches = sample_batches(kept, cfg.n_docs, cfg.seed, ratio=cfg.ratio, distinct_docs=cfg.distinct_docs)
-    return weave(gathered(batches, one_per_id(docs), cfg.length), cfg.mix, cfg.seed, parts=cfg.parts, blank=" ")
+    batches = sample_batches(kept, cfg.n_docs, cfg.seed, ratio=cfg.ratio, distinct_docs=cfg.distinct_docs, unique=True)
+    return weave(gathered(batches, one, cfg.length), cfg.mix, cfg.seed, parts=cfg.parts, blank=" ")
 
 
 def ablation_grid(docs: DataFrame, cfg: CurriculumConfig) -> dict[tuple[bool, str], DataFrame]:

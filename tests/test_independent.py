@@ -316,3 +316,34 @@ def test_streams_select_dedupe_and_tell_late_rows(spark, sf, tmp_path):
     assert sorted(seen) == sorted(r.chunk_id for r in ids.collect()) and len(rest) < 5 * 8
     st.write_batches(source, str(tmp_path / "out"), str(tmp_path / "c5")).awaitTermination()
     assert spark.read.parquet(str(tmp_path / "out")).select("chunk_id").distinct().count() == ids.count()
+
+
+def test_words_as_numbers(monkeypatch):
+    texts = ["a b  a\tc\nb\r", "", " \n", "é ÀB \x0b\x0c é", "x" * 700 + " y " + "x" * 700, "ab " * 300 + "ab", "\x00 \x00\x00"]
+    for piece in (1 << 19, 256, 16):
+        monkeypatch.setattr(sc, "PIECE", piece)
+        sc._powers.cache_clear()
+        book = {}
+        for t in texts:
+            words = [w for w in sc.BLANKS.split(t) if w]
+            codes = sc.word_codes(t.encode()).tolist()
+            assert len(codes) == len(words)
+            if piece > 700:
+                assert all(book.setdefault(w, c) == c for w, c in zip(words, codes, strict=True))
+            assert [codes.index(c) for c in codes] == [words.index(w) for w in words]
+        assert len(set(book.values())) == len(book)
+    monkeypatch.undo()
+    sc._powers.cache_clear()
+
+
+def test_lexical_sums_equal_the_matrix():
+    rng = random.Random(8)
+    for size, kinds in ((20, 3), (33, 40), (1, 2), (2, 1)):
+        chunks = [[f"w{rng.randrange(kinds)}" for _ in range(size)] for _ in range(7)]
+        for p in (att.LexicalAttention(1.3), att.LexicalAttention(0.4, {f"w{i}": i / 7 for i in range(kinds)})):
+            n, s1, s2 = p.far(chunks, (0, 4, size))
+            for c, t in enumerate(chunks):
+                m = p.matrix(t)
+                for x, k in enumerate((0, 4, size)):
+                    far = [m[i, j] for i in range(size) for j in range(size) if i - j > k]
+                    assert n[c, x] == len(far) and s1[c, x] == pytest.approx(sum(far)) and s2[c, x] == pytest.approx(sum(v * v for v in far))
