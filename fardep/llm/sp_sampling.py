@@ -73,6 +73,14 @@ class Pieces:
         return out[1:] if out.startswith(" ") else out
 
 
+class Numbers(dict):
+    """Numbers what it is asked for, from 0 on."""
+
+    def __missing__(self, key: str) -> int:
+        n = self[key] = len(self)
+        return n
+
+
 class Path:
     """A drawn segmentation: places and lengths of its pieces, where each unit's pieces begin, and the log probability of
     what is before each unit."""
@@ -254,14 +262,15 @@ class Search:
             at = p + np.concatenate([[0], np.cumsum(sizes)[:-1]]).astype(np.int64)
             live.append((sizes, np.cumsum(self.log_p(at, np.array(sizes))[::-1])[::-1]))
         out: list[int] = []
+        steps = (np.arange(stop - p, dtype=U64) * U64(2) + U64(1)) * U64(0xD1342543DE82EF95)
+        draws = (((mix(key + steps + U64(purpose * int(GOLDEN) & (2**64 - 1))) >> U64(11)).astype(np.float64) + 0.5) * 2.0**-53).tolist()
         while p < stop:
             q = np.exp(self.weight[:, p] + self.back[p + 1 : p + 1 + self.reach] - self.back[p])
             for sizes, rest in live:
                 q[sizes[t] - 1] -= math.exp(rest[t])
             q[q < 1e-15] = 0.0
-            u = float(self.draw(key, t, purpose)[0])
             run = np.cumsum(q)
-            size = min(int(np.searchsorted(run, u * run[-1], side="right")), self.reach - 1) + 1
+            size = min(int(np.searchsorted(run, draws[t] * run[-1], side="right")), self.reach - 1) + 1
             while not q[size - 1] > 0 and size > 1:
                 size -= 1
             out.append(size)
@@ -280,12 +289,12 @@ class Search:
     def sample(self, texts: list[str], keys: list[int], k: int) -> Iterator[list[tuple[np.ndarray, float, float, float]]]:
         """For each text up to k distinct (ids, log probability, perturbed value, log inclusion score), largest perturbed
         value first."""
-        book: dict[str, int] = {}
+        book = Numbers()
         number: list[int] = []
         counts = []
         for t in texts:
             mine = self.unit.findall(SPACE + t.replace(" ", SPACE)) if t else []
-            number += [book.setdefault(u, len(book)) for u in mine]
+            number += map(book.__getitem__, mine)
             counts.append(len(mine))
         if not number:
             for _ in texts:
