@@ -218,12 +218,12 @@ def tied_rows(docs: DataFrame, k: int, w: int, often: int = OFTEN) -> DataFrame:
 
 
 def first_held(found: DataFrame) -> DataFrame:
-    """found (seed, doc_id, pos, size) -> (doc_id, pos, size, src_doc, src_pos) of the rows whose seed an earlier document
-    holds."""
+    """found (seed, doc_id, pos, size, more) -> (doc_id, pos, size, more, src_doc, src_pos) of the rows whose seed an earlier
+    document holds: no more rows than found has, each with the first holder of its seed alone."""
     # written out, so that both sides of the join below are dealt anew and adaptive execution can split a frequent seed
     first = cut(found.groupBy("seed").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "pos")).alias("first")).where("n > 1"))
     held = found.join(first.select("seed", F.col("first.doc_id").alias("src_doc"), F.col("first.pos").alias("src_pos")), "seed")
-    return held.where("doc_id <> src_doc").select("doc_id", "pos", "size", "src_doc", "src_pos")
+    return held.where("doc_id <> src_doc").select("doc_id", "pos", "size", "more", "src_doc", "src_pos")
 
 
 # ---- what first holders hide
@@ -295,8 +295,9 @@ def spread(x: np.ndarray, step: int) -> np.ndarray:
 
 
 def hidden(docs: DataFrame, spans: DataFrame, shown: DataFrame, k: int, w: int, min_words: int) -> DataFrame:
-    """(seed, doc_id, pos, size): in spans (doc_id, lo, hi, kind) that shown (doc_id, begin, end, good) leaves open, hashes of
-    all runs of min_words words (STRICT) and winnowed k-word seeds (LOOSE)."""
+    """(seed, doc_id, pos, size, more): in spans (doc_id, lo, hi, kind) that shown (doc_id, begin, end, good) leaves open,
+    hashes of all runs of min_words words (STRICT) and winnowed k-word seeds (LOOSE). A seed that a document holds again and
+    again, as a text of one line does, has one row there: pos is its first place, more lists the others as 32-bit numbers."""
     least = min_words * 4 // 5
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -326,14 +327,19 @@ def hidden(docs: DataFrame, spans: DataFrame, shown: DataFrame, k: int, w: int,
             x.append(seed)
             pos.append((at + span["lo"]).astype(np.int32))
             size.append(np.full(len(at), min_words if span["kind"] == STRICT else k, np.int32))
-        x = np.concatenate(x).view(np.int64)
-        return pa.record_batch([pa.array(x), pa.array(np.full(len(x), doc, np.int64)), *(pa.array(np.concatenate(c)) for c in (pos, size))], names=["seed", "doc_id", "pos", "size"])
+        x, pos, size = (np.concatenate(c) for c in (x, pos, size))
+        order = np.lexsort((pos, size, x))
+        x, pos, size = x[order].view(np.int64), pos[order], size[order]
+        begin = np.flatnonzero(np.append(True, (x[1:] != x[:-1]) | (size[1:] != size[:-1]))[: len(x)])
+        ends = np.append(begin[1:], len(x))[: len(begin)]
+        more = [pos[a + 1 : z].astype("<i4").tobytes() if z - a > 1 else None for a, z in zip(begin.tolist(), ends.tolist(), strict=True)]
+        return pa.record_batch([pa.array(x[begin]), pa.array(np.full(len(begin), doc, np.int64)), pa.array(pos[begin]), pa.array(size[begin]), pa.array(more, pa.binary())], names=["seed", "doc_id", "pos", "size", "more"])
 
     both = spans.select("doc_id", "lo", "hi", "kind", F.lit(None).cast("binary").alias("good")).unionByName(
         shown.select("doc_id", F.col("begin").alias("lo"), F.col("end").alias("hi"), F.lit(SHOWN).alias("kind"), "good")
     )
     asked = both.repartition("doc_id").sortWithinPartitions("doc_id").mapInArrow(pick, "doc_id long, lo int, hi int, kind int")
-    return worded(docs, asked, hashes, "seed long, doc_id long, pos int, size int")
+    return worded(docs, asked, hashes, "seed long, doc_id long, pos int, size int, more binary")
 
 
 # ---- chains
@@ -438,7 +444,7 @@ def chains(links: DataFrame, k: int, least_span: int, w: int | None = None) -> D
     """links (doc_id, pos, src_doc, src_pos) -> CHAINS, one row a chain, with the tiles of words that its alignment needs.
     All links of a document meet: their number is bounded by its length. With w, links hold all shared seeds, a document's
     own among them, and rows without src_doc give spans (d_lo, d_hi, their kind in s_lo) in which first holders may hide a
-    repeat; without w, a column size gives the words that match."""
+    repeat; without w, a column size gives the words that match, and more lists further places of the row's seed."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary()]
@@ -466,7 +472,7 @@ def chains(links: DataFrame, k: int, least_span: int, w: int | None = None) -> D
                     max(0, int(ss[0]) // TILE - 1) * TILE, (int(ss[-1] + k) // TILE + 2) * TILE, np.stack([dd, ss]).astype(np.int32).tobytes(),
                 )
 
-        for table in whole_groups(batches, 100_000):
+        for table in whole_groups(batches if w is not None else each_place(batches), 100_000):
             doc, src, d, s, *size = (c.to_numpy() if pa.types.is_binary(c.type) else c.fill_null(0).to_numpy() for c in table.columns)
             if w is not None:
                 doc, src, d, s = spread_out(doc, src, d, s, size.pop())
@@ -477,10 +483,27 @@ def chains(links: DataFrame, k: int, least_span: int, w: int | None = None) -> D
             for a in range(0, len(rows), 2000):
                 yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows[a : a + 2000], strict=True), kinds, strict=True)], names=["doc_id", "src_doc", "d_lo", "d_hi", "s_lo", "s_hi", "anchors"])
 
-    rows = links.select("doc_id", "src_doc", "pos", "src_pos", "size" if w is None else "more")
+    rows = links.select("doc_id", "src_doc", "pos", "src_pos", *(["size"] if w is None else []), "more")
     return rows.repartition("doc_id").sortWithinPartitions("doc_id").mapInArrow(run, CHAINS)
 
 
+def each_place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (doc_id, src_doc, pos, src_pos, size, more) as a row for each place, without more; batch by batch, so that no more
+    places are held than a batch lists."""
+    for b in batches:
+        more = b.column(5).to_pylist()
+        n = np.array([len(m) // 4 if m else 0 for m in more], np.int64)
+        own = b.select(range(5))
+        if n.any():
+            rest = own.take(pa.array(np.repeat(np.arange(b.num_rows), n + 1)))
+            pos = rest.column(2).to_numpy().copy()
+            later = np.ones(len(pos), bool)
+            later[np.cumsum(n + 1) - (n + 1)] = False
+            pos[later] = np.frombuffer(b"".join(m for m in more if m), "<i4")
+            own = pa.record_batch([pa.array(pos, pa.int32()) if i == 2 else rest.column(i) for i in range(5)], names=own.schema.names)
+        yield own
+
+
 def spread_out(doc: np.ndarray, src: np.ndarray, d: np.ndarray, s: np.ndarray, more: np.ndarray) -> tuple[np.ndarray, ...]:
     """Rows that list several places as a row for each place."""
     many = np.array([len(m) // LINKED.itemsize if m is not None else -1 for m in more], np.int64)

@@ -166,6 +166,40 @@ def test_gaps_align_by_edit_distance():
                 assert len(columns) - takes[:, 0].sum() == cost[-1][-1]
 
 
+def test_a_seed_that_texts_repeat_has_one_row_a_text(spark):
+    rng = random.Random(8)
+    line = [f"w{i}" for i in range(8)]
+    texts = {d: (line * 60 + [f"d{d}x{rng.randrange(1000)}" for _ in range(20)])[rng.randrange(8) :] for d in range(12)}
+    docs = spark.createDataFrame([(d, " ".join(t)) for d, t in texts.items()], "doc_id long, text string")
+    spans = spark.createDataFrame([(d, 0, len(t), kind) for d, t in texts.items() for kind in (substring.STRICT, substring.LOOSE)], "doc_id long, lo int, hi int, kind int")
+    shown = spark.createDataFrame([], "doc_id long, begin int, end int, good binary")
+    found = substring.hidden(docs, spans, shown, 6, 4, 50).collect()
+    assert len(found) == len({(r.seed, r.doc_id, r.size) for r in found})
+    places = lambda r: [r.pos, *np.frombuffer(r.more or b"", "<i4").tolist()]
+    for d, t in texts.items():
+        h = substring.word_hashes([" ".join(t).encode()])[0].astype(np.uint32).astype(np.uint64)
+        _, at, seed = substring.winnowed(h, np.array([len(h)]), 6, 4)
+        want = collections.defaultdict(list)
+        for p, x in zip(at.tolist(), substring.mix(seed).view(np.int64).tolist(), strict=True):
+            want[x].append(p)
+        assert {r.seed: places(r) for r in found if r.doc_id == d and r.size == 6} == want  # no place is lost
+        whole = {p for r in found if r.doc_id == d and r.size == 50 for p in places(r)}
+        assert whole and max(whole) <= len(t) - 50
+    df = spark.createDataFrame(found)
+    held = substring.first_held(df).collect()
+    assert len(held) < len(found) and sum(len(places(r)) for r in held) > 3 * len(held)
+    first = {}
+    for r in sorted(found, key=lambda r: (r.doc_id, r.pos)):
+        first.setdefault(r.seed, (r.doc_id, r.pos))
+    got = {(r.doc_id, p, r.size, r.src_doc, r.src_pos) for r in held for p in places(r)}
+    assert got == {(r.doc_id, p, r.size, *first[r.seed]) for r in found for p in places(r) if first[r.seed][0] != r.doc_id}
+    import pyarrow as pa
+
+    batch = pa.RecordBatch.from_pylist([{"doc_id": r.doc_id, "src_doc": r.src_doc, "pos": r.pos, "src_pos": r.src_pos, "size": r.size, "more": bytes(r.more) if r.more else None} for r in held], pa.schema([("doc_id", pa.int64()), ("src_doc", pa.int64()), ("pos", pa.int32()), ("src_pos", pa.int32()), ("size", pa.int32()), ("more", pa.binary())]))
+    rows = [r for b in substring.each_place(iter([batch])) for r in b.to_pylist()]
+    assert {(r["doc_id"], r["pos"], r["size"], r["src_doc"], r["src_pos"]) for r in rows} == got and len(rows) == len(got)
+
+
 def test_holders_of_a_seed_point_to_the_first(spark):
     import pyarrow as pa
 
