@@ -30,6 +30,10 @@ class Attention:
     def matrix(self, tokens: Sequence[str]) -> np.ndarray:
         return self.rows(tokens, 0, len(tokens))
 
+    def matrices(self, chunks: list[Sequence[str]]) -> np.ndarray:
+        """The matrices of chunks of one length."""
+        return np.stack([self.matrix(t) for t in chunks])
+
     def profile(self, tokens: Sequence[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """For each distance 0 to L - 1: entries, their sum, their sum of squares."""
         n = len(tokens)
@@ -71,6 +75,20 @@ class LexicalAttention(Attention):
         m[np.arange(first, last)[:, None] < np.arange(len(tokens))[None, :]] = 0.0
         return m / m.sum(axis=1, keepdims=True)
 
+    def coded(self, chunks: list[Sequence[str]]) -> tuple[np.ndarray, np.ndarray | None]:
+        """(chunks of one length as rows of numbers, equal for equal tokens; the weight of each number, if they differ)."""
+        size, book = len(chunks[0]), {}
+        codes = np.fromiter((book.setdefault(t, len(book)) for c in chunks for t in c), np.int64, size * len(chunks))
+        return codes.reshape(len(chunks), size), None if self.idf is None else np.array([self.weight(t) for t in book])
+
+    def matrices(self, chunks):
+        codes, weights = self.coded(chunks)
+        size = codes.shape[1]
+        w = math.exp(self.beta) if weights is None else weights[codes][:, :, None]
+        m = np.where(codes[:, :, None] == codes[:, None, :], w, 1.0)
+        m *= np.tri(size)
+        return m / m.sum(axis=2, keepdims=True)
+
     def far(self, chunks, ks):
         if not chunks:
             return (np.zeros((0, len(ks))),) * 3
@@ -78,9 +96,8 @@ class LexicalAttention(Attention):
         if any(len(c) != size for c in chunks):
             parts = [self.far([c], ks) for c in chunks]
             return tuple(np.concatenate(x) for x in zip(*parts, strict=True))
-        book: dict[str, int] = {}
-        codes = np.fromiter((book.setdefault(t, len(book)) for c in chunks for t in c), np.int64, size * len(chunks))
-        return self.far_codes(codes.reshape(-1, size), ks, None if self.idf is None else np.array([self.weight(t) for t in book]))
+        codes, weights = self.coded(chunks)
+        return self.far_codes(codes, ks, weights)
 
     def far_codes(self, codes: np.ndarray, ks: Sequence[int], weights: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """far() of chunks (rows) whose tokens are told apart by numbers; weights: of each number, if they differ. All counts

@@ -53,12 +53,14 @@ def chunk_fixed(docs: DataFrame, length: int, mode: str = "cover", stride: int |
         at = F.coalesce(at, F.array(F.lit(0)))
     else:
         raise ValueError(f"short {short!r} is none of drop, keep, pad")
-    cut = docs.select("doc_id", "tokens", F.posexplode(at).alias("chunk_no", "start"))
-    part = F.slice("tokens", F.col("start") + 1, F.lit(length))
-    if short == "pad":
-        part = F.concat(part, F.array_repeat(F.lit(""), F.greatest(F.lit(length) - F.size(part), F.lit(0))))
+    def part(start: Column) -> Column:
+        cells = F.slice("tokens", start + 1, F.lit(length))
+        return F.concat(cells, F.array_repeat(F.lit(""), F.greatest(F.lit(length) - F.size(cells), F.lit(0)))) if short == "pad" else cells
+
+    # a row of the generator holds its own tokens alone: with all of its document's, long texts would be copied once a chunk
+    cut = docs.select("doc_id", F.posexplode(F.transform(at, lambda s: F.struct(s.alias("start"), part(s).alias("tokens")))).alias("chunk_no", "x"))
     return cut.select(
-        F.concat_ws(":", "doc_id", "start").alias("chunk_id"), "doc_id", "chunk_no", "start", F.size(part).alias("n_tokens"), part.alias("tokens"),
+        F.concat_ws(":", "doc_id", "x.start").alias("chunk_id"), "doc_id", "chunk_no", "x.start", F.size("x.tokens").alias("n_tokens"), "x.tokens",
     )
 
 

@@ -181,15 +181,73 @@ def score_relational(chunks: DataFrame, ks: tuple[int, ...], beta: float = 4.0,
     return with_lds(stats, alpha)
 
 
+def matrices(chunks: DataFrame, provider: Attention | None = None, digits: int | None = None) -> DataFrame:
+    """(chunk_id, i, j, m) with a row a chunk: the entries of its causal matrix as three lists of one length, rounded to
+    `digits`. A map."""
+    provider = provider or LexicalAttention()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            ids, tokens = b.column(0), b.column(1)
+            for at in range(0, b.num_rows, 512):
+                part = tokens.slice(at, 512).to_pylist()
+                by_size: dict[int, list[int]] = {}
+                for x, t in enumerate(part):
+                    by_size.setdefault(len(t), []).append(x)
+                order, sizes, lists = [], [0], ([np.empty(0, np.int32)], [np.empty(0, np.int32)], [np.empty(0)])
+                for n, xs in by_size.items():
+                    cells = np.tri(n, dtype=bool)
+                    i, j = np.nonzero(cells)
+                    order += xs
+                    sizes += [len(i)] * len(xs)
+                    for x, v in enumerate((np.tile(i.astype(np.int32), len(xs)), np.tile(j.astype(np.int32), len(xs)), provider.matrices([part[x] for x in xs])[:, cells].ravel())):
+                        lists[x].append(v)
+                i, j, m = (np.concatenate(v) for v in lists)
+                edges, lists = np.cumsum(sizes).astype(np.int32), (i, j, m if digits is None else np.round(m, digits))
+                yield pa.record_batch([ids.slice(at, 512).take(pa.array(order, pa.int64())), *(pa.ListArray.from_arrays(pa.array(edges), pa.array(v)) for v in lists)], names=["chunk_id", "i", "j", "m"])
+
+    return chunks.select("chunk_id", "tokens").mapInArrow(run, "chunk_id string, i array<int>, j array<int>, m array<double>")
+
+
 def precomputed_lds(attention: DataFrame, ks: tuple[int, ...], alpha: float = 1.0, direction: str = "later_to_earlier", var: str = "population", exclude_first_key: bool = False) -> DataFrame:
     """attention (chunk_id, i, j, m) -> scores. later_to_earlier: i - j > k; literal_upper: j - i > k, for matrices that
-    aren't causal. exclude_first_key leaves out column 0, the sink."""
+    aren't causal. exclude_first_key leaves out column 0, the sink. A row is an entry, and chunks are brought together by one
+    shuffle of their sums; or i, j and m are lists and a row is a whole chunk (as matrices() gives), which is a map."""
+    if direction not in ("later_to_earlier", "literal_upper"):
+        raise ValueError(f"direction {direction!r}")
+    if dict(attention.dtypes)["m"].startswith("array"):
+        return with_lds(_listed_lds(attention, ks, direction, exclude_first_key), alpha, var)
     gap = F.col("i") - F.col("j") if direction == "later_to_earlier" else F.col("j") - F.col("i")
-    rows = attention.where("j > 0") if exclude_first_key else attention
-    far = rows.select("chunk_id", "m", F.explode(F.array(*(F.lit(k) for k in ks))).alias("k"), gap.alias("gap")).where("gap > k")
-    found = far.groupBy("chunk_id", "k").agg(F.count("*").alias("n_pairs"), F.avg("m").alias("attn_mean"), F.var_pop("m").alias("attn_var"))
-    asked = attention.select("chunk_id").distinct().select("chunk_id", F.explode(F.array(*(F.lit(k) for k in ks))).alias("k"))
-    return with_lds(asked.join(found, ["chunk_id", "k"], "left").withColumn("n_pairs", F.coalesce("n_pairs", F.lit(0))), alpha, var)
+    taken = F.coalesce(F.col("j") > 0, F.lit(False)) if exclude_first_key else F.lit(True)
+    sums = []
+    for x, k in enumerate(ks):
+        m, far = F.when(taken & (gap > k), F.col("m")), F.when(taken & (gap > k), 1)
+        sums += [F.count(far).alias(f"n{x}"), F.avg(m).alias(f"a{x}"), F.var_pop(m).alias(f"v{x}")]
+    cells = F.explode(F.array(*(F.struct(F.lit(k).alias("k"), F.col(f"n{x}").alias("n_pairs"), F.col(f"a{x}").alias("attn_mean"), F.col(f"v{x}").alias("attn_var")) for x, k in enumerate(ks))))
+    return with_lds(attention.groupBy("chunk_id").agg(*sums).select("chunk_id", cells.alias("x")).select("chunk_id", "x.*"), alpha, var)
+
+
+def _listed_lds(attention: DataFrame, ks: tuple[int, ...], direction: str, exclude_first_key: bool) -> DataFrame:
+    """(chunk_id, k, n_pairs, attn_mean, attn_var) of rows that hold a chunk's entries as lists."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            i, j, m = (b.column(x).flatten().to_numpy(zero_copy_only=False) for x in (1, 2, 3))
+            size = np.diff(b.column(1).offsets.to_numpy()).astype(np.int64)
+            row = np.repeat(np.arange(b.num_rows), size)
+            gap = i - j if direction == "later_to_earlier" else j - i
+            n, mean, v = (np.zeros((b.num_rows, len(ks))) for _ in range(3))
+            for x, k in enumerate(ks):
+                far = (gap > k) & (j > 0) if exclude_first_key else gap > k
+                r, value = row[far], m[far]
+                n[:, x] = np.bincount(r, minlength=b.num_rows)
+                with np.errstate(invalid="ignore", divide="ignore"):
+                    mean[:, x] = np.bincount(r, value, b.num_rows) / n[:, x]
+                    v[:, x] = np.bincount(r, (value - mean[r, x]) ** 2, b.num_rows) / n[:, x]
+            ids = b.column(0).take(pa.array(np.repeat(np.arange(b.num_rows), len(ks))))
+            yield pa.record_batch([ids, pa.array(np.tile(np.array(ks, np.int32), b.num_rows)), pa.array(n.astype(np.int64).ravel()), pa.array(mean.ravel(), from_pandas=True), pa.array(v.ravel(), from_pandas=True)], names=["chunk_id", "k", "n_pairs", "attn_mean", "attn_var"])
+
+    return attention.select("chunk_id", "i", "j", "m").mapInArrow(run, f"chunk_id string, k int, {STATS}")
 
 
 def distance_profile(chunks: DataFrame, provider: Attention | None = None) -> DataFrame:

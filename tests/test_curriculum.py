@@ -16,6 +16,7 @@ from fardep.operators import score as sc
 from fardep.operators.chunks import chunk_fixed, tokenize
 from fardep.operators.ranks import TIES, aggregate_ranks, rank_by_grid, rank_scales, select_top, sketch_grid
 from fardep.operators.synth import interleave, layout_report, random_concat, restore, sample_batches, within_budget
+from fardep.plans import queries as plans
 from fardep.plans.pipeline import build_curriculum, final_scores
 from fardep.sources import tables as src
 
@@ -56,6 +57,29 @@ def test_uniform_attention(spark):
     assert got[1].lds == pytest.approx(89 / 324) and got[2].attn_var == 0 and got[3].lds is None
 
 
+@pytest.mark.parametrize("how", [{}, {"direction": "literal_upper"}, {"exclude_first_key": True}])
+def test_listed_matrices_score_like_their_entries(spark, how):
+    rng = random.Random(3)
+    chunks = spark.createDataFrame([(f"c{x}", [rng.choice("abcd") for _ in range(n)]) for x, n in enumerate([16, 5, 16, 1, 0, 9])], "chunk_id string, tokens array<string>")
+    listed = sc.matrices(chunks, digits=12)
+    assert {r.chunk_id: len(r.m) for r in listed.collect()} == {f"c{x}": n * (n + 1) // 2 for x, n in enumerate([16, 5, 16, 1, 0, 9])}
+    whole = {r.chunk_id: att.LexicalAttention().matrix(r.tokens) for r in chunks.collect() if r.tokens}
+    assert all(m == pytest.approx(whole[r.chunk_id][i, j], abs=1e-12) for r in listed.collect() for i, j, m in zip(r.i, r.j, r.m, strict=True))
+    if how.get("direction"):
+        listed = listed.select("chunk_id", F.col("j").alias("i"), F.col("i").alias("j"), "m")
+    entries = listed.select("chunk_id", F.explode(F.arrays_zip("i", "j", "m")).alias("x")).select("chunk_id", "x.*")
+    values = lambda df: {(r.chunk_id, r.k): (r.n_pairs, None if r.lds is None else round(r.lds, 10), r.lds_q is None) for r in df.collect() if r.chunk_id != "c4"}
+    got = sc.precomputed_lds(listed, (0, 3, 15), alpha=2.0, **how)
+    assert values(got) == values(sc.precomputed_lds(entries, (0, 3, 15), alpha=2.0, **how)) and len(values(got)) == 15
+    assert got.where("chunk_id = 'c4'").select("n_pairs").distinct().collect() == [(0,)]
+
+
+@pytest.mark.parametrize("name", ["attn_precomputed_lds"])
+def test_precomputed_queries_deal_no_entries(spark, sf, name):
+    plan = plans.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
+
+
 def test_lexical_by_hand():
     p = att.LexicalAttention(beta=math.log(3))
     n, s1, _ = p.far([["a", "b", "a", "c"]], (1,))
