@@ -74,7 +74,7 @@ def test_listed_matrices_score_like_their_entries(spark, how):
     assert got.where("chunk_id = 'c4'").select("n_pairs").distinct().collect() == [(0,)]
 
 
-@pytest.mark.parametrize("name", ["attn_precomputed_lds", "attn_literal_upper"])
+@pytest.mark.parametrize("name", ["attn_precomputed_lds", "attn_literal_upper", "attn_missing_worst"])
 def test_precomputed_queries_deal_no_entries(spark, sf, name):
     plan = plans.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "Exchange" not in plan
