@@ -248,6 +248,21 @@ def test_printed_means(spark):
     assert [round(got[m, None], 3) for m in ms.MODELS] == [30.496, 31.053, 30.601, 31.261]
 
 
+def test_logged_scores_are_means_of_tasks(spark):
+    rows = [(0, "a", "2024-01-01 05:10:00", 1.0), (4, "a", "2024-02-01 05:59:59", 3.0), (0, "a", "2024-01-01 06:00:00", 8.0), (-1, "b", "2024-01-01 00:00:00", None), (3, "b", "2024-01-01 00:00:00", 5.0), (None, "a", "2024-01-01 05:00:00", 9.0), (0, None, "2024-01-01 05:00:00", 9.0)]
+    events = spark.createDataFrame(rows, "user_id long, event_type string, ts string, value double").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
+    got = {(r.model, r.task): (r.category, r.score) for r in ms.logged_scores(events).collect()}
+    assert got == {("base", "a_5"): ("a", 2.0), ("base", "a_6"): ("a", 8.0), ("full", "b_0"): ("b", 5.0)}
+    means = {(r.model, r.category): (r.mean_score, r.n_tasks) for r in ms.task_report(ms.logged_scores(events)).collect()}
+    assert means == {("base", "a"): (5.0, 2), ("base", None): (5.0, 2), ("full", "b"): (5.0, 1), ("full", None): (5.0, 1)}
+
+
+@pytest.mark.parametrize("name", ["task_means"])
+def test_task_queries_read_a_table(spark, sf, name):
+    df = plans.QUERIES[name](spark, sf)
+    assert df.inputFiles() and len(df.select("category").distinct().collect()) == 6
+
+
 def test_heatmap_mass_is_the_number_of_rows(spark, sf):
     chunks = chunk_fixed(tokenize(src.read_table(spark, sf, "documents")), 64).limit(20)
     mass = ms.attention_heatmap(chunks).groupBy("chunk_id").agg(F.sum("mass").alias("m"))
