@@ -257,7 +257,7 @@ def test_logged_scores_are_means_of_tasks(spark):
     assert means == {("base", "a"): (5.0, 2), ("base", None): (5.0, 2), ("full", "b"): (5.0, 1), ("full", None): (5.0, 1)}
 
 
-@pytest.mark.parametrize("name", ["task_means"])
+@pytest.mark.parametrize("name", ["task_means", "task_deltas"])
 def test_task_queries_read_a_table(spark, sf, name):
     df = plans.QUERIES[name](spark, sf)
     assert df.inputFiles() and len(df.select("category").distinct().collect()) == 6
