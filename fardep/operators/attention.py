@@ -46,6 +46,17 @@ class Attention:
             s2 += np.bincount(i + a - j, m[i, j] ** 2, n)
         return n - np.arange(n), s1, s2
 
+    def row_sums(self, chunks: list[Sequence[str]], index: np.ndarray, ks: Sequence[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """For chunks of one length, the rows index[c] of each and each k: far entries, their sum, their sum of squares."""
+        wide = np.maximum(index[:, :, None] - np.array(ks), 0)
+        s1, s2 = np.zeros(wide.shape), np.zeros(wide.shape)
+        for c, tokens in enumerate(chunks):
+            m = self.at(tokens, index[c])
+            for x, values in ((s1, m), (s2, m * m)):
+                run = np.concatenate([np.zeros((len(m), 1)), np.cumsum(values, axis=1)], axis=1)
+                x[c] = np.take_along_axis(run, wide[c], axis=1)
+        return wide, s1, s2
+
     def far(self, chunks: list[Sequence[str]], ks: Sequence[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         out = np.zeros((3, len(chunks), len(ks)))
         for c, tokens in enumerate(chunks):
@@ -89,6 +100,18 @@ class LexicalAttention(Attention):
         m *= np.tri(size)
         return m / m.sum(axis=2, keepdims=True)
 
+    def row_sums(self, chunks, index, ks):
+        """A row holds two values alone, so its sums follow from how many earlier tokens equal its own."""
+        codes, weights = self.coded(chunks)
+        mine = np.take_along_axis(codes, index, axis=1)
+        w = (math.exp(self.beta) if weights is None else weights[mine][:, :, None]) * np.ones((*index.shape, 1))
+        equal = np.cumsum(mine[:, :, None] == codes[:, None, :], axis=2, dtype=np.int32)  # up to and with each column
+        upto = np.take_along_axis(equal, index[:, :, None], axis=2)
+        z = index[:, :, None] + 1 - upto + upto * w
+        wide = np.maximum(index[:, :, None] - np.array(ks), 0)
+        hits = np.where(wide > 0, np.take_along_axis(equal, np.maximum(wide - 1, 0), axis=2), 0)
+        return wide, (hits * w + (wide - hits)) / z, (hits * w * w + (wide - hits)) / (z * z)
+
     def far(self, chunks, ks):
         if not chunks:
             return (np.zeros((0, len(ks))),) * 3
@@ -291,27 +314,28 @@ class SampledRows(Attention):
         n = len(tokens)
         return np.sort(np.random.default_rng(key).permutation(n)[: max(1, math.ceil(self.share * n))])
 
-    def sums(self, tokens, ks) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """For each drawn row and k: far entries, their sum, their sum of squares."""
-        index = self.drawn(tokens)
-        m = self.base.at(tokens, index)
-        run, square = (np.concatenate([np.zeros((len(index), 1)), np.cumsum(x, axis=1)], axis=1) for x in (m, m * m))
-        wide = np.maximum(index[:, None] - np.array(ks)[None, :], 0)
-        row = np.arange(len(index))[:, None]
-        return wide, run[row, wide], square[row, wide]
+    def measured(self, chunks, ks) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(chunks, ks) each: far entries of the drawn rows, their sum, their sum of squares, and the standard error of their
+        mean: rows as clusters, a ratio of sums, without replacement. Chunks of one length are measured together."""
+        out, by_size = np.zeros((4, len(chunks), len(ks))), {}
+        out[3] = np.nan
+        for c, tokens in enumerate(chunks):
+            by_size.setdefault(len(tokens), []).append(c)
+        for size, all_at in by_size.items():
+            step = max(1, 1_000_000 // max(1, size * size))
+            for at in (all_at[a : a + step] for a in range(0, len(all_at), step)) if size else ():
+                part = [chunks[c] for c in at]
+                n, s1, s2 = self.base.row_sums(part, np.stack([self.drawn(t) for t in part]), ks)
+                total, m = n.sum(axis=1), n.shape[1]
+                out[0, at], out[1, at], out[2, at] = total, s1.sum(axis=1), s2.sum(axis=1)
+                with np.errstate(invalid="ignore", divide="ignore"):
+                    rest = s1 - (s1.sum(axis=1) / total)[:, None, :] * n
+                    if m > 1:
+                        out[3, at] = np.sqrt((1 - m / size) * m / (m - 1) * (rest**2).sum(axis=1)) / total
+        return out[0], out[1], out[2], out[3]
 
     def far(self, chunks, ks):
-        parts = [[x.sum(axis=0) for x in self.sums(t, ks)] for t in chunks]
-        return tuple(np.array([p[x] for p in parts], float).reshape(len(chunks), len(ks)) for x in range(3))
+        return self.measured(chunks, ks)[:3]
 
     def errors(self, chunks, ks) -> np.ndarray:
-        """(chunks, ks) standard errors of the mean far entry: rows as clusters, a ratio of sums, without replacement."""
-        out = np.full((len(chunks), len(ks)), np.nan)
-        for c, tokens in enumerate(chunks):
-            n, s, _ = self.sums(tokens, ks)
-            total, m = n.sum(axis=0), len(n)
-            with np.errstate(invalid="ignore", divide="ignore"):
-                rest = s - s.sum(axis=0) / total * n
-                if m > 1:
-                    out[c] = np.sqrt((1 - m / len(tokens)) * m / (m - 1) * (rest**2).sum(axis=0)) / total
-        return out
+        return self.measured(chunks, ks)[3]

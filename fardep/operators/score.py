@@ -140,20 +140,21 @@ def score_chunks(chunks: DataFrame, ks: tuple[int, ...], provider: Attention | N
     """(chunk_id, k, n_pairs, attn_mean, attn_var[, attn_se], lds, lds_q) of chunks (chunk_id, tokens), by any provider; of one
     that samples, with the standard error of the mean. A map."""
     provider = provider or LexicalAttention()
-    errors = getattr(provider, "errors", None)
+    measured = getattr(provider, "measured", None)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ids, tokens = b.column(0), b.column(1)
             for at in range(0, b.num_rows, 512):
                 part = tokens.slice(at, 512).to_pylist()
-                n, mean, v = _stats(provider.far(part, ks))
+                *far, errors = measured(part, ks) if measured else (*provider.far(part, ks), None)
+                n, mean, v = _stats(tuple(far))
                 yield pa.record_batch([
                     pa.array(np.repeat(np.array(ids.slice(at, 512).to_pylist(), object), len(ks)), pa.string()), pa.array(np.tile(ks, len(part)), pa.int32()), pa.array(n.ravel()),
-                    pa.array(mean.ravel(), from_pandas=True), pa.array(v.ravel(), from_pandas=True), *([pa.array(errors(part, ks).ravel(), from_pandas=True)] if errors else []),
-                ], names=["chunk_id", "k", "n_pairs", "attn_mean", "attn_var", *(["attn_se"] if errors else [])])
+                    pa.array(mean.ravel(), from_pandas=True), pa.array(v.ravel(), from_pandas=True), *([pa.array(errors.ravel(), from_pandas=True)] if measured else []),
+                ], names=["chunk_id", "k", "n_pairs", "attn_mean", "attn_var", *(["attn_se"] if measured else [])])
 
-    return with_lds(chunks.select("chunk_id", "tokens").mapInArrow(run, f"chunk_id string, k int, {STATS}" + (", attn_se double" if errors else "")), alpha)
+    return with_lds(chunks.select("chunk_id", "tokens").mapInArrow(run, f"chunk_id string, k int, {STATS}" + (", attn_se double" if measured else "")), alpha)
 
 
 def score_relational(chunks: DataFrame, ks: tuple[int, ...], beta: float = 4.0, alpha: float = 1.0, idf: DataFrame | None = None) -> DataFrame:

@@ -105,6 +105,26 @@ def test_sampled_rows_know_their_error():
     assert whole.far(chunks, (8,))[1] == pytest.approx(exact[1]) and whole.errors(chunks, (8,)) == pytest.approx(np.zeros((30, 1)))
 
 
+@pytest.mark.parametrize("base", [att.LexicalAttention(), att.LexicalAttention(0.7, {"a": 0.3, "b": 2.0}), att.FirstLayerAttention(width=24, vocab=50)])
+def test_drawn_rows_are_measured_together(base):
+    rng = random.Random(6)
+    chunks = [[rng.choice("abcdef") for _ in range(n)] for n in (64, 64, 9, 1, 64, 0, 9)]
+    p, asked = att.SampledRows(base, 0.3), []
+    base_sums = base.row_sums
+    base.row_sums = lambda part, index, ks: asked.append(len(part)) or base_sums(part, index, ks)
+    n, s1, s2, se = p.measured(chunks, (0, 3, 40))
+    assert sorted(asked) == [1, 2, 3]  # one call a length, not two a chunk
+    for c, t in enumerate(chunks):
+        for x, k in enumerate((0, 3, 40)):
+            m = base.matrix(t)[p.drawn(t)] if t else np.empty((0, 0))
+            far = [r[: max(i - k, 0)] for r, i in zip(m, p.drawn(t) if t else [], strict=True)]
+            flat = np.concatenate([np.empty(0), *far])
+            assert (n[c, x], s1[c, x], s2[c, x]) == (len(flat), pytest.approx(flat.sum()), pytest.approx((flat**2).sum()))
+            if len(far) > 1 and len(flat):
+                rest = sum((f.sum() - flat.mean() * len(f)) ** 2 for f in far)
+                assert se[c, x] == pytest.approx(math.sqrt((1 - len(far) / len(t)) * len(far) / (len(far) - 1) * rest) / len(flat))
+
+
 def test_idf_weights_in_batches_equal_the_matrix():
     idf = {"a": 0.3, "b": 2.0}
     p = att.LexicalAttention(beta=0.7, idf=idf)
