@@ -201,12 +201,8 @@ class Rope:
 
     def turn(self, x: np.ndarray, positions: np.ndarray) -> np.ndarray:
         f, _ = self.frequencies(x.shape[-1])
-        angle = positions[:, None] * f[None, :]
-        c, s = np.cos(angle), np.sin(angle)
-        a, b = x[..., 0::2], x[..., 1::2]
-        out = np.empty_like(x)
-        out[..., 0::2], out[..., 1::2] = a * c - b * s, a * s + b * c
-        return out
+        turn = np.exp(1j * positions[:, None] * f[None, :])
+        return (np.ascontiguousarray(x).view(np.complex128) * turn).view(np.float64)
 
 
 @dataclass
@@ -227,13 +223,14 @@ class FirstLayerAttention(Attention):
     layer: int = 1
     _w: dict = field(default_factory=dict, repr=False)
     _last: tuple = field(default=(None, None), repr=False)
+    _ids: dict = field(default_factory=dict, repr=False)
 
     def __post_init__(self):
         if self.layer != 1:
             raise ValueError("only the first layer is cheap to reach; deeper layers need a full forward pass")
 
     def __getstate__(self):
-        return self.__dict__ | {"_w": {}, "_last": (None, None)}  # weights are loaded where they are used
+        return self.__dict__ | {"_w": {}, "_last": (None, None), "_ids": {}}  # weights are loaded where they are used
 
     def weights(self) -> dict[str, np.ndarray]:
         if not self._w:
@@ -278,9 +275,64 @@ class FirstLayerAttention(Attention):
         m = self.head_rows(tokens, index)
         return m[self.heads] if isinstance(self.heads, int) else m.mean(axis=0)
 
+    def token_ids(self, tokens: list[str]) -> list[int]:
+        """Rows of the embedding, by hashes that are remembered for as many as a million tokens."""
+        from hashlib import md5
+
+        book, size = self._ids, len(self.weights()["embed"])
+        out = []
+        for t in tokens:
+            got = book.get(t)
+            if got is None:
+                if len(book) >= 1_000_000:
+                    book.clear()
+                got = book[t] = int(md5(t.encode()).hexdigest()[:8], 16) % size
+            out.append(got)
+        return out
+
+    def far_of_one_length(self, chunks, ks) -> np.ndarray:
+        """far() of chunks of one length, side by side: only rows that have far entries, in blocks of rows whose columns end
+        with the block. (3, chunks, ks)."""
+        w, size, many = self.weights(), len(chunks[0]), len(chunks)
+        ids = np.array(self.token_ids([t for c in chunks for t in c]), np.int64)
+        kinds, at = np.unique(ids, return_inverse=True)
+        x = np.asarray(w["embed"][kinds], np.float64)
+        x = x / np.sqrt((x * x).mean(axis=1, keepdims=True) + 1e-6) * w["norm"]
+        positions, shared, wanted = np.arange(size, dtype=np.float64), self.n_heads // self.n_key_heads, range(self.n_heads) if self.heads == "mean_matrix" else [self.heads]
+        q, k = (self.rope.turn((x @ np.asarray(w[n], np.float64).T)[at].reshape(many, size, h, -1).transpose(0, 2, 1, 3), positions) for n, h in (("wq", self.n_heads), ("wk", self.n_key_heads)))
+        q, k = q[:, list(wanted)], k[:, [h // shared for h in wanted]]
+        q *= self.rope.frequencies(q.shape[-1])[1] / math.sqrt(q.shape[-1])
+        # no logit exceeds this: exp() of them needs no shift then
+        safe = math.sqrt(float((q * q).sum(axis=-1).max()) * float((k * k).sum(axis=-1).max())) < 300
+        k = np.ascontiguousarray(k.transpose(0, 1, 3, 2))
+        out = np.zeros((3, many, len(ks)))
+        out[0] = [max(size - t - 1, 0) * max(size - t, 0) // 2 for t in ks]
+        for a in range(max(0, min(ks) + 1), size, 16):
+            z = min(size, a + 16)
+            e = q[:, :, a:z] @ k[..., :z]
+            hidden = np.triu(np.ones((z - a, z - a), bool), 1)
+            if not safe:
+                e[..., a:][..., hidden] = -np.inf
+                e -= e.max(axis=-1, keepdims=True)
+            np.exp(e, out=e)
+            e[..., a:][..., hidden] = 0.0
+            m = np.einsum("chrz,chr->crz", e, 1.0 / (len(wanted) * e.sum(axis=-1))).reshape(many, -1)
+            gap = (np.arange(a, z)[:, None] - np.arange(z)).reshape(-1, 1)
+            far = (gap > np.array(ks)).astype(np.float64)
+            out[1] += m @ far
+            out[2] += (m * m) @ far
+        return out
+
     def far(self, chunks, ks):
         if self.heads not in ("mean_score", "max_score"):
-            return super().far(chunks, ks)
+            out, by_size = np.zeros((3, len(chunks), len(ks))), {}
+            for c, tokens in enumerate(chunks):
+                by_size.setdefault(len(tokens), []).append(c)
+            for size, at in by_size.items():
+                step = max(1, 32_768 // max(1, size * self.n_heads))
+                for part in (at[a : a + step] for a in range(0, len(at), step)) if size else ():
+                    out[:, part] = self.far_of_one_length([chunks[c] for c in part], ks)
+            return out[0], out[1], out[2]
         single = [Attention.far(_Head(self, h), chunks, ks) for h in range(self.n_heads)]
         n, s1, s2 = (np.stack([s[x] for s in single]) for x in range(3))
         if self.heads == "mean_score":

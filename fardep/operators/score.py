@@ -157,6 +157,24 @@ def score_chunks(chunks: DataFrame, ks: tuple[int, ...], provider: Attention | N
     return with_lds(chunks.select("chunk_id", "tokens").mapInArrow(run, f"chunk_id string, k int, {STATS}" + (", attn_se double" if measured else "")), alpha)
 
 
+def score_variants(chunks: DataFrame, ks: tuple[int, ...], providers: dict[str, Attention], alpha: float = 1.0) -> DataFrame:
+    """score_chunks() by several providers in one pass over the chunks: (variant, chunk_id, k, n_pairs, ... lds_q). A map."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for at in range(0, b.num_rows, 512):
+                ids, part = b.column(0).slice(at, 512), b.column(1).slice(at, 512).to_pylist()
+                ids = ids.take(pa.array(np.repeat(np.arange(len(part)), len(ks))))
+                for name, provider in providers.items():
+                    n, mean, v = _stats(provider.far(part, ks))
+                    yield pa.record_batch([
+                        pa.array([name] * len(ids), pa.string()), ids, pa.array(np.tile(np.array(ks, np.int32), len(part))), pa.array(n.ravel()),
+                        pa.array(mean.ravel(), from_pandas=True), pa.array(v.ravel(), from_pandas=True),
+                    ], names=["variant", "chunk_id", "k", "n_pairs", "attn_mean", "attn_var"])
+
+    return with_lds(chunks.select("chunk_id", "tokens").mapInArrow(run, f"variant string, chunk_id string, k int, {STATS}"), alpha)
+
+
 def score_relational(chunks: DataFrame, ks: tuple[int, ...], beta: float = 4.0, alpha: float = 1.0, idf: DataFrame | None = None) -> DataFrame:
     """The lexical score with DataFrame operators alone: one row a token, one exchange by chunk. Occurrences up to a place,
     and those more than k before it, are counted by window frames."""

@@ -105,6 +105,23 @@ def test_sampled_rows_know_their_error():
     assert whole.far(chunks, (8,))[1] == pytest.approx(exact[1]) and whole.errors(chunks, (8,)) == pytest.approx(np.zeros((30, 1)))
 
 
+@pytest.mark.parametrize("heads", ["mean_matrix", 2])
+@pytest.mark.parametrize("embed", [1.0, 60.0])
+def test_first_layer_in_batches_equals_its_matrices(heads, embed):
+    rng = random.Random(9)
+    p = att.FirstLayerAttention(n_heads=4, n_key_heads=2, width=24, vocab=50, heads=heads, rope=att.Rope("banded", 4.0, window=16, fast=2.0))
+    p.weights()["wq"] = p.weights()["wq"] * embed * embed  # large logits need a shift
+    chunks = [[f"t{rng.randrange(99)}" for _ in range(n)] for n in (64, 9, 64, 1, 0, 37)]
+    p.rows = None  # batches never ask for the rows of one chunk
+    n, s1, s2 = p.far(chunks, (3, 20, 62))
+    for c, t in enumerate(chunks):
+        m = p.at(t, np.arange(len(t))) if t else np.empty((0, 0))
+        i, j = np.indices(m.shape)
+        for x, k in enumerate((3, 20, 62)):
+            far = m[i - j > k]
+            assert (n[c, x], s1[c, x], s2[c, x]) == (len(far), pytest.approx(far.sum(), abs=1e-12), pytest.approx((far**2).sum(), abs=1e-12))
+
+
 @pytest.mark.parametrize("base", [att.LexicalAttention(), att.LexicalAttention(0.7, {"a": 0.3, "b": 2.0}), att.FirstLayerAttention(width=24, vocab=50)])
 def test_drawn_rows_are_measured_together(base):
     rng = random.Random(6)
