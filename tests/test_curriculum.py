@@ -263,6 +263,18 @@ def test_task_queries_read_a_table(spark, sf, name):
     assert df.inputFiles() and len(df.select("category").distinct().collect()) == 6
 
 
+def test_task_deltas_read_events_themselves(spark, sf):
+    df = plans.QUERIES["task_deltas"](spark, sf)
+    assert [f.rsplit("/", 1)[1] for f in df.inputFiles()] == ["events.parquet"]
+    assert df._jdf.queryExecution().executedPlan().toString().count("FileScan") == 1  # in one pass, with no table of its own between
+
+
+def test_deltas_of_models_without_the_other(spark):
+    rows = [("full", "a", 2.0), ("base", "a", 5.0), ("base", "b", 1.0), ("full", None, None), ("base", None, 4.0)]
+    got = {tuple(r) for r in ms.ablation_deltas(spark.createDataFrame(rows, "model string, category string, mean_score double")).collect()}
+    assert got == {("full", "a", 2.0, 0.0), ("base", "a", 5.0, 3.0), ("full", None, None, None), ("base", None, 4.0, None)}
+
+
 def test_heatmap_mass_is_the_number_of_rows(spark, sf):
     chunks = chunk_fixed(tokenize(src.read_table(spark, sf, "documents")), 64).limit(20)
     mass = ms.attention_heatmap(chunks).groupBy("chunk_id").agg(F.sum("mass").alias("m"))
