@@ -17,6 +17,7 @@ from fardep.operators.chunks import chunk_fixed, tokenize
 from fardep.operators.ranks import TIES, aggregate_ranks, rank_by_grid, rank_scales, select_top, sketch_grid
 from fardep.operators.synth import interleave, layout_report, random_concat, restore, sample_batches, within_budget
 from fardep.plans import queries as plans
+from fardep.plans import surrogate
 from fardep.plans.pipeline import build_curriculum, final_scores
 from fardep.sources import tables as src
 
@@ -243,6 +244,36 @@ def test_uniform_model_has_the_perplexity_of_its_size(spark):
         assert r.ppl == pytest.approx(7.0)
 
 
+def test_models_fitted_together_equal_those_fitted_alone(spark, sf, monkeypatch):
+    """In slices of the hash order so small that samples begin in one and end in another, or a third."""
+    monkeypatch.setattr(surrogate, "SLICE_CHUNKS", 6)
+    docs = src.read_table(spark, sf, "documents").where("doc_id < 60").select("doc_id", "text", "lang")
+    docs = docs.unionByName(spark.createDataFrame([(1000, None, "en"), (1001, "", "en"), (1002, " \n", "de"), (1003, "a\nb\ta " * 50, "en"), (None, "a b " * 50, "en")], docs.schema))
+    train, rows = ms.split_corpus(docs, 0.3)[0], docs.where("doc_id % 3 = 0 or doc_id > 999")
+    models = {"base": None, "concat": (False, {"concat": 1.0}), "full": (True, TIER_T.mix)}
+    got = {(r.model, r.lang, r.context): (r.n_tokens, r.ppl) for r in surrogate.perplexities(train, rows, TIER_T, models, (5, 64, 300), 8, corpus="lang").collect()}
+    samples = {n: build_curriculum(train, dataclasses.replace(TIER_T, mix=m[1]), filtered=m[0]) for n, m in models.items() if m}
+    samples["base"] = chunk_fixed(tokenize(train), 64).select(F.col("chunk_id").alias("sample_id"), "tokens")
+    asked = tokenize(rows).join(rows.select("doc_id", "lang"), "doc_id")
+    want = {(n, r.lang, r.context): (r.n_tokens, pytest.approx(r.ppl, rel=1e-9)) for n, s in samples.items() for r in ms.perplexity(ms.CacheModel(s, buckets=8), asked, (5, 64, 300), "lang").collect()}
+    assert got == want and len(want) > 9
+
+
+def test_surrogate_tasks_write_and_shuffle_no_samples(spark, sf, monkeypatch):
+    def never(*_, **__):
+        raise AssertionError("samples of a model are made")
+
+    monkeypatch.setattr(plans, "build_curriculum", never)
+    monkeypatch.setattr(ms, "CacheModel", never)
+    assert len(plans.QUERIES["surrogate_tasks"](spark, sf).collect()) == 12
+
+
+def test_numbers_packed_in_planes():
+    keys = np.array([0, 3, 2**40, 2**64 - 1], np.uint64)
+    counts = np.array([[1, 1, 0], [5, 7, 2**32 - 1], [0, 0, 9], [3, 0, 3]])
+    assert (surrogate.keys_of(surrogate.packed_keys(keys)) == keys).all() and (surrogate.counts_of(surrogate.packed_counts(counts), 3) == counts.T).all()
+
+
 def test_printed_means(spark):
     got = {(r.model, r.category): r.mean_score for r in ms.task_report(ms.printed_scores(spark)).collect()}
     assert [round(got[m, None], 3) for m in ms.MODELS] == [30.496, 31.053, 30.601, 31.261]
